@@ -1,0 +1 @@
+"""Energy-frugal external sorting on Spark: sorters, their inner steps, plans and costs."""
