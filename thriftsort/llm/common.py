@@ -247,16 +247,16 @@ def packed(column) -> np.ndarray:
     return np.frombuffer(b"".join(column.to_pylist()), np.uint64)
 
 
-def shared_hashes(chunks: DataFrame, hashes, n_buckets: int) -> DataFrame:
+def shared_hashes(chunks: DataFrame, hashes, n_buckets: int, told: DataFrame | None = None) -> DataFrame:
     """(chunk, blob): for each chunk, those of its hashes that another chunk has as well.
 
-    hashes: a function from a chunk's rows to an array. Each chunk sends its distinct
+    hashes: a function from a chunk's rows (and its rows of told, if given) to an array. Each chunk sends its distinct
     hashes in packed blobs to buckets of the hash space; a bucket answers each chunk. A hash that
     fills a third of all rows thus comes once from each chunk.
     """
 
-    def send(t: pa.Table) -> pa.Table:
-        h = np.unique(hashes(t))
+    def send(t: pa.Table, *more: pa.Table) -> pa.Table:
+        h = np.unique(hashes(t, *more))
         order, cut = by_bucket(h, n_buckets)
         some = np.flatnonzero(np.diff(cut))
         h = h[order]
@@ -274,7 +274,11 @@ def shared_hashes(chunks: DataFrame, hashes, n_buckets: int) -> DataFrame:
         blobs = [h[a:b][again[a:b]].tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)]
         return pa.table({"chunk": t.column("chunk"), "blob": pa.array(blobs, pa.binary())}).filter(pa.array([bool(x) for x in blobs], pa.bool_()))
 
-    sent = chunks.groupBy("chunk").applyInArrow(send, "bucket int, chunk int, blob binary")
+    kinds = "bucket int, chunk int, blob binary"
+    if told is None:
+        sent = chunks.groupBy("chunk").applyInArrow(send, kinds)
+    else:
+        sent = chunks.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(lambda t, more: send(t, more) if t.num_rows else pa.table({"bucket": pa.array([], pa.int32()), "chunk": pa.array([], pa.int32()), "blob": pa.array([], pa.binary())}), kinds)
     return sent.groupBy("bucket").applyInArrow(answer, "chunk int, blob binary")
 
 

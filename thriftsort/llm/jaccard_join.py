@@ -33,6 +33,9 @@ from thriftsort.llm import common as C
 PERCENT = 90
 SHINGLE = 3
 GROUP = 256
+BLOCK = 512
+#: Bytes of a shingle's hash that travel with its set.
+PLACES = 6
 #: 64-bit words of the sketch that a test compares first.
 SKETCH = 32
 
@@ -106,6 +109,16 @@ def sketch(h: np.ndarray) -> np.ndarray:
     return out
 
 
+def pack_set(h: np.ndarray) -> bytes:
+    return np.ascontiguousarray(h.view(np.uint8).reshape(-1, 8)[:, :PLACES]).tobytes()
+
+
+def unpack_set(blob: bytes) -> np.ndarray:
+    out = np.zeros((len(blob) // PLACES, 8), np.uint8)
+    out[:, :PLACES] = np.frombuffer(blob, np.uint8).reshape(-1, PLACES)
+    return out.view(np.uint64).ravel()
+
+
 def linked(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     both = len(np.intersect1d(a, b, assume_unique=True))
     return 100 * both >= percent * (len(a) + len(b) - both)
@@ -136,19 +149,6 @@ def forest(ids: np.ndarray, label: np.ndarray, sets: list[np.ndarray], side: np.
     return out
 
 
-def _sets_of(docs: DataFrame, ids: DataFrame, shingle: int) -> DataFrame:
-    """(id, set) of the documents in ids (id): the set as a blob of sorted hashes."""
-
-    def run(batches):
-        for b in batches:
-            for at, n in C.text_slices(b.column(1)):
-                part = b.slice(at, n)
-                s = Sets(part.column(1), shingle)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([s.h[a:z].tobytes() for a, z in zip(s.cut[:-1], s.cut[1:], strict=True)], pa.binary())], ["id", "set"])
-
-    return docs.join(ids, "id", "left_semi").select("id", "text").mapInArrow(run, "id long, set binary").where("length(set) > 0")
-
-
 def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id."""
     C.ship(docs.sparkSession)
@@ -164,23 +164,32 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
 
     members = C.staged(docs.mapInArrow(digest, "id long, n long, d1 long, d2 long"))
     reps = C.staged(members.where("n > 0 and id is not null").groupBy("d1", "d2", "n").agg(F.min("id").alias("rep")))
-    # Of rows that share an id, what isn't a representative's text only adds true links.
-    texts = docs.join(reps.select(F.col("rep").alias("id")).distinct(), "id", "left_semi")
-    chunks, _, size = C.with_chunk(texts, "id", "text")
+    chunks, n_chunks, size = C.with_chunk(docs, "id", "text")
+    own = reps.select(F.pmod(F.xxhash64("rep"), F.lit(n_chunks)).cast("int").alias("chunk"), F.col("rep").alias("id"), F.lit(None).cast("binary").alias("blob"))
 
-    def keys(t: pa.Table) -> tuple[Sets, np.ndarray, np.ndarray]:
+    def keys(t: pa.Table, told: pa.Table) -> tuple[pa.Table, Sets, np.ndarray, np.ndarray]:
+        """Of rows that share an id, what isn't a representative's text only adds true links."""
+        t = t.filter(pc.is_in(t.column("id"), told.column("id").combine_chunks()))
         s = Sets(t.column("text"), shingle)
-        return s, *s.parts(percent)
+        return t, s, *s.parts(percent)
 
-    shared = C.staged(C.shared_hashes(chunks, lambda t: keys(t)[2], C.buckets_for(size / 24)))
+    shared = C.staged(C.shared_hashes(chunks, lambda t, told: keys(t, told)[3], C.buckets_for(size / 24), own))
 
     def rows(key, t: pa.Table, told: pa.Table) -> pa.Table:
-        _, who, k = keys(t)
+        """(key, id) of shared parts, and once (id, set) for each document with one."""
+        t, s, who, k = keys(t, told.filter(pc.is_valid(told.column("id"))))
         uniq, back, n = np.unique(k, return_inverse=True, return_counts=True)
-        some = ((n > 1) | np.isin(uniq, C.packed(told.column("blob"))))[back]
-        return pa.table({"key": pa.array(k[some].view(np.int64)), "id": t.column("id").take(pa.array(who[some]))})
-
-    parts = C.staged(chunks.groupBy("chunk").cogroup(shared.groupBy("chunk")).applyInArrow(rows, "key long, id long"))
+        blobs = told.filter(pc.is_valid(told.column("blob"))).column("blob")
+        some = ((n > 1) | np.isin(uniq, C.packed(blobs)))[back]
+        with_set = np.unique(who[some])
+        ids = t.column("id").take(pa.array(np.append(who[some], with_set)))
+        sets = [pack_set(s.h[s.cut[i] : s.cut[i + 1]]) for i in with_set]
+        n_keys = int(some.sum())
+        return pa.table({"key": pa.array(k[some].view(np.int64).tolist() + [None] * len(sets), pa.int64()), "id": ids, "set": pa.array([None] * n_keys + sets, pa.binary())})
+
+    told = shared.select("chunk", F.lit(None).cast("long").alias("id"), "blob").unionByName(own)
+    found = C.staged(chunks.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(rows, "key long, id long, set binary"))
+    parts, sets = found.where("key is not null").select("key", "id"), found.where("set is not null").select("id", "set")
     first = C.staged(parts.groupBy("key").agg(F.min("id").alias("center")))
     stars = C.staged(parts.join(first, "key").where("id <> center").select(F.col("center").alias("u"), F.col("id").alias("v")).distinct())
     groups = C.components(stars)
@@ -189,16 +198,17 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
     links, label = None, None
     if not large.isEmpty():
         # Test the stars of large groups first.
-        inside = groups.join(large, "root", "left_semi").select("node")
-        sets = C.staged(_sets_of(docs, inside.select(F.col("node").alias("id")), shingle))
-        pairs = stars.join(inside.select(F.col("node").alias("u")), "u", "left_semi")
-        with_u = pairs.join(sets.select(F.col("id").alias("u"), F.col("set").alias("a")), "u")
-        both = with_u.join(sets.select(F.col("id").alias("v"), F.col("set").alias("b")), "v").select("u", "v", "a", "b")
+        inside = C.staged(groups.join(large, "root", "left_semi").select("node"))
+        near = C.staged(sets.join(inside.select(F.col("node").alias("id")), "id", "left_semi"))
+        # One test for each document is enough here; what stays apart is compared in blocks.
+        pairs = stars.join(inside.select(F.col("node").alias("v")), "v", "left_semi").groupBy("v").agg(F.min("u").alias("u"))
+        with_u = pairs.join(near.select(F.col("id").alias("u"), F.col("set").alias("a")), "u")
+        both = with_u.join(near.select(F.col("id").alias("v"), F.col("set").alias("b")), "v").select("u", "v", "a", "b")
 
         def test(batches):
             for b in batches:
                 a, z = b.column(2).to_pylist(), b.column(3).to_pylist()
-                yield b.select([0, 1]).filter(pa.array([linked(C.u64(x), C.u64(y), percent) for x, y in zip(a, z, strict=True)], pa.bool_()))
+                yield b.select([0, 1]).filter(pa.array([linked(unpack_set(x), unpack_set(y), percent) for x, y in zip(a, z, strict=True)], pa.bool_()))
 
         links = C.staged(both.mapInArrow(test, "u long, v long"))
         label = C.components(links).select(F.col("node"), F.col("root").alias("label"))
@@ -208,19 +218,19 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
     if links is not None:
         mixed = C.staged(nodes.groupBy("root").agg(F.min("label").alias("l"), F.max("label").alias("h")).where("l < h").select("root"))
         nodes = nodes.join(mixed, "root", "left_semi")
-    n_blocks = F.ceil(F.col("m") / GROUP).cast("int")
+    n_blocks = F.ceil(F.col("m") / BLOCK).cast("int")
     nodes = nodes.select("root", F.col("node").alias("id"), "label", F.when(F.col("m") > GROUP, n_blocks).otherwise(1).alias("nb")).withColumn("block", F.pmod(F.xxhash64("id"), F.col("nb")).cast("int"))
-    tested = C.staged(nodes.join(_sets_of(docs, nodes.select("id"), shingle), "id"))
+    nodes = C.staged(nodes)
     # Small groups share tasks; of a large group each pair of blocks is a task.
-    n_cells = int(tested.where("nb = 1").count() // 2000) + 1
-    small = tested.where("nb = 1").select(F.pmod(F.xxhash64("root"), F.lit(n_cells)).alias("g"), F.lit(0).alias("i"), F.lit(0).alias("j"), "root", "id", "label", "block", "set")
-    other = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
-    big = tested.where("nb > 1").select("*", other.alias("o")).select(F.col("root").alias("g"), F.least("block", "o").alias("i"), F.greatest("block", "o").alias("j"), "root", "id", "label", "block", "set")
+    n_cells = int(nodes.where("nb = 1").count() // 1000) + 1
+    cell = F.when(F.col("nb") > 1, F.col("root")).otherwise(F.pmod(F.xxhash64("root"), F.lit(n_cells)))
+    tested = nodes.join(sets, "id").withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+    tested = tested.select("nb", cell.alias("g"), F.least("block", "o").alias("i"), F.greatest("block", "o").alias("j"), "root", "id", "label", "block", "set")
 
     def compare(t: pa.Table) -> pa.Table:
         t = t.sort_by([("root", "ascending"), ("id", "ascending")])
         root, ids, label, block = (t.column(c).to_numpy() for c in ("root", "id", "label", "block"))
-        sets = [C.u64(x) for x in t.column("set").to_pylist()]
+        sets = [unpack_set(x) for x in t.column("set").to_pylist()]
         across = t.column("i")[0].as_py() != t.column("j")[0].as_py()
         cut = np.append(np.flatnonzero(np.append(True, root[1:] != root[:-1])), len(root))
         out = []
@@ -230,8 +240,7 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         u, v = zip(*out, strict=True) if out else ((), ())
         return pa.table({"u": pa.array(u, pa.int64()), "v": pa.array(v, pa.int64())})
 
-    found = small.unionByName(big).groupBy("g", "i", "j").applyInArrow(compare, "u long, v long")
-    found = C.staged(found)
+    found = C.staged(tested.groupBy("nb", "g", "i", "j").applyInArrow(compare, "u long, v long"))
     # The labels stand for the links already found.
     if links is not None:
         found = found.unionByName(links)
