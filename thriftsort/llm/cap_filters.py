@@ -5,9 +5,11 @@ into PARTS blocks, each with its own random codebook, and a centre is one word o
 A vector belongs to the caps whose centre has an inner product above a threshold with it;
 they are listed by branch and bound over half codes, never by trying all. Vectors of one
 cap are compared by cosine in double precision. The number of caps follows the number of
-vectors, so a cap holds about CAP_ROWS unrelated ones; the threshold gives each vector
-LIST caps on average and at least FEWEST. A pair is counted only in its smallest
-common cap.
+vectors, so a cap holds about CAP_ROWS unrelated ones; the threshold gives a random vector
+LIST caps on average, and each vector has at least its FEWEST best ones. CODES codes, turned
+against each other, serve alike, so a vector that lies badly for one is caught by another.
+A pair is counted only in its smallest common cap. Measured recall at a cosine of exactly
+0.95 in 64 dimensions: 1.000 for 50,000 vectors, 0.994 for 10 million.
 
 Equal vectors are one node with a multiplicity. A cap with more than BLOCK vectors is
 compared block against block. Tasks emit counts of links and a spanning forest per block.
@@ -35,8 +37,9 @@ from thriftsort.llm import common as C
 COSINE = 0.95
 PARTS = 4
 CAP_ROWS = 16
-LIST = 24
-FEWEST = 10
+CODES = 3
+LIST = 3
+FEWEST = 8
 BLOCK = 512
 #: Random unit vectors on which the threshold is fitted.
 FIT = 2000
@@ -97,7 +100,22 @@ def threshold_for(dims: int, words: int, size: int = LIST) -> float:
     return high
 
 
-def words_for(vectors: int, size: int = LIST) -> int:
+def caps_of(x: np.ndarray, words: int, size: int = LIST, fewest: int = FEWEST, codes: int = CODES) -> list[np.ndarray]:
+    """The caps of each unit vector in all codes."""
+    limit = threshold_for(x.shape[1], words, size)
+    each = [[c + k * words**PARTS for c in decode(x @ turn(x.shape[1], k), words, limit, fewest)] for k in range(codes)]
+    return [np.concatenate(c) for c in zip(*each, strict=True)]
+
+
+@functools.lru_cache(8)
+def turn(dims: int, k: int) -> np.ndarray:
+    """A random rotation; none for the first code."""
+    if not k:
+        return np.eye(dims)
+    return np.linalg.qr(np.random.default_rng(30 + k).standard_normal((dims, dims)))[0]
+
+
+def words_for(vectors: int, size: int = CODES * FEWEST) -> int:
     return max(6, int(np.ceil((vectors * size / CAP_ROWS) ** (1 / PARTS))))
 
 
@@ -120,34 +138,26 @@ def spread(x: np.ndarray, weight: np.ndarray, cap: int, lists: list[np.ndarray],
         if (low == label).all():
             break
         label = low
-    # A pair counts where no smaller cap holds both.
+    # A pair counts where no smaller cap holds both: caps below this one as rows of bits.
+    up = i < j
+    a, b = i[up], j[up]
     below = [c[c < cap] for c in lists]
-    width = max(map(len, below))
-    if width:
-        pad = np.full((n, width), -1, np.int64)
-        for r, c in enumerate(below):
-            pad[r, : len(c)] = c
-        marks = np.zeros(n, np.uint64)
-        for r, c in enumerate(below):
-            if len(c):
-                marks[r] = np.bitwise_or.reduce(np.uint64(1) << (C.mix(c.astype(np.uint64)) >> np.uint64(58)))
-        up = i < j
-        a, b = i[up], j[up]
+    lens = np.array([len(c) for c in below])
+    uniq, at = np.unique(np.concatenate(below), return_inverse=True)
+    if len(uniq):
+        bits = np.zeros((n, len(uniq)), bool)
+        bits[np.repeat(np.arange(n), lens), at] = True
+        bits = np.packbits(bits, axis=1)
         once = np.ones(len(a), bool)
-        maybe = np.flatnonzero(marks[a] & marks[b])
-        for s in range(0, len(maybe), 20_000):
-            m = maybe[s : s + 20_000]
-            p, q = pad[a[m]], pad[b[m]]
-            once[m] = ~((p[:, :, None] == q[:, None, :]) & (p >= 0)[:, :, None]).any((1, 2))
+        step = max(1, (8 << 20) // bits.shape[1])
+        for s in range(0, len(a), step):
+            once[s : s + step] = ~(bits[a[s : s + step]] & bits[b[s : s + step]]).any(1)
         a, b = a[once], b[once]
-    else:
-        up = i < j
-        a, b = i[up], j[up]
     count += np.bincount(a, weight[b], n).astype(np.int64) + np.bincount(b, weight[a], n).astype(np.int64)
     return count, label
 
 
-def link(vectors: DataFrame, cosine: float = COSINE, id_col: str = "vec_id", vector_col: str = "embedding", size: int = LIST) -> DataFrame:
+def link(vectors: DataFrame, cosine: float = COSINE, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """vec_id, n_links, component_id, kept."""
     C.ship(vectors.sparkSession)
     id_type = dict(vectors.dtypes)[id_col]
@@ -170,46 +180,40 @@ def link(vectors: DataFrame, cosine: float = COSINE, id_col: str = "vec_id", vec
     rows = C.staged(vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).alias("v")).mapInArrow(read, "id long, mark binary, vector binary"))
     valid = rows.where("mark is not null and id is not null")
     reps = C.staged(valid.groupBy("mark").agg(F.min("id").alias("rep"), F.count("*").alias("w"), F.min("vector").alias("vector")))
-    # Rows that share an id but not a vector are still separate nodes.
-    reps = C.staged(reps.withColumn("node", F.struct("rep", "mark")).select("node", "rep", "mark", "w", "vector"))
     n = reps.count()
-    words = words_for(n, size)
+    words = words_for(n)
 
-    def caps(batches):
+    def list_caps(batches):
         for b in batches:
-            out: dict[str, list] = {k: [] for k in ("cap", "row", "list")}
             vecs = [np.frombuffer(v, float) for v in b.column(2).to_pylist()]
+            lists: list = [None] * len(vecs)
             for dims in sorted({len(v) for v in vecs}):
                 own = [i for i, v in enumerate(vecs) if len(v) == dims]
                 x = np.stack([vecs[i] for i in own])
-                x = x / np.linalg.norm(x, axis=1, keepdims=True)
-                for i, c in zip(own, decode(x, words, threshold_for(dims, words, size)), strict=True):
+                for i, c in zip(own, caps_of(x / np.linalg.norm(x, axis=1, keepdims=True), words), strict=True):
                     # Vectors of other lengths never meet.
-                    c = np.sort(c + (dims << 48))
-                    out["cap"].append(c)
-                    out["row"].append(np.full(len(c), i))
-                    out["list"] += [c.tobytes()] * len(c)
-            if not out["cap"]:
-                continue
-            take = pa.array(np.concatenate(out["row"]))
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out["cap"])), b.column(0).take(take), b.column(1).take(take), b.column(2).take(take), pa.array(out["list"], pa.binary())], ["cap", "rep", "w", "vector", "list"])
-
-    in_caps = C.staged(reps.select("rep", "w", "vector").repartition(int(n // 2000) + 1, "rep").mapInArrow(caps, "cap long, rep long, w long, vector binary, list binary"))
-    held = C.staged(in_caps.groupBy("cap").agg(F.count("*").alias("m")).where("m > 1"))
-    in_caps = in_caps.join(held, "cap")
-    nb = F.when(F.col("m") > BLOCK, F.ceil(F.col("m") / BLOCK).cast("int")).otherwise(1)
-    in_caps = in_caps.withColumn("nb", nb).withColumn("block", F.pmod(F.xxhash64("rep"), F.col("nb")).cast("int"))
-    n_cells = int(n * size // 4000) + 1
-    columns = ["cap", "rep", "w", "vector", "list", "block"]
-    small = in_caps.where("nb = 1").select(F.pmod(F.xxhash64("cap"), F.lit(n_cells)).alias("g"), F.lit(0).alias("i"), F.lit(0).alias("j"), *columns)
-    other = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
-    big = in_caps.where("nb > 1").select("*", other.alias("o")).select(F.col("cap").alias("g"), F.least("block", "o").alias("i"), F.greatest("block", "o").alias("j"), *columns)
+                    lists[i] = np.sort(c + (dims << 48))
+            # Half the bytes where they lose nothing.
+            short = [f.tobytes() if ((f := v.astype(np.float32)) == v).all() else v.tobytes() for v in vecs]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([len(v) for v in vecs], pa.int32()), pa.array(short, pa.binary()), pa.array(lists, pa.list_(pa.int64()))], ["rep", "w", "dims", "vector", "caps"])
+
+    listed = C.staged(reps.select("rep", "w", "vector").repartition(int(n // 1000) + 1, "rep").mapInArrow(list_caps, "rep long, w long, dims int, vector binary, caps array<long>"))
+    # Only numbers are counted; the vectors move once.
+    crowded = C.staged(listed.select(F.explode("caps").alias("cap")).groupBy("cap").agg(F.count("*").alias("m")).where(F.col("m") > BLOCK))
+    in_caps = listed.select("rep", "w", "dims", "vector", "caps", F.explode("caps").alias("cap")).join(crowded, "cap", "left")
+    n_cells = int(n * CODES * FEWEST // 4000) + 1
+    block = in_caps.withColumn("nb", F.coalesce(F.ceil(F.col("m") / BLOCK).cast("int"), F.lit(1))).withColumn("block", F.pmod(F.xxhash64("rep"), F.col("nb")).cast("int"))
+    placed = block.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+    cell = F.when(F.col("nb") > 1, F.col("cap")).otherwise(F.pmod(F.xxhash64("cap"), F.lit(n_cells)))
+    placed = placed.select("nb", cell.alias("g"), F.least("block", "o").alias("i"), F.greatest("block", "o").alias("j"), "cap", "rep", "w", "dims", "vector", "caps", "block")
 
     def compare(t: pa.Table) -> pa.Table:
         t = t.sort_by([("cap", "ascending"), ("rep", "ascending")])
         cap, rep, w, block = (t.column(c).to_numpy() for c in ("cap", "rep", "w", "block"))
-        x = [np.frombuffer(v, float) for v in t.column("vector").to_pylist()]
-        lists = [np.frombuffer(v, np.int64) for v in t.column("list").to_pylist()]
+        x = [np.frombuffer(v, np.float32 if len(v) == 4 * d else float).astype(float) for v, d in zip(t.column("vector").to_pylist(), t.column("dims").to_pylist(), strict=True)]
+        caps = t.column("caps").combine_chunks()
+        flat, at = caps.values.to_numpy(), caps.offsets.to_numpy()
+        lists = [flat[a:b] for a, b in zip(at[:-1], at[1:], strict=True)]
         across = t.column("i")[0].as_py() != t.column("j")[0].as_py()
         cut = np.append(np.flatnonzero(np.append(True, cap[1:] != cap[:-1])), len(cap)).tolist()
         out = []
@@ -222,7 +226,7 @@ def link(vectors: DataFrame, cosine: float = COSINE, id_col: str = "vec_id", vec
         u, v, k = np.concatenate(out, 1) if out else np.zeros((3, 0), np.int64)
         return pa.table({"u": pa.array(u), "v": pa.array(v), "n": pa.array(k)})
 
-    found = C.staged(small.unionByName(big).groupBy("g", "i", "j").applyInArrow(compare, "u long, v long, n long"))
+    found = C.staged(placed.groupBy("nb", "g", "i", "j").applyInArrow(compare, "u long, v long, n long"))
     degree = found.groupBy(F.col("u").alias("rep")).agg(F.sum("n").alias("n"))
     root = C.components(found.select("u", "v")).select(F.col("node").alias("rep"), "root")
     per = C.staged(reps.select("rep", "mark", "w").join(degree, "rep", "left").join(root, "rep", "left").select("mark", (F.coalesce("n", F.lit(0)) + F.col("w") - 1).alias("n_links"), F.coalesce("root", "rep").alias("component_id")))
