@@ -4,8 +4,10 @@ Each shingle flips one bit of its document's sketch, so the Hamming distance of
 sketches is at most the size of the sets' symmetric difference. Sets of sizes a and b
 with a Jaccard similarity of t or more differ in at most (a + b)(1 - t)/(1 + t) shingles.
 Sizes are cut into bands such that linked sets lie in one band or two neighbouring ones; for each pair of
-bands the sketch has one part more than the largest such difference, so (pigeonhole) two
-linked sets agree in a whole part. Documents that share (bands, part, bits) are candidates.
+bands the sketch has more parts than the largest such difference, so (pigeonhole) two
+linked sets agree in whole parts: in at least one more than the parts to spare. Parts with
+few bits are left out where a document has no more of them than parts to spare. Documents
+that share (bands, part, bits) with others in as many parts as then remain are candidates.
 
 Equal sets are one node from the start. Shared parts are found by a packed exchange; each
 joins its documents to the smallest. In a group of candidates up to GROUP documents all
@@ -34,6 +36,10 @@ PERCENT = 90
 SHINGLE = 3
 GROUP = 256
 BLOCK = 512
+#: One part to spare for so many differences that linked sets may have.
+SPARE = 2
+#: Bits that a part has at most to be left out.
+WEAK = 3
 #: Bytes of a shingle's hash that travel with its set.
 PLACES = 6
 #: 64-bit words of the sketch that a test compares first.
@@ -81,15 +87,17 @@ class Sets:
         total = np.append(np.uint64(0), np.cumsum(v, dtype=np.uint64))
         return total[self.cut[1:]] - total[self.cut[:-1]]
 
-    def parts(self, percent: int) -> tuple[np.ndarray, np.ndarray]:
-        """(text, key) of each part of each text's sketches."""
+    def parts(self, percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(text, key, sketch, parts needed) of each part of each text's sketches."""
         starts = bands(percent, int(self.n.max(initial=1)))
         band = np.searchsorted(starts, self.n, "right") - 1
-        who, keys = [], []
-        for low in (band - 1, band):
+        who, keys, which, needed = [], [], [], []
+        for side, low in enumerate((band - 1, band)):
             low = np.where(self.n > 0, low, -2)
             m = 2 * (starts[np.clip(low, -1, None) + 2] - 1)
-            count = np.where(self.n > 0, most_apart(m, percent) + 1, 0)
+            apart = most_apart(m, percent)
+            spare = apart // SPARE
+            count = np.where(self.n > 0, apart + 1 + spare, 0)
             base = np.append(0, np.cumsum(count))
             k = count[self.who].astype(np.uint64)
             slot = base[self.who] + (self.h % k).astype(np.int64)
@@ -97,9 +105,17 @@ class Sets:
             np.bitwise_xor.at(bits, slot, np.uint64(1) << (C.mix(self.h) >> np.uint64(58)))
             text = np.repeat(np.arange(len(count)), count)
             part = C.ranges(np.zeros(len(count), np.int64), count)
+            weak = np.bitwise_count(bits) <= WEAK
+            n_weak = np.bincount(text, weak, len(count)).astype(np.int64)
+            # Who can't leave its weak parts out sends them all; others may not answer them.
+            need = np.where(n_weak <= spare, spare + 1 - n_weak, 1)
+            kept = np.flatnonzero(~weak | (n_weak > spare)[text])
+            bits, text, part = bits[kept], text[kept], part[kept]
             who.append(text)
+            which.append(2 * text + side)
+            needed.append(need[text])
             keys.append(C.mix(C.mix(bits + np.uint64(1)) + (low[text] + 2).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + part.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)))
-        return np.concatenate(who), np.concatenate(keys)
+        return tuple(np.concatenate(x) for x in (who, keys, which, needed))
 
 
 def sketch(h: np.ndarray) -> np.ndarray:
@@ -167,7 +183,7 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
     chunks, n_chunks, size = C.with_chunk(docs, "id", "text")
     own = reps.select(F.pmod(F.xxhash64("rep"), F.lit(n_chunks)).cast("int").alias("chunk"), F.col("rep").alias("id"), F.lit(None).cast("binary").alias("blob"))
 
-    def keys(t: pa.Table, told: pa.Table) -> tuple[pa.Table, Sets, np.ndarray, np.ndarray]:
+    def keys(t: pa.Table, told: pa.Table) -> tuple:
         """Of rows that share an id, what isn't a representative's text only adds true links."""
         t = t.filter(pc.is_in(t.column("id"), told.column("id").combine_chunks()))
         s = Sets(t.column("text"), shingle)
@@ -177,10 +193,12 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
 
     def rows(key, t: pa.Table, told: pa.Table) -> pa.Table:
         """(key, id) of shared parts, and once (id, set) for each document with one."""
-        t, s, who, k = keys(t, told.filter(pc.is_valid(told.column("id"))))
+        t, s, who, k, which, needed = keys(t, told.filter(pc.is_valid(told.column("id"))))
         uniq, back, n = np.unique(k, return_inverse=True, return_counts=True)
         blobs = told.filter(pc.is_valid(told.column("blob"))).column("blob")
         some = ((n > 1) | np.isin(uniq, C.packed(blobs)))[back]
+        # Linked sets share more parts than are to spare.
+        some &= np.bincount(which, some)[which] >= needed if len(which) else some
         with_set = np.unique(who[some])
         ids = t.column("id").take(pa.array(np.append(who[some], with_set)))
         sets = [pack_set(s.h[s.cut[i] : s.cut[i + 1]]) for i in with_set]
