@@ -33,7 +33,7 @@ WINDOW, STEP = 64, 32
 EMBED, HIDDEN = 12, 16
 STEPS, BATCH, RATE = 200, 64, 0.01
 #: Mean share of its tag that an added span needs.
-SURE = 0.9
+SURE = 0.5
 TAGS = 1 + 2 * len(KINDS)
 
 # ---------------------------------------------------------------- patterns
@@ -255,7 +255,8 @@ class Tagger:
                 a, b = lo + at, lo + end
                 while b > a and texts[k][b - 1] in " \n.,;:(":
                     b -= 1
-                if b - a >= 6 and share[at:end].mean() >= SURE and _plausible(texts[k][a:b], KINDS[kind[at] - 1]):
+                whole = not (texts[k][a - 1 : a].isalnum() or texts[k][b : b + 1].isalnum())
+                if whole and b - a >= 6 and share[at:end].mean() >= SURE and _plausible(texts[k][a:b], KINDS[kind[at] - 1]):
                     out[k].append((a, b, KINDS[kind[at] - 1]))
                 at = end
         return out
