@@ -12,7 +12,8 @@ Windows are judged on the input. Documents rank by (doc_id, text), null ids firs
 with one id count as one document in that order, so a repeated row loses what it repeats.
 
 Edge cases: null and empty texts have no words; texts shorter than a window stay; very
-long texts go whole; an empty table gives an empty table; other columns are ignored.
+long texts go whole; an empty table gives an empty table; other columns are ignored but for
+those in keep, whose values stay with their rows. In `kept` a null text stays null.
 """
 
 from __future__ import annotations
@@ -48,7 +49,7 @@ class Chunk:
         ids, texts = t.column("doc_id"), pc.fill_null(t.column("text"), "")
         key = pa.table({"i": ids, "t": texts})
         order = pc.sort_indices(key, sort_keys=[("i", "ascending"), ("t", "ascending")], null_placement="at_start")
-        self.ids, self.texts = ids.take(order), texts.take(order).combine_chunks()
+        self.order, self.ids, self.texts = order, ids.take(order), texts.take(order).combine_chunks()
         self.x = C.Words(self.texts)
         self.g = self.x.hashes()
         self.window = window
@@ -97,13 +98,15 @@ def _shared(t: pa.Table, kind: int) -> list[bytes]:
     return t.filter(pc.equal(t.column("kind"), kind)).column("blob").to_pylist() if t.num_rows else []
 
 
-def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", keep_text: bool = False) -> DataFrame:
-    """doc_id, n_words, n_removed, kept_sha256 (and kept, the text that is left)."""
+def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", keep_text: bool = False, keep: list[str] | None = None) -> DataFrame:
+    """doc_id, n_words, n_removed, kept_sha256 (and kept, the text that is left; and the columns in keep)."""
     C.ship(docs.sparkSession)
     id_type = dict(docs.dtypes)[id_col]
     plain = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     chunks, n_chunks, size = C.with_chunk(plain, "doc_id", "text")
     n_buckets = C.buckets_for(size / 16)
+    carried = keep or []
+    rows = chunks if not carried else docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), *carried).withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.lit(n_chunks)).cast("int"))
     anchors = C.staged(C.shared_hashes(chunks, lambda t: Chunk(t, window).anchors()[1], n_buckets))
 
     def windows(key, docs_: pa.Table, told: pa.Table) -> pa.Table:
@@ -169,12 +172,14 @@ def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_co
             kept.append(b" ".join(compress(words, keep[first[r] : first[r + 1]].tolist()) if cut else words))
         out = {"doc_id": c.ids, "n_words": pa.array(n_words, pa.int64()), "n_removed": pa.array(removed, pa.int64()), "kept_sha256": pa.array([hashlib.sha256(k).hexdigest() for k in kept], pa.string())}
         if keep_text:
-            out["kept"] = pa.array([k.decode() for k in kept], pa.string())
-        return pa.table(out)
+            null = pc.is_null(docs_.column("text")).take(c.order).to_pylist()
+            out["kept"] = pa.array([None if z else k.decode() for k, z in zip(kept, null, strict=True)], pa.string())
+        return pa.table(out | {k: docs_.column(k).take(c.order) for k in carried})
 
     grouped = chunks.groupBy("chunk")
     sent = grouped.cogroup(anchors.groupBy("chunk")).applyInArrow(windows, "bucket int, chunk int, a binary, b binary, doc binary, place binary")
     lost = C.staged(sent.groupBy("bucket").applyInArrow(losers, "chunk int, blob binary"))
     told = anchors.withColumn("kind", F.lit(0)).unionByName(lost.withColumn("kind", F.lit(1)))
     schema = f"doc_id {id_type}, n_words long, n_removed long, kept_sha256 string" + ", kept string" * keep_text
-    return grouped.cogroup(told.groupBy("chunk")).applyInArrow(remove, schema)
+    schema += "".join(f", `{k}` {dict(docs.dtypes)[k]}" for k in carried)
+    return rows.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(remove, schema)
