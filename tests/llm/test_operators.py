@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 from thriftsort.llm import bpe_codec, cap_filters, common, gif_frames, jaccard_join, langid, maxent_lm, packing, pii, queries, substring_dedup, url_trust
 
 SF = "/root/testdata/sf0.001"
+#: Names that operators use for columns of their own.
+CLASH = ["score", "lang_pred", "held_out", "kept", "redacted", "spans", "found", "blob", "key", "set", "rep", "id", "root", "piece", "words", "round"]
 ODD = [(1, None), (2, ""), (3, "   \n"), (4, "a b"), (4, "a b"), (5, "x" * 3000), (None, "no id here"), (6, " ".join(f"w{i % 97}" for i in range(3000)))]
 
 
@@ -198,10 +200,68 @@ def test_components(spark):
     assert got[50] == 0 and got[100] == got[95] == 90 and len(got) == 54
 
 
-@pytest.mark.parametrize("op", [lambda d: jaccard_join.join(d), lambda d: substring_dedup.dedup(d), lambda d: maxent_lm.score(d), lambda d: gif_frames.media_columns(d)])
+def on_documents(d):
+    paths = [queries.tokenizer_path(n) for n in ("word_bpe_49k.json", "byte_bpe_50k.json")]
+    return {
+        "op1": lambda: pii.find(d),
+        "op3": lambda: packing.pack(packing.pieces(d, paths[0])),
+        "op4": lambda: gif_frames.media_columns(d),
+        "op6": lambda: langid.identify(d, langid.train(d)),
+        "op7": lambda: maxent_lm.score(d),
+        "op8": lambda: substring_dedup.dedup(d),
+        "op9": lambda: bpe_codec.encode_documents(d, paths[1]),
+        "op10": lambda: jaccard_join.join(d),
+    }
+
+
+@pytest.mark.parametrize("op", ["op1", "op3", "op4", "op6", "op7", "op8", "op9", "op10"])
 def test_empty_tables_and_odd_rows(spark, odd, op):
-    assert op(odd.limit(0)).isEmpty()
-    assert op(odd).count() == len(ODD)
+    clashing = odd.select("*", *(F.lit(1).alias(c) for c in CLASH))
+    assert on_documents(clashing.limit(0))[op]().isEmpty()
+    # Rows of one id and text agree; of an operator on rows each row has its own.
+    rows = on_documents(clashing)[op]().collect()
+    assert len(rows) == len(ODD) + (sum(r["piece"] > 0 for r in rows) if op == "op3" else 0)
+    nulled = clashing.withColumns({"text": F.lit(None).cast("string"), "lang": F.lit(None).cast("string"), "doc_id": F.lit(None).cast("long")})
+    assert on_documents(nulled)[op]().count() == len(ODD)
+
+
+def test_empty_vectors_and_pages(spark):
+    assert cap_filters.link(spark.createDataFrame([], "vec_id long, embedding array<float>, rep long, cap int")).isEmpty()
+    odd = spark.createDataFrame([(None, [1.0, 0.0], 1), (3, [1.0, 0.0], 1), (3, [1.0, 0.0], 1), (4, [], 1), (5, [1.0], 1)], "vec_id long, embedding array<float>, mark int")
+    got = sorted((r.vec_id or -1, r.n_links, r.component_id) for r in cap_filters.link(odd).collect())
+    assert got == [(-1, 0, None), (3, 1, 3), (3, 1, 3), (4, 0, 4), (5, 0, 5)]
+    assert url_trust.judge(spark.createDataFrame([], "page_id long, url string, html string, host int, trust string"), queries.RULES).isEmpty()
+    pages = spark.createDataFrame([(None, None, None, 1), (1, "http://a.org/", None, 1), (1, "http://a.org/", None, 1)], "page_id long, url string, html string, host int")
+    assert sorted(r.verdict for r in url_trust.judge(pages, queries.RULES).collect()) == ["allow"] * 3
+
+
+def test_stages_on_odd_rows(spark, odd):
+    import corpus_pipeline
+
+    docs = odd.withColumn("n_chars", F.length("text").cast("long")).select("*", *(F.lit(1).alias(c) for c in CLASH))
+    want = {"language": [4, 4, 5, 6, None], "near_duplicates": [1, 2, 3, 4, 5, 6, None], "substrings": [i for i, _ in ODD], "personal_data": [i for i, _ in ODD]}
+    key = lambda i: -1 if i is None else i
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, docs, SF)
+        empty = stage(spark, docs.limit(0), SF)
+        assert empty.isEmpty()
+        if name not in want:
+            assert out.where("piece = 0").count() == len(ODD)
+            continue
+        assert out.dtypes == docs.dtypes and empty.dtypes == docs.dtypes
+        rows = out.collect()
+        assert sorted(map(key, (r.doc_id for r in rows))) == sorted(map(key, want[name])), name
+        assert all(r[c] == 1 for r in rows for c in CLASH)
+        assert all((r.n_chars, r.text) == (None, None) if r.text is None else r.n_chars == len(r.text) for r in rows)
+        assert [r.text for r in rows if r.doc_id == 1] == ([None] if name != "language" else [])
+
+
+def test_redaction_reaches_the_text(spark):
+    import corpus_pipeline
+
+    docs = spark.createDataFrame([(1, "write to a.b@mail.example.com today", 35)], "doc_id long, text string, n_chars long")
+    row = corpus_pipeline.redact_personal_data(spark, docs, SF).head()
+    assert (row.text, row.n_chars) == ("write to [EMAIL] today", 22)
 
 
 def test_pipeline_stages(spark, docs):
