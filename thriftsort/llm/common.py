@@ -23,6 +23,8 @@ from pyspark.sql import functions as F
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 #: Bytes of text that the vectorised kernels take at once (a longer text goes alone).
 SLICE_BYTES = 4 << 20
+#: Bytes of text that are hashed at once (a longer word goes alone).
+HASH_BYTES = 1 << 18
 #: Bytes of text in a chunk: the unit in which a corpus join exchanges packed hashes.
 CHUNK_BYTES = 4 << 20
 #: Hashes that one packed bucket holds on average.
@@ -180,12 +182,18 @@ class Words:
         """A 64-bit hash of each word, of its A-Z lower-cased bytes if asked."""
         if not len(self):
             return np.zeros(0, np.uint64)
-        gaps = np.diff(np.append(self.start, len(self.buf)))
-        buf = self.buf[self.start[0] :]
-        rel = np.arange(len(buf), dtype=np.int64) - np.repeat(self.start - self.start[0], gaps)
-        rel_max = int(gaps.max()) + 1
-        v = (_LOWER if lower else _VALUE)[buf] * powers(rel_max)[rel]
-        return mix(np.add.reduceat(v, self.start - self.start[0]))
+        table, out = _LOWER if lower else _VALUE, np.empty(len(self), np.uint64)
+        stop = np.append(self.start[1:], len(self.buf))
+        i = 0
+        # Eight bytes and more stand for each byte of text here, so a block at a time.
+        while i < len(self):
+            j = max(i + 1, int(np.searchsorted(self.start, self.start[i] + HASH_BYTES)))
+            at, gaps = self.start[i:j] - self.start[i], stop[i:j] - self.start[i:j]
+            rel = np.arange(gaps.sum()) - np.repeat(at, gaps)
+            v = table[self.buf[self.start[i] : stop[j - 1]]] * powers(int(gaps.max()) + 1)[rel]
+            out[i:j] = np.add.reduceat(v, at)
+            i = j
+        return mix(out)
 
     def word_bytes(self, i: int) -> bytes:
         return self.buf[self.start[i] : self.end[i]].tobytes()

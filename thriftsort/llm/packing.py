@@ -33,6 +33,8 @@ GROUP = 4096
 REFILL = 0.98
 #: Distinct words whose ids a Python worker remembers; beyond it, it starts anew.
 REMEMBERED = 2_000_000
+#: Words that the tokenizer takes in a call.
+AT_ONCE = 4096
 
 
 class WordIds:
@@ -69,7 +71,8 @@ class WordIds:
         if not seen.all():
             new = np.flatnonzero(~seen)
             words = [x.word_bytes(i).decode() for i in one[new].tolist()]
-            got = [e.ids for e in self.tokenizer.encode_batch(words, add_special_tokens=False)]
+            # The library's records of a word are far larger than its ids, so few exist at once.
+            got = [e.ids for k in range(0, len(words), AT_ONCE) for e in self.tokenizer.encode_batch(words[k : k + AT_ONCE], add_special_tokens=False)]
             n = np.fromiter(map(len, got), np.int64, len(got))
             self.ids.append(np.fromiter((i for g in got for i in g), np.uint32, int(n.sum())))
             begin = self.total + np.cumsum(n) - n
