@@ -91,10 +91,21 @@ def test_every_query_has_columns_of_its_sql(spark):
     con = duckdb.connect()
     for p in glob.glob(f"{SF}/*.parquet"):
         con.execute(f"CREATE VIEW {p.split('/')[-1][:-8]} AS SELECT * FROM read_parquet('{p}')")
-    for name in ("fresh_sort_orders", "run_formation", "radix_pass_2", "insertion_inversions", "inplace_space_ledger", "device_efficiency", "energy_mean_power", "join_asof_events", "stream_checksum"):
+    for name in ("fresh_sort_orders", "run_formation", "radix_pass_2", "insertion_inversions", "inplace_space_ledger", "device_efficiency", "energy_mean_power", "join_asof_events", "stream_checksum", "file_layout", "event_log_stages", "reclaim_space", "join_self_inversions", "stream_memory_sink", "noop_sink"):
         e = catalog.entries()[name]
         got = e.query(spark, SF)
         cur = con.execute(e.sql)
         names = [d[0] for d in cur.description]
         assert sorted(got.columns) == sorted(names)
         assert sorted(map(repr, (tuple(r[c] for c in names) for r in got.collect()))) == sorted(map(repr, cur.fetchall())), name
+
+
+def test_only_owned_space_is_reclaimed(spark):
+    from thriftsort.sources import files
+
+    with pytest.raises(PermissionError):
+        files.reclaim(spark, f"{SF}/orders.parquet")
+    path = session.fresh_path(spark, "t")
+    assert files.held_bytes(spark, path) == (0, 0)
+    spark.range(10).write.parquet(path)
+    assert files.reclaim(spark, path) > 0 and files.held_bytes(spark, path) == (0, 0)

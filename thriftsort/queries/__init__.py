@@ -1,3 +1,3 @@
 """Registered queries; importing this package fills the catalog."""
 
-from thriftsort.queries import measures, paper, relational, streams  # noqa: F401
+from thriftsort.queries import measures, paper, relational, storage, streams  # noqa: F401
