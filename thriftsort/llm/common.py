@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import atexit
 import contextlib
+import ctypes
 import os
 import tempfile
 import uuid
@@ -98,6 +99,17 @@ def _drop_stages() -> None:
             p.getFileSystem(conf).delete(p, True)
 
 
+def release() -> None:
+    """Gives memory that this Python worker has freed back to the system.
+
+    Workers live on from stage to stage, so what their allocators keep adds up.
+    """
+    pa.default_memory_pool().release_unused()
+    # Only the C library of Linux has it.
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -264,6 +276,7 @@ def shared_hashes(chunks: DataFrame, hashes, n_buckets: int, told: DataFrame | N
     """
 
     def send(t: pa.Table, *more: pa.Table) -> pa.Table:
+        release()
         h = np.unique(hashes(t, *more))
         order, cut = by_bucket(h, n_buckets)
         some = np.flatnonzero(np.diff(cut))
@@ -271,6 +284,7 @@ def shared_hashes(chunks: DataFrame, hashes, n_buckets: int, told: DataFrame | N
         return pa.table({"bucket": pa.array(some.astype(np.int32)), "chunk": pa.array(np.full(len(some), t.column("chunk")[0].as_py(), np.int32)), "blob": pa.array([h[cut[b] : cut[b + 1]].tobytes() for b in some], pa.binary())})
 
     def answer(t: pa.Table) -> pa.Table:
+        release()
         h, lens = packed(t.column("blob")), np.array([len(x) // 8 for x in t.column("blob").to_pylist()])
         order = np.argsort(h)
         ranked = h[order]

@@ -173,6 +173,7 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
 
     def digest(batches):
         for b in batches:
+            C.release()
             for at, n in C.text_slices(b.column(1)):
                 part = b.slice(at, n)
                 s = Sets(part.column(1), shingle)
@@ -193,6 +194,7 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
 
     def rows(key, t: pa.Table, told: pa.Table) -> pa.Table:
         """(key, id) of shared parts, and once (id, set) for each document with one."""
+        C.release()
         t, s, who, k, which, needed = keys(t, told.filter(pc.is_valid(told.column("id"))))
         uniq, back, n = np.unique(k, return_inverse=True, return_counts=True)
         blobs = told.filter(pc.is_valid(told.column("blob"))).column("blob")
@@ -246,6 +248,7 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
     tested = tested.select("nb", cell.alias("g"), F.least("block", "o").alias("i"), F.greatest("block", "o").alias("j"), "root", "id", "label", "block", "set")
 
     def compare(t: pa.Table) -> pa.Table:
+        C.release()
         t = t.sort_by([("root", "ascending"), ("id", "ascending")])
         root, ids, label, block = (t.column(c).to_numpy() for c in ("root", "id", "label", "block"))
         sets = [unpack_set(x) for x in t.column("set").to_pylist()]

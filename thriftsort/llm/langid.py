@@ -147,6 +147,7 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
 
     def count(batches):
         for batch in batches:
+            C.release()
             out: dict[str, list] = {"lang": [], "gram": [], "key": [], "n": []}
             langs = np.array(batch.column(0).to_pylist(), object)
             texts = batch.column(1).to_pylist()
@@ -198,6 +199,7 @@ def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: st
 
     def run(batches):
         for batch in batches:
+            C.release()
             for at, n in C.text_slices(batch.column(0), 1 << 20):
                 part = batch.slice(at, n)
                 langs, scores = sent.value.predict([t or "" for t in part.column(0).to_pylist()])

@@ -100,6 +100,7 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, id_col: str = "
     def run(batches):
         encode = word_ids(path)
         for batch in batches:
+            C.release()
             for at, n in C.text_slices(batch.column(1)):
                 part = batch.slice(at, n)
                 ids, lens = encode(part.column(1))

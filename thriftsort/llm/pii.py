@@ -383,6 +383,7 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep_t
 
     def run(batches):
         for batch in batches:
+            C.release()
             for at, n in C.text_slices(batch.column(0), 1 << 20):
                 part = batch.slice(at, n)
                 texts = [t or "" for t in part.column(0).to_pylist()]

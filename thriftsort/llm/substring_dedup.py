@@ -110,6 +110,7 @@ def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_co
     anchors = C.staged(C.shared_hashes(chunks, lambda t: Chunk(t, window).anchors()[1], n_buckets))
 
     def windows(key, docs_: pa.Table, told: pa.Table) -> pa.Table:
+        C.release()
         c = Chunk(docs_, window)
         i, pair = c.suspects(C.packed(told.column("blob")))
         first = c.first_here(pair)
@@ -133,6 +134,7 @@ def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_co
 
     def losers(t: pa.Table) -> pa.Table:
         """For each chunk the windows that start earlier in another chunk."""
+        C.release()
         a, b = C.packed(t.column("a")), C.packed(t.column("b"))
         doc, place = C.packed(t.column("doc")).view(np.int64), C.packed(t.column("place")).view(np.int64)
         lens = np.array([len(x) // 8 for x in t.column("a").to_pylist()])
@@ -146,6 +148,7 @@ def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_co
         return pa.table({"chunk": t.column("chunk"), "blob": pa.array(blobs, pa.binary())}).filter(pa.array([bool(x) for x in blobs], pa.bool_()))
 
     def remove(key, docs_: pa.Table, told: pa.Table) -> pa.Table:
+        C.release()
         c = Chunk(docs_, window)
         i, pair = c.suspects(np.frombuffer(b"".join(_shared(told, 0)), np.uint64))
         gone = ~c.first_here(pair)
