@@ -194,6 +194,28 @@ def test_url_trust(spark):
     assert (got[4].host, got[5].path, got[6].rule, got[7].verdict) == ("", "", None, "block")
 
 
+def test_url_trust_equals_sql(spark):
+    """Chains, forks, cycles and hosts without rules; ranks agree up to the walk's tolerance."""
+    import duckdb
+
+    rng = random.Random(9)
+    hosts = ["a.org", "b.example.org", "c.com", "d.net", "e.net", "f.io", "g.io", "h.io"]
+    paths = ["/", "/es/1", "/en/12", "/fr/x", "/de/x?q#f", ""]
+    rows = [(i, None if i % 19 == 0 else f"http{'s' * (i % 2)}://{rng.choice(hosts)}{rng.choice(paths)}", "".join(f'<A HREF="http://{rng.choice(hosts)}/x">' for _ in range(rng.randrange(3))) or None) for i in range(60)]
+    # A chain of hosts without rules that leads to blocked pages only.
+    rows += [(100, "http://y.com/de/1", None), (101, "http://x.io/", "<a href='//Y.com/'>"), (102, "http://z.io/", '<img src="http://x.io/p">')]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    con = duckdb.connect()
+    con.register("pages", pages.toArrow())
+    want = con.sql(queries.SQL["op5_url_trust"]).arrow().read_all().to_pylist()
+    got = {r.page_id: r.asDict() for r in url_trust.judge(pages, queries.RULES).collect()}
+    assert len(want) == len(got) and {r["verdict"] for r in want if not r["rule"]} == {"allow", "block"}
+    for r in want:
+        mine = got[r["page_id"]]
+        assert all(mine[c] == r[c] for c in ("host", "path", "rule", "verdict")), (mine, r)
+        assert (mine["trust"], mine["distrust"]) == pytest.approx((r["trust"], r["distrust"]), abs=1e-4)
+
+
 def test_components(spark):
     edges = [(i, i + 1) for i in range(50)] + [(100, 90), (90, 95), (7, 7)]
     got = {r.node: r.root for r in common.components(spark.createDataFrame(edges, "u long, v long")).collect()}

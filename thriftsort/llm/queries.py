@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import string
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -76,7 +78,42 @@ reach(node, other) AS (
   SELECT r.node, e.v FROM reach r JOIN edges e ON e.u = r.other
 )"""
 
+_UPPER, _LOWER = string.ascii_uppercase, string.ascii_lowercase
+_BY_LENGTH = sorted(RULES, key=lambda r: -len(r[1] + r[2]))
+_FITS = [f"WHEN (host = '{h}' OR ends_with(host, '.{h}')) AND starts_with(path, '{p}') THEN" for _, h, p in _BY_LENGTH]
+_RULE = " ".join(f"{fits} '{h + p}'" for fits, (_, h, p) in zip(_FITS, _BY_LENGTH, strict=True))
+_RULED = " ".join(f"{fits} '{v}'" for fits, (v, _, _) in zip(_FITS, _BY_LENGTH, strict=True))
+_LINK = url_trust.LINK.replace("'", "''")
+
 SQL = {
+    # The mass of a walk is the sum of what arrives after 0, 1, ..., 20 steps.
+    "op5_url_trust": rf"""
+WITH RECURSIVE cut AS (
+  SELECT page_id, html, CASE WHEN position('://' IN coalesce(url, '')) > 0 THEN substr(url, position('://' IN url) + 3) ELSE '' END AS rest FROM pages
+), split AS (
+  SELECT page_id, html, translate(regexp_extract(rest, '^[^/?#]*'), '{_UPPER}', '{_LOWER}') AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM cut
+), placed AS (
+  SELECT *, CASE {_RULE} END AS rule, CASE {_RULED} END AS ruled FROM split
+), targets AS (
+  SELECT host AS source, translate(unnest(regexp_extract_all(html, '{_LINK}', 1)), '{_UPPER}', '{_LOWER}') AS target FROM placed
+), links AS (
+  SELECT source, target, count(*) AS n FROM targets WHERE source <> target AND source <> '' AND target <> '' GROUP BY ALL
+), steps AS (
+  SELECT 'allow' AS way, source AS a, target AS b, n / sum(n) OVER (PARTITION BY source) AS share FROM links
+  UNION ALL
+  SELECT 'block', target, source, n / sum(n) OVER (PARTITION BY target) FROM links
+), seeds AS (
+  SELECT way, host, count(*) FILTER (ruled = way) / count(*) AS mass FROM placed, (VALUES ('allow'), ('block')) AS w(way) WHERE host <> '' GROUP BY ALL
+), walk(k, way, host, mass) AS (
+  SELECT 0, way, host, mass * (1 - 0.85::DOUBLE) FROM seeds WHERE mass > 0
+  UNION ALL
+  SELECT k + 1, w.way, s.b, sum(w.mass * s.share * 0.85::DOUBLE) FROM walk w JOIN steps s ON s.way = w.way AND s.a = w.host WHERE k < 20 GROUP BY ALL
+), hosts AS (
+  SELECT host, round(coalesce(sum(mass) FILTER (way = 'allow'), 0), 9) AS trust, round(coalesce(sum(mass) FILTER (way = 'block'), 0), 9) AS distrust FROM walk GROUP BY host
+)
+SELECT p.page_id, p.host, p.path, p.rule, coalesce(p.ruled, CASE WHEN h.distrust > 0.5 * (h.trust + h.distrust) THEN 'block' ELSE 'allow' END) AS verdict,
+  coalesce(h.trust, 0.0::DOUBLE) AS trust, coalesce(h.distrust, 0.0::DOUBLE) AS distrust
+FROM placed p LEFT JOIN hosts h ON h.host = p.host""",
     "op2_cap_filters": f"""
 WITH RECURSIVE vecs AS (
   SELECT vec_id AS id, CAST(embedding AS DOUBLE[]) AS v FROM embeddings
