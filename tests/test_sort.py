@@ -36,6 +36,14 @@ def test_ranks_agree(spark, n):
         assert sorted(r.pos_out for r in got.collect()) == list(range(n))
 
 
+def test_the_prefix_column_changes_no_order(spark):
+    assert not planner.wide_prefix(4_800_000) and planner.wide_prefix(1e12)
+    df = some(spark, 3000).select("rid", "key")
+    place = F.monotonically_increasing_id().alias("place")
+    got = [sorter.fresh_sort(df, 8, rows=n).select(place, "rid", "key").orderBy("place").collect() for n in (3000, 1e12)]
+    assert got[0] == got[1] and [(r.key, r.rid) for r in got[0]] == sorted((r.key, r.rid) for r in df.collect())
+
+
 def test_radix_passes_and_finish_equal_the_run_order(spark):
     r = some(spark, 3000).withColumn("run", steps.run_of(F.col("pos"), 1000))
     cur = steps.radix_sort(r.withColumn("cur", F.col("pos") - F.col("run") * 1000))

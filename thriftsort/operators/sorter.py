@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from thriftsort import session
 from thriftsort.functions.keys import prefix24, prefix_long
 from thriftsort.operators.partitioning import uniform_id
-from thriftsort.plans.planner import plan_spark_sort
+from thriftsort.plans.planner import PART, RECORD, plan_spark_sort, wide_prefix
 
 
 @dataclass
@@ -23,10 +23,13 @@ class SortResult:
     manifest: DataFrame
 
 
-def fresh_sort(df: DataFrame, parts: int, key: str = "key", tie: str = "rid") -> DataFrame:
+def fresh_sort(df: DataFrame, parts: int, key: str = "key", tie: str = "rid", rows: float | None = None) -> DataFrame:
     """Tuned route: ranges by arithmetic on uniform keys, then a local prefix sort. The
-    exchange's write and read are the two passes; tasks sort within memory."""
+    exchange's write and read are the two passes; tasks sort within memory. The prefix gets a
+    column of its own from the planned number of rows on (full parts, if none is given)."""
     dealt = df.repartitionById(parts, uniform_id(F.col(key), parts))
+    if not wide_prefix(parts * PART / RECORD if rows is None else rows):
+        return dealt.sortWithinPartitions(key, tie)
     return dealt.withColumn("__p", prefix_long(F.col(key))).sortWithinPartitions("__p", key, tie).drop("__p")
 
 
