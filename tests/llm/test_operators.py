@@ -293,3 +293,37 @@ def test_pipeline_stages(spark, docs):
     rows = corpus_pipeline.run(spark, SF)
     assert set(r.doc_id for r in rows.select("doc_id").collect()) <= {r.doc_id for r in docs.collect()}
     assert rows.groupBy("sequence_id").agg(F.sum("length").alias("n")).where("n > 4096").isEmpty()
+
+
+def test_near_duplicates_at_four_fifths(spark, monkeypatch):
+    """The stage against brute force on five-word shingles, with copies on both sides of 0.8."""
+    import corpus_pipeline
+
+    monkeypatch.setattr(common, "CHUNK_BYTES", 4000)
+    monkeypatch.setattr(jaccard_join, "GROUP", 4)
+    rng = random.Random(11)
+    line = [f"common{k}" for k in range(12)]
+    base = [[f"w{b}_{k}" for k in range(n)] + line * (b % 2) for b, n in enumerate([200, 200, 60, 120, 7])]
+    texts = [list(b) for b in base]
+    texts.append(base[0] + [f"more{k}" for k in range(30)])
+    edited = list(base[1])
+    for k in (30, 75, 120, 165):
+        edited[k] = "other"
+    texts.append(edited)
+    for _ in range(60):
+        words = list(rng.choice(base))
+        for _ in range(rng.randrange(6)):
+            words[rng.randrange(len(words))] = f"x{rng.randrange(999)}"
+        texts.append(words + [f"y{rng.randrange(999)}" for _ in range(rng.choice([0, 5, 20]))])
+    sets = [{tuple(w[k : k + 5]) for k in range(len(w) - 4)} for w in texts]
+    alike = lambda a, b: len(a & b) / len(a | b)
+    assert 0.8 <= alike(sets[0], sets[5]) < 0.9 and 0.8 <= alike(sets[1], sets[6]) < 0.9
+    up = list(range(len(sets)))
+    for a in range(len(sets)):
+        for b in range(a):
+            if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                x, y = sorted((up[a], up[b]))
+                up = [x if u == y else u for u in up]
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)], "doc_id long, text string")
+    got = sorted(r.doc_id for r in corpus_pipeline.drop_near_duplicates(spark, df, SF).collect())
+    assert got == sorted(set(up)) and len(got) > 5

@@ -9,6 +9,12 @@ linked sets agree in whole parts: in at least one more than the parts to spare.
 few bits are left out where a document has no more of them than parts to spare. Documents
 that share (bands, part, bits) with others in as many parts as then remain are candidates.
 
+Below a similarity of about 0.85 a part would hold too few shingles to tell sets apart. By
+"prefix" candidates come from the shingles themselves, rarest first over all documents:
+linked sets overlap in at least percent of either, so (pigeonhole) their smallest common
+shingle is among the first n - ceil(percent n / 100) + 1 of both. What no other document
+has comes first and is never sent on, so a set that is mostly its own sends nothing.
+
 Equal sets are one node from the start. Shared parts are found by a packed exchange; each
 joins its documents to the smallest. In a group of candidates up to GROUP documents all
 pairs are tested in one task. In larger ones each document is first tested against the
@@ -118,6 +124,57 @@ class Sets:
         return tuple(np.concatenate(x) for x in (who, keys, which, needed))
 
 
+def prefixes(s: Sets, level: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """(text, key) of the shared shingles in each set's prefix; level: 0 for what no other set has, larger for more frequent."""
+    length = s.n - -(-percent * s.n // 100) + 1
+    own = np.bincount(s.who[level == 0], minlength=len(s.n))
+    i = np.flatnonzero((own < length)[s.who] & (level > 0))
+    i = i[np.lexsort((s.h[i], level[i], s.who[i]))]
+    who = s.who[i]
+    place = np.arange(len(i)) - np.searchsorted(who, who) + own[who]
+    i = i[place < length[who]]
+    who = s.who[i]
+    band = np.searchsorted(bands(percent, int(s.n.max(initial=1))), s.n[who], "right") - 1
+    key = lambda low: C.mix(s.h[i] + (low + 2).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    return np.append(who, who), np.append(key(band - 1), key(band))
+
+
+def frequencies(chunks: DataFrame, sets_of, n_buckets: int, told: DataFrame) -> DataFrame:
+    """(chunk, blob, levels): the hashes of each chunk that more than one set has, and how many have them as a power of two.
+
+    The exchange is that of common.shared_hashes, with a byte more for each hash. A chunk adds
+    255 at most; the sum is the same for all that ask.
+    """
+
+    def send(t: pa.Table, more: pa.Table) -> pa.Table:
+        C.release()
+        h, n = np.unique(sets_of(t, more)[1].h, return_counts=True)
+        order, cut = C.by_bucket(h, n_buckets)
+        h, n = h[order], np.minimum(n[order], 255).astype(np.uint8)
+        some = np.flatnonzero(np.diff(cut))
+        chunk = (t if t.num_rows else more).column("chunk")[0].as_py()
+        parts = lambda v: pa.array([v[cut[b] : cut[b + 1]].tobytes() for b in some], pa.binary())
+        return pa.table({"bucket": pa.array(some.astype(np.int32)), "chunk": pa.array(np.full(len(some), chunk, np.int32)), "blob": parts(h), "counts": parts(n)})
+
+    def answer(t: pa.Table) -> pa.Table:
+        C.release()
+        h, lens = C.packed(t.column("blob")), np.array([len(x) // 8 for x in t.column("blob").to_pylist()])
+        n = np.frombuffer(b"".join(t.column("counts").to_pylist()), np.uint8)
+        order = np.argsort(h)
+        begin = np.flatnonzero(np.append(True, h[order][1:] != h[order][:-1]))
+        total = np.add.reduceat(n[order].astype(np.int64), begin)
+        level = np.empty(len(h), np.uint8)
+        level[order] = np.repeat(np.where(total > 1, np.log2(total).astype(np.uint8), 0), np.diff(np.append(begin, len(h))))
+        cut = np.append(0, np.cumsum(lens))
+        some = level > 0
+        blobs, levels = ([v[a:b][some[a:b]].tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)] for v in (h, level))
+        out = pa.table({"chunk": t.column("chunk"), "blob": pa.array(blobs, pa.binary()), "levels": pa.array(levels, pa.binary())})
+        return out.filter(pa.array([bool(x) for x in blobs], pa.bool_()))
+
+    sent = chunks.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(send, "bucket int, chunk int, blob binary, counts binary")
+    return sent.groupBy("bucket").applyInArrow(answer, "chunk int, blob binary, levels binary")
+
+
 def sketch(h: np.ndarray) -> np.ndarray:
     out = np.zeros(SKETCH, np.uint64)
     m = C.mix(h + np.uint64(77))
@@ -165,8 +222,10 @@ def forest(ids: np.ndarray, label: np.ndarray, sets: list[np.ndarray], side: np.
     return out
 
 
-def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id."""
+def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text", by: str = "parts") -> DataFrame:
+    """doc_id, n_shingles, component_id; by: whether candidates share "parts" or a "prefix"."""
+    if by not in ("parts", "prefix"):
+        raise ValueError(f"unknown candidates {by}")
     C.ship(docs.sparkSession)
     id_type = dict(docs.dtypes)[id_col]
     docs = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
@@ -184,30 +243,46 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
     chunks, n_chunks, size = C.with_chunk(docs, "id", "text")
     own = reps.select(F.pmod(F.xxhash64("rep"), F.lit(n_chunks)).cast("int").alias("chunk"), F.col("rep").alias("id"), F.lit(None).cast("binary").alias("blob"))
 
-    def keys(t: pa.Table, told: pa.Table) -> tuple:
+    def sets_of(t: pa.Table, told: pa.Table) -> tuple[pa.Table, Sets]:
         """Of rows that share an id, what isn't a representative's text only adds true links."""
         t = t.filter(pc.is_in(t.column("id"), told.column("id").combine_chunks()))
-        s = Sets(t.column("text"), shingle)
-        return t, s, *s.parts(percent)
+        return t, Sets(t.column("text"), shingle)
 
-    shared = C.staged(C.shared_hashes(chunks, lambda t, told: keys(t, told)[3], C.buckets_for(size / 24), own))
+    if by == "parts":
+        shared = C.staged(C.shared_hashes(chunks, lambda t, told: sets_of(t, told)[1].parts(percent)[1], C.buckets_for(size / 24), own))
+    else:
+        shared = C.staged(frequencies(chunks, sets_of, C.buckets_for(size / 6), own))
 
-    def rows(key, t: pa.Table, told: pa.Table) -> pa.Table:
-        """(key, id) of shared parts, and once (id, set) for each document with one."""
-        C.release()
-        t, s, who, k, which, needed = keys(t, told.filter(pc.is_valid(told.column("id"))))
+    def in_parts(s: Sets, blobs: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+        who, k, which, needed = s.parts(percent)
         uniq, back, n = np.unique(k, return_inverse=True, return_counts=True)
-        blobs = told.filter(pc.is_valid(told.column("blob"))).column("blob")
-        some = ((n > 1) | np.isin(uniq, C.packed(blobs)))[back]
+        some = ((n > 1) | np.isin(uniq, C.packed(blobs.column("blob"))))[back]
         # Linked sets share more parts than are to spare.
         some &= np.bincount(which, some)[which] >= needed if len(which) else some
-        with_set = np.unique(who[some])
-        ids = t.column("id").take(pa.array(np.append(who[some], with_set)))
+        return who[some], k[some]
+
+    def in_prefixes(s: Sets, blobs: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+        known, level = C.packed(blobs.column("blob")), np.zeros(len(s.h), np.uint8)
+        if len(known) and len(s.h):
+            order = np.argsort(known)
+            known, told_level = known[order], np.frombuffer(b"".join(blobs.column("levels").to_pylist()), np.uint8)[order]
+            at = np.minimum(np.searchsorted(known, s.h), len(known) - 1)
+            level = np.where(known[at] == s.h, told_level[at], level)
+        return prefixes(s, level, percent)
+
+    pick = in_parts if by == "parts" else in_prefixes
+
+    def rows(key, t: pa.Table, told: pa.Table) -> pa.Table:
+        """(key, id) of shared parts or shingles, and once (id, set) for each document with one."""
+        C.release()
+        t, s = sets_of(t, told.filter(pc.is_valid(told.column("id"))))
+        who, k = pick(s, told.filter(pc.is_valid(told.column("blob"))))
+        with_set = np.unique(who)
+        ids = t.column("id").take(pa.array(np.append(who, with_set)))
         sets = [pack_set(s.h[s.cut[i] : s.cut[i + 1]]) for i in with_set]
-        n_keys = int(some.sum())
-        return pa.table({"key": pa.array(k[some].view(np.int64).tolist() + [None] * len(sets), pa.int64()), "id": ids, "set": pa.array([None] * n_keys + sets, pa.binary())})
+        return pa.table({"key": pa.array(k.view(np.int64).tolist() + [None] * len(sets), pa.int64()), "id": ids, "set": pa.array([None] * len(k) + sets, pa.binary())})
 
-    told = shared.select("chunk", F.lit(None).cast("long").alias("id"), "blob").unionByName(own)
+    told = shared.select("*", F.lit(None).cast("long").alias("id")).unionByName(own, allowMissingColumns=True)
     found = C.staged(chunks.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(rows, "key long, id long, set binary"))
     parts, sets = found.where("key is not null").select("key", "id"), found.where("set is not null").select("id", "set")
     first = C.staged(parts.groupBy("key").agg(F.min("id").alias("center")))
