@@ -327,3 +327,15 @@ def test_near_duplicates_at_four_fifths(spark, monkeypatch):
     df = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)], "doc_id long, text string")
     got = sorted(r.doc_id for r in corpus_pipeline.drop_near_duplicates(spark, df, SF).collect())
     assert got == sorted(set(up)) and len(got) > 5
+
+
+def test_language_stage_without_labels(spark):
+    import corpus_pipeline
+
+    rows = [(1, "a clean text", None), (2, "123 -", None), (3, None, None), (4, "", None), (None, "\u00e9t\u00e9", None), (5, "7 \u4e2d", None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    held = [i for i in range(100) if zlib.crc32(str(i).encode()) % 5 == 0][:3]
+    for d, want in ((docs, [1, 5, None]), (spark.createDataFrame([(i, "held out", "en") for i in held], docs.schema), held)):
+        out = corpus_pipeline.identify_language(spark, d, SF)
+        assert out.dtypes == d.dtypes
+        assert sorted((r.doc_id for r in out.collect()), key=lambda i: (i is None, i)) == want

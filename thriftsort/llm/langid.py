@@ -134,6 +134,12 @@ class Model:
         return [self.langs[b] if s else "und" for b, s in zip(best, some, strict=True)], [float(share[i, b]) if s else 0.0 for i, (b, s) in enumerate(zip(best, some, strict=True))]
 
 
+def unnamed() -> Model:
+    """A model of one language '' that knows no word: it tells texts with letters from others."""
+    orders = (0, *ORDERS)
+    return Model([""], {n: np.zeros(0, np.uint64) for n in orders}, {n: np.zeros((0, 1)) for n in orders})
+
+
 def held_out(id_col: str, folds: int = 5, fold: int = 0) -> Column:
     return F.crc32(F.coalesce(F.col(id_col).cast("string"), F.lit(""))) % folds == fold
 
