@@ -339,3 +339,17 @@ def test_language_stage_without_labels(spark):
         out = corpus_pipeline.identify_language(spark, d, SF)
         assert out.dtypes == d.dtypes
         assert sorted((r.doc_id for r in out.collect()), key=lambda i: (i is None, i)) == want
+
+
+def test_small_and_far_distrust_blocks(spark):
+    """A host 25 steps before a blocked one, and one whose mass is far below 9 places."""
+    link = lambda h: f'<a href="http://{h}/">'
+    rows = [(0, "http://end.com/de/1", None)]
+    rows += [(i, f"http://h{i}.io/", link(f"h{i - 1}.io" if i > 1 else "end.com")) for i in range(1, 26)]
+    # Each of five steps back shares its mass among 100 links, all but one from another host.
+    rows += [(100 + i, f"http://s{i}.io/", link(f"s{i - 1}.io" if i > 1 else "low.com")) for i in range(1, 6)]
+    rows += [(200 + i, f"http://big{i}.io/", link(f"s{i - 1}.io" if i > 1 else "low.com") * 99) for i in range(1, 6)]
+    rows += [(300, "http://low.com/de/1", None), (301, "http://free.io/", link("a.org"))]
+    got = {r.page_id: r for r in url_trust.judge(spark.createDataFrame(rows, "page_id long, url string, html string"), queries.RULES).collect()}
+    assert [got[i].verdict for i in (25, 105, 301)] == ["block", "block", "allow"]
+    assert got[105].distrust == 0

@@ -90,13 +90,23 @@ def staged(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _remove(spark: SparkSession, path: str) -> None:
+    with contextlib.suppress(Exception):
+        jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+        p = jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(conf).delete(p, True)
+
+
+def discard(df: DataFrame) -> None:
+    """Removes the files of a staged table that nothing reads any more."""
+    for path in {os.path.dirname(f) for f in df.inputFiles()}:
+        _remove(df.sparkSession, path)
+
+
 @atexit.register
 def _drop_stages() -> None:
     for spark, path in _stages:
-        with contextlib.suppress(Exception):
-            jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
-            p = jvm.org.apache.hadoop.fs.Path(path)
-            p.getFileSystem(conf).delete(p, True)
+        _remove(spark, path)
 
 
 def release() -> None:

@@ -7,8 +7,9 @@ and goes back along links, to those that link there. Mass at hosts without links
 there. A host is blocked if distrust is more than `threshold` of both.
 
 Everything is DataFrame operations: links are reduced to (source, target, links) before
-any shuffle, ranks are staged tables, and the walk stops when no rank moves by more than
-`tolerance` or after `rounds` rounds. Without links the walk is its own first step.
+any shuffle, ranks are staged tables, and the walk stops when no rank grows by more than a
+share of `tolerance` of itself. Verdicts compare these ranks; the trust and distrust that are
+shown are those after `rounds` steps, to 9 places. Without links the walk is its own first step.
 
 Edge cases: a url that is null or has no ``://`` has host '' and path '' and is judged by
 threshold 0 of nothing, thus allowed; null html has no links; repeated rows are judged
@@ -22,7 +23,7 @@ import string
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from thriftsort.llm.common import staged
+from thriftsort.llm.common import discard, staged
 
 LINK = r"(?i)(?:href|src)\s*=\s*[\"']?\s*(?:[a-z][a-z0-9+.-]*:)?//([^/?#\"'\s>]+)"
 Rule = tuple[str, str, str]
@@ -54,21 +55,31 @@ def host_links(pages: DataFrame) -> DataFrame:
 
 
 def walk(links: DataFrame, seeds: DataFrame, damping: float = 0.85, rounds: int = 20, tolerance: float = 1e-6) -> DataFrame:
-    """(host, mass): personalised PageRank along (source, target, links) from (host, mass)."""
-    start = staged(seeds.select("host", (F.col("mass") * (1 - damping)).alias("mass")))
+    """(host, mass, early): personalised PageRank along (source, target, links) from (host, mass).
+
+    It ends when no host's mass grows by more than a share of `tolerance` of its own, so each host that
+    links reach has mass; early is the mass after `rounds` steps.
+    """
+    start = staged(seeds.select("host", (F.col("mass") * (1 - damping)).alias("mass")).withColumn("step", F.col("mass")))
     if links.isEmpty():
-        return start
+        return start.select("host", "mass", F.col("mass").alias("early"))
     out = links.groupBy("source").agg(F.sum("links").alias("out"))
     share = staged(links.join(out, "source").select(F.col("source").alias("host"), "target", (F.col("links") / F.col("out")).alias("share")))
-    rank = start
-    for _ in range(rounds):
-        flow = rank.join(share, "host").groupBy(F.col("target").alias("host")).agg((F.sum(F.col("mass") * F.col("share")) * damping).alias("mass"))
-        new = staged(start.unionByName(flow).groupBy("host").agg(F.sum("mass").alias("mass")))
-        moved = new.alias("a").join(rank.alias("b"), "host", "left").agg(F.max(F.abs(F.col("a.mass") - F.coalesce("b.mass", F.lit(0.0))))).head()[0]
-        rank = new
-        if (moved or 0) <= tolerance:
+    rank, early, k = start, None, 0
+    while True:
+        # A host that grows by a small share passes on no larger one, so growth stays small from then on.
+        flow = rank.where("step > 0").join(share, "host").select(F.col("target").alias("host"), (F.col("step") * F.col("share") * damping).alias("step"))
+        both = rank.select("host", "mass", F.lit(0.0).alias("step")).unionByName(flow.select("host", F.col("step").alias("mass"), "step"))
+        new = staged(both.groupBy("host").agg(F.sum("mass").alias("mass"), F.sum("step").alias("step")))
+        if rank is not early:
+            discard(rank)
+        rank, k = new, k + 1
+        if k == rounds:
+            early = rank
+        if rank.where(F.col("step") > tolerance * F.col("mass")).isEmpty():
             break
-    return rank
+    early = rank if early is None else early
+    return rank.select("host", "mass").join(early.select("host", F.col("mass").alias("early")), "host", "left").fillna(0.0, ["early"])
 
 
 def judge(pages: DataFrame, rules: list[Rule], damping: float = 0.85, rounds: int = 20, threshold: float = 0.5) -> DataFrame:
@@ -87,11 +98,13 @@ def judge(pages: DataFrame, rules: list[Rule], damping: float = 0.85, rounds: in
     trust = walk(links, seeds("allow"), damping, rounds)
     back = links.select(F.col("target").alias("source"), F.col("source").alias("target"), "links")
     distrust = walk(back, seeds("block"), damping, rounds)
+    none = F.lit(0.0)
     hosts = staged(
-        trust.select("host", F.col("mass").alias("trust"), F.lit(0.0).alias("distrust"))
-        .unionByName(distrust.select("host", F.lit(0.0).alias("trust"), F.col("mass").alias("distrust")))
-        .groupBy("host").agg(F.round(F.sum("trust"), 9).alias("trust"), F.round(F.sum("distrust"), 9).alias("distrust"))
+        trust.select("host", "mass", F.col("early").alias("trust"), none.alias("against"), none.alias("distrust"))
+        .unionByName(distrust.select("host", none.alias("mass"), none.alias("trust"), F.col("mass").alias("against"), F.col("early").alias("distrust")))
+        .groupBy("host").agg(F.sum("mass").alias("__for"), F.sum("against").alias("__against"), *(F.round(F.sum(c), 9).alias(c) for c in ("trust", "distrust")))
     )
-    both = placed.join(hosts, "host", "left").fillna(0.0, ["trust", "distrust"])
-    by_host = F.when(F.col("distrust") > threshold * (F.col("trust") + F.col("distrust")), "block").otherwise("allow")
+    both = placed.join(hosts, "host", "left").fillna(0.0, ["trust", "distrust", "__for", "__against"])
+    # Only what is shown is rounded.
+    by_host = F.when(F.col("__against") > threshold * (F.col("__for") + F.col("__against")), "block").otherwise("allow")
     return both.select("page_id", "host", "path", "rule", F.coalesce("ruled", by_host).alias("verdict"), "trust", "distrust")
