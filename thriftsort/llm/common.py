@@ -18,14 +18,13 @@ import zipfile
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+import xxhash
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 #: Bytes of text that the vectorised kernels take at once (a longer text goes alone).
 SLICE_BYTES = 4 << 20
-#: Bytes of text that are hashed at once (a longer word goes alone).
-HASH_BYTES = 1 << 18
 #: Bytes of text in a chunk: the unit in which a corpus join exchanges packed hashes.
 CHUNK_BYTES = 4 << 20
 #: Hashes that one packed bucket holds on average.
@@ -138,21 +137,38 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, *range(9, 14)]] = True
-_VALUE = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
-_VALUE[_SPACE] = 0
-_LOWER = _VALUE.copy()
-_LOWER[65:91] = _VALUE[97:123]
-_BASE = 0x9E6C63D0876A9A47
-_powers = np.ones(1, np.uint64)
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+#: Bytes of a span from which on it is hashed by itself.
+_LONG = 64
+#: What of eight bytes belongs to a span with 0 to 8 bytes left.
+_KEEP = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
+#: Spans that are hashed at once.
+SPANS = 1 << 17
 
 
-def powers(n: int) -> np.ndarray:
-    global _powers
-    if len(_powers) < n:
-        more = np.full(max(n, 4096), np.uint64(_BASE))
-        more[0] = 1
-        _powers = np.multiply.accumulate(more)
-    return _powers
+def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int = 0) -> np.ndarray:
+    """A 64-bit hash of each span data[start:end]; seeds give independent ones.
+
+    Eight bytes at a time go through a bijective mixer, so that no structure of the bytes
+    cancels out (as it does in polynomials modulo 2^64); long spans take xxh3.
+    """
+    out = np.empty(len(start), np.uint64)
+    padded = np.concatenate([data, np.zeros(8, np.uint8)])
+    eight = np.ndarray(len(data) + 1, "<u8", padded, strides=(1,))
+    for at in range(0, len(start), SPANS):
+        lo, n = start[at : at + SPANS], end[at : at + SPANS] - start[at : at + SPANS]
+        h = mix(n.astype(np.uint64) + np.uint64((0x9E3779B97F4A7C15 * (2 * seed + 1)) % (1 << 64)))
+        live, k = np.flatnonzero(n <= _LONG), 0
+        while len(live):
+            left = n[live] - k
+            h[live] = mix(h[live] ^ (eight[lo[live] + k] & _KEEP[np.minimum(left, 8)])) + np.uint64(0x632BE59BD9B4E019)
+            k += 8
+            live = live[left > 8]
+        for i in np.flatnonzero(n > _LONG).tolist():
+            h[i] = xxhash.xxh3_64_intdigest(data[lo[i] : lo[i] + n[i]], seed)
+        out[at : at + SPANS] = h
+    return out
 
 
 def text_slices(texts: pa.Array, size: int = SLICE_BYTES):
@@ -200,37 +216,49 @@ class Words:
     def counts(self) -> np.ndarray:
         return np.diff(self.first)
 
-    def hashes(self, lower: bool = False) -> np.ndarray:
+    def hashes(self, lower: bool = False, seed: int = 0) -> np.ndarray:
         """A 64-bit hash of each word, of its A-Z lower-cased bytes if asked."""
-        if not len(self):
-            return np.zeros(0, np.uint64)
-        table, out = _LOWER if lower else _VALUE, np.empty(len(self), np.uint64)
-        stop = np.append(self.start[1:], len(self.buf))
-        i = 0
-        # Eight bytes and more stand for each byte of text here, so a block at a time.
-        while i < len(self):
-            j = max(i + 1, int(np.searchsorted(self.start, self.start[i] + HASH_BYTES)))
-            at, gaps = self.start[i:j] - self.start[i], stop[i:j] - self.start[i:j]
-            rel = np.arange(gaps.sum()) - np.repeat(at, gaps)
-            v = table[self.buf[self.start[i] : stop[j - 1]]] * powers(int(gaps.max()) + 1)[rel]
-            out[i:j] = np.add.reduceat(v, at)
-            i = j
-        return mix(out)
+        return span_hashes(_LOWER[self.buf] if lower else self.buf, self.start, self.end, seed)
+
+    def same(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """Whether words i[k] and j[k] are the same bytes."""
+        n = self.end[i] - self.start[i]
+        out = n == self.end[j] - self.start[j]
+        padded = np.concatenate([self.buf, np.zeros(8, np.uint8)])
+        eight = np.ndarray(len(self.buf) + 1, "<u8", padded, strides=(1,))
+        live, k = np.flatnonzero(out & (n <= _LONG)), 0
+        while len(live):
+            left = n[live] - k
+            out[live] &= ((eight[self.start[i[live]] + k] ^ eight[self.start[j[live]] + k]) & _KEEP[np.minimum(left, 8)]) == 0
+            k += 8
+            live = live[left > 8]
+        for r in np.flatnonzero(out & (n > _LONG)).tolist():
+            out[r] = self.word_bytes(i[r]) == self.word_bytes(j[r])
+        return out
 
     def word_bytes(self, i: int) -> bytes:
         return self.buf[self.start[i] : self.end[i]].tobytes()
 
 
 def windows(g: np.ndarray, w: int, seed: int = 1) -> np.ndarray:
-    """Hashes of all runs of w neighbours in g (also across texts: the caller masks)."""
+    """Hashes of all runs of w neighbours in g (also across texts: the caller masks).
+
+    Runs of 1, 2, 4, ... are combined and mixed, so w costs its logarithm.
+    """
     n = len(g) - w + 1
     if n <= 0:
         return np.zeros(0, np.uint64)
     q = np.uint64((0xD6E8FEB86659FD93 * (2 * seed + 1)) % (1 << 64) | 1)
-    acc = np.zeros(n, np.uint64)
-    for k in range(w):
-        acc = acc * q + g[k : k + n]
-    return mix(acc + np.uint64(w * 7919 + seed))
+    out, power, size, have = None, g, 1, 0
+    while True:
+        if w & size:
+            part = power[have : have + n]
+            out = part if out is None else mix(out * q + part)
+            have += size
+        if 2 * size > w:
+            return mix(out + np.uint64(w * 7919 + seed))
+        power = mix(power[:-size] * q + power[size:])
+        size *= 2
 
 
 def ranges(starts: np.ndarray, lens: np.ndarray) -> np.ndarray:
@@ -245,16 +273,21 @@ def ranges(starts: np.ndarray, lens: np.ndarray) -> np.ndarray:
 # ---------------------------------------------------------------- packed exchange
 
 
-def with_chunk(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, int, int]:
-    """(id_col, text_col, chunk), number of chunks, bytes of text.
+def chunk_of(id_col, text_hash, n: int) -> Column:
+    """The chunk of a row: rows that share an id, or have none, are spread by their texts."""
+    return F.pmod(F.xxhash64(id_col, text_hash), F.lit(n)).cast("int")
+
+
+def with_chunk(docs: DataFrame, id_col: str, text_col: str, keep: list[str] | None = None) -> tuple[DataFrame, int, int]:
+    """(id_col, text_col, keep, chunk), number of chunks, bytes of text.
 
-    A chunk is a pseudo-random share of the ids with CHUNK_BYTES of text on average, so its
-    size doesn't depend on sources or copies. The number follows the input.
+    A chunk is a pseudo-random share of the rows with CHUNK_BYTES of text on average, so its
+    size doesn't depend on sources, ids or copies (but for rows alike in id and text). The
+    number follows the input.
     """
-    docs = docs.select(id_col, text_col)
     size = docs.agg(F.sum(F.octet_length(text_col))).head()[0] or 0
     n = int(size // CHUNK_BYTES) + 1
-    return docs.withColumn("chunk", F.pmod(F.xxhash64(id_col), F.lit(n)).cast("int")), n, size
+    return docs.select(id_col, text_col, *(keep or [])).withColumn("chunk", chunk_of(id_col, F.xxhash64(text_col), n)), n, size
 
 
 def buckets_for(hashes: float) -> int:

@@ -18,9 +18,11 @@ has comes first and is never sent on, so a set that is mostly its own sends noth
 Equal sets are one node from the start. Shared parts are found by a packed exchange; each
 joins its documents to the smallest. In a group of candidates up to GROUP documents all
 pairs are tested in one task. In larger ones each document is first tested against the
-smallest of each shared part; what is then still in several components is tested
-block against block. A test compares sketches in numpy and, where these allow a link, the
-sets. Tasks emit a spanning forest of links, never all pairs.
+smallest of a shared part. Where a part's documents are then still in several components,
+these are tested part by part, so the work follows the parts and not the square of the
+group; a part with more than BLOCK documents is tested block against block. A test compares
+sketches in numpy and, where these allow a link, whole sets of 64-bit hashes (of lower-cased
+words, hashed byte by byte). Tasks emit a spanning forest of links, never all pairs.
 
 Edge cases: texts without words, null texts and null ids link with nothing (their own id
 is their component); with fewer words than a shingle the whole sequence is the shingle;
@@ -46,8 +48,6 @@ BLOCK = 512
 SPARE = 2
 #: Bits that a part has at most to be left out.
 WEAK = 3
-#: Bytes of a shingle's hash that travel with its set.
-PLACES = 6
 #: 64-bit words of the sketch that a test compares first.
 SKETCH = 32
 
@@ -182,17 +182,8 @@ def sketch(h: np.ndarray) -> np.ndarray:
     return out
 
 
-def pack_set(h: np.ndarray) -> bytes:
-    return np.ascontiguousarray(h.view(np.uint8).reshape(-1, 8)[:, :PLACES]).tobytes()
-
-
-def unpack_set(blob: bytes) -> np.ndarray:
-    out = np.zeros((len(blob) // PLACES, 8), np.uint8)
-    out[:, :PLACES] = np.frombuffer(blob, np.uint8).reshape(-1, PLACES)
-    return out.view(np.uint64).ravel()
-
-
 def linked(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
+    """Whether sets of distinct hashes are alike enough."""
     both = len(np.intersect1d(a, b, assume_unique=True))
     return 100 * both >= percent * (len(a) + len(b) - both)
 
@@ -236,12 +227,12 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
             for at, n in C.text_slices(b.column(1)):
                 part = b.slice(at, n)
                 s = Sets(part.column(1), shingle)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(s.n, pa.int64()), pa.array(s.sums(C.mix(s.h)).view(np.int64)), pa.array(s.sums(C.mix(s.h ^ np.uint64(0xA5A5A5A5A5A5A5A5))).view(np.int64))], ["id", "n", "d1", "d2"])
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(s.n, pa.int64()), pa.array(s.sums(C.mix(s.h)).view(np.int64)), pa.array(s.sums(C.mix(s.h ^ np.uint64(0xA5A5A5A5A5A5A5A5))).view(np.int64))], ["id", "mark", "n", "d1", "d2"])
 
-    members = C.staged(docs.mapInArrow(digest, "id long, n long, d1 long, d2 long"))
-    reps = C.staged(members.where("n > 0 and id is not null").groupBy("d1", "d2", "n").agg(F.min("id").alias("rep")))
+    members = C.staged(docs.select("id", "text", F.xxhash64("text").alias("mark")).mapInArrow(digest, "id long, mark long, n long, d1 long, d2 long"))
+    reps = C.staged(members.where("n > 0 and id is not null").groupBy("d1", "d2", "n").agg(F.min("id").alias("rep"), F.min_by("mark", "id").alias("mark")))
     chunks, n_chunks, size = C.with_chunk(docs, "id", "text")
-    own = reps.select(F.pmod(F.xxhash64("rep"), F.lit(n_chunks)).cast("int").alias("chunk"), F.col("rep").alias("id"), F.lit(None).cast("binary").alias("blob"))
+    own = reps.select(C.chunk_of("rep", "mark", n_chunks).alias("chunk"), F.col("rep").alias("id"), F.lit(None).cast("binary").alias("blob"))
 
     def sets_of(t: pa.Table, told: pa.Table) -> tuple[pa.Table, Sets]:
         """Of rows that share an id, what isn't a representative's text only adds true links."""
@@ -259,7 +250,13 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         some = ((n > 1) | np.isin(uniq, C.packed(blobs.column("blob"))))[back]
         # Linked sets share more parts than are to spare.
         some &= np.bincount(which, some)[which] >= needed if len(which) else some
-        return who[some], k[some]
+        who, k, which, needed = who[some], k[some], which[some], needed[some]
+        # So the smallest key that two share is left if both drop all but one of the needed, largest keys first.
+        order = np.lexsort((k, which))
+        which = which[order]
+        last = np.searchsorted(which, which, "right")
+        left = order[last - np.arange(len(which)) >= needed[order]]
+        return who[left], k[left]
 
     def in_prefixes(s: Sets, blobs: pa.Table) -> tuple[np.ndarray, np.ndarray]:
         known, level = C.packed(blobs.column("blob")), np.zeros(len(s.h), np.uint8)
@@ -279,7 +276,7 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         who, k = pick(s, told.filter(pc.is_valid(told.column("blob"))))
         with_set = np.unique(who)
         ids = t.column("id").take(pa.array(np.append(who, with_set)))
-        sets = [pack_set(s.h[s.cut[i] : s.cut[i + 1]]) for i in with_set]
+        sets = [s.h[s.cut[i] : s.cut[i + 1]].tobytes() for i in with_set]
         return pa.table({"key": pa.array(k.view(np.int64).tolist() + [None] * len(sets), pa.int64()), "id": ids, "set": pa.array([None] * len(k) + sets, pa.binary())})
 
     told = shared.select("*", F.lit(None).cast("long").alias("id")).unionByName(own, allowMissingColumns=True)
@@ -303,32 +300,31 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         def test(batches):
             for b in batches:
                 a, z = b.column(2).to_pylist(), b.column(3).to_pylist()
-                yield b.select([0, 1]).filter(pa.array([linked(unpack_set(x), unpack_set(y), percent) for x, y in zip(a, z, strict=True)], pa.bool_()))
+                yield b.select([0, 1]).filter(pa.array([linked(C.u64(x), C.u64(y), percent) for x, y in zip(a, z, strict=True)], pa.bool_()))
 
         links = C.staged(both.mapInArrow(test, "u long, v long"))
         label = C.components(links).select(F.col("node"), F.col("root").alias("label"))
-    nodes = groups.join(sizes, "root")
-    nodes = nodes.join(label, "node", "left").withColumn("label", F.coalesce("label", "node")) if label is not None else nodes.withColumn("label", F.col("node"))
-    nodes = C.staged(nodes)
+    small = groups.join(sizes.where(F.col("m") <= GROUP), "root").select(F.lit(0).alias("kind"), F.col("root").alias("g"), F.col("node").alias("id"), F.col("node").alias("label"), F.lit(1).alias("nb"))
+    nodes = small
     if links is not None:
-        mixed = C.staged(nodes.groupBy("root").agg(F.min("label").alias("l"), F.max("label").alias("h")).where("l < h").select("root"))
-        nodes = nodes.join(mixed, "root", "left_semi")
-    n_blocks = F.ceil(F.col("m") / BLOCK).cast("int")
-    nodes = nodes.select("root", F.col("node").alias("id"), "label", F.when(F.col("m") > GROUP, n_blocks).otherwise(1).alias("nb")).withColumn("block", F.pmod(F.xxhash64("id"), F.col("nb")).cast("int"))
-    nodes = C.staged(nodes)
-    # Small groups share tasks; of a large group each pair of blocks is a task.
+        nodes = inside.join(label, "node", "left").select(F.col("node").alias("id"), F.coalesce("label", "node").alias("label"))
+        by_key = C.staged(parts.distinct().join(nodes, "id"))
+        mixed = C.staged(by_key.groupBy("key").agg(F.count("*").alias("m"), F.min("label").alias("l"), F.max("label").alias("h")).where("l < h").select("key", F.ceil(F.col("m") / BLOCK).cast("int").alias("nb")))
+        nodes = small.unionByName(by_key.join(mixed, "key").select(F.lit(1).alias("kind"), F.col("key").alias("g"), "id", "label", "nb"))
+    nodes = C.staged(nodes.withColumn("block", F.pmod(F.xxhash64("id"), F.col("nb")).cast("int")))
+    # Small groups share tasks; of a large part each pair of blocks is a task.
     n_cells = int(nodes.where("nb = 1").count() // 1000) + 1
-    cell = F.when(F.col("nb") > 1, F.col("root")).otherwise(F.pmod(F.xxhash64("root"), F.lit(n_cells)))
+    cell = F.when(F.col("nb") > 1, F.col("g")).otherwise(F.pmod(F.xxhash64("g"), F.lit(n_cells)))
     tested = nodes.join(sets, "id").withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
-    tested = tested.select("nb", cell.alias("g"), F.least("block", "o").alias("i"), F.greatest("block", "o").alias("j"), "root", "id", "label", "block", "set")
+    tested = tested.select("kind", "nb", cell.alias("cell"), F.least("block", "o").alias("i"), F.greatest("block", "o").alias("j"), "g", "id", "label", "block", "set")
 
     def compare(t: pa.Table) -> pa.Table:
         C.release()
-        t = t.sort_by([("root", "ascending"), ("id", "ascending")])
-        root, ids, label, block = (t.column(c).to_numpy() for c in ("root", "id", "label", "block"))
-        sets = [unpack_set(x) for x in t.column("set").to_pylist()]
+        t = t.sort_by([("g", "ascending"), ("id", "ascending")])
+        g, ids, label, block = (t.column(c).to_numpy() for c in ("g", "id", "label", "block"))
+        sets = [C.u64(x) for x in t.column("set").to_pylist()]
         across = t.column("i")[0].as_py() != t.column("j")[0].as_py()
-        cut = np.append(np.flatnonzero(np.append(True, root[1:] != root[:-1])), len(root))
+        cut = np.append(np.flatnonzero(np.append(True, g[1:] != g[:-1])), len(g))
         out = []
         for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
             if b - a > 1:
@@ -336,7 +332,7 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         u, v = zip(*out, strict=True) if out else ((), ())
         return pa.table({"u": pa.array(u, pa.int64()), "v": pa.array(v, pa.int64())})
 
-    found = C.staged(tested.groupBy("nb", "g", "i", "j").applyInArrow(compare, "u long, v long"))
+    found = C.staged(tested.groupBy("kind", "nb", "cell", "i", "j").applyInArrow(compare, "u long, v long"))
     # The labels stand for the links already found.
     if links is not None:
         found = found.unionByName(links)

@@ -5,10 +5,10 @@ frequency in each language. An unseen word takes the longest order of character
 with word-boundary marks, of which it holds a known one, and scores by their mean log
 frequency. A text's language has the largest sum; the score is its posterior share.
 
-The model is fitted on at most `sample` labelled rows (those with the smallest hash of
-their id, so the choice doesn't depend on partitions) and keeps at most `entries` words
-and `entries` n-grams per language, so it has a fixed size and may be broadcast. Scoring
-covers every whole text.
+The model is fitted on about `sample` labelled rows of each language (all, where there are
+fewer; chosen by a hash of id and text, so the choice doesn't depend on partitions), which
+bounds it, so it may be broadcast. All their words and n-grams are kept. Scoring covers
+every whole text.
 
 Edge cases: a null text or one without letters gives ('und', 0); ties go to the language
 first by name; rows with a null id are held out; with no training rows all is 'und'; an
@@ -27,8 +27,8 @@ from pyspark.sql import functions as F
 
 from thriftsort.llm import common as C
 
-SAMPLE = 8000
-ENTRIES = 50_000
+#: Labelled rows of a language that the model is fitted on, on average.
+SAMPLE = 2000
 ORDERS = (4, 3, 2, 1)
 EDGE = 0x110000
 
@@ -36,11 +36,11 @@ EDGE = 0x110000
 @functools.lru_cache(1)
 def _letters() -> tuple[np.ndarray, np.ndarray]:
     """For each code point: 0 if no letter, else the value of its lower case."""
-    low = np.zeros(EDGE + 1, np.uint64)
+    low = np.zeros(EDGE + 1, np.uint32)
     points = [c for c in range(EDGE) if chr(c).isalpha()]
     low[points] = [ord(x) if len(x := chr(c).lower()) == 1 else c for c in points]
     low[EDGE] = EDGE
-    return low, np.where(low > 0, C.mix(low + np.uint64(0x51ED2701)) | np.uint64(1), np.uint64(0))
+    return low, np.where(low > 0, C.mix(low.astype(np.uint64) + np.uint64(0x51ED2701)) | np.uint64(1), np.uint64(0))
 
 
 class Letters:
@@ -59,13 +59,7 @@ class Letters:
         at = np.cumsum([0, *(len(t) + 1 for t in texts)])
         self.first = np.searchsorted(self.start, at)
         self.value = v
-        if len(self.start):
-            # What follows a word up to the next has value 0.
-            gaps = np.diff(np.append(self.start, len(cp)))
-            rel = np.arange(len(cp) - self.start[0]) - np.repeat(self.start - self.start[0], gaps)
-            self.hash = C.mix(np.add.reduceat(v[self.start[0] :] * C.powers(int(gaps.max()) + 1)[rel], self.start - self.start[0]))
-        else:
-            self.hash = np.zeros(0, np.uint64)
+        self.hash = C.span_hashes(low[cp].view(np.uint8), 4 * self.start, 4 * self.end)
 
     def grams(self, words: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
         """(which of words, hash) of the n-grams of these words with their edges."""
@@ -144,12 +138,20 @@ def held_out(id_col: str, folds: int = 5, fold: int = 0) -> Column:
     return F.crc32(F.coalesce(F.col(id_col).cast("string"), F.lit(""))) % folds == fold
 
 
-def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample: int = SAMPLE, entries: int = ENTRIES) -> Model:
+def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample: int = SAMPLE) -> Model:
     """Fits the model on rows of docs (id, text, lang) that aren't held out."""
     C.ship(docs.sparkSession)
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).where(~held_out("id") & F.col("text").isNotNull() & F.col("lang").isNotNull())
-    ids = rows.select("id").distinct().orderBy(F.xxhash64("id"), "id").limit(sample)
-    rows = rows.join(F.broadcast(ids), "id", "left_semi").select("lang", "text")
+    # A row for each language.
+    share = {r.lang: min(1.0, sample / r.n) for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    langs = sorted(share)
+    limit = F.lit(1.0)
+    for lang in langs:
+        if share[lang] < 1:
+            limit = F.when(F.col("lang") == lang, F.lit(share[lang])).otherwise(limit)
+    rows = rows.withColumn("mark", F.xxhash64("id", F.xxhash64("text"))).where(F.pmod("mark", F.lit(1 << 30)) / (1 << 30) < limit)
+    # A repeated row counts once.
+    rows = rows.dropDuplicates(["lang", "mark"]).select("lang", "text")
 
     def count(batches):
         for batch in batches:
@@ -175,19 +177,13 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
 
     counts = C.staged(rows.mapInArrow(count, "lang string, gram int, key long, n long").groupBy("lang", "gram", "key").agg(F.sum("n").alias("n")))
     totals = {(r.lang, r.gram): (r.total, r.kinds) for r in counts.groupBy("lang", "gram").agg(F.sum("n").alias("total"), F.count("*").alias("kinds")).collect()}
-    langs = sorted({k[0] for k in totals})
     keys, logs = {}, {}
     for order in (0, *ORDERS):
-        # Bounded: entries rows of each language.
-        top = None
-        for lang in langs:
-            part = counts.where((F.col("gram") == order) & (F.col("lang") == lang)).orderBy(F.desc("n"), "key").limit(entries)
-            top = part if top is None else top.unionByName(part)
-        t = top.toArrow() if top is not None else None
-        k = t.column("key").to_numpy().astype(np.int64).view(np.uint64) if t is not None else np.zeros(0, np.uint64)
-        keys[order], at = np.unique(k, return_inverse=True)
+        # Bounded by the sample.
+        t = counts.where(F.col("gram") == order).select("lang", "key", "n").toArrow()
+        keys[order], at = np.unique(t.column("key").to_numpy().view(np.uint64), return_inverse=True)
         c = np.zeros((len(keys[order]), len(langs)))
-        if t is not None and len(k):
+        if t.num_rows:
             c[at, np.searchsorted(langs, t.column("lang").to_pylist())] = t.column("n").to_numpy()
         both = [totals.get((lang, order), (0, 0)) for lang in langs]
         logs[order] = np.log((c + 0.5) / np.array([n + 0.5 * kinds + 1 for n, kinds in both])) if langs else c

@@ -29,10 +29,13 @@ from thriftsort.llm import common as C
 
 CAPACITY = 4096
 SEPARATOR = 1
+#: Documents of a sequence, and what a step of each residual (tokens, documents, cost) weighs.
+MAX_DOCS = 256
+WEIGHTS = (1.0, 1.0, 1.0)
 GROUP = 4096
 REFILL = 0.98
 #: Distinct words whose ids a Python worker remembers; beyond it, it starts anew.
-REMEMBERED = 2_000_000
+REMEMBERED = 500_000
 #: Words that the tokenizer takes in a call.
 AT_ONCE = 4096
 
@@ -41,7 +44,8 @@ class WordIds:
     """Ids of words by the public tokenizer, each distinct word encoded once.
 
     The tokenizer's normaliser and pre-tokenizer never look across ASCII white space, so
-    a text's ids are those of its words in order.
+    a text's ids are those of its words in order. Words are grouped by hash and then compared
+    by their bytes, which are also the key under which ids are remembered.
     """
 
     def __init__(self, path: str):
@@ -54,34 +58,31 @@ class WordIds:
         self.forget()
 
     def forget(self) -> None:
-        self.key, self.at, self.n = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-        self.ids: list[np.ndarray] = [np.zeros(0, np.uint32)]
-        self.flat, self.total = np.zeros(0, np.uint32), 0
+        self.place: dict[bytes, int] = {}
+        self.at, self.n, self.flat = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
 
     def __call__(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts, ids of each)."""
         x = C.Words(texts)
-        uniq, one, back = np.unique(x.hashes(), return_index=True, return_inverse=True)
-        if len(self.key) > REMEMBERED:
+        _, one, back = np.unique(x.hashes(), return_index=True, return_inverse=True)
+        if len(x) and not x.same(np.arange(len(x)), one[back]).all():
+            # Words that differ share a hash: then bytes tell all of them apart.
+            got: dict[bytes, int] = {}
+            back = np.fromiter((got.setdefault(x.word_bytes(i), len(got)) for i in range(len(x))), np.int64, len(x))
+            one = np.unique(back, return_index=True)[1]
+        if len(self.place) > REMEMBERED:
             self.forget()
-        at = np.searchsorted(self.key, uniq)
-        seen = np.zeros(len(uniq), bool)
-        if len(self.key):
-            seen = self.key[np.minimum(at, len(self.key) - 1)] == uniq
-        if not seen.all():
-            new = np.flatnonzero(~seen)
-            words = [x.word_bytes(i).decode() for i in one[new].tolist()]
+        words = [x.word_bytes(i) for i in one.tolist()]
+        new = [w for w in words if w not in self.place]
+        if new:
             # The library's records of a word are far larger than its ids, so few exist at once.
-            got = [e.ids for k in range(0, len(words), AT_ONCE) for e in self.tokenizer.encode_batch(words[k : k + AT_ONCE], add_special_tokens=False)]
+            got = [e.ids for k in range(0, len(new), AT_ONCE) for e in self.tokenizer.encode_batch([w.decode() for w in new[k : k + AT_ONCE]], add_special_tokens=False)]
             n = np.fromiter(map(len, got), np.int64, len(got))
-            self.ids.append(np.fromiter((i for g in got for i in g), np.uint32, int(n.sum())))
-            begin = self.total + np.cumsum(n) - n
-            self.total += int(n.sum())
-            self.key, self.at, self.n = np.insert(self.key, at[new], uniq[new]), np.insert(self.at, at[new], begin), np.insert(self.n, at[new], n)
-            self.flat = np.concatenate(self.ids)
-            self.ids = [self.flat]
-            at = np.searchsorted(self.key, uniq)
-        which = at[back] if len(uniq) else np.zeros(0, np.int64)
+            self.place |= zip(new, range(len(self.place), len(self.place) + len(new)))
+            self.at = np.concatenate([self.at, len(self.flat) + np.cumsum(n) - n])
+            self.n = np.concatenate([self.n, n])
+            self.flat = np.concatenate([self.flat, np.fromiter((i for g in got for i in g), np.uint32, int(n.sum()))])
+        which = np.fromiter(map(self.place.__getitem__, words), np.int64, len(words))[back]
         lens = self.n[which]
         cut = np.append(0, np.cumsum(lens))
         return self.flat[C.ranges(self.at[which], lens)], np.diff(cut[x.first])
@@ -123,7 +124,7 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, id_col: str = "
     return docs.select(id_col, text_col).mapInArrow(run, schema)
 
 
-def best_fit(lengths: np.ndarray, capacity: tuple[float, float, float], rule: str = "dot", weights: tuple[float, float, float] = (1.0, 0.0, 0.0)) -> tuple[np.ndarray, np.ndarray]:
+def best_fit(lengths: np.ndarray, capacity: tuple[float, float, float], rule: str = "dot", weights: tuple[float, float, float] = WEIGHTS) -> tuple[np.ndarray, np.ndarray]:
     """(bin, offset in tokens) of each piece; capacity: tokens, documents, attention cost."""
     cap = np.array(capacity, float)
     if (lengths > cap[0]).any() or (lengths.astype(float) ** 2 > cap[2]).any() or cap[1] < 1:
@@ -163,8 +164,13 @@ def best_fit(lengths: np.ndarray, capacity: tuple[float, float, float], rule: st
     return where, offset
 
 
-def pack(parts: DataFrame, capacity: int = CAPACITY, max_docs: int = CAPACITY, max_cost: float = float(CAPACITY) ** 2, rule: str = "dot", weights: tuple[float, float, float] = (1.0, 0.0, 0.0), group: int = GROUP, refill: float = REFILL) -> DataFrame:
-    """Adds sequence_id and offset to pieces with doc_id, piece and length."""
+def pack(parts: DataFrame, capacity: int = CAPACITY, max_docs: int = MAX_DOCS, max_cost: float = float(CAPACITY) ** 2, rule: str = "dot", weights: tuple[float, float, float] = WEIGHTS, group: int = GROUP, refill: float = REFILL) -> DataFrame:
+    """Adds sequence_id and offset to pieces with doc_id, piece and length.
+
+    All three residuals weigh in the choice of a sequence. A cost of capacity^2 is the least
+    that holds a whole piece; where sequences are only to be as few as can be, max_docs =
+    capacity leaves tokens as the one limit that can bind.
+    """
     C.ship(parts.sparkSession)
     parts = C.staged(parts)
     names = parts.columns

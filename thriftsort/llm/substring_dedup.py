@@ -4,12 +4,13 @@ A difference cover D modulo p holds, for each shift, two members that differ by
 the same `window` words start at i and at j, some k < p has i + k and j + k in D modulo p,
 and the `window - p + 1` words there agree. Only runs at such positions are hashed
 (len(D) of p); windows over a shared anchor are extended to whole windows, whose 128-bit
-hashes decide. Chunks of documents exchange packed distinct hashes by hash space, so no
+hashes decide (two of 64 bits, each over word hashes of its own). Chunks of documents exchange packed distinct hashes by hash space, so no
 passage, however frequent, gathers in a task more than once per chunk, and nothing is
 paired.
 
-Windows are judged on the input. Documents rank by (doc_id, text), null ids first; rows
-with one id count as one document in that order, so a repeated row loses what it repeats.
+Windows are judged on the input. Documents rank by doc_id, null ids first; rows with one id
+count as one document in the order of a hash of their texts, so a repeated row loses what
+it repeats. Rows without an id, or with one that many share, are spread over chunks by text.
 
 Edge cases: null and empty texts have no words; texts shorter than a window stay; very
 long texts go whole; an empty table gives an empty table; other columns are ignored but for
@@ -24,6 +25,7 @@ from itertools import compress
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -35,6 +37,8 @@ COVERS = {1: (0,), 3: (0, 1), 7: (0, 1, 3), 13: (0, 1, 3, 9), 21: (0, 1, 4, 14,
 #: Words that an anchor has at least, where the window allows it.
 ANCHOR = 8
 _PAIR = np.dtype([("a", "<u8"), ("b", "<u8")])
+#: Bits of a place that count words, and what of a text's hash ranks it before them.
+_POSITION, _RANKS = 40, (1 << 23) - 1
 
 
 def cover_for(window: int) -> tuple[int, tuple[int, ...]]:
@@ -47,9 +51,9 @@ class Chunk:
 
     def __init__(self, t: pa.Table, window: int):
         ids, texts = t.column("doc_id"), pc.fill_null(t.column("text"), "")
-        key = pa.table({"i": ids, "t": texts})
-        order = pc.sort_indices(key, sort_keys=[("i", "ascending"), ("t", "ascending")], null_placement="at_start")
-        self.order, self.ids, self.texts = order, ids.take(order), texts.take(order).combine_chunks()
+        rank = pa.array([xxhash.xxh3_64_intdigest(x.as_buffer()) & _RANKS for x in texts], pa.int64())
+        order = pc.sort_indices(pa.table({"i": ids, "r": rank}), sort_keys=[("i", "ascending"), ("r", "ascending")], null_placement="at_start")
+        self.order, self.ids, self.rank, self.texts = order, ids.take(order), rank.take(order).to_numpy(), texts.take(order).combine_chunks()
         self.x = C.Words(self.texts)
         self.g = self.x.hashes()
         self.window = window
@@ -80,9 +84,20 @@ class Chunk:
         i = np.flatnonzero((np.cumsum(step)[:-1] > 0) & (self.left >= self.window))
         pair = np.empty(len(i), _PAIR)
         if len(i):
-            pair["a"], pair["b"] = C.windows(self.g, self.window, 2)[i], C.windows(self.g, self.window, 3)[i]
+            pair["a"] = C.windows(self.g, self.window, 2)[i]
+            pair["b"] = C.windows(self.x.hashes(seed=1), self.window, 3)[i]
         return i, pair
 
+    def places(self, i: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(id, place) of words: order of the row among those of its id, then position over rows alike in both."""
+        ids = pc.fill_null(self.ids, np.iinfo(np.int64).min).to_numpy().astype(np.int64)
+        base = np.zeros(len(ids), np.int64)
+        if len(ids):
+            start = np.flatnonzero(np.append(True, (ids[1:] != ids[:-1]) | (self.rank[1:] != self.rank[:-1])))
+            base = np.repeat(self.x.first[start], np.diff(np.append(start, len(ids))))
+        row = self.row[i]
+        return ids[row], (self.rank[row] << _POSITION) + i - base[row]
+
     def first_here(self, pair: np.ndarray) -> np.ndarray:
         """Which windows are the chunk's first of their words."""
         first = np.zeros(len(pair), bool)
@@ -102,11 +117,11 @@ def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_co
     """doc_id, n_words, n_removed, kept_sha256 (and kept, the text that is left; and the columns in keep)."""
     C.ship(docs.sparkSession)
     id_type = dict(docs.dtypes)[id_col]
-    plain = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    chunks, n_chunks, size = C.with_chunk(plain, "doc_id", "text")
-    n_buckets = C.buckets_for(size / 16)
     carried = keep or []
-    rows = chunks if not carried else docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), *carried).withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.lit(n_chunks)).cast("int"))
+    plain = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), *carried)
+    rows, _, size = C.with_chunk(plain, "doc_id", "text", carried)
+    chunks = rows.select("doc_id", "text", "chunk")
+    n_buckets = C.buckets_for(size / 16)
     anchors = C.staged(C.shared_hashes(chunks, lambda t: Chunk(t, window).anchors()[1], n_buckets))
 
     def windows(key, docs_: pa.Table, told: pa.Table) -> pa.Table:
@@ -117,14 +132,7 @@ def dedup(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_co
         i, pair = i[first], pair[first]
         order, cut = C.by_bucket(pair["a"], n_buckets)
         i, pair = i[order], pair[order]
-        ids = pc.fill_null(c.ids, np.iinfo(np.int64).min).to_numpy()[c.row[i]].astype(np.int64)
-        # The position counts on over rows with one id.
-        base = np.zeros(len(c.ids), np.int64)
-        if len(c.ids):
-            all_ids = pc.fill_null(c.ids, np.iinfo(np.int64).min).to_numpy()
-            start = np.flatnonzero(np.append(True, all_ids[1:] != all_ids[:-1]))
-            base = np.repeat(c.x.first[start], np.diff(np.append(start, len(all_ids))))
-        place = (i - base[c.row[i]]).astype(np.int64)
+        ids, place = c.places(i)
         some = np.flatnonzero(np.diff(cut))
         cols = {"bucket": pa.array(some.astype(np.int32)), "chunk": pa.array(np.full(len(some), key[0].as_py(), np.int32))}
         for name, v in (("a", pair["a"]), ("b", pair["b"]), ("doc", ids), ("place", place)):
