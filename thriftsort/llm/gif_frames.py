@@ -3,7 +3,8 @@
 The decoder reads the stored bytes: LZW code streams (any minimum code size, clear codes
 anywhere, the code that is used before it is defined, a full table), interlacing, local
 and global palettes, transparent indices and the three disposal rules. It yields timed
-frames: raw samples, the composed RGB canvas, delay, place, and colour histograms.
+frames: raw samples, the composed RGB canvas, delay, place, and colour histograms
+(LEVELS of red, green and blue each).
 
 Code widths depend only on how many codes came since the last clear code, so all codes up
 to the next clear code are unpacked in one vectorised step; only the expansion of codes
@@ -18,7 +19,8 @@ from __future__ import annotations
 import hashlib
 import struct
 import zlib
-from dataclasses import dataclass, field
+from collections.abc import Iterator
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
@@ -28,9 +30,10 @@ from thriftsort.llm import common as C
 
 WIDTH = 64
 FRAME_ROWS = 256
-#: Bins of the luminance histogram of a composed frame.
-BINS = 16
-_GREY = bytes(x for i in range(256) for x in (i, i, i))
+#: Levels of red, green and blue that a colour histogram tells apart.
+LEVELS = 4
+#: The palette of stored samples: three bits of red, three of green, two of blue.
+_PALETTE = bytes(x for i in range(256) for x in ((i >> 5) * 255 // 7, (i >> 2 & 7) * 255 // 7, (i & 3) * 85))
 
 
 def _widths(n: int, low: int) -> np.ndarray:
@@ -152,7 +155,7 @@ def encode(payload: bytes, width: int = WIDTH, rows: int = FRAME_ROWS, delay_cs:
     if not payload or len(payload) % width:
         raise ValueError("the payload must be a positive multiple of the width")
     lines = len(payload) // width
-    out = [b"GIF89a", struct.pack("<HHBBB", width, min(lines, rows), 0xF7, 0, 0), _GREY]
+    out = [b"GIF89a", struct.pack("<HHBBB", width, min(lines, rows), 0xF7, 0, 0), _PALETTE]
     out.append(b"\x21\xff\x0bNETSCAPE2.0\x03\x01\0\0\0")
     for top in range(0, lines, rows):
         part = payload[top * width : (top + rows) * width]
@@ -181,7 +184,18 @@ def _deinterlace(img: np.ndarray) -> np.ndarray:
     return out
 
 
+def colours(canvas: np.ndarray) -> np.ndarray:
+    """How many points have each of LEVELS^3 colours, red first."""
+    c = canvas.reshape(-1, 3) // (256 // LEVELS)
+    return np.bincount((c[:, 0] * LEVELS + c[:, 1]) * LEVELS + c[:, 2], minlength=LEVELS**3)
+
+
 def decode(data: bytes) -> list[Frame]:
+    return [replace(f, canvas=f.canvas.copy()) for f in read_frames(data)]
+
+
+def read_frames(data: bytes) -> Iterator[Frame]:
+    """The frames in order; a frame's canvas holds until the next one is asked for."""
     if data[:6] not in (b"GIF87a", b"GIF89a"):
         raise ValueError("not a GIF")
     width, height, flags, back, _ = struct.unpack_from("<HHBBB", data, 6)
@@ -192,7 +206,6 @@ def decode(data: bytes) -> list[Frame]:
         shared = np.frombuffer(data, np.uint8, n, at).reshape(-1, 3)
         at += n
     canvas = np.zeros((height, width, 3), np.uint8)
-    frames: list[Frame] = []
     delay, disposal, clear = 0, 0, -1
 
     def sub(at: int) -> tuple[bytes, int]:
@@ -235,16 +248,13 @@ def decode(data: bytes) -> list[Frame]:
         colour = palette[np.minimum(seen, len(palette) - 1)]
         place = canvas[top : top + y, left : left + x]
         canvas[top : top + y, left : left + x] = np.where((seen == clear)[..., None], place, colour)
-        luma = (canvas.astype(np.uint16) @ np.array([77, 150, 29], np.uint16).astype(np.uint32)) >> 8
-        hist = np.bincount((luma.ravel() * BINS >> 8).astype(np.int64), minlength=BINS)
-        frames.append(Frame(img, canvas.copy(), left, top, delay, disposal, clear, hist.tolist()))
+        yield Frame(img, canvas, left, top, delay, disposal, clear, colours(canvas).tolist())
         if disposal == 2:
             ground = shared[back] if shared is not None and back < len(shared) else 0
             canvas[top : top + y, left : left + x] = ground
         elif disposal == 3:
             canvas = before
         delay, disposal, clear = 0, 0, -1
-    return frames
 
 
 _FRAME = "struct<frame:int,delay_ms:int,left:int,top:int,width:int,height:int,disposal:int,transparent:int,histogram:array<int>>"
@@ -254,7 +264,8 @@ def media_columns(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     """Stores each text as a GIF, reads it back and lists its timed frames.
 
     media (the stored bytes) and frames are kept if asked for; feature sums the frames'
-    histograms: number of frames, length of the animation and the share of each bin.
+    histograms: number of frames, length of the animation and the points of each of 64 colours. Of a
+    text one composed canvas exists at a time.
     """
     C.ship(docs.sparkSession)
     source = dict(docs.dtypes)[id_col]
@@ -265,16 +276,17 @@ def media_columns(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
         raw = (text or "").encode()
         payload = raw + bytes(-len(raw) % 64 or (0 if raw else 64))
         media = encode(payload, width, rows)
-        frames = decode(media)
-        back = b"".join([f.samples.tobytes() for f in frames])
-        if len(back) != len(payload):
+        digest, tail, size, hist, shown = hashlib.sha256(), b"", 0, np.zeros(LEVELS**3, np.int64), []
+        for i, f in enumerate(read_frames(media)):
+            samples = f.samples.tobytes()
+            digest.update(samples)
+            tail, size = (tail + samples[-64:])[-64:], size + len(samples)
+            hist += f.histogram
+            shown.append(dict(frame=i, delay_ms=f.delay_cs * 10, left=f.left, top=f.top, width=f.samples.shape[1], height=f.samples.shape[0], disposal=f.disposal, transparent=f.transparent, histogram=f.histogram))
+        if size != len(payload):
             raise ValueError("the stored form doesn't hold the payload")
-        hist = np.sum([f.histogram for f in frames], 0)
-        feature = f"frames={len(frames)};ms={sum(f.delay_cs for f in frames) * 10};hist=" + ",".join(map(str, hist.tolist()))
-        kept = ()
-        if keep_media:
-            kept = media, [dict(frame=i, delay_ms=f.delay_cs * 10, left=f.left, top=f.top, width=f.samples.shape[1], height=f.samples.shape[0], disposal=f.disposal, transparent=f.transparent, histogram=f.histogram) for i, f in enumerate(frames)]
-        return len(raw), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-64:]), len(media), hashlib.sha256(media).hexdigest(), feature, *kept
+        feature = f"frames={len(shown)};ms={sum(f['delay_ms'] for f in shown)};hist=" + ",".join(map(str, hist.tolist()))
+        return len(raw), size, digest.hexdigest(), zlib.crc32(tail), len(media), hashlib.sha256(media).hexdigest(), feature, *((media, shown) if keep_media else ())
 
     def run(batches):
         names = [x.split()[0] for x in schema.split(", ")][:8] + ["media", "frames"] * keep_media
