@@ -213,7 +213,7 @@ def test_url_trust_equals_sql(spark):
     for r in want:
         mine = got[r["page_id"]]
         assert all(mine[c] == r[c] for c in ("host", "path", "rule", "verdict")), (mine, r)
-        assert (mine["trust"], mine["distrust"]) == pytest.approx((r["trust"], r["distrust"]), abs=1e-4)
+        assert (mine["trust"], mine["distrust"]) == pytest.approx((r["trust"], r["distrust"]), abs=1e-6)
 
 
 def test_components(spark):

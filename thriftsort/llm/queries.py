@@ -31,7 +31,8 @@ def op2_cap_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_vector_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     parts = packing.pieces(table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"))
-    return packing.pack(parts)
+    # As few sequences as can be: documents aren't limited, but weigh in the choice.
+    return packing.pack(parts, max_docs=packing.CAPACITY)
 
 
 def op4_gif_frames(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -86,7 +87,7 @@ _RULED = " ".join(f"{fits} '{v}'" for fits, (v, _, _) in zip(_FITS, _BY_LENGTH,
 _LINK = url_trust.LINK.replace("'", "''")
 
 SQL = {
-    # The mass of a walk is the sum of what arrives after 0, 1, ..., 20 steps.
+    # The mass of a walk is the sum of what arrives after 0, 1, ... steps; after 200 at most 0.85^200 of it is left.
     "op5_url_trust": rf"""
 WITH RECURSIVE cut AS (
   SELECT page_id, html, CASE WHEN position('://' IN coalesce(url, '')) > 0 THEN substr(url, position('://' IN url) + 3) ELSE '' END AS rest FROM pages
@@ -107,12 +108,12 @@ WITH RECURSIVE cut AS (
 ), walk(k, way, host, mass) AS (
   SELECT 0, way, host, mass * (1 - 0.85::DOUBLE) FROM seeds WHERE mass > 0
   UNION ALL
-  SELECT k + 1, w.way, s.b, sum(w.mass * s.share * 0.85::DOUBLE) FROM walk w JOIN steps s ON s.way = w.way AND s.a = w.host WHERE k < 20 GROUP BY ALL
+  SELECT k + 1, w.way, s.b, sum(w.mass * s.share * 0.85::DOUBLE) FROM walk w JOIN steps s ON s.way = w.way AND s.a = w.host WHERE k < 200 GROUP BY ALL
 ), hosts AS (
-  SELECT host, round(coalesce(sum(mass) FILTER (way = 'allow'), 0), 9) AS trust, round(coalesce(sum(mass) FILTER (way = 'block'), 0), 9) AS distrust FROM walk GROUP BY host
+  SELECT host, coalesce(sum(mass) FILTER (way = 'allow'), 0) AS trust, coalesce(sum(mass) FILTER (way = 'block'), 0) AS distrust FROM walk GROUP BY host
 )
 SELECT p.page_id, p.host, p.path, p.rule, coalesce(p.ruled, CASE WHEN h.distrust > 0.5 * (h.trust + h.distrust) THEN 'block' ELSE 'allow' END) AS verdict,
-  coalesce(h.trust, 0.0::DOUBLE) AS trust, coalesce(h.distrust, 0.0::DOUBLE) AS distrust
+  round(coalesce(h.trust, 0.0::DOUBLE), 6) AS trust, round(coalesce(h.distrust, 0.0::DOUBLE), 6) AS distrust
 FROM placed p LEFT JOIN hosts h ON h.host = p.host""",
     "op2_cap_filters": f"""
 WITH RECURSIVE vecs AS (

@@ -8,8 +8,10 @@ there. A host is blocked if distrust is more than `threshold` of both.
 
 Everything is DataFrame operations: links are reduced to (source, target, links) before
 any shuffle, ranks are staged tables, and the walk stops when no rank grows by more than a
-share of `tolerance` of itself. Verdicts compare these ranks; the trust and distrust that are
-shown are those after `rounds` steps, to 9 places. Without links the walk is its own first step.
+share of `tolerance` of itself, however many steps that takes. Verdicts compare these ranks;
+the trust and distrust that are shown are the same to 6 places. A seed's mass is the share of
+its own pages with a verdict and isn't divided by the number of seeds, so that a host's two
+ranks don't depend on how many seeds there are elsewhere. Without links the walk is its start.
 
 Edge cases: a url that is null or has no ``://`` has host '' and path '' and is judged by
 threshold 0 of nothing, thus allowed; null html has no links; repeated rows are judged
@@ -26,6 +28,8 @@ from pyspark.sql import functions as F
 from thriftsort.llm.common import discard, staged
 
 LINK = r"(?i)(?:href|src)\s*=\s*[\"']?\s*(?:[a-z][a-z0-9+.-]*:)?//([^/?#\"'\s>]+)"
+#: Share of its own mass by which a host may still grow when a walk ends.
+TOLERANCE = 1e-8
 Rule = tuple[str, str, str]
 
 
@@ -54,35 +58,29 @@ def host_links(pages: DataFrame) -> DataFrame:
     return pages.select(host.alias("source"), target.alias("t")).select("source", lower_ascii(F.col("t")).alias("target")).where("source <> target and source <> '' and target <> ''").groupBy("source", "target").agg(F.count("*").alias("links"))
 
 
-def walk(links: DataFrame, seeds: DataFrame, damping: float = 0.85, rounds: int = 20, tolerance: float = 1e-6) -> DataFrame:
-    """(host, mass, early): personalised PageRank along (source, target, links) from (host, mass).
+def walk(links: DataFrame, seeds: DataFrame, damping: float = 0.85, tolerance: float = TOLERANCE) -> DataFrame:
+    """(host, mass): personalised PageRank along (source, target, links) from (host, mass).
 
     It ends when no host's mass grows by more than a share of `tolerance` of its own, so each host that
-    links reach has mass; early is the mass after `rounds` steps.
+    links reach has mass.
     """
-    start = staged(seeds.select("host", (F.col("mass") * (1 - damping)).alias("mass")).withColumn("step", F.col("mass")))
+    rank = staged(seeds.select("host", (F.col("mass") * (1 - damping)).alias("mass")).withColumn("step", F.col("mass")))
     if links.isEmpty():
-        return start.select("host", "mass", F.col("mass").alias("early"))
+        return rank.select("host", "mass")
     out = links.groupBy("source").agg(F.sum("links").alias("out"))
     share = staged(links.join(out, "source").select(F.col("source").alias("host"), "target", (F.col("links") / F.col("out")).alias("share")))
-    rank, early, k = start, None, 0
     while True:
         # A host that grows by a small share passes on no larger one, so growth stays small from then on.
         flow = rank.where("step > 0").join(share, "host").select(F.col("target").alias("host"), (F.col("step") * F.col("share") * damping).alias("step"))
         both = rank.select("host", "mass", F.lit(0.0).alias("step")).unionByName(flow.select("host", F.col("step").alias("mass"), "step"))
         new = staged(both.groupBy("host").agg(F.sum("mass").alias("mass"), F.sum("step").alias("step")))
-        if rank is not early:
-            discard(rank)
-        rank, k = new, k + 1
-        if k == rounds:
-            early = rank
+        discard(rank)
+        rank = new
         if rank.where(F.col("step") > tolerance * F.col("mass")).isEmpty():
-            break
-    early = rank if early is None else early
-    return rank.select("host", "mass").join(early.select("host", F.col("mass").alias("early")), "host", "left").fillna(0.0, ["early"])
+            return rank.select("host", "mass")
 
 
-def judge(pages: DataFrame, rules: list[Rule], damping: float = 0.85, rounds: int = 20, threshold: float = 0.5) -> DataFrame:
+def judge(pages: DataFrame, rules: list[Rule], damping: float = 0.85, threshold: float = 0.5) -> DataFrame:
     """page_id, host, path, rule, verdict, trust, distrust."""
     host, path = host_and_path(F.col("url"))
     placed = pages.select("page_id", host.alias("host"), path.alias("path"))
@@ -95,16 +93,13 @@ def judge(pages: DataFrame, rules: list[Rule], damping: float = 0.85, rounds: in
         per = placed.where("host <> ''").groupBy("host").agg((F.count_if(F.col("ruled") == verdict) / F.count("*")).alias("mass"))
         return per.where("mass > 0")
 
-    trust = walk(links, seeds("allow"), damping, rounds)
+    trust = walk(links, seeds("allow"), damping)
     back = links.select(F.col("target").alias("source"), F.col("source").alias("target"), "links")
-    distrust = walk(back, seeds("block"), damping, rounds)
+    distrust = walk(back, seeds("block"), damping)
     none = F.lit(0.0)
-    hosts = staged(
-        trust.select("host", "mass", F.col("early").alias("trust"), none.alias("against"), none.alias("distrust"))
-        .unionByName(distrust.select("host", none.alias("mass"), none.alias("trust"), F.col("mass").alias("against"), F.col("early").alias("distrust")))
-        .groupBy("host").agg(F.sum("mass").alias("__for"), F.sum("against").alias("__against"), *(F.round(F.sum(c), 9).alias(c) for c in ("trust", "distrust")))
-    )
-    both = placed.join(hosts, "host", "left").fillna(0.0, ["trust", "distrust", "__for", "__against"])
+    both = trust.select("host", F.col("mass").alias("__for"), none.alias("__against")).unionByName(distrust.select("host", none.alias("__for"), F.col("mass").alias("__against")))
+    hosts = staged(both.groupBy("host").agg(F.sum("__for").alias("__for"), F.sum("__against").alias("__against")))
+    both = placed.join(hosts, "host", "left").fillna(0.0, ["__for", "__against"])
     # Only what is shown is rounded.
     by_host = F.when(F.col("__against") > threshold * (F.col("__for") + F.col("__against")), "block").otherwise("allow")
-    return both.select("page_id", "host", "path", "rule", F.coalesce("ruled", by_host).alias("verdict"), "trust", "distrust")
+    return both.select("page_id", "host", "path", "rule", F.coalesce("ruled", by_host).alias("verdict"), F.round("__for", 6).alias("trust"), F.round("__against", 6).alias("distrust"))
