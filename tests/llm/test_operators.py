@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import re
 import zlib
 
 import numpy as np
@@ -158,6 +159,96 @@ def test_pii_spans(spark, odd):
     assert pii.find(odd).count() == len(ODD)
 
 
+def contract_spans(text):
+    """The base spans by the contract's patterns alone."""
+    out = [(*m.span(), "email") for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", text)]
+    out += [(*m.span(), "ip") for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", text) if all(int(x) <= 255 for x in m[0].split("."))]
+    for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", text):
+        d = [int(c) for c in m[0] if c.isdigit()][::-1]
+        if 12 <= len(d) <= 19 and sum(x if i % 2 == 0 else 2 * x - 9 * (x > 4) for i, x in enumerate(d)) % 10 == 0:
+            out.append((*m.span(), "card"))
+    out += [(*m.span(), "phone") for m in re.finditer(r"\+[0-9][\x20().0-9-]+[0-9]", text) if 9 <= sum(c.isdigit() for c in m[0]) <= 15]
+    return sorted(out, key=lambda s: (s[0], pii.KINDS.index(s[2]), s[1]))
+
+
+def test_pii_base_spans_on_all_documents(spark, docs, odd):
+    """The whole query against the plain patterns: counts, digest, and that base spans stay."""
+    rows = common.table(spark, "/root/testdata/sf0.01", "documents").select("doc_id", "text").unionByName(odd.select("doc_id", "text"))
+    texts = rows.collect()
+    got = sorted((r.doc_id or -1, r.n_email, r.n_ip, r.n_card, r.n_phone, r.base_sha256) for r in pii.find(rows).collect())
+    want = []
+    for r in texts:
+        s = contract_spans(r.text or "")
+        want.append((r.doc_id or -1, *(sum(k == x for _, _, x in s) for k in pii.KINDS), hashlib.sha256(",".join(f"{k}:{a}:{b}" for a, b, k in s).encode()).hexdigest()))
+    assert got == sorted(want) and sum(sum(w[1:5]) for w in want) > 50
+    rng = random.Random(2)
+    for _ in range(3000):
+        t = "".join(rng.choices("0123456789.. --+()@@ab%_", k=rng.randrange(40)))
+        assert pii.base_spans(t) == contract_spans(t), t
+
+
+def plain_viterbi(model, e):
+    best, back = e[0] + model.p["S"], []
+    for t in range(1, len(e)):
+        v = best[:, None] + model.p["A"]
+        back.append(v.argmax(0))
+        best = v.max(0) + e[t]
+    out = [int(best.argmax())]
+    for b in back[::-1]:
+        out.append(int(b[out[-1]]))
+    return np.array(out[::-1])
+
+
+def test_pii_reads_whole_texts_with_one_path(monkeypatch):
+    """Regions decoded apart equal one Viterbi pass over all blended windows, also for long texts."""
+    model, rng = pii.trained(), random.Random(5)
+    for i in range(30):
+        if i == 20:
+            monkeypatch.setattr(pii, "CHARS", 2 * pii.STEP)
+        text = "".join(pii._labelled(rng)[0] for _ in range(rng.randrange(1, 9)))
+        s, n = pii._padded(text), len(text)
+        wins = np.lib.stride_tricks.sliding_window_view(s, pii.WINDOW)[:: pii.STEP]
+        assert len(wins) == pii._windows(n) and np.allclose(model.read(wins), model.emissions(wins), atol=1e-3)
+        e, weight = np.zeros((len(s), pii.TAGS)), np.zeros((len(s), 1))
+        for k, w in enumerate(model.emissions(wins)):
+            for j in range(pii.WINDOW):
+                near = min(j + 1, pii.WINDOW - j)
+                e[k * pii.STEP + j] += near * w[j]
+                weight[k * pii.STEP + j] += near
+        e = (e / weight)[:n]
+        ((_, _, _, margin, _),) = list(model._margins([text]))
+        tags = np.zeros(n, int)
+        for lo, hi in model.regions(margin).tolist():
+            tags[lo:hi] = model.paths([e[lo:hi].astype(np.float32)], np.array([lo == 0]), np.array([hi == n]))[0]
+        assert (tags == plain_viterbi(model, e)).all()
+        assert model.runs([text])[0] == model.spans(text, 0, e.astype(np.float32), tags)
+
+
+def test_pii_gradient():
+    model = pii.Tagger(3)
+    s, y = pii.examples(6, 1)
+    _, g = model.gradient(s, y)
+    for name, at in (("A", (0, 7)), ("E", (3, 2)), ("fh", (1, 5)), ("bx", (2, 9)), ("O", (4, 1))):
+        model.p = {k: v.astype(np.float64) for k, v in model.p.items()}
+        one = model.p[name].copy()
+        model.p[name][at] = one[at] + 1e-3
+        up = model.gradient(s, y)[0]
+        model.p[name][at] = one[at] - 1e-3
+        down = model.gradient(s, y)[0]
+        model.p[name] = one
+        assert (up - down) / 2e-3 == pytest.approx(g[name][at], abs=2e-2, rel=5e-2), name
+
+
+def test_pii_held_out_shapes():
+    """Shapes written here, not by the generator: most are found, clean lines have none."""
+    found = ["call 020 7946 0958 now", "ring 0171 555 1234 please", "tel (030) 123 456 78, thanks", "dial 415 555 2671 soon", "Tel: 089 1234 5678.", "mobile 06 12 34 56 78", "the card 5500-0000-0000-0004 was lost", "Write to j.doe @ mail.example.org today", "host 10 . 0 . 0 . 7 was down", "0044 20 7946 0958 is the office", "pay with 4012.8888.8888.1881 then", "or ask info[@]example.net for help", "server 192-168-17-20 did not answer", "Ring (212) 555-0187 or come by", "his number was 212.555.0143, she wrote", "fax: 00 49 30 901820", "use 3782/8224/6310/005 2", "reach us on 0161 496 0123 in the evening", "visa 4000 0566 5566 5556 expired", "e-mail anna-lena @ post.example.de first"]
+    clean = ["In 2019 it was 35% of 12 sheep.", "from 1914-1918 and 1939 to 1945", "on 2021-03-04 at 12:45:10 it rained", "it cost 1,250,000 in 1999", "chapters 3, 4 and 5 of 12", "version 1.2.3 of the tool", "the score was 21-19 after 80 minutes", "room 404 on floor 3", "a distance of 384 400 km", "in Psalm 119, verse 105"]
+    model = pii.trained()
+    hits = sum(len(spans) == 1 for _, spans in pii.all_spans(found, model))
+    assert hits >= 0.9 * len(found), hits
+    assert sum(len(spans) for _, spans in pii.all_spans(clean, model)) <= 1
+
+
 def test_language_held_out_accuracy(spark, docs, odd):
     rows = langid.identify(docs.drop("n_chars"), langid.train(docs), keep=["lang"]).where("held_out").collect()
     assert np.mean([r.lang == r.lang_pred for r in rows]) > 0.9

@@ -2,24 +2,28 @@
 
 The patterns find e-mail addresses, IPv4 addresses, card numbers and phone numbers; their
 spans always stay. The model, trained here in numpy from generated labelled spans, reads
-overlapping windows of WINDOW characters, STEP apart. Where windows overlap, their
-emission scores are blended by how far a character lies from each window's edge, and one
-Viterbi pass over the whole run of windows decodes the run, so a span has one reading
-wherever the windows were cut. What it finds in addition (phones without a plus sign,
-cards with other separators, addresses with blanks) is added unless it meets a base span.
+every text whole in overlapping windows of WINDOW characters, STEP apart. Where windows
+overlap, their emission scores are blended by how far a character lies from each window's
+edge, and each text has one best path over all its characters, wherever windows were cut.
+What it finds in addition (phones without a plus sign, cards with other separators,
+addresses with blanks) is added unless it meets a base span.
 
-Every labelled kind holds a digit or an @, so windows with neither can't hold a span; all
-windows with one are read, however many a text has.
+The best path is exact but isn't searched where it is known: if every stretch through a
+character loses more against "no span" in its emissions than the transitions can give back,
+the path has no span there. Such characters cut a text into short regions, which are decoded
+in step with each other; the paths of the regions make up the path of the whole text.
 
 Edge cases: null and empty texts have no spans; offsets are code points, ends exclusive;
-very long texts go whole; repeated rows give repeated results; an empty table gives an
-empty table; other columns are ignored.
+very long texts go whole (some 10 bytes a character, whatever the emissions take); repeated
+rows give repeated results; an empty table gives an empty table; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import functools
 import hashlib
+import pickle
+import random
 import re
 
 import numpy as np
@@ -29,11 +33,15 @@ from pyspark.sql import DataFrame
 from thriftsort.llm import common as C
 
 KINDS = ("email", "ip", "card", "phone")
-WINDOW, STEP = 64, 32
-EMBED, HIDDEN = 12, 16
-STEPS, BATCH, RATE = 200, 64, 0.01
-#: Mean share of its tag that an added span needs.
-SURE = 0.5
+WINDOW, STEP = 128, 64
+EMBED, HIDDEN = 12, 20
+STEPS, BATCH, RATE = 700, 64, 0.02
+#: Characters of a line that the model is trained on.
+LINE = 64
+#: Log odds of the best path against no span that an added span needs.
+SURE = 2.0
+#: Windows that the network reads at once, characters whose emissions exist at once.
+ROWS, CHARS = 1024, 1 << 18
 TAGS = 1 + 2 * len(KINDS)
 
 # ---------------------------------------------------------------- patterns
@@ -44,7 +52,6 @@ _IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 _CARD = re.compile(r"[0-9](?:[ -]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _MARK = re.compile(r"[0-9@]")
-_MARKS = re.compile(r"[0-9@]+")
 Span = tuple[int, int, str]
 
 
@@ -195,125 +202,297 @@ class Tagger:
         np.add.at(g["E"], s.T, dx)
         return float((z[:, 0] - gold).mean()), {k: v / rows for k, v in g.items()}
 
+    def read(self, s: np.ndarray) -> np.ndarray:
+        """emissions(), faster: inputs by table, one tanh for all gates, no new arrays in the loop."""
+        rows, n = s.shape
+        half = np.repeat(np.array([0.5, 0.5, 0.5, 1], np.float32), HIDDEN)
+        h_all = np.empty((n, rows, 2 * HIDDEN), np.float32)
+        z, tmp, tc = (np.empty((rows, k * HIDDEN), np.float32) for k in (4, 4, 1))
+        a, b, d3 = HIDDEN, 2 * HIDDEN, 3 * HIDDEN
+        for d, order, at in (("f", range(n), slice(0, a)), ("b", range(n - 1, -1, -1), slice(a, b))):
+            table = (self.p["E"] @ self.p[d + "x"] + self.p[d + "b"]) * half
+            w = self.p[d + "h"] * half
+            h, c = np.zeros((rows, HIDDEN), np.float32), np.zeros((rows, HIDDEN), np.float32)
+            for t in order:
+                np.take(table, s[:, t], 0, out=z)
+                np.matmul(h, w, out=tmp)
+                z += tmp
+                np.tanh(z, out=z)
+                g = z[:, :d3]
+                g *= 0.5
+                g += 0.5
+                c *= z[:, a:b]
+                np.multiply(z[:, :a], z[:, d3:], out=tc)
+                c += tc
+                np.tanh(c, out=tc)
+                np.multiply(tc, z[:, b:d3], out=h)
+                h_all[t, :, at] = h
+        return (h_all @ self.p["O"] + self.p["ob"]).transpose(1, 0, 2)
+
+    def blended(self, s: np.ndarray, first: int, last: int, n: int) -> np.ndarray:
+        """Emissions of characters first * STEP to (last + 1) * STEP of a text of n, from all windows over them.
+
+        s: the text's symbols, padded to whole windows; window w starts at w * STEP.
+        """
+        n_windows = _windows(n)
+        lo, hi = max(0, first - WINDOW // STEP + 1), min(last, n_windows - 1)
+        wins = np.lib.stride_tricks.sliding_window_view(s, WINDOW)[lo * STEP : hi * STEP + 1 : STEP]
+        near = np.minimum(np.arange(WINDOW) + 1, WINDOW - np.arange(WINDOW)).astype(np.float32)[:, None]
+        score, weight = np.zeros(((hi - lo) * STEP + WINDOW, TAGS), np.float32), np.zeros(((hi - lo) * STEP + WINDOW, 1), np.float32)
+        for at in range(0, len(wins), ROWS):
+            for k, e in enumerate(self.read(wins[at : at + ROWS]), at):
+                score[k * STEP : k * STEP + WINDOW] += e * near
+                weight[k * STEP : k * STEP + WINDOW] += near
+        score /= weight
+        return score[(first - lo) * STEP : min((last + 1) * STEP, n) - lo * STEP]
+
+    def bounds(self) -> tuple[float, float]:
+        """(c, k): no best path has a stretch of tags whose margins add up to more than k over c each.
+
+        The margin of a character is the emission of "no span" less the best other one. Inside a
+        stretch a transition gains at most c over staying outside, to enter and to leave it at most c + k.
+        """
+        a = self.p["A"] - self.p["A"][0, 0]
+        c = float(a[1:, 1:].max())
+        enter = max(float(a[0, 1:].max()), float((self.p["S"][1:] - self.p["S"][0]).max()))
+        return c, enter + max(float(a[1:, 0].max()), 0.0) - c
+
+    def regions(self, margin: np.ndarray) -> np.ndarray:
+        """[begin, end) of the stretches of a text where its best path may have a span."""
+        c, k = self.bounds()
+        least = np.empty(len(margin), np.float32)
+        # The least sum of a stretch that ends at a character, then of one that holds it.
+        carry = 0.0
+        for at in range(0, len(margin), CHARS):
+            total = np.cumsum(margin[at : at + CHARS].astype(float) - c)
+            before = np.maximum.accumulate(np.append(max(0.0, -carry), total[:-1]))
+            least[at : at + CHARS] = ends = total - before
+            carry = min(0.0, float(ends[-1]))
+        carry = 0.0
+        for at in range((len(margin) - 1) // CHARS * CHARS, -1, -CHARS):
+            total = np.cumsum(margin[at : at + CHARS][::-1].astype(float) - c)
+            before = np.maximum.accumulate(np.append(max(0.0, -carry), total[:-1]))
+            starts = total - before
+            least[at : at + CHARS] += (starts - np.diff(np.append(0, total)))[::-1]
+            carry = min(0.0, float(starts[-1]))
+        # A little more than the bound, for rounding.
+        edges = np.flatnonzero(np.diff(np.concatenate([[False], least <= k + 1e-3, [False]])))
+        return edges.reshape(-1, 2)
+
     def viterbi(self, e: np.ndarray) -> np.ndarray:
-        """The best tags of one run [time, TAGS]."""
-        best, back = e[0] + self.p["S"], np.empty((len(e), TAGS), np.int8)
+        """The best tags of one run [time, TAGS] that starts a text."""
+        return self.paths([e], np.array([True]), np.array([True]))[0]
+
+    def paths(self, runs: list[np.ndarray], starts: np.ndarray, ends: np.ndarray) -> list[np.ndarray]:
+        """The best tags of runs, decoded in step; before one that starts no text, and after one that ends none, there is no span."""
+        by = np.argsort([-len(e) for e in runs], kind="stable")
         a = self.p["A"]
-        for t in range(1, len(e)):
-            v = best[:, None] + a
-            back[t] = v.argmax(0)
-            best = v[back[t], np.arange(TAGS)] + e[t]
-        out = np.empty(len(e), np.int64)
-        out[-1] = best.argmax()
-        for t in range(len(e) - 1, 0, -1):
-            out[t - 1] = back[t, out[t]]
+        lens = np.array([len(runs[i]) for i in by])
+        first = np.stack([runs[i][0] for i in by])
+        best = first + np.where(starts[by][:, None], self.p["S"], a[0])
+        back, last = [], np.empty(len(by), np.int64)
+        leave = np.where(ends[by][:, None], np.float32(0), a[:, 0])
+        live = len(by)
+        for t in range(1, int(lens[0]) + 1):
+            done = int(np.searchsorted(-lens, -t, "left"))
+            last[done:live] = (best[done:live] + leave[done:live]).argmax(1)
+            live = done
+            if not live:
+                break
+            v = best[:live, :, None] + a
+            back.append(v.argmax(1).astype(np.int8))
+            best = v.max(1) + np.stack([runs[i][t] for i in by[:live]])
+        out: list = [None] * len(runs)
+        tags = [np.empty(n, np.int64) for n in lens]
+        now = last.copy()
+        for t in range(int(lens[0]) - 1, -1, -1):
+            n = int(np.searchsorted(-lens, -t, "left"))
+            for r in range(n):
+                tags[r][t] = now[r]
+            if t:
+                now[: len(back[t - 1])] = back[t - 1][np.arange(len(back[t - 1])), now[: len(back[t - 1])]]
+        for r, i in enumerate(by.tolist()):
+            out[i] = tags[r]
         return out
 
     def runs(self, texts: list[str]) -> list[list[Span]]:
         """Spans that the model reads in each text."""
-        plan, wins = [], []
-        for k, text in enumerate(texts):
-            marks = [m.span() for m in _MARKS.finditer(text)]
-            if not marks:
-                continue
-            on = sorted({w for a, b in marks for w in range(max(0, a // STEP - 1), (b - 1) // STEP + 1)})
-            begin = 0
-            for i in range(1, len(on) + 1):
-                if i == len(on) or on[i] != on[i - 1] + 1:
-                    lo, hi = on[begin] * STEP, min(len(text), on[i - 1] * STEP + WINDOW)
-                    s = np.full(on[i - 1] * STEP + WINDOW - lo, _PAD, np.int8)
-                    s[: hi - lo] = symbols(text[lo:hi])
-                    plan.append((k, lo, hi, len(wins), i - begin))
-                    wins += [s[j : j + WINDOW] for j in range(0, (i - begin) * STEP, STEP)]
-                    begin = i
         out: list[list[Span]] = [[] for _ in texts]
-        if not wins:
-            return out
-        w = np.stack(wins)
-        e = np.concatenate([self.emissions(w[a : a + 512]) for a in range(0, len(w), 512)])
-        near = np.minimum(np.arange(WINDOW) + 1, WINDOW - np.arange(WINDOW)).astype(np.float32)[:, None]
-        for k, lo, hi, first, n in plan:
-            score, weight = np.zeros(((n - 1) * STEP + WINDOW, TAGS), np.float32), np.zeros(((n - 1) * STEP + WINDOW, 1), np.float32)
-            for j in range(n):
-                score[j * STEP : j * STEP + WINDOW] += e[first + j] * near
-                weight[j * STEP : j * STEP + WINDOW] += near
-            score = (score / weight)[: hi - lo]
-            tags = self.viterbi(score)
-            if not tags.any():
+        wait, where, held = [], [], 0
+
+        def settle() -> None:
+            starts = np.array([lo == 0 for _, lo in where])
+            ends = np.array([lo + len(e) == len(texts[k]) for (k, lo), e in zip(where, wait, strict=True)])
+            for (k, lo), e, tags in zip(where, wait, self.paths(wait, starts, ends), strict=True):
+                out[k] += self.spans(texts[k], lo, e, tags)
+
+        for k, s, n, margin, kept in self._margins(texts):
+            for lo, hi in self.regions(margin).tolist():
+                if kept is None:
+                    one = lo // STEP
+                    e = self.blended(s, one, (hi - 1) // STEP, n)[lo - one * STEP : hi - one * STEP]
+                else:
+                    e = kept[lo:hi]
+                wait.append(e)
+                where.append((k, lo))
+                held += hi - lo
+            if held > CHARS:
+                settle()
+                wait, where, held = [], [], 0
+        if wait:
+            settle()
+        return out
+
+    def spans(self, text: str, lo: int, e: np.ndarray, tags: np.ndarray) -> list[Span]:
+        """The spans of tagged characters from lo on that are whole, sure and plausible."""
+        out, at, p = [], 0, self.p["A"] - self.p["A"][0, 0]
+        while at < len(tags):
+            if not tags[at]:
+                at += 1
                 continue
-            share = np.exp(score - score.max(1, keepdims=True))
-            share = (share / share.sum(1, keepdims=True))[np.arange(len(tags)), tags]
-            kind = np.where(tags > 0, (tags + 1) // 2, 0)
-            at = 0
-            while at < len(tags):
-                if not tags[at]:
-                    at += 1
-                    continue
-                end = at + 1
-                while end < len(tags) and tags[end] == 2 * kind[at]:
-                    end += 1
-                a, b = lo + at, lo + end
-                while b > a and texts[k][b - 1] in " \n.,;:(":
-                    b -= 1
-                whole = not (texts[k][a - 1 : a].isalnum() or texts[k][b : b + 1].isalnum())
-                if whole and b - a >= 6 and share[at:end].mean() >= SURE and _plausible(texts[k][a:b], KINDS[kind[at] - 1]):
-                    out[k].append((a, b, KINDS[kind[at] - 1]))
-                at = end
+            k = (tags[at] + 1) // 2
+            end = at + 1
+            while end < len(tags) and tags[end] == 2 * k:
+                end += 1
+            own = tags[at:end]
+            odds = (e[np.arange(at, end), own] - e[at:end, 0]).sum() + p[0, own[0]] + p[own[:-1], own[1:]].sum() + p[own[-1], 0]
+            a, b = lo + at, lo + end
+            while b > a and text[b - 1] in " \n.,;:(":
+                b -= 1
+            while b > a and text[a] in " \n.,;:)":
+                a += 1
+            whole = not (text[a - 1 : a].isalnum() or text[b : b + 1].isalnum() or re.match("[.-][0-9]", text[b : b + 2]))
+            if whole and b - a >= 6 and odds >= SURE and _plausible(text[a:b], KINDS[k - 1]):
+                out.append((a, b, KINDS[k - 1]))
+            at = end
         return out
 
+    def _margins(self, texts: list[str]):
+        """(text, symbols, characters, margins, emissions) of each text; emissions of a long one are left out."""
+        group, size = [], 0
+
+        def read() -> list:
+            # Texts of up to CHARS characters are read together, each padded to whole windows.
+            s = [_padded(texts[k]) for k in group]
+            wins = np.concatenate([np.lib.stride_tricks.sliding_window_view(x, WINDOW)[::STEP] for x in s])
+            near = np.minimum(np.arange(WINDOW) + 1, WINDOW - np.arange(WINDOW)).astype(np.float32)[:, None]
+            part = WINDOW // STEP
+            e = np.concatenate([self.read(wins[at : at + ROWS]) for at in range(0, len(wins), ROWS)]) * near
+            found, at = [], 0
+            for k, x in zip(group, s, strict=True):
+                m = _windows(len(texts[k]))
+                score, weight = np.zeros((m - 1 + part, STEP, TAGS), np.float32), np.zeros((m - 1 + part, STEP, 1), np.float32)
+                own = e[at : at + m].reshape(m, part, STEP, TAGS)
+                for j in range(part):
+                    score[j : j + m] += own[:, j]
+                    weight[j : j + m] += near[j * STEP : (j + 1) * STEP]
+                score = (score / weight).reshape(-1, TAGS)[: len(texts[k])]
+                found.append((k, x, len(texts[k]), score[:, 0] - score[:, 1:].max(1), score))
+                at += m
+            return found
+
+        for k, text in enumerate(texts):
+            if not text:
+                continue
+            if len(text) > CHARS:
+                s, margin = _padded(text), np.empty(len(text), np.float32)
+                for at in range(0, len(text), CHARS):
+                    e = self.blended(s, at // STEP, (at + CHARS) // STEP - 1, len(text))[: len(text) - at]
+                    margin[at : at + CHARS] = e[:, 0] - e[:, 1:].max(1)
+                yield k, s, len(text), margin, None
+                continue
+            if size + len(text) > CHARS and group:
+                yield from read()
+                group, size = [], 0
+            group.append(k)
+            size += len(text)
+        if group:
+            yield from read()
+
+
+def _windows(n: int) -> int:
+    """How many windows cover n characters."""
+    return max(0, -(-(n - WINDOW) // STEP)) + 1
+
+
+def _padded(text: str) -> np.ndarray:
+    s = np.full((_windows(len(text)) - 1) * STEP + WINDOW, _PAD, np.int8)
+    s[: len(text)] = symbols(text)
+    return s
+
 
 def _plausible(s: str, kind: str) -> bool:
-    """The number of digits, or the @, that any span of this kind has."""
-    n = len(_digits(s))
-    return {"email": "@" in s, "ip": 4 <= n <= 12, "card": 12 <= n <= 19, "phone": 7 <= n <= 15}[kind]
+    """What any span of this kind has: an @, four parts up to 255, a check digit, a number of digits."""
+    if kind == "email":
+        return "@" in s
+    if kind == "ip":
+        parts = re.findall("[0-9]+", s)
+        return len(parts) == 4 and all(len(x) <= 3 and int(x) <= 255 for x in parts)
+    d = _digits(s)
+    return 12 <= len(d) <= 19 and luhn(d) if kind == "card" else 7 <= len(d) <= 15
 
 
 # ---------------------------------------------------------------- labelled spans
 
 
-def _labelled(rng: np.random.Generator) -> tuple[str, list[Span]]:
+def _labelled(rng: random.Random) -> tuple[str, list[Span]]:
     """A random line with labelled spans of many shapes, and numbers that are none."""
-    num = lambda n: "".join(map(str, rng.integers(0, 10, n)))
-    word = lambda: "".join(rng.choice(list("eeettaaoinshrdluéüñcmwfgypbvk"), rng.integers(1, 9)))
-    pick = lambda *x: x[rng.integers(len(x))]
+    num = lambda n: f"{rng.randrange(10**n):0{n}d}"
+    word = lambda: "".join(rng.choices("eeettaaoinshrdluéüñcmwfgypbvk", k=rng.randrange(1, 9)))
+    name_ = lambda: "".join(rng.choices("eeettaaoinshrdlucmwfgypbvk", k=rng.randrange(1, 9)))
+    pick = lambda *x: x[rng.randrange(len(x))]
 
     def span(kind: str) -> str:
         if kind == "email":
-            name = word() + pick("", ".", "_", "-", "+") + pick(word(), num(2))
-            host = word() + pick("", num(1)) + "." + pick("", word() + ".") + pick("com", "org", "net", "de", "fr", "es")
+            name = name_() + pick("", ".", "_", "-", "+") + pick(name_(), num(2))
+            host = name_() + pick("", num(1)) + "." + pick("", name_() + ".") + pick("com", "org", "net", "de", "fr", "es")
             return pick(f"{name}@{host}", f"{name}@{host}", f"{name} @ {host}", f"{name}[@]{host}")
         if kind == "ip":
-            q = [str(rng.integers(0, 256)) for _ in range(4)]
+            q = [str(rng.randrange(256)) for _ in range(4)]
             return pick(".".join(q), ".".join(q), " . ".join(q), "-".join(q))
         if kind == "card":
-            d = pick("4", "5", "3") + num(15)
+            d = pick("4", "5", "3") + num(14)
+            d += next(c for c in "0123456789" if luhn(d + c))
             sep = pick("", "", " ", "-", ".", "/")
             return sep.join([d[i : i + 4] for i in range(0, 16, 4)])
-        a, b, c = num(3), num(3), num(4)
-        return pick(f"+1 ({a}) {b}-{c}", f"+{num(2)} {a} {b}{c}", f"({a}) {b}-{c}", f"{a}-{b}-{c}", f"{a}.{b}.{c}", f"00{num(2)} {num(2)} {b}{c}")
+        if rng.random() < 0.4:
+            a, b, c = num(3), num(3), num(4)
+            return pick(f"+1 ({a}) {b}-{c}", f"+{num(2)} {a} {b}{c}", f"({a}) {b}-{c}", f"{a}-{b}-{c}", f"{a}.{b}.{c}", f"00{num(2)} {num(2)} {b}{c}")
+        # An area, then groups with one separator.
+        sep = pick(" ", " ", "-", ".", "/")
+        area = pick("0" + num(rng.randrange(1, 5)), "0" + num(rng.randrange(1, 5)), "00" + num(2) + sep + num(rng.randrange(1, 4)), num(3))
+        if rng.random() < 0.2:
+            return sep.join([pick("0" + num(1), "00" + num(2), num(2)), *[num(2) for _ in range(rng.randrange(3, 5))]])
+        rest = [num(rng.randrange(2, 5)) for _ in range(2)] + [num(2)] * rng.randrange(0, 2) if rng.random() < 0.7 else [num(rng.randrange(5, 8))]
+        return pick(area, area, f"({area})") + sep + sep.join(rest)
+
+    def other() -> str:
+        year = f"{pick(17, 18, 19, 20)}{num(2)}"
+        return pick(num(4), num(2), year, f"{num(1)}.{num(2)}", f"{num(2)}:{num(2)}", f"{year}-{num(2)}-{num(2)}", f"{num(2)}/{num(2)}/{year}", f"{num(2)}.{num(2)}.{year}", f"v{num(1)}.{num(1)}.{num(1)}", f"{num(3)}%", f"@{word()}", f"#{num(5)}", f"{year}-{year}", f"{num(1)},{num(3)},{num(3)}", f"{num(3)}.{num(3)}", f"{num(2)} {word()} {num(2)}", f"{pick('$', '€')}{num(3)}.{num(2)}", f"{num(1)}, {num(2)}, {num(2)} {word()} {num(1)}", f"{word()}{num(3)}", f"{num(6)}", f"{num(2)}:{num(2)}:{num(2)}", f"{num(2)}-{num(2)}", f"{num(3)} {num(3)}")
 
     text, spans = "", []
-    while len(text) < WINDOW:
-        if rng.random() < 0.25:
-            kind = pick(*KINDS)
+    while len(text) < LINE:
+        dice = rng.random()
+        if dice < 0.2:
+            kind = pick(*KINDS, "phone")
             s = span(kind)
             spans.append((len(text), len(text) + len(s), kind))
             text += s
-        elif rng.random() < 0.12:
-            text += pick(num(4), num(2), f"{num(1)}.{num(2)}", f"{num(2)}:{num(2)}", f"{num(4)}-{num(2)}-{num(2)}", f"v{num(1)}.{num(1)}.{num(1)}", f"{num(3)}%", f"@{word()}", f"#{num(5)}")
+        elif dice < 0.32:
+            text += other()
         else:
-            text += pick(word(), word(), word().capitalize())
-        text += pick(" ", " ", " ", ", ", ". ", ".\n", "\n")
+            text += " ".join([pick(word(), word(), word().capitalize()) for _ in range(rng.randrange(1, 5))])
+        text += pick(" ", " ", " ", ", ", ". ", ".\n", "\n", ": ")
     return text, spans
 
 
 def examples(n: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
-    """n windows of symbols and tags, cut anywhere."""
-    rng = np.random.default_rng(seed)
-    s, y = np.empty((n, WINDOW), np.int8), np.zeros((n, WINDOW), np.int64)
+    """n lines of symbols and tags, cut anywhere; every fourth one ends a text."""
+    rng = random.Random(seed)
+    s, y = np.full((n, LINE), _PAD, np.int8), np.zeros((n, LINE), np.int64)
     for i in range(n):
         text, spans = "", []
-        while len(text) < 2 * WINDOW:
+        while len(text) < 2 * LINE:
             t, some = _labelled(rng)
             spans += [(a + len(text), b + len(text), k) for a, b, k in some]
             text += t
@@ -321,8 +500,9 @@ def examples(n: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
         for a, b, k in spans:
             tags[a:b] = 2 * KINDS.index(k) + 2
             tags[a] -= 1
-        at = rng.integers(0, len(text) - WINDOW + 1)
-        s[i], y[i] = symbols(text[at : at + WINDOW]), tags[at : at + WINDOW]
+        size = rng.randrange(8, LINE) if i % 4 == 0 else LINE
+        at = len(text) - size if i % 4 == 0 else rng.randrange(0, len(text) - LINE + 1)
+        s[i, :size], y[i, :size] = symbols(text[at : at + size]), tags[at : at + size]
     return s, y
 
 
@@ -330,7 +510,7 @@ def examples(n: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
 def trained(steps: int = STEPS, seed: int = 7) -> Tagger:
     """Adam on the generated spans; always the same for the same arguments."""
     model = Tagger(seed)
-    s, y = examples(min(steps, 150) * BATCH, seed)
+    s, y = examples(min(steps, 200) * BATCH, seed)
     m, v = ({k: np.zeros_like(x) for k, x in model.p.items()} for _ in range(2))
     for t in range(steps):
         at = t * BATCH % len(s)
@@ -343,6 +523,23 @@ def trained(steps: int = STEPS, seed: int = 7) -> Tagger:
     return model
 
 
+def trained_on(spark) -> Tagger:
+    """trained(), by a task of the cluster, once for each application."""
+    app = spark.sparkContext.applicationId
+    if app not in _trained:
+
+        def train(batches):
+            for _ in batches:
+                yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(trained().p)], pa.binary())], ["p"])
+
+        model = Tagger()
+        model.p = pickle.loads(spark.range(1).mapInArrow(train, "p binary").head().p)
+        _trained[app] = model
+    return _trained[app]
+
+
+_trained: dict[str, Tagger] = {}
+
 # ---------------------------------------------------------------- the operator
 
 
@@ -375,7 +572,7 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep_t
     spark = docs.sparkSession
     C.ship(spark)
     keep = keep or []
-    sent = spark.sparkContext.broadcast(trained())
+    sent = spark.sparkContext.broadcast(trained_on(spark))
     rows = docs.select(docs[text_col].alias("__text"), docs[id_col].alias("doc_id"), *keep)
     fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in rows.drop("__text").schema]
     schema = ", ".join([*fields, *(f"n_{k} long" for k in KINDS), "base_sha256 string", "spans string", "n_added long", "found array<struct<kind:string,start:long,end:long>>"] + ["redacted string"] * keep_text)
