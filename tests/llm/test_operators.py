@@ -6,12 +6,14 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 from thriftsort.llm import bpe_codec, cap_filters, common, gif_frames, jaccard_join, langid, maxent_lm, packing, pii, queries, substring_dedup, url_trust
 
 SF = "/root/testdata/sf0.001"
+C_mix = common.mix
 #: Names that operators use for columns of their own.
 CLASH = ["score", "lang_pred", "held_out", "kept", "redacted", "spans", "found", "blob", "key", "set", "rep", "id", "root", "piece", "words", "round"]
 ODD = [(1, None), (2, ""), (3, "   \n"), (4, "a b"), (4, "a b"), (5, "x" * 3000), (None, "no id here"), (6, " ".join(f"w{i % 97}" for i in range(3000)))]
@@ -272,10 +274,113 @@ def test_language_model(spark, docs, odd):
         assert (r.n_tokens, r.train_tokens, r.n_known) == (len(words), n, sum(w in counts for w in words))
         assert r.base_score == pytest.approx(sum(np.log10((counts.get(w, 0) + 1) / (n + v + 1)) for w in words))
     held = [r for r in rows if r.held_out]
-    assert sum(r.score for r in held) > sum(r.base_score for r in held)
+    # At least a third of a decimal order a token better than the base, on texts not learned from.
+    assert sum(r.score - r.base_score for r in held) > sum(r.n_tokens for r in held) / 3
     assert maxent_lm.score(odd).count() == len(ODD)
 
 
+def plain_maxent(rows, parts):
+    """The model's log10 probability of each text, by dictionaries and loops."""
+    M = maxent_lm
+    low = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+    one = lambda x: int(np.asarray(C_mix(np.array([x % (1 << 64)], np.uint64)))[0])
+    code = {}
+
+    def hashed(w):
+        if w not in code:
+            code[w] = 0 if w is None else int(common.Words(pa.array([w])).hashes()[0])
+        return code[w]
+
+    texts = {i: [*(t or "").translate(low).split(), None] for i, t in rows}
+    train = [w for i, w in texts.items() if zlib.crc32(str(i).encode()) % 7 != 2]
+    counts = {}
+    for t in train:
+        for w in t:
+            counts[w] = counts.get(w, 0) + 1
+    n_ends, n_total = len(train), sum(map(len, train))
+    words = {w: n for w, n in counts.items() if w is not None}
+    singles = sorted(words, key=lambda w: (-words[w], np.uint64(hashed(w)).astype(np.int64)))[: M.SINGLES]
+    part = lambda w: (hashed(w) % M.SHARED, (hashed(w) >> 24) % parts)
+    cls = lambda w: M.SINGLES + M.SHARED if w is None else singles.index(w) if w in singles else M.SINGLES + part(w)[0]
+    total = {(c, q): 1.0 for c in range(M.SHARED) for q in range(parts)}
+    mass = [1.0] * (M.SINGLES + M.SHARED + 1)
+    mass[-1] += n_ends
+    for w, n in words.items():
+        mass[cls(w)] += n
+        if w not in singles:
+            total[part(w)] += n + 1
+    prior = np.log(np.array(mass) / sum(mass))
+    slots = M.slots_for(n_total)
+
+    def history(t):
+        before = [int(M._START), int(M._START), *map(hashed, t)]
+        for k, w in enumerate(t):
+            a, b = before[k + 1], before[k]
+            f = [one(a + 1), one(b + 2), one(3 * a + one(b))]
+            yield w, a, [x % slots + slots * j for j, x in enumerate(f)]
+
+    weight = np.zeros((3 * slots, len(mass)))
+
+    def shares(f):
+        z = prior + sum(weight[x] for x in f)
+        z = np.exp(z - z.max())
+        return z / z.sum()
+
+    for _ in range(M.ROUNDS):
+        seen, due = np.zeros_like(weight), np.zeros_like(weight)
+        for t in train:
+            for w, _, f in history(t):
+                for x in f:
+                    seen[x, cls(w)] += 1
+                    due[x] += shares(f)
+        weight += np.where(due.any(1, keepdims=True), np.log((seen + M.KAPPA) / (due + M.KAPPA)) / 3, 0)
+    after = {}
+    for t in train:
+        for w, a, _ in history(t):
+            if cls(w) in range(M.SINGLES, M.SINGLES + M.SHARED):
+                group = after.setdefault((a, *part(w)), {})
+                group[w] = group.get(w, 0) + 1
+    of_word = lambda w: (words.get(w, 0) + 1) / total[part(w)]
+    fitted = {}
+    for key, group in after.items():
+        lam = dict.fromkeys(group, 0.0)
+        for k in range(M.PAIR_ROUNDS + 1):
+            z = 1 + sum(of_word(w) * (np.exp(lam[w]) - 1) for w in group)
+            if k < M.PAIR_ROUNDS:
+                lam = {w: lam[w] + np.log((n - M.DISCOUNT) / (sum(group.values()) * of_word(w) * np.exp(lam[w]) / z)) for w, n in group.items()}
+        fitted[key] = lam, z
+        # Known words and the unknown one share the part's mass.
+        inside = {w for w in words if w not in singles and part(w) == key[1:]}
+        assert sum(of_word(w) * np.exp(lam.get(w, 0)) / z for w in inside) + 1 / total[key[1:]] / z == pytest.approx(1)
+    out = {}
+    for i, t in texts.items():
+        log = 0.0
+        for w, a, f in history(t):
+            log += np.log10(shares(f)[cls(w)])
+            if cls(w) in range(M.SINGLES, M.SINGLES + M.SHARED):
+                c, q = part(w)
+                lam, z = fitted.get((a, c, q), ({}, 1.0))
+                log += np.log10(total[c, q] / sum(total[c, k] for k in range(parts))) + np.log10(of_word(w)) + lam.get(w, 0.0) / np.log(10) - np.log10(z)
+        out[i] = log
+    return out
+
+
+@pytest.mark.parametrize("parts", [1, 3])
+def test_language_model_equals_loops(spark, monkeypatch, parts):
+    monkeypatch.setattr(common, "CHUNK_BYTES", 1500)
+    monkeypatch.setattr(common, "BUCKET_HASHES", 100)
+    monkeypatch.setattr(maxent_lm, "parts_for", lambda size: parts)
+    rng = random.Random(8)
+    words = [f"w{k}" for k in range(60)]
+    rows = [(i, " ".join(words[min(int(rng.expovariate(0.06)), 59)] if rng.random() < 0.8 else f"U{rng.randrange(300)}" for _ in range(rng.randrange(30)))) for i in range(70)]
+    rows += [(900, None), (901, "W1 \n W2")]
+    got = {r.doc_id: r.score for r in maxent_lm.score(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    want = plain_maxent(rows, parts)
+    assert got.keys() == want.keys()
+    for i in want:
+        assert got[i] == pytest.approx(want[i], rel=1e-4), i
+
+
 def test_url_trust(spark):
     html = '<a href="http://bad.net/x">x</a>'
     rows = [(1, "http://A.org/p?q", None), (2, "https://x.example.org/en/12", html), (3, "http://bad.net/", '<a href="//x.example.org/">'), (4, None, "x"), (5, "nothing", None), (6, "http://org", None), (7, "http://s.com/de/1", html), (8, "http://s.com", html)]
@@ -444,3 +549,184 @@ def test_small_and_far_distrust_blocks(spark):
     got = {r.page_id: r for r in url_trust.judge(spark.createDataFrame(rows, "page_id long, url string, html string"), queries.RULES).collect()}
     assert [got[i].verdict for i in (25, 105, 301)] == ["block", "block", "allow"]
     assert got[105].distrust == 0
+
+
+def parity_word(n, flip):
+    return "".join("ab"[(bin(i).count("1") + flip) % 2] for i in range(n))
+
+
+@pytest.mark.parametrize("n", [16, 256, 1024, 2048, 4096])
+def test_words_that_polynomials_confuse(spark, n):
+    """Complementary words in parity order, which collide under every polynomial modulo 2^64."""
+    from tokenizers import Tokenizer
+
+    a, b = parity_word(n, 0), parity_word(n, 1)
+    x = common.Words(pa.array([f"{a} {b} {a}"]))
+    assert len(set(x.hashes().tolist())) == 2 and x.same(np.array([0, 0]), np.array([1, 2])).tolist() == [False, True]
+    path = queries.tokenizer_path("word_bpe_49k.json")
+    t = Tokenizer.from_file(path)
+    ids, lens = packing.WordIds(path)(pa.array([a, b, f"{b} {a}"]))
+    want = [t.encode(w, add_special_tokens=False).ids for w in (a, b, f"{b} {a}")]
+    assert ids.tolist() == sum(want, []) and lens.tolist() == list(map(len, want))
+    assert langid.Letters([a, b]).hash[0] != langid.Letters([a, b]).hash[1]
+
+
+def test_confusing_words_in_the_joins(spark):
+    words = [[parity_word(n, flip) for n in (1024, 2048, 4096)] for flip in (0, 1)]
+    line = [f"w{k}" for k in range(30)]
+    texts = [" ".join(line[:10] + w + line[10:]) for w in words] + [" ".join(w) for w in words]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert sorted(tuple(r) for r in substring_dedup.dedup(df).collect()) == sorted(plain_dedup(list(enumerate(texts)), 20))
+    got = {r.doc_id: r.component_id for r in jaccard_join.join(df).collect()}
+    assert got == {0: 0, 1: 1, 2: 2, 3: 3}
+    rows = {r.doc_id: r for r in maxent_lm.score(df).collect()}
+    train = [i for i in range(4) if zlib.crc32(str(i).encode()) % 7 != 2]
+    seen = {w for i in train for w in texts[i].split()}
+    assert [rows[i].n_known for i in range(4)] == [sum(w in seen for w in texts[i].split()) + 1 for i in range(4)]
+
+
+def test_best_fit_equals_loops_and_fills(spark):
+    rng = random.Random(12)
+    for rule in ("dot", "norm"):
+        for cap, w in (((40, 3, 700.0), (1, 1, 1)), ((40, 40, 1600.0), (1, 0.3, 2)), ((64, 5, 4096.0), (1, 0, 0))):
+            lengths = np.array([rng.choice([1, 2, 3, 7, 12, 19, 26]) for _ in range(150)])
+            where, offset = packing.best_fit(lengths, cap, rule, w)
+            bins, want = [], {}
+            for i in sorted(range(150), key=lambda i: -lengths[i]):
+                need = (int(lengths[i]), 1, int(lengths[i]) ** 2)
+                fits = [(sum(x * d / c * r / c for x, d, r, c in zip(w, need, left, cap)) if rule == "dot" else sum(x * ((r - d) / c) ** 2 for x, d, r, c in zip(w, need, left, cap)), k) for k, left in enumerate(bins) if all(r >= d for r, d in zip(left, need))]
+                if fits:
+                    k = min(fits)[1]
+                else:
+                    k = len(bins)
+                    bins.append(cap)
+                bins[k] = tuple(r - d for r, d in zip(bins[k], need))
+                want[i] = k
+            n = where.max() + 1
+            # Ties may fall otherwise; every limit holds and offsets leave no gap.
+            assert abs(n - len(bins)) <= 1 and n >= max(-(-lengths.sum() // cap[0]), -(-150 // cap[1]))
+            for k in range(n):
+                own = where == k
+                assert lengths[own].sum() <= cap[0] and own.sum() <= cap[1] and (lengths[own] ** 2).sum() <= cap[2]
+                at = np.sort(offset[own])
+                assert (at == np.append(0, np.cumsum(lengths[own][np.argsort(offset[own])])[:-1])).all()
+    tight, _ = packing.best_fit(np.full(12, 5), (60, 4, 3600.0))
+    assert tight.max() == 2
+    rows = queries.op3_vector_packing(spark, "/root/testdata/sf0.01").agg(F.sum("length").alias("n"), F.countDistinct("sequence_id").alias("bins")).head()
+    assert rows.bins <= 1.01 * -(-rows.n // 4096)
+
+
+def naive_lzw(stream, low):
+    """Bit by bit."""
+    bits = "".join(f"{x:08b}"[::-1] for x in stream)
+    clear, at, width, table, out, last = 1 << low, 0, low + 1, None, b"", None
+    while at + width <= len(bits):
+        code = int(bits[at : at + width][::-1], 2)
+        at += width
+        if code == clear:
+            table, width, last = [bytes([i]) for i in range(clear)] + [b"", b""], low + 1, None
+            continue
+        if code == clear + 1:
+            return out
+        entry = table[code] if code < len(table) else last + last[:1]
+        if last is not None and len(table) < 4096:
+            table.append(last + entry[:1])
+            if len(table) == 1 << width and width < 12:
+                width += 1
+        out, last = out + entry, entry
+    return out
+
+
+def test_gif_by_an_independent_decoder(spark):
+    """The stored form read bit by bit: samples, digests and colour histograms of whole texts."""
+    rng = random.Random(13)
+    texts = ["", "plain text " * 40, "".join(rng.choices("abcdefgh \u00e9", k=30000)), "x" * 5000, None]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for r in gif_frames.media_columns(df, keep_media=True).collect():
+        raw = (texts[r.doc_id] or "").encode()
+        payload = raw + bytes(-len(raw) % 64 or (0 if raw else 64))
+        data, got, at = bytes(r.media), b"", 13 + 768
+        palette = np.frombuffer(data[13:at], np.uint8).reshape(256, 3)
+        hist = []
+        while data[at] != 0x3B:
+            if data[at] == 0x21:
+                at += 2
+                while data[at]:
+                    at += data[at] + 1
+                at += 1
+                continue
+            w, h = int.from_bytes(data[at + 5 : at + 7], "little"), int.from_bytes(data[at + 7 : at + 9], "little")
+            low, at, stream = data[at + 10], at + 11, b""
+            while data[at]:
+                stream += data[at + 1 : at + 1 + data[at]]
+                at += data[at] + 1
+            at += 1
+            part = naive_lzw(stream, low)
+            assert len(part) == w * h
+            got += part
+            canvas = palette[np.frombuffer(part, np.uint8)] if not hist or h == 256 else np.concatenate([palette[np.frombuffer(part, np.uint8)], canvas[w * h :]])
+            hist.append(np.bincount([(int(c[0]) // 64 * 4 + int(c[1]) // 64) * 4 + int(c[2]) // 64 for c in canvas], minlength=64))
+        assert got == payload and r.payload_bytes == len(payload) and r.n_bytes == len(raw)
+        assert r.payload_sha256 == hashlib.sha256(payload).hexdigest() and r.tail_crc32 == zlib.crc32(payload[-64:])
+        assert (r.media_bytes, r.media_sha256) == (len(data), hashlib.sha256(data).hexdigest())
+        assert [f.histogram for f in r.frames] == [h.tolist() for h in hist] and r.feature.endswith(",".join(map(str, sum(hist).tolist())))
+
+
+def test_language_scores_equal_loops(spark):
+    """The backoff by dictionaries on a small table."""
+    import math
+
+    rng = random.Random(14)
+    vocab = {"aa": ["der", "hund", "l\u00e4uft", "nach", "haus"], "bb": ["the", "dog", "runs", "to", "house"], "cc": ["le", "chien", "court", "vers", "maison"]}
+    rows = [(i, " ".join(rng.choices(vocab[k], k=rng.randrange(1, 9))) + rng.choice(["", " 12", "!"]), k) for i in range(90) for k in [rng.choice(list(vocab))]]
+    rows += [(200, "hunde dogs zzz", None), (201, "Maisons q", None), (202, None, "aa"), (203, "12 !", "bb")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    words = lambda t: re.findall(r"[^\W\d_]+", (t or "").lower())
+    train = [(words(t), k) for i, t, k in rows if t is not None and k is not None and zlib.crc32(str(i).encode()) % 5]
+    grams = lambda w, n: [("#" + w + "#")[j : j + n] for j in range(len(w) + 3 - n)]
+    langs, counts = sorted({k for _, k in train}), {}
+    for text, k in train:
+        for w in text:
+            for n in (0, *langid.ORDERS):
+                for g in [w] if n == 0 else grams(w, n):
+                    c = counts.setdefault(n, {}).setdefault(k, {})
+                    c[g] = c.get(g, 0) + 1
+    log = lambda n, k, g: math.log((counts[n][k].get(g, 0) + 0.5) / (sum(counts[n][k].values()) + 0.5 * len(counts[n][k]) + 1))
+    known = lambda n, g: any(g in counts[n][k] for k in langs)
+
+    def of_word(w, k):
+        if known(0, w):
+            return log(0, k, w)
+        for n in langid.ORDERS:
+            some = [g for g in grams(w, n) if known(n, g)]
+            if some:
+                return sum(log(n, k, g) for g in some) / len(some)
+        return 0.0
+
+    for r in langid.identify(df, langid.train(df)).collect():
+        text = words(next(t for i, t, _ in rows if i == r.doc_id))
+        if not text:
+            assert (r.lang_pred, r.score) == ("und", 0.0)
+            continue
+        sums = [sum(of_word(w, k) for w in text) for k in langs]
+        share = [math.exp(x - max(sums)) for x in sums]
+        best = share.index(max(share))
+        assert r.lang_pred == langs[best] and r.score == pytest.approx(share[best] / sum(share), rel=1e-9)
+
+
+def test_half_the_rows_share_an_id(spark, monkeypatch):
+    """One hot id, and one hot null id, with texts that differ: rows are spread, none is lost."""
+    import corpus_pipeline
+
+    monkeypatch.setattr(common, "CHUNK_BYTES", 2000)
+    rng = random.Random(15)
+    text = lambda: " ".join(f"w{rng.randrange(5000)}" for _ in range(40))
+    rows = [(7, text()) for _ in range(60)] + [(None, text()) for _ in range(30)] + [(100 + i, text()) for i in range(30)]
+    rows += [(7, rows[0][1]), (500, rows[0][1]), (501, rows[-1][1])]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    chunks, n, _ = common.with_chunk(df, "doc_id", "text")
+    assert n > 5 and chunks.where("doc_id = 7").select("chunk").distinct().count() > 5
+    assert substring_dedup.dedup(df).count() == jaccard_join.join(df).count() == maxent_lm.score(df).count() == len(rows)
+    kept = corpus_pipeline.drop_near_duplicates(spark, df, SF).collect()
+    # Of the copies the one with the smallest id stays, all texts that differ stay.
+    assert sorted((r.doc_id or -1, r.text) for r in kept) == sorted({(i or -1, t) for i, t in rows if i not in (500, 501)})

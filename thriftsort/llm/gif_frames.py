@@ -271,6 +271,7 @@ def media_columns(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     source = dict(docs.dtypes)[id_col]
     schema = f"doc_id {source}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string" + f", media binary, frames array<{_FRAME}>" * keep_media
     kinds = pa.struct([("frame", pa.int32()), ("delay_ms", pa.int32()), ("left", pa.int32()), ("top", pa.int32()), ("width", pa.int32()), ("height", pa.int32()), ("disposal", pa.int32()), ("transparent", pa.int32()), ("histogram", pa.list_(pa.int32()))])
+    kinds = pa.list_(kinds)
 
     def one(text: str | None) -> tuple:
         raw = (text or "").encode()

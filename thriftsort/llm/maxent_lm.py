@@ -1,14 +1,26 @@
 """Hashed maximum-entropy language model with a class-factored softmax.
 
-P(word | history) = P(class | history) * P(word | class). The most frequent words are
-classes of their own, the end of a text is one, and the rest share a few classes by hash,
-with add-one shares inside. P(class | history) is a log-linear model on hashed features:
-the last word, the word before it (a skip), and both. Each training row updates the
-weights once: a round computes on its share of the rows, in parallel, observed and
-expected feature counts; the gradient step is scaled per feature in the log domain.
-
-Counts of words cover all training rows: chunks send packed distinct words with counts to
-buckets of the hash space, which answer with the totals.
+P(word | history) = P(class | history) * P(part | class) * P(word | part, last word).
+
+Classes: the most frequent words are classes of their own, the end of a text is one, and the
+rest share a few by hash. P(class | history) is a softmax with weights on hashed features:
+the last word, the word before it (a skip), and both. Their slots follow the training tokens
+up to MOST_SLOTS, so that the weights may be broadcast. In each round all training rows give,
+in parallel, observed and expected counts of features; their difference, the gradient, is
+scaled per feature by the logarithmic mean of both, so that a step is log(observed / expected).
+
+Words: a shared class is cut by hash into parts that follow the bytes of text. In a part,
+P(word | last word) is a softmax over all its words, known ones and one for all unknown, with
+a prior weight for each word (its add-one share) and a weight for each pair (last word, word)
+that the training rows hold. Its sum over the part is that of the prior weights, which is
+one, plus what the pairs seen after this last word change, so it is exact and sparse. The
+number of pairs grows with the input; they lie in buckets by (last word, part), where rounds
+of gradient steps fit them to their counts less DISCOUNT (which leaves mass to the unseen).
+
+Counts of words and pairs cover all training rows: chunks send packed distinct words, then
+packed distinct pairs, with counts; buckets of the hash space answer each chunk with totals
+and with the log shares of its pairs. A word that a third of all tokens are comes once from
+each chunk.
 
 Edge cases: null and empty texts have the end token only; with no training rows every
 score is that of a uniform model; repeated rows count each; null ids are training rows;
@@ -21,6 +33,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -28,10 +41,15 @@ from thriftsort.llm import common as C
 
 SINGLES = 16
 SHARED = 7
-SLOTS = 4096
+#: Slots of a feature type: at least, at most, and training tokens for each between them.
+LEAST_SLOTS, MOST_SLOTS, SLOT_TOKENS = 4096, 32768, 16384
+#: Bytes of text for each part of a class, and parts at most (their totals are broadcast).
+PART_BYTES, MOST_PARTS = 1 << 30, 4096
 ROUNDS = 2
 KAPPA = 4.0
 TYPES = 3
+#: Rounds and discount of the weights of pairs.
+PAIR_ROUNDS, DISCOUNT = 12, 0.7
 #: Tokens that the dense part of a step takes at once.
 BLOCK = 50_000
 _START = np.uint64(0x6A09E667F3BCC909)
@@ -41,14 +59,35 @@ def held_out(id_col: str, folds: int = 7, fold: int = 2) -> Column:
     return F.crc32(F.coalesce(F.col(id_col).cast("string"), F.lit(""))) % folds == fold
 
 
+def slots_for(tokens: int) -> int:
+    return min(MOST_SLOTS, max(LEAST_SLOTS, 1 << max(0, int(tokens) // SLOT_TOKENS - 1).bit_length()))
+
+
+def parts_for(size: int) -> int:
+    return min(MOST_PARTS, size // PART_BYTES + 1)
+
+
+def part_of(g: np.ndarray, parts: int) -> np.ndarray:
+    """The part of a word among those of all shared classes, class by class."""
+    return (g % np.uint64(SHARED)).astype(np.int64) * parts + ((g >> np.uint64(24)) % np.uint64(parts)).astype(np.int64)
+
+
 @dataclass
 class Setup:
     singles: np.ndarray  # sorted word hashes
     rank: np.ndarray  # class of each
     prior: np.ndarray  # log of class shares
-    total: np.ndarray  # of the shared classes: tokens and kinds, plus one
+    total: np.ndarray  # of the parts of shared classes: tokens and kinds, plus one
     weights: np.ndarray  # [types * slots, classes]
 
+    @property
+    def slots(self) -> int:
+        return len(self.weights) // TYPES
+
+    @property
+    def parts(self) -> int:
+        return len(self.total) // SHARED
+
     @property
     def classes(self) -> int:
         return len(self.prior)
@@ -69,6 +108,7 @@ class Tokens:
     first: np.ndarray
     cls: np.ndarray
     features: np.ndarray
+    last: np.ndarray  # the word before
 
     @classmethod
     def of(cls, texts: pa.Array, setup: Setup) -> Tokens:
@@ -82,8 +122,8 @@ class Tokens:
         one[first[:-1][first[:-1] < len(g)]] = _START
         two = np.append(_START, one[:-1])
         two[first[:-1][first[:-1] < len(g)]] = _START
-        f = np.stack([C.mix(one + np.uint64(1)), C.mix(two + np.uint64(2)), C.mix(one * np.uint64(3) + C.mix(two))]) % np.uint64(SLOTS)
-        return cls(g, first, kind, f.astype(np.int64) + SLOTS * np.arange(TYPES)[:, None])
+        f = np.stack([C.mix(one + np.uint64(1)), C.mix(two + np.uint64(2)), C.mix(one * np.uint64(3) + C.mix(two))]) % np.uint64(setup.slots)
+        return cls(g, first, kind, f.astype(np.int64) + setup.slots * np.arange(TYPES)[:, None], one)
 
 
 def shares(setup: Setup, features: np.ndarray) -> np.ndarray:
@@ -99,11 +139,11 @@ def shares(setup: Setup, features: np.ndarray) -> np.ndarray:
 
 def _step(docs: DataFrame, setup: Setup) -> np.ndarray:
     """The scaled gradient of the rows (text) of docs."""
-    sent, k = docs.sparkSession.sparkContext.broadcast(setup), setup.classes
+    sent, k, size = docs.sparkSession.sparkContext.broadcast(setup), setup.classes, len(setup.weights)
 
     def run(batches):
         s = sent.value
-        seen, due = np.zeros((TYPES * SLOTS, k)), np.zeros((TYPES * SLOTS, k))
+        seen, due = np.zeros((size, k)), np.zeros((size, k))
         for batch in batches:
             for at, n in C.text_slices(batch.column(0)):
                 t = Tokens.of(batch.column(0).slice(at, n), s)
@@ -111,11 +151,11 @@ def _step(docs: DataFrame, setup: Setup) -> np.ndarray:
                     f, c = t.features[:, a : a + BLOCK], t.cls[a : a + BLOCK]
                     p = shares(s, f)
                     for row in f:
-                        order = np.argsort(row.astype(np.uint16), kind="stable")
+                        order = np.argsort((row % s.slots).astype(np.uint16), kind="stable")
                         ranked = row[order]
                         begin = np.flatnonzero(np.append(True, ranked[1:] != ranked[:-1]))
                         due[ranked[begin]] += np.add.reduceat(p[order], begin)
-                        seen += np.bincount(row * k + c, minlength=TYPES * SLOTS * k).reshape(-1, k)
+                        seen += np.bincount(row * k + c, minlength=size * k).reshape(-1, k)
         some = np.flatnonzero(due.any(1))
         yield pa.RecordBatch.from_arrays([pa.array(some), *(pa.array(x[some, i]) for x in (seen, due) for i in range(k))], ["f", *(f"{x}{i}" for x in "od" for i in range(k))])
 
@@ -124,24 +164,62 @@ def _step(docs: DataFrame, setup: Setup) -> np.ndarray:
     with C.shuffle_cleanup(docs.sparkSession):
         # Bounded: a row for each slot.
         got = rows.groupBy("f").agg(*(F.sum(x).alias(x) for x in names)).toArrow()
-    out = np.zeros((TYPES * SLOTS, k), np.float32)
+    out = np.zeros((size, k), np.float32)
     if got.num_rows:
         seen, due = (np.stack([got.column(f"{x}{i}").to_numpy() for i in range(k)], 1) for x in "od")
         out[got.column("f").to_numpy()] = np.log((seen + KAPPA) / (due + KAPPA)) / TYPES
     return out
 
 
+def pairs_of(t: Tokens, setup: Setup, count: np.ndarray, learn: np.ndarray, n_buckets: int) -> tuple[np.ndarray, ...]:
+    """(tokens, pair of each; and of the distinct pairs, bucket by bucket: group, key, training tokens, prior share; where each bucket begins).
+
+    tokens: those of shared classes. A group is a last word with a part.
+    """
+    i = np.flatnonzero((t.cls >= SINGLES) & (t.cls < SINGLES + SHARED))
+    part = part_of(t.g[i], setup.parts)
+    group = C.mix(t.last[i] + (part + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    key, one, back = np.unique(C.mix(group + t.g[i] * np.uint64(0xC2B2AE3D27D4EB4F)), return_index=True, return_inverse=True)
+    group = group[one]
+    share = ((count[i[one]] + 1) / setup.total[part[one]]).astype(np.float32)
+    n = np.bincount(back, learn[i], len(key)).astype(np.uint32)
+    b = (group >> np.uint64(40)) % np.uint64(n_buckets)
+    order = np.argsort(b, kind="stable")
+    place = np.empty(len(order), np.int64)
+    place[order] = np.arange(len(order))
+    return i, place[back], group[order], key[order], n[order], share[order], np.searchsorted(b[order], np.arange(n_buckets + 1, dtype=np.uint64))
+
+
+def fit_pairs(group: np.ndarray, n: np.ndarray, share: np.ndarray) -> np.ndarray:
+    """log10 P(word | part, last word) of distinct pairs with the groups, training tokens and prior shares given."""
+    _, at = np.unique(group, return_inverse=True)
+    total = np.bincount(at, n)
+    seen = n > 0
+    weight = np.zeros(len(n))
+    target = np.where(seen, n - DISCOUNT, 1.0)
+    for _ in range(PAIR_ROUNDS + 1):
+        raised = share * np.exp(weight)
+        z = 1 + np.bincount(at, raised - share)
+        p = raised / z[at]
+        step = np.log(target / np.where(seen, total[at] * p, 1.0))
+        before, weight = weight, weight + step
+    # The last step isn't taken: p is that of the weights before it.
+    return np.log10(share) + before / np.log(10) - np.log10(z)[at]
+
+
 def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", rounds: int = ROUNDS) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
     spark = docs.sparkSession
     C.ship(spark)
     id_type = dict(docs.dtypes)[id_col]
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), held_out(id_col).alias("held_out"))
-    size = rows.agg(F.sum(F.octet_length("text")).alias("b"), F.count_if(~F.col("held_out")).alias("n")).head()
-    n_chunks, n_buckets, ends = int((size.b or 0) // C.CHUNK_BYTES) + 1, C.buckets_for((size.b or 0) / 24), size.n
-    chunks = rows.withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.lit(n_chunks)).cast("int"))
+    ends = rows.where(~F.col("held_out")).count()
+    chunks, _, size = C.with_chunk(rows, "doc_id", "text", ["held_out"])
+    n_buckets, pair_buckets, parts = C.buckets_for(size / 24), C.buckets_for(size / 16), parts_for(size)
+    packs = lambda v, cut, some: pa.array([v[cut[b] : cut[b + 1]].tobytes() for b in some], pa.binary())
 
     def count(t: pa.Table) -> pa.Table:
+        C.release()
         x = C.Words(t.column("text"))
         g = x.hashes(lower=True)
         uniq, back = np.unique(g, return_inverse=True)
@@ -150,11 +228,11 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", round
         order, cut = C.by_bucket(uniq, n_buckets)
         uniq, n = uniq[order], n[order]
         some = np.flatnonzero(np.diff(cut))
-        parts = lambda v: pa.array([v[cut[b] : cut[b + 1]].tobytes() for b in some], pa.binary())
-        return pa.table({"bucket": pa.array(some.astype(np.int32)), "chunk": pa.array(np.full(len(some), t.column("chunk")[0].as_py(), np.int32)), "words": parts(uniq), "n": parts(n.astype(np.uint32))})
+        return pa.table({"bucket": pa.array(some.astype(np.int32)), "chunk": pa.array(np.full(len(some), t.column("chunk")[0].as_py(), np.int32)), "words": packs(uniq, cut, some), "n": packs(n.astype(np.uint32), cut, some)})
 
     def total(t: pa.Table) -> pa.Table:
         """Totals for each chunk; and under chunk -1 what the bucket adds to the statistics."""
+        C.release()
         h = C.packed(t.column("words"))
         lens = np.array([len(x) // 8 for x in t.column("words").to_pylist()])
         uniq, back = np.unique(h, return_inverse=True)
@@ -169,61 +247,99 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", round
             counts.append(mine[a:b][k].tobytes())
         top = np.lexsort((uniq, -n))[:SINGLES]
         top = top[n[top] > 0]
-        some, own = n > 0, (uniq % np.uint64(SHARED)).astype(np.int64)
-        stat = np.concatenate([np.bincount(own, n, SHARED), np.bincount(own[some], minlength=SHARED)]).astype(np.int64)
+        some, own = n > 0, part_of(uniq, parts)
+        stat = np.concatenate([np.bincount(own, n, SHARED * parts), np.bincount(own[some], minlength=SHARED * parts)]).astype(np.int64)
         return pa.table({"chunk": pa.concat_arrays([*t.column("chunk").chunks, pa.array([-1], pa.int32())]), "words": pa.array([*words, uniq[top].tobytes()], pa.binary()), "counts": pa.array([*counts, n[top].tobytes()], pa.binary()), "stat": pa.array([None] * len(words) + [stat.tolist()], pa.list_(pa.int64()))})
 
     told = C.staged(chunks.groupBy("chunk").applyInArrow(count, "bucket int, chunk int, words binary, n binary").groupBy("bucket").applyInArrow(total, "chunk int, words binary, counts binary, stat array<long>"))
     stats = told.where("chunk < 0")
-    sums = stats.select(*(F.sum(F.get("stat", F.lit(i))).alias(f"s{i}") for i in range(2 * SHARED))).head()
-    tokens, kinds = (np.array([x or 0 for x in sums[a : a + SHARED]], np.int64) for a in (0, SHARED))
+    # Bounded: two rows for each part.
+    sums = np.zeros(2 * SHARED * parts, np.int64)
+    for r in stats.select(F.posexplode("stat").alias("at", "n")).groupBy("at").agg(F.sum("n").alias("n")).collect():
+        sums[r["at"]] = r["n"]
+    tokens, kinds = sums.reshape(2, -1)
 
     def leaders(batches):
         for b in batches:
             yield pa.RecordBatch.from_arrays([pa.array(C.packed(b.column(0)).view(np.int64)), pa.array(C.packed(b.column(1)).view(np.int64))], ["word", "n"])
 
     top = stats.select("words", "counts").mapInArrow(leaders, "word long, n long").orderBy(F.desc("n"), "word").limit(SINGLES).collect()
-    single = np.array([r.word for r in top], np.int64).view(np.uint64)
-    single_n = np.array([r.n for r in top], np.int64)
-    n_total, v_total = int(tokens.sum()) + ends, int(kinds.sum()) + (ends > 0)
-    own = (single % np.uint64(SHARED)).astype(np.int64)
-    rest, rest_kinds = tokens - np.bincount(own, single_n, SHARED).astype(np.int64), kinds - np.bincount(own, minlength=SHARED)
-    by_class = np.concatenate([np.append(single_n, np.zeros(SINGLES - len(single_n))), rest, [ends]]) + 1.0
-    order = np.argsort(single)
-    k = SINGLES + SHARED + 1
-    setup = Setup(single[order], order, np.log(by_class / by_class.sum()).astype(np.float32), (rest + rest_kinds + 1).astype(float), np.zeros((TYPES * SLOTS, k), np.float32))
-    learn = rows.where(~F.col("held_out")).select("text", F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(rounds)).alias("round"))
-    for r in range(rounds):
-        setup.weights += _step(learn.where(F.col("round") == r).select("text"), setup)
+    setup, n_total, v_total = prepare(np.array([r["word"] for r in top], np.int64).view(np.uint64), np.array([r["n"] for r in top], np.int64), tokens, kinds, ends)
+    learn = rows.where(~F.col("held_out")).select("text")
+    for _ in range(rounds):
+        setup.weights += _step(learn, setup)
     sent = spark.sparkContext.broadcast(setup)
 
-    def judge(key, docs_: pa.Table, told_: pa.Table) -> pa.Table:
-        s = sent.value
+    def counted(t: Tokens, told_: pa.Table) -> np.ndarray:
+        """How often the training rows hold each token."""
         words, counts = C.packed(told_.column("words")), C.packed(told_.column("counts")).view(np.int64)
-        by = np.argsort(words)
-        words, counts = words[by], counts[by]
+        c = np.zeros(len(t.g), np.int64)
+        if len(words):
+            by = np.argsort(words)
+            words, counts = words[by], counts[by]
+            hit = np.minimum(np.searchsorted(words, t.g), len(words) - 1)
+            c = np.where(words[hit] == t.g, counts[hit], 0)
+        c[t.first[1:] - 1] = ends
+        return c
+
+    def read(docs_: pa.Table, told_: pa.Table):
         texts = docs_.column("text").combine_chunks()
-        known, base, own = (np.zeros(len(texts)) for _ in range(3))
-        n_tokens = np.zeros(len(texts), np.int64)
-        for at, n in C.text_slices(texts):
-            t = Tokens.of(texts.slice(at, n), s)
-            c = np.zeros(len(t.g), np.int64)
-            if len(words):
-                hit = np.minimum(np.searchsorted(words, t.g), len(words) - 1)
-                c = np.where(words[hit] == t.g, counts[hit], 0)
-            c[t.first[1:] - 1] = ends
-            log = np.empty(len(t.g))
-            for a in range(0, len(t.g), BLOCK):
-                p = shares(s, t.features[:, a : a + BLOCK])
-                log[a : a + BLOCK] = np.log10(p[np.arange(len(p)), t.cls[a : a + BLOCK]])
-            mixed = (t.cls >= SINGLES) & (t.cls < SINGLES + SHARED)
-            log[mixed] += np.log10((c[mixed] + 1) / s.total[t.cls[mixed] - SINGLES])
-            begin, rows_ = t.first[:-1], slice(at, at + n)
-            known[rows_] = np.add.reduceat((c > 0).astype(float), begin)
-            base[rows_] = np.add.reduceat(np.log10((c + 1) / (n_total + 1 * (v_total + 1))), begin)
-            own[rows_] = np.add.reduceat(log, begin)
-            n_tokens[rows_] = np.diff(t.first)
-        return pa.table({"doc_id": docs_.column("doc_id"), "held_out": docs_.column("held_out"), "n_tokens": pa.array(n_tokens), "n_known": pa.array(known.astype(np.int64)), "train_tokens": pa.array(np.full(len(texts), n_total)), "base_score": pa.array(base), "score": pa.array(own)})
+        t = Tokens.of(texts, sent.value)
+        learns = np.repeat(~np.array(docs_.column("held_out").to_pylist(), bool), np.diff(t.first))
+        c = counted(t, told_)
+        return t, c, pairs_of(t, sent.value, c, learns, pair_buckets)
+
+    def ask(key, docs_: pa.Table, told_: pa.Table) -> pa.Table:
+        C.release()
+        _, _, (_, _, group, pair, n, share, cut) = read(docs_, told_)
+        some = np.flatnonzero(np.diff(cut))
+        return pa.table({"bucket": pa.array(some.astype(np.int32)), "chunk": pa.array(np.full(len(some), key[0].as_py(), np.int32)), "groups": packs(group, cut, some), "pairs": packs(pair, cut, some), "n": packs(n, cut, some), "shares": packs(share, cut, some)})
+
+    def answer(t: pa.Table) -> pa.Table:
+        """For each chunk the log shares of its pairs, in the order they came."""
+        C.release()
+        pair, lens = C.packed(t.column("pairs")), np.array([len(x) // 8 for x in t.column("pairs").to_pylist()])
+        uniq, one, back = np.unique(pair, return_index=True, return_inverse=True)
+        n = np.bincount(back, np.frombuffer(b"".join(t.column("n").to_pylist()), np.uint32), len(uniq))
+        share = np.frombuffer(b"".join(t.column("shares").to_pylist()), np.float32)[one].astype(float)
+        log = fit_pairs(C.packed(t.column("groups"))[one], n, share).astype(np.float32)[back]
+        cut = np.append(0, np.cumsum(lens))
+        return pa.table({"chunk": t.column("chunk"), "bucket": t.column("bucket"), "logs": pa.array([log[a:b].tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)], pa.binary())})
 
     answers = told.where("chunk >= 0").select("chunk", "words", "counts")
-    return chunks.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(judge, f"doc_id {id_type}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    asked = chunks.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(ask, "bucket int, chunk int, groups binary, pairs binary, n binary, shares binary")
+    shares_ = C.staged(asked.groupBy("bucket").applyInArrow(answer, "chunk int, bucket int, logs binary"))
+
+    def judge(key, docs_: pa.Table, told_: pa.Table) -> pa.Table:
+        C.release()
+        s, n = sent.value, docs_.num_rows
+        t, c, (i, place, *_) = read(docs_, told_.filter(pc.is_valid(told_.column("words"))))
+        logs = told_.filter(pc.is_valid(told_.column("logs"))).sort_by("bucket")
+        log = np.empty(len(t.g))
+        for a in range(0, len(t.g), BLOCK):
+            p = shares(s, t.features[:, a : a + BLOCK])
+            log[a : a + BLOCK] = np.log10(p[np.arange(len(p)), t.cls[a : a + BLOCK]])
+        if len(i):
+            pair = np.frombuffer(b"".join(logs.column("logs").to_pylist()), np.float32)
+            part = s.total.reshape(SHARED, -1)
+            log[i] += np.log10(part / part.sum(1, keepdims=True)).ravel()[part_of(t.g[i], s.parts)] + pair[place]
+        begin = t.first[:-1]
+        add = lambda v: pa.array(np.add.reduceat(v, begin) if n else np.zeros(0))
+        known = np.add.reduceat((c > 0).astype(np.int64), begin) if n else np.zeros(0, np.int64)
+        return pa.table({"doc_id": docs_.column("doc_id"), "held_out": docs_.column("held_out"), "n_tokens": pa.array(np.diff(t.first)), "n_known": pa.array(known), "train_tokens": pa.array(np.full(n, n_total)), "base_score": add(np.log10((c + 1) / (n_total + 1 * (v_total + 1)))), "score": add(log)})
+
+    told_all = answers.unionByName(shares_, allowMissingColumns=True)
+    return chunks.groupBy("chunk").cogroup(told_all.groupBy("chunk")).applyInArrow(judge, f"doc_id {id_type}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+
+
+def prepare(single: np.ndarray, single_n: np.ndarray, tokens: np.ndarray, kinds: np.ndarray, ends: int) -> tuple[Setup, int, int]:
+    """(model before training, training tokens, kinds of token): from the most frequent words and the parts' tokens and kinds."""
+    n_total, v_total = int(tokens.sum()) + ends, int(kinds.sum()) + (ends > 0)
+    parts = len(tokens) // SHARED
+    own = part_of(single, parts)
+    rest = tokens - np.bincount(own, single_n, len(tokens)).astype(np.int64)
+    rest_kinds = kinds - np.bincount(own, minlength=len(tokens))
+    by_class = np.concatenate([np.append(single_n, np.zeros(SINGLES - len(single_n))), rest.reshape(SHARED, -1).sum(1), [ends]]) + 1.0
+    order = np.argsort(single)
+    weights = np.zeros((TYPES * slots_for(n_total), len(by_class)), np.float32)
+    return Setup(single[order], order, np.log(by_class / by_class.sum()).astype(np.float32), (rest + rest_kinds + 1).astype(float), weights), n_total, v_total
