@@ -14,7 +14,7 @@ P(word | last word) is a softmax over all its words, known ones and one for all
 a prior weight for each word (its add-one share) and a weight for each pair (last word, word)
 that the training rows hold. Its sum over the part is that of the prior weights, which is
 one, plus what the pairs seen after this last word change, so it is exact and sparse. The
-number of pairs grows with the input; they lie in buckets by (last word, part), where rounds
+number of pairs grows with the input; they lie in buckets by a hash of (last word, part), where rounds
 of gradient steps fit them to their counts less DISCOUNT (which leaves mass to the unseen).
 
 Counts of words and pairs cover all training rows: chunks send packed distinct words, then
@@ -48,10 +48,12 @@ PART_BYTES, MOST_PARTS = 1 << 30, 4096
 ROUNDS = 2
 KAPPA = 4.0
 TYPES = 3
+#: What a chunk sends of its pairs.
+SENT = ("groups", "sizes", "parts", "keys", "n", "counts")
 #: Rounds and discount of the weights of pairs.
 PAIR_ROUNDS, DISCOUNT = 12, 0.7
-#: Tokens that the dense part of a step takes at once.
-BLOCK = 50_000
+#: Histories that the dense part of a step takes at once.
+BLOCK = 100_000
 _START = np.uint64(0x6A09E667F3BCC909)
 
 
@@ -102,13 +104,14 @@ class Setup:
 
 @dataclass
 class Tokens:
-    """Words and ends of texts, one after the other."""
+    """Words and ends of texts, one after the other, and their distinct histories."""
 
     g: np.ndarray
     first: np.ndarray
     cls: np.ndarray
-    features: np.ndarray
     last: np.ndarray  # the word before
+    history: np.ndarray  # of each token
+    features: np.ndarray  # [types, histories]
 
     @classmethod
     def of(cls, texts: pa.Array, setup: Setup) -> Tokens:
@@ -122,12 +125,13 @@ class Tokens:
         one[first[:-1][first[:-1] < len(g)]] = _START
         two = np.append(_START, one[:-1])
         two[first[:-1][first[:-1] < len(g)]] = _START
-        f = np.stack([C.mix(one + np.uint64(1)), C.mix(two + np.uint64(2)), C.mix(one * np.uint64(3) + C.mix(two))]) % np.uint64(setup.slots)
-        return cls(g, first, kind, f.astype(np.int64) + setup.slots * np.arange(TYPES)[:, None], one)
+        both, some, history = np.unique(C.mix(one * np.uint64(3) + C.mix(two)), return_index=True, return_inverse=True)
+        f = np.stack([C.mix(one[some] + np.uint64(1)), C.mix(two[some] + np.uint64(2)), both]) % np.uint64(setup.slots)
+        return cls(g, first, kind, one, history, f.astype(np.int64) + setup.slots * np.arange(TYPES)[:, None])
 
 
 def shares(setup: Setup, features: np.ndarray) -> np.ndarray:
-    """P(class | history) of each column of features."""
+    """P(class | history) of each column of features: of histories."""
     z = setup.prior + setup.weights[features[0]]
     for f in features[1:]:
         z += setup.weights[f]
@@ -147,15 +151,17 @@ def _step(docs: DataFrame, setup: Setup) -> np.ndarray:
         for batch in batches:
             for at, n in C.text_slices(batch.column(0)):
                 t = Tokens.of(batch.column(0).slice(at, n), s)
-                for a in range(0, len(t.g), BLOCK):
-                    f, c = t.features[:, a : a + BLOCK], t.cls[a : a + BLOCK]
-                    p = shares(s, f)
+                for row in t.features:
+                    seen += np.bincount(row[t.history] * k + t.cls, minlength=size * k).reshape(-1, k)
+                times = np.bincount(t.history)[:, None]
+                for a in range(0, len(times), BLOCK):
+                    f = t.features[:, a : a + BLOCK]
+                    p = shares(s, f) * times[a : a + BLOCK].astype(np.float32)
                     for row in f:
                         order = np.argsort((row % s.slots).astype(np.uint16), kind="stable")
                         ranked = row[order]
                         begin = np.flatnonzero(np.append(True, ranked[1:] != ranked[:-1]))
                         due[ranked[begin]] += np.add.reduceat(p[order], begin)
-                        seen += np.bincount(row * k + c, minlength=size * k).reshape(-1, k)
         some = np.flatnonzero(due.any(1))
         yield pa.RecordBatch.from_arrays([pa.array(some), *(pa.array(x[some, i]) for x in (seen, due) for i in range(k))], ["f", *(f"{x}{i}" for x in "od" for i in range(k))])
 
@@ -171,23 +177,54 @@ def _step(docs: DataFrame, setup: Setup) -> np.ndarray:
     return out
 
 
-def pairs_of(t: Tokens, setup: Setup, count: np.ndarray, learn: np.ndarray, n_buckets: int) -> tuple[np.ndarray, ...]:
-    """(tokens, pair of each; and of the distinct pairs, bucket by bucket: group, key, training tokens, prior share; where each bucket begins).
+@dataclass
+class Pairs:
+    """The distinct pairs (last word, word) of texts, for words of shared classes."""
+
+    tokens: np.ndarray  # those that pairs are made of
+    place: np.ndarray  # pair of each of them
+    group: np.ndarray  # of a pair: hash of its last word and part
+    key: np.ndarray  # 32 bits that tell the words of a group apart
+    part: np.ndarray
+    n: np.ndarray  # training tokens here
+    count: np.ndarray  # training tokens of the word, anywhere
+    cut: np.ndarray  # where each bucket begins
+
+    @classmethod
+    def of(cls, t: Tokens, setup: Setup, count: np.ndarray, learn: np.ndarray, n_buckets: int) -> Pairs:
+        i = np.flatnonzero((t.cls >= SINGLES) & (t.cls < SINGLES + SHARED))
+        part = part_of(t.g[i], setup.parts)
+        group = C.mix(t.last[i] + (part + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+        key = C.mix(t.g[i]) >> np.uint64(32)
+        uniq, one, back = np.unique(pair_id(group, key), return_index=True, return_inverse=True)
+        group, key, part = group[one], key[one].astype(np.uint32), part[one].astype(np.uint16)
+        n = np.bincount(back, learn[i], len(uniq)).astype(np.uint32)
+        b = (group >> np.uint64(40)) % np.uint64(n_buckets)
+        order = np.lexsort((group, b))
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        return cls(i, place[back], group[order], key[order], part[order], n[order], np.minimum(count[i[one]], (1 << 32) - 1).astype(np.uint32)[order], np.searchsorted(b[order], np.arange(n_buckets + 1, dtype=np.uint64)))
+
+    def packed(self, a: int, b: int) -> dict[str, bytes]:
+        """Pairs a to b, in order of their groups, with each group once; bytes of like weight lie together, so they compress."""
+        g = self.group[a:b]
+        begin = np.flatnonzero(np.append(True, g[1:] != g[:-1]))
+        sizes = np.diff(np.append(begin, len(g))).astype(np.uint32)
+        return {"groups": g[begin].tobytes(), "sizes": planes(sizes), "parts": planes(self.part[a:b][begin]), "keys": self.key[a:b].tobytes(), "n": planes(self.n[a:b]), "counts": planes(self.count[a:b])}
+
+
+def pair_id(group: np.ndarray, key: np.ndarray) -> np.ndarray:
+    return C.mix(group + key.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F))
 
-    tokens: those of shared classes. A group is a last word with a part.
-    """
-    i = np.flatnonzero((t.cls >= SINGLES) & (t.cls < SINGLES + SHARED))
-    part = part_of(t.g[i], setup.parts)
-    group = C.mix(t.last[i] + (part + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-    key, one, back = np.unique(C.mix(group + t.g[i] * np.uint64(0xC2B2AE3D27D4EB4F)), return_index=True, return_inverse=True)
-    group = group[one]
-    share = ((count[i[one]] + 1) / setup.total[part[one]]).astype(np.float32)
-    n = np.bincount(back, learn[i], len(key)).astype(np.uint32)
-    b = (group >> np.uint64(40)) % np.uint64(n_buckets)
-    order = np.argsort(b, kind="stable")
-    place = np.empty(len(order), np.int64)
-    place[order] = np.arange(len(order))
-    return i, place[back], group[order], key[order], n[order], share[order], np.searchsorted(b[order], np.arange(n_buckets + 1, dtype=np.uint64))
+
+def planes(v: np.ndarray) -> bytes:
+    """The first bytes of all numbers, then the second ones, and so on."""
+    return np.ascontiguousarray(v.view(np.uint8).reshape(len(v), v.itemsize).T).tobytes()
+
+
+def from_planes(blobs: list[bytes], kind) -> np.ndarray:
+    size = np.dtype(kind).itemsize
+    return np.concatenate([np.ascontiguousarray(np.frombuffer(x, np.uint8).reshape(size, -1).T).view(kind).ravel() for x in blobs] or [np.zeros(0, kind)])
 
 
 def fit_pairs(group: np.ndarray, n: np.ndarray, share: np.ndarray) -> np.ndarray:
@@ -244,12 +281,12 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", round
         for a, b in zip(cut[:-1], cut[1:], strict=True):
             k = known[a:b]
             words.append(h[a:b][k].tobytes())
-            counts.append(mine[a:b][k].tobytes())
+            counts.append(planes(mine[a:b][k]))
         top = np.lexsort((uniq, -n))[:SINGLES]
         top = top[n[top] > 0]
         some, own = n > 0, part_of(uniq, parts)
         stat = np.concatenate([np.bincount(own, n, SHARED * parts), np.bincount(own[some], minlength=SHARED * parts)]).astype(np.int64)
-        return pa.table({"chunk": pa.concat_arrays([*t.column("chunk").chunks, pa.array([-1], pa.int32())]), "words": pa.array([*words, uniq[top].tobytes()], pa.binary()), "counts": pa.array([*counts, n[top].tobytes()], pa.binary()), "stat": pa.array([None] * len(words) + [stat.tolist()], pa.list_(pa.int64()))})
+        return pa.table({"chunk": pa.concat_arrays([*t.column("chunk").chunks, pa.array([-1], pa.int32())]), "words": pa.array([*words, uniq[top].tobytes()], pa.binary()), "counts": pa.array([*counts, planes(n[top])], pa.binary()), "stat": pa.array([None] * len(words) + [stat.tolist()], pa.list_(pa.int64()))})
 
     told = C.staged(chunks.groupBy("chunk").applyInArrow(count, "bucket int, chunk int, words binary, n binary").groupBy("bucket").applyInArrow(total, "chunk int, words binary, counts binary, stat array<long>"))
     stats = told.where("chunk < 0")
@@ -261,7 +298,7 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", round
 
     def leaders(batches):
         for b in batches:
-            yield pa.RecordBatch.from_arrays([pa.array(C.packed(b.column(0)).view(np.int64)), pa.array(C.packed(b.column(1)).view(np.int64))], ["word", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(C.packed(b.column(0)).view(np.int64)), pa.array(from_planes(b.column(1).to_pylist(), np.int64))], ["word", "n"])
 
     top = stats.select("words", "counts").mapInArrow(leaders, "word long, n long").orderBy(F.desc("n"), "word").limit(SINGLES).collect()
     setup, n_total, v_total = prepare(np.array([r["word"] for r in top], np.int64).view(np.uint64), np.array([r["n"] for r in top], np.int64), tokens, kinds, ends)
@@ -272,7 +309,7 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", round
 
     def counted(t: Tokens, told_: pa.Table) -> np.ndarray:
         """How often the training rows hold each token."""
-        words, counts = C.packed(told_.column("words")), C.packed(told_.column("counts")).view(np.int64)
+        words, counts = C.packed(told_.column("words")), from_planes(told_.column("counts").to_pylist(), np.int64)
         c = np.zeros(len(t.g), np.int64)
         if len(words):
             by = np.argsort(words)
@@ -287,42 +324,49 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", round
         t = Tokens.of(texts, sent.value)
         learns = np.repeat(~np.array(docs_.column("held_out").to_pylist(), bool), np.diff(t.first))
         c = counted(t, told_)
-        return t, c, pairs_of(t, sent.value, c, learns, pair_buckets)
+        return t, c, Pairs.of(t, sent.value, c, learns, pair_buckets)
 
     def ask(key, docs_: pa.Table, told_: pa.Table) -> pa.Table:
         C.release()
-        _, _, (_, _, group, pair, n, share, cut) = read(docs_, told_)
-        some = np.flatnonzero(np.diff(cut))
-        return pa.table({"bucket": pa.array(some.astype(np.int32)), "chunk": pa.array(np.full(len(some), key[0].as_py(), np.int32)), "groups": packs(group, cut, some), "pairs": packs(pair, cut, some), "n": packs(n, cut, some), "shares": packs(share, cut, some)})
+        _, _, pairs = read(docs_, told_)
+        some = np.flatnonzero(np.diff(pairs.cut)).tolist()
+        got = [pairs.packed(*pairs.cut[b : b + 2]) for b in some]
+        cols = {c: pa.array([x[c] for x in got], pa.binary()) for c in SENT}
+        return pa.table({"bucket": pa.array(some, pa.int32()), "chunk": pa.array([key[0].as_py()] * len(some), pa.int32())} | cols)
 
     def answer(t: pa.Table) -> pa.Table:
         """For each chunk the log shares of its pairs, in the order they came."""
         C.release()
-        pair, lens = C.packed(t.column("pairs")), np.array([len(x) // 8 for x in t.column("pairs").to_pylist()])
-        uniq, one, back = np.unique(pair, return_index=True, return_inverse=True)
-        n = np.bincount(back, np.frombuffer(b"".join(t.column("n").to_pylist()), np.uint32), len(uniq))
-        share = np.frombuffer(b"".join(t.column("shares").to_pylist()), np.float32)[one].astype(float)
-        log = fit_pairs(C.packed(t.column("groups"))[one], n, share).astype(np.float32)[back]
-        cut = np.append(0, np.cumsum(lens))
+        blob = {c: t.column(c).to_pylist() for c in SENT}
+        size = from_planes(blob["sizes"], np.uint32)
+        group = np.repeat(np.frombuffer(b"".join(blob["groups"]), np.uint64), size)
+        part = np.repeat(from_planes(blob["parts"], np.uint16), size)
+        uniq, one, back = np.unique(pair_id(group, np.frombuffer(b"".join(blob["keys"]), np.uint32)), return_index=True, return_inverse=True)
+        n = np.bincount(back, from_planes(blob["n"], np.uint32), len(uniq))
+        share = (from_planes(blob["counts"], np.uint32)[one] + 1.0) / sent.value.total[part[one]]
+        log = fit_pairs(group[one], n, share).astype(np.float32)[back]
+        cut = np.append(0, np.cumsum([len(x) // 4 for x in blob["keys"]]))
         return pa.table({"chunk": t.column("chunk"), "bucket": t.column("bucket"), "logs": pa.array([log[a:b].tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)], pa.binary())})
 
     answers = told.where("chunk >= 0").select("chunk", "words", "counts")
-    asked = chunks.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(ask, "bucket int, chunk int, groups binary, pairs binary, n binary, shares binary")
+    asked = chunks.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(ask, "bucket int, chunk int, " + ", ".join(f"{c} binary" for c in SENT))
     shares_ = C.staged(asked.groupBy("bucket").applyInArrow(answer, "chunk int, bucket int, logs binary"))
 
     def judge(key, docs_: pa.Table, told_: pa.Table) -> pa.Table:
         C.release()
         s, n = sent.value, docs_.num_rows
-        t, c, (i, place, *_) = read(docs_, told_.filter(pc.is_valid(told_.column("words"))))
+        t, c, pairs = read(docs_, told_.filter(pc.is_valid(told_.column("words"))))
         logs = told_.filter(pc.is_valid(told_.column("logs"))).sort_by("bucket")
-        log = np.empty(len(t.g))
-        for a in range(0, len(t.g), BLOCK):
+        log, order = np.empty(len(t.g)), np.argsort(t.history, kind="stable")
+        ranked, n_histories = t.history[order], t.features.shape[1]
+        for a in range(0, n_histories, BLOCK):
             p = shares(s, t.features[:, a : a + BLOCK])
-            log[a : a + BLOCK] = np.log10(p[np.arange(len(p)), t.cls[a : a + BLOCK]])
-        if len(i):
-            pair = np.frombuffer(b"".join(logs.column("logs").to_pylist()), np.float32)
+            own = slice(*np.searchsorted(ranked, (a, a + BLOCK)))
+            log[order[own]] = np.log10(p[ranked[own] - a, t.cls[order[own]]])
+        if len(pairs.tokens):
+            of_pair = np.frombuffer(b"".join(logs.column("logs").to_pylist()), np.float32)
             part = s.total.reshape(SHARED, -1)
-            log[i] += np.log10(part / part.sum(1, keepdims=True)).ravel()[part_of(t.g[i], s.parts)] + pair[place]
+            log[pairs.tokens] += np.log10(part / part.sum(1, keepdims=True)).ravel()[part_of(t.g[pairs.tokens], s.parts)] + of_pair[pairs.place]
         begin = t.first[:-1]
         add = lambda v: pa.array(np.add.reduceat(v, begin) if n else np.zeros(0))
         known = np.add.reduceat((c > 0).astype(np.int64), begin) if n else np.zeros(0, np.int64)
