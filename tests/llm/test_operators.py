@@ -279,7 +279,7 @@ def test_language_model(spark, docs, odd):
     assert maxent_lm.score(odd).count() == len(ODD)
 
 
-def plain_maxent(rows, parts):
+def plain_maxent(rows, parts, batch):
     """The model's log10 probability of each text, by dictionaries and loops."""
     M = maxent_lm
     low = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -326,9 +326,9 @@ def plain_maxent(rows, parts):
         z = np.exp(z - z.max())
         return z / z.sum()
 
-    for _ in range(M.ROUNDS):
+    for k in range(M.ROUNDS):
         seen, due = np.zeros_like(weight), np.zeros_like(weight)
-        for t in train:
+        for t in (t for i, t in texts.items() if batch.get(i) == k):
             for w, _, f in history(t):
                 for x in f:
                     seen[x, cls(w)] += 1
@@ -374,8 +374,12 @@ def test_language_model_equals_loops(spark, monkeypatch, parts):
     words = [f"w{k}" for k in range(60)]
     rows = [(i, " ".join(words[min(int(rng.expovariate(0.06)), 59)] if rng.random() < 0.8 else f"U{rng.randrange(300)}" for _ in range(rng.randrange(30)))) for i in range(70)]
     rows += [(900, None), (901, "W1 \n W2")]
-    got = {r.doc_id: r.score for r in maxent_lm.score(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    want = plain_maxent(rows, parts)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.score for r in maxent_lm.score(df).collect()}
+    of = F.pmod(F.xxhash64("doc_id", F.xxhash64("text")) / 4096, F.lit(maxent_lm.ROUNDS)).cast("int")
+    batch = {r.doc_id: r.k for r in df.where(~maxent_lm.held_out("doc_id")).select("doc_id", of.alias("k")).collect()}
+    assert set(batch.values()) == {0, 1}
+    want = plain_maxent(rows, parts, batch)
     assert got.keys() == want.keys()
     for i in want:
         assert got[i] == pytest.approx(want[i], rel=1e-4), i

@@ -5,9 +5,10 @@ P(word | history) = P(class | history) * P(part | class) * P(word | part, last w
 Classes: the most frequent words are classes of their own, the end of a text is one, and the
 rest share a few by hash. P(class | history) is a softmax with weights on hashed features:
 the last word, the word before it (a skip), and both. Their slots follow the training tokens
-up to MOST_SLOTS, so that the weights may be broadcast. In each round all training rows give,
-in parallel, observed and expected counts of features; their difference, the gradient, is
-scaled per feature by the logarithmic mean of both, so that a step is log(observed / expected).
+up to MOST_SLOTS, so that the weights may be broadcast. Training is one epoch of ROUNDS
+mini-batches: the rows of a batch give, in parallel, observed and expected counts of
+features; their difference, the gradient, is scaled per feature by the logarithmic mean of
+both, so that a step is log(observed / expected), spread over the types.
 
 Words: a shared class is cut by hash into parts that follow the bytes of text. In a part,
 P(word | last word) is a softmax over all its words, known ones and one for all unknown, with
@@ -48,13 +49,17 @@ PART_BYTES, MOST_PARTS = 1 << 30, 4096
 ROUNDS = 2
 KAPPA = 4.0
 TYPES = 3
+#: Turns in which pairs are asked for, so that half of them are on the way at a time.
+PASSES = 2
 #: What a chunk sends of its pairs.
 SENT = ("groups", "sizes", "parts", "keys", "n", "counts")
 #: Rounds and discount of the weights of pairs.
 PAIR_ROUNDS, DISCOUNT = 12, 0.7
-#: Histories that the dense part of a step takes at once.
-BLOCK = 100_000
+#: Tokens that the dense part of a step takes at once.
+BLOCK = 50_000
 _START = np.uint64(0x6A09E667F3BCC909)
+#: Bits of a pair that are its word's.
+_WORD = np.uint64(24)
 
 
 def held_out(id_col: str, folds: int = 7, fold: int = 2) -> Column:
@@ -104,14 +109,13 @@ class Setup:
 
 @dataclass
 class Tokens:
-    """Words and ends of texts, one after the other, and their distinct histories."""
+    """Words and ends of texts, one after the other."""
 
     g: np.ndarray
     first: np.ndarray
     cls: np.ndarray
     last: np.ndarray  # the word before
-    history: np.ndarray  # of each token
-    features: np.ndarray  # [types, histories]
+    features: np.ndarray  # [types, tokens]
 
     @classmethod
     def of(cls, texts: pa.Array, setup: Setup) -> Tokens:
@@ -125,9 +129,9 @@ class Tokens:
         one[first[:-1][first[:-1] < len(g)]] = _START
         two = np.append(_START, one[:-1])
         two[first[:-1][first[:-1] < len(g)]] = _START
-        both, some, history = np.unique(C.mix(one * np.uint64(3) + C.mix(two)), return_index=True, return_inverse=True)
-        f = np.stack([C.mix(one[some] + np.uint64(1)), C.mix(two[some] + np.uint64(2)), both]) % np.uint64(setup.slots)
-        return cls(g, first, kind, one, history, f.astype(np.int64) + setup.slots * np.arange(TYPES)[:, None])
+        f = np.stack([C.mix(one + np.uint64(1)), C.mix(two + np.uint64(2)), C.mix(one * np.uint64(3) + C.mix(two))])
+        f &= np.uint64(setup.slots - 1)
+        return cls(g, first, kind, one, f.astype(np.int32) + setup.slots * np.arange(TYPES, dtype=np.int32)[:, None])
 
 
 def shares(setup: Setup, features: np.ndarray) -> np.ndarray:
@@ -152,13 +156,12 @@ def _step(docs: DataFrame, setup: Setup) -> np.ndarray:
             for at, n in C.text_slices(batch.column(0)):
                 t = Tokens.of(batch.column(0).slice(at, n), s)
                 for row in t.features:
-                    seen += np.bincount(row[t.history] * k + t.cls, minlength=size * k).reshape(-1, k)
-                times = np.bincount(t.history)[:, None]
-                for a in range(0, len(times), BLOCK):
+                    seen += np.bincount(row * k + t.cls, minlength=size * k).reshape(-1, k)
+                for a in range(0, len(t.g), BLOCK):
                     f = t.features[:, a : a + BLOCK]
-                    p = shares(s, f) * times[a : a + BLOCK].astype(np.float32)
+                    p = shares(s, f)
                     for row in f:
-                        order = np.argsort((row % s.slots).astype(np.uint16), kind="stable")
+                        order = np.argsort((row & (s.slots - 1)).astype(np.uint16), kind="stable")
                         ranked = row[order]
                         begin = np.flatnonzero(np.append(True, ranked[1:] != ranked[:-1]))
                         due[ranked[begin]] += np.add.reduceat(p[order], begin)
@@ -179,52 +182,64 @@ def _step(docs: DataFrame, setup: Setup) -> np.ndarray:
 
 @dataclass
 class Pairs:
-    """The distinct pairs (last word, word) of texts, for words of shared classes."""
+    """The distinct pairs (last word, word) of texts, for words of shared classes.
+
+    A pair is 40 bits for its group (last word and part) and 24 that tell the words of a
+    group apart; the buckets are ranges of the first ones.
+    """
 
     tokens: np.ndarray  # those that pairs are made of
     place: np.ndarray  # pair of each of them
-    group: np.ndarray  # of a pair: hash of its last word and part
-    key: np.ndarray  # 32 bits that tell the words of a group apart
+    x: np.ndarray  # rising
     part: np.ndarray
     n: np.ndarray  # training tokens here
     count: np.ndarray  # training tokens of the word, anywhere
-    cut: np.ndarray  # where each bucket begins
 
     @classmethod
-    def of(cls, t: Tokens, setup: Setup, count: np.ndarray, learn: np.ndarray, n_buckets: int) -> Pairs:
+    def of(cls, t: Tokens, setup: Setup, count: np.ndarray, learn: np.ndarray) -> Pairs:
         i = np.flatnonzero((t.cls >= SINGLES) & (t.cls < SINGLES + SHARED))
         part = part_of(t.g[i], setup.parts)
-        group = C.mix(t.last[i] + (part + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-        key = C.mix(t.g[i]) >> np.uint64(32)
-        uniq, one, back = np.unique(pair_id(group, key), return_index=True, return_inverse=True)
-        group, key, part = group[one], key[one].astype(np.uint32), part[one].astype(np.uint16)
-        n = np.bincount(back, learn[i], len(uniq)).astype(np.uint32)
-        b = (group >> np.uint64(40)) % np.uint64(n_buckets)
-        order = np.lexsort((group, b))
-        place = np.empty(len(order), np.int64)
-        place[order] = np.arange(len(order))
-        return cls(i, place[back], group[order], key[order], part[order], n[order], np.minimum(count[i[one]], (1 << 32) - 1).astype(np.uint32)[order], np.searchsorted(b[order], np.arange(n_buckets + 1, dtype=np.uint64)))
+        x = C.mix(t.last[i] + (part + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+        x = x >> _WORD << _WORD | C.mix(t.g[i]) >> np.uint64(40)
+        order = np.argsort(x)
+        x = x[order]
+        new = np.ones(len(x), bool)
+        new[1:] = x[1:] != x[:-1]
+        place = np.empty(len(x), np.int64)
+        place[order] = np.cumsum(new) - 1
+        one = i[order[new]]
+        n = np.bincount(place, learn[i], len(one)).astype(np.uint32)
+        return cls(i, place, x[new], part[order[new]].astype(np.uint16), n, np.minimum(count[one], (1 << 32) - 1).astype(np.uint32))
+
+    def cut(self, n_buckets: int) -> np.ndarray:
+        """Where each bucket begins."""
+        b = (self.x >> np.uint64(40)) * np.uint64(n_buckets) >> np.uint64(24)
+        return np.searchsorted(b, np.arange(n_buckets + 1, dtype=np.uint64))
 
     def packed(self, a: int, b: int) -> dict[str, bytes]:
-        """Pairs a to b, in order of their groups, with each group once; bytes of like weight lie together, so they compress."""
-        g = self.group[a:b]
-        begin = np.flatnonzero(np.append(True, g[1:] != g[:-1]))
-        sizes = np.diff(np.append(begin, len(g))).astype(np.uint32)
-        return {"groups": g[begin].tobytes(), "sizes": planes(sizes), "parts": planes(self.part[a:b][begin]), "keys": self.key[a:b].tobytes(), "n": planes(self.n[a:b]), "counts": planes(self.count[a:b])}
-
-
-def pair_id(group: np.ndarray, key: np.ndarray) -> np.ndarray:
-    return C.mix(group + key.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F))
+        """Pairs a to b with each group once."""
+        x = self.x[a:b]
+        group = x >> _WORD
+        begin = np.flatnonzero(np.append(True, group[1:] != group[:-1]))
+        sizes = np.diff(np.append(begin, len(x))).astype(np.uint32)
+        return {"groups": planes(group[begin], 5), "sizes": planes(sizes), "parts": planes(self.part[a:b][begin]), "keys": planes(x, 3), "n": planes(self.n[a:b]), "counts": planes(self.count[a:b])}
 
 
-def planes(v: np.ndarray) -> bytes:
-    """The first bytes of all numbers, then the second ones, and so on."""
-    return np.ascontiguousarray(v.view(np.uint8).reshape(len(v), v.itemsize).T).tobytes()
+def planes(v: np.ndarray, size: int = 0) -> bytes:
+    """The lowest bytes of all numbers, then the second ones, and so on: those that are alike lie together and compress."""
+    return np.ascontiguousarray(v.view(np.uint8).reshape(len(v), v.itemsize).T[: size or v.itemsize]).tobytes()
 
 
-def from_planes(blobs: list[bytes], kind) -> np.ndarray:
-    size = np.dtype(kind).itemsize
-    return np.concatenate([np.ascontiguousarray(np.frombuffer(x, np.uint8).reshape(size, -1).T).view(kind).ravel() for x in blobs] or [np.zeros(0, kind)])
+def from_planes(blobs: list[bytes], kind, size: int = 0) -> np.ndarray:
+    full = np.dtype(kind).itemsize
+    size = size or full
+    out = np.zeros((sum(map(len, blobs)) // size, full), np.uint8)
+    at = 0
+    for x in blobs:
+        n = len(x) // size
+        out[at : at + n, :size] = np.frombuffer(x, np.uint8).reshape(size, n).T
+        at += n
+    return out.view(kind).ravel()
 
 
 def fit_pairs(group: np.ndarray, n: np.ndarray, share: np.ndarray) -> np.ndarray:
@@ -302,9 +317,9 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", round
 
     top = stats.select("words", "counts").mapInArrow(leaders, "word long, n long").orderBy(F.desc("n"), "word").limit(SINGLES).collect()
     setup, n_total, v_total = prepare(np.array([r["word"] for r in top], np.int64).view(np.uint64), np.array([r["n"] for r in top], np.int64), tokens, kinds, ends)
-    learn = rows.where(~F.col("held_out")).select("text")
-    for _ in range(rounds):
-        setup.weights += _step(learn, setup)
+    learn = rows.where(~F.col("held_out")).select("text", F.pmod(F.xxhash64("doc_id", F.xxhash64("text")) / 4096, F.lit(rounds)).cast("int").alias("batch"))
+    for k in range(rounds):
+        setup.weights += _step(learn.where(F.col("batch") == k).select("text"), setup)
     sent = spark.sparkContext.broadcast(setup)
 
     def counted(t: Tokens, told_: pa.Table) -> np.ndarray:
@@ -324,45 +339,51 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", round
         t = Tokens.of(texts, sent.value)
         learns = np.repeat(~np.array(docs_.column("held_out").to_pylist(), bool), np.diff(t.first))
         c = counted(t, told_)
-        return t, c, Pairs.of(t, sent.value, c, learns, pair_buckets)
+        return t, c, Pairs.of(t, sent.value, c, learns)
 
-    def ask(key, docs_: pa.Table, told_: pa.Table) -> pa.Table:
-        C.release()
-        _, _, pairs = read(docs_, told_)
-        some = np.flatnonzero(np.diff(pairs.cut)).tolist()
-        got = [pairs.packed(*pairs.cut[b : b + 2]) for b in some]
-        cols = {c: pa.array([x[c] for x in got], pa.binary()) for c in SENT}
-        return pa.table({"bucket": pa.array(some, pa.int32()), "chunk": pa.array([key[0].as_py()] * len(some), pa.int32())} | cols)
+    def ask(turn: int):
+        def run(key, docs_: pa.Table, told_: pa.Table) -> pa.Table:
+            C.release()
+            _, _, pairs = read(docs_, told_)
+            cut = pairs.cut(pair_buckets)
+            some = [b for b in np.flatnonzero(np.diff(cut)).tolist() if b % PASSES == turn]
+            got = [pairs.packed(*cut[b : b + 2]) for b in some]
+            cols = {c: pa.array([x[c] for x in got], pa.binary()) for c in SENT}
+            return pa.table({"bucket": pa.array(some, pa.int32()), "chunk": pa.array([key[0].as_py()] * len(some), pa.int32())} | cols)
+
+        return run
 
     def answer(t: pa.Table) -> pa.Table:
         """For each chunk the log shares of its pairs, in the order they came."""
         C.release()
         blob = {c: t.column(c).to_pylist() for c in SENT}
         size = from_planes(blob["sizes"], np.uint32)
-        group = np.repeat(np.frombuffer(b"".join(blob["groups"]), np.uint64), size)
-        part = np.repeat(from_planes(blob["parts"], np.uint16), size)
-        uniq, one, back = np.unique(pair_id(group, np.frombuffer(b"".join(blob["keys"]), np.uint32)), return_index=True, return_inverse=True)
+        x = np.repeat(from_planes(blob["groups"], np.uint64, 5), size) << _WORD | from_planes(blob["keys"], np.uint64, 3)
+        uniq, one, back = np.unique(x, return_index=True, return_inverse=True)
+        part = np.repeat(from_planes(blob["parts"], np.uint16), size)[one]
         n = np.bincount(back, from_planes(blob["n"], np.uint32), len(uniq))
-        share = (from_planes(blob["counts"], np.uint32)[one] + 1.0) / sent.value.total[part[one]]
-        log = fit_pairs(group[one], n, share).astype(np.float32)[back]
-        cut = np.append(0, np.cumsum([len(x) // 4 for x in blob["keys"]]))
+        share = (from_planes(blob["counts"], np.uint32)[one] + 1.0) / sent.value.total[part]
+        # Groups that share their bits still have a softmax for each part.
+        log = fit_pairs(uniq >> _WORD | part.astype(np.uint64) << np.uint64(40), n, share).astype(np.float32)[back]
+        cut = np.append(0, np.cumsum([len(x) // 3 for x in blob["keys"]]))
         return pa.table({"chunk": t.column("chunk"), "bucket": t.column("bucket"), "logs": pa.array([log[a:b].tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)], pa.binary())})
 
     answers = told.where("chunk >= 0").select("chunk", "words", "counts")
-    asked = chunks.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(ask, "bucket int, chunk int, " + ", ".join(f"{c} binary" for c in SENT))
-    shares_ = C.staged(asked.groupBy("bucket").applyInArrow(answer, "chunk int, bucket int, logs binary"))
+    shares_ = None
+    for turn in range(PASSES):
+        asked = chunks.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(ask(turn), "bucket int, chunk int, " + ", ".join(f"{c} binary" for c in SENT))
+        some = C.staged(asked.groupBy("bucket").applyInArrow(answer, "chunk int, bucket int, logs binary"))
+        shares_ = some if shares_ is None else shares_.unionByName(some)
 
     def judge(key, docs_: pa.Table, told_: pa.Table) -> pa.Table:
         C.release()
         s, n = sent.value, docs_.num_rows
         t, c, pairs = read(docs_, told_.filter(pc.is_valid(told_.column("words"))))
         logs = told_.filter(pc.is_valid(told_.column("logs"))).sort_by("bucket")
-        log, order = np.empty(len(t.g)), np.argsort(t.history, kind="stable")
-        ranked, n_histories = t.history[order], t.features.shape[1]
-        for a in range(0, n_histories, BLOCK):
+        log = np.empty(len(t.g))
+        for a in range(0, len(t.g), BLOCK):
             p = shares(s, t.features[:, a : a + BLOCK])
-            own = slice(*np.searchsorted(ranked, (a, a + BLOCK)))
-            log[order[own]] = np.log10(p[ranked[own] - a, t.cls[order[own]]])
+            log[a : a + BLOCK] = np.log10(p[np.arange(len(p)), t.cls[a : a + BLOCK]])
         if len(pairs.tokens):
             of_pair = np.frombuffer(b"".join(logs.column("logs").to_pylist()), np.float32)
             part = s.total.reshape(SHARED, -1)
