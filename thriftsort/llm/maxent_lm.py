@@ -43,7 +43,7 @@ from thriftsort.llm import common as C
 SINGLES = 16
 SHARED = 7
 #: Slots of a feature type: at least, at most, and training tokens for each between them.
-LEAST_SLOTS, MOST_SLOTS, SLOT_TOKENS = 4096, 32768, 16384
+LEAST_SLOTS, MOST_SLOTS, SLOT_TOKENS = 4096, 32768, 65536
 #: Bytes of text for each part of a class, and parts at most (their totals are broadcast).
 PART_BYTES, MOST_PARTS = 1 << 30, 4096
 ROUNDS = 2
@@ -115,10 +115,10 @@ class Tokens:
     first: np.ndarray
     cls: np.ndarray
     last: np.ndarray  # the word before
-    features: np.ndarray  # [types, tokens]
+    features: np.ndarray | None  # [types, tokens]
 
     @classmethod
-    def of(cls, texts: pa.Array, setup: Setup) -> Tokens:
+    def of(cls, texts: pa.Array, setup: Setup, features: bool = True) -> Tokens:
         x = C.Words(texts)
         n = len(x.first) - 1
         ends = x.first[1:]
@@ -127,6 +127,8 @@ class Tokens:
         kind = np.insert(setup.class_of(np.delete(g, first[1:] - 1)), ends, SINGLES + SHARED)
         one = np.append(_START, g[:-1])
         one[first[:-1][first[:-1] < len(g)]] = _START
+        if not features:
+            return cls(g, first, kind, one, None)
         two = np.append(_START, one[:-1])
         two[first[:-1][first[:-1] < len(g)]] = _START
         f = np.stack([C.mix(one + np.uint64(1)), C.mix(two + np.uint64(2)), C.mix(one * np.uint64(3) + C.mix(two))])
@@ -196,10 +198,14 @@ class Pairs:
     count: np.ndarray  # training tokens of the word, anywhere
 
     @classmethod
-    def of(cls, t: Tokens, setup: Setup, count: np.ndarray, learn: np.ndarray) -> Pairs:
+    def of(cls, t: Tokens, setup: Setup, learn: np.ndarray, counted, n_buckets: int = 1, turn: int | None = None) -> Pairs:
+        """counted: from words to how many training tokens they are; turn: only of buckets with it as remainder."""
         i = np.flatnonzero((t.cls >= SINGLES) & (t.cls < SINGLES + SHARED))
         part = part_of(t.g[i], setup.parts)
         x = C.mix(t.last[i] + (part + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+        if turn is not None:
+            own = np.flatnonzero(bucket_of(x, n_buckets) % np.uint64(PASSES) == turn)
+            i, part, x = i[own], part[own], x[own]
         x = x >> _WORD << _WORD | C.mix(t.g[i]) >> np.uint64(40)
         order = np.argsort(x)
         x = x[order]
@@ -207,14 +213,15 @@ class Pairs:
         new[1:] = x[1:] != x[:-1]
         place = np.empty(len(x), np.int64)
         place[order] = np.cumsum(new) - 1
-        one = i[order[new]]
+        one = order[new]
+        if counted is None:
+            return cls(i, place, x[new], None, None, None)
         n = np.bincount(place, learn[i], len(one)).astype(np.uint32)
-        return cls(i, place, x[new], part[order[new]].astype(np.uint16), n, np.minimum(count[one], (1 << 32) - 1).astype(np.uint32))
+        return cls(i, place, x[new], part[one].astype(np.uint16), n, np.minimum(counted(t.g[i[one]]), (1 << 32) - 1).astype(np.uint32))
 
     def cut(self, n_buckets: int) -> np.ndarray:
         """Where each bucket begins."""
-        b = (self.x >> np.uint64(40)) * np.uint64(n_buckets) >> np.uint64(24)
-        return np.searchsorted(b, np.arange(n_buckets + 1, dtype=np.uint64))
+        return np.searchsorted(bucket_of(self.x, n_buckets), np.arange(n_buckets + 1, dtype=np.uint64))
 
     def packed(self, a: int, b: int) -> dict[str, bytes]:
         """Pairs a to b with each group once."""
@@ -225,6 +232,10 @@ class Pairs:
         return {"groups": planes(group[begin], 5), "sizes": planes(sizes), "parts": planes(self.part[a:b][begin]), "keys": planes(x, 3), "n": planes(self.n[a:b]), "counts": planes(self.count[a:b])}
 
 
+def bucket_of(x: np.ndarray, n_buckets: int) -> np.ndarray:
+    return (x >> np.uint64(32)) * np.uint64(n_buckets) >> np.uint64(32)
+
+
 def planes(v: np.ndarray, size: int = 0) -> bytes:
     """The lowest bytes of all numbers, then the second ones, and so on: those that are alike lie together and compress."""
     return np.ascontiguousarray(v.view(np.uint8).reshape(len(v), v.itemsize).T[: size or v.itemsize]).tobytes()
@@ -322,31 +333,28 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", round
         setup.weights += _step(learn.where(F.col("batch") == k).select("text"), setup)
     sent = spark.sparkContext.broadcast(setup)
 
-    def counted(t: Tokens, told_: pa.Table) -> np.ndarray:
-        """How often the training rows hold each token."""
+    def counts_in(told_: pa.Table):
+        """How often the training rows hold words, as the chunk was told."""
         words, counts = C.packed(told_.column("words")), from_planes(told_.column("counts").to_pylist(), np.int64)
-        c = np.zeros(len(t.g), np.int64)
-        if len(words):
-            by = np.argsort(words)
-            words, counts = words[by], counts[by]
-            hit = np.minimum(np.searchsorted(words, t.g), len(words) - 1)
-            c = np.where(words[hit] == t.g, counts[hit], 0)
-        c[t.first[1:] - 1] = ends
-        return c
+        by = np.argsort(words)
+        words, counts = words[by], counts[by]
+
+        def counted(g: np.ndarray) -> np.ndarray:
+            if not len(words):
+                return np.zeros(len(g), np.int64)
+            hit = np.minimum(np.searchsorted(words, g), len(words) - 1)
+            return np.where(words[hit] == g, counts[hit], 0)
 
-    def read(docs_: pa.Table, told_: pa.Table):
-        texts = docs_.column("text").combine_chunks()
-        t = Tokens.of(texts, sent.value)
-        learns = np.repeat(~np.array(docs_.column("held_out").to_pylist(), bool), np.diff(t.first))
-        c = counted(t, told_)
-        return t, c, Pairs.of(t, sent.value, c, learns)
+        return counted
 
     def ask(turn: int):
         def run(key, docs_: pa.Table, told_: pa.Table) -> pa.Table:
             C.release()
-            _, _, pairs = read(docs_, told_)
+            t = Tokens.of(docs_.column("text").combine_chunks(), sent.value, features=False)
+            learns = np.repeat(~np.array(docs_.column("held_out").to_pylist(), bool), np.diff(t.first))
+            pairs = Pairs.of(t, sent.value, learns, counts_in(told_), pair_buckets, turn)
             cut = pairs.cut(pair_buckets)
-            some = [b for b in np.flatnonzero(np.diff(cut)).tolist() if b % PASSES == turn]
+            some = np.flatnonzero(np.diff(cut)).tolist()
             got = [pairs.packed(*cut[b : b + 2]) for b in some]
             cols = {c: pa.array([x[c] for x in got], pa.binary()) for c in SENT}
             return pa.table({"bucket": pa.array(some, pa.int32()), "chunk": pa.array([key[0].as_py()] * len(some), pa.int32())} | cols)
@@ -378,7 +386,10 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", round
     def judge(key, docs_: pa.Table, told_: pa.Table) -> pa.Table:
         C.release()
         s, n = sent.value, docs_.num_rows
-        t, c, pairs = read(docs_, told_.filter(pc.is_valid(told_.column("words"))))
+        t = Tokens.of(docs_.column("text").combine_chunks(), s)
+        c = counts_in(told_.filter(pc.is_valid(told_.column("words"))))(t.g)
+        c[t.first[1:] - 1] = ends
+        pairs = Pairs.of(t, s, None, None)
         logs = told_.filter(pc.is_valid(told_.column("logs"))).sort_by("bucket")
         log = np.empty(len(t.g))
         for a in range(0, len(t.g), BLOCK):
