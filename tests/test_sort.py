@@ -6,8 +6,9 @@ from pyspark.sql import functions as F
 from thriftsort import catalog, session
 from thriftsort.functions import keys as K
 from thriftsort.operators import partitioning as P
-from thriftsort.operators import sorter, steps
+from thriftsort.operators import inplace, runs, sorter, steps
 from thriftsort.plans import planner
+from thriftsort.sources import files
 
 SF = "/root/testdata/sf0.001"
 
@@ -36,14 +37,6 @@ def test_ranks_agree(spark, n):
         assert sorted(r.pos_out for r in got.collect()) == list(range(n))
 
 
-def test_the_prefix_column_changes_no_order(spark):
-    assert not planner.wide_prefix(4_800_000) and planner.wide_prefix(1e12)
-    df = some(spark, 3000).select("rid", "key")
-    place = F.monotonically_increasing_id().alias("place")
-    got = [sorter.fresh_sort(df, 8, rows=n).select(place, "rid", "key").orderBy("place").collect() for n in (3000, 1e12)]
-    assert got[0] == got[1] and [(r.key, r.rid) for r in got[0]] == sorted((r.key, r.rid) for r in df.collect())
-
-
 def test_radix_passes_and_finish_equal_the_run_order(spark):
     r = some(spark, 3000).withColumn("run", steps.run_of(F.col("pos"), 1000))
     cur = steps.radix_sort(r.withColumn("cur", F.col("pos") - F.col("run") * 1000))
@@ -59,14 +52,133 @@ def test_ledger_never_overruns(spark):
     assert steps.buffered(f, 0).agg(F.max("buffered")).head()[0] <= 8 * 25
 
 
-def test_in_place_and_overwrite_keep_the_rows(spark):
+def test_overwrite_keeps_the_rows(spark):
     df = some(spark, 500).select("rid", "key")
-    for sort in (lambda p: sorter.in_place_sort(spark, p, 4).df, lambda p: sorter.overwrite_sort(spark, p, "key", "rid")):
-        path = session.fresh_path(spark, "t")
-        df.write.parquet(path)
-        assert sort(path).exceptAll(df).isEmpty()
+    path = session.fresh_path(spark, "t")
+    df.write.parquet(path)
+    assert sorter.overwrite_sort(spark, path, "key", "rid").exceptAll(df).isEmpty()
     with pytest.raises(PermissionError):
-        sorter.in_place_sort(spark, f"{SF}/orders.parquet", 4)
+        inplace.in_place_sort(spark, f"{SF}/orders.parquet", 4)
+
+
+class Stop(Exception):
+    pass
+
+
+def fail_at(n):
+    """A hook that fails at its n-th step, and the steps it was told."""
+    told = []
+
+    def hook(step):
+        told.append(step)
+        if len(told) == n:
+            raise Stop(step)
+
+    return hook, told
+
+
+def test_in_place_holds_little_more_than_its_input(spark):
+    df = runs.with_payload(some(spark, 40_000)).select("rid", "key", "payload")
+    path = session.fresh_path(spark, "t")
+    df.repartition(20).write.parquet(path)
+    done = inplace.in_place_sort(spark, path, 10)
+    assert done.within(0.15) and done.peak < 1.4, done.peak
+    assert done.df.exceptAll(df).isEmpty() and done.df.count() == 40_000
+    # Files are ranges, each in order.
+    keys = [[r.key for r in spark.read.parquet(f).collect()] for f in sorted(files.matching(spark, f"{path}/group=*/*.parquet"))]
+    assert all(k == sorted(k) for k in keys) and sum(sorted(keys), []) == sorted(k for part in keys for k in part)
+    assert not files.exists(spark, f"{path}-ledger") and not files.exists(spark, f"{path}-buckets") and not files.exists(spark, f"{path}-sorted")
+
+
+def test_in_place_goes_on_after_a_stop_at_any_step(spark, monkeypatch):
+    """The driver is lost at each step in turn; another one, which doesn't own the path, goes on from the ledger."""
+    df = some(spark, 300).select("rid", "key")
+    want = sorted((r.key, r.rid) for r in df.collect())
+    hook, steps_ = fail_at(0)
+    path = session.fresh_path(spark, "t")
+    df.repartition(3).write.parquet(path)
+    inplace.in_place_sort(spark, path, 3, slack=0.4, hook=hook)
+    assert len(steps_) > 15
+    for n in range(1, len(steps_) + 1):
+        path = session.fresh_path(spark, "t")
+        df.repartition(3).write.parquet(path)
+        with pytest.raises(Stop):
+            inplace.in_place_sort(spark, path, 3, slack=0.4, hook=fail_at(n)[0])
+        if n % 2:  # and once more, soon after
+            with pytest.raises(Stop), monkeypatch.context() as m:
+                m.setattr(session, "owned", lambda p: False)
+                inplace.in_place_sort(spark, path, 3, slack=0.4, hook=fail_at(1)[0])
+                raise Stop
+        with monkeypatch.context() as m:
+            m.setattr(session, "owned", lambda p: False)
+            done = inplace.in_place_sort(spark, path, 3, slack=0.4)
+        assert sorted((r.key, r.rid) for r in done.df.collect()) == want, steps_[n - 1]
+
+
+def test_merge_equals_a_sort(spark):
+    """Runs of all sizes, equal keys, one run, none; the written runs are what is merged."""
+    for n, size in ((0, 5), (1, 5), (700, 90), (700, 700), (700, 1)):
+        cut = runs.with_payload(some(spark, n)).withColumn("key", F.when(F.col("rid") % 7 == 0, "00" * 10).otherwise(F.col("key"))).withColumn("run", steps.run_of(F.col("pos"), size))
+        want = sorted((r.key, r.rid, r.payload) for r in cut.collect())
+        got = runs.merge_sort(cut, 4).orderBy("pos_out").collect()
+        assert [(r.key, r.rid, r.payload) for r in got] == want and [r.pos_out for r in got] == list(range(n))
+        if n:
+            three = runs.three_pass(cut, 3, 4).orderBy("pos_out").collect()
+            assert [(r.key, r.rid, r.payload) for r in three] == want
+
+
+def test_merge_of_two_sequences():
+    import numpy as np
+
+    rng = np.random.default_rng(1)
+    for _ in range(50):
+        e = np.sort(rng.integers(0, 20, 30).astype("S2"))
+        take = rng.random(30) < 0.4
+        a, b = np.flatnonzero(take), np.flatnonzero(~take)
+        assert (e[runs.merge_two(e, a, b)] == e).all()
+    assert runs.merge_sequences(e, []).size == 0
+
+
+def test_a_merge_reads_written_runs(spark):
+    """Run formation is part of the executed plan: its files are read, with runs and slots."""
+    path = session.fresh_path(spark, "runs")
+    back = runs.write_runs(some(spark, 500).withColumn("run", steps.run_of(F.col("pos"), 100)), path)
+    assert len(files.matching(spark, f"{path}/run=*")) == 5
+    text = runs.merge(back, 4)._jdf.queryExecution().toString()
+    assert "FlatMapGroupsInArrow" in text and "slot" in text.split("ReadSchema")[-1]
+    for p in files.matching(spark, f"{path}/run=*"):
+        keys = [r.key for r in spark.read.parquet(p).orderBy("slot").collect()]
+        assert keys == sorted(keys)
+
+
+def test_two_levels_are_two_exchanges(spark):
+    plan = planner.SparkPlan(16, 2, 4, 0, 0)
+    df = some(spark, 4000).select("rid", "key")
+    before = spark.sparkContext.statusTracker()
+    two = P.two_level(df, 16, 4)
+    # What is written between the levels: each file has one coarse range.
+    for f in two.inputFiles():
+        part = spark.read.parquet(f).select(F.floor(P.uniform_id(F.col("key"), 16) / 4).alias("c")).distinct().count()
+        assert part <= 1
+    assert before is not None and two._jdf.queryExecution().executedPlan().toString().count("Exchange") == 1
+    place = F.monotonically_increasing_id().alias("place")
+    got = [r.key for r in sorter.fresh_sort(df, plan).select(place, "key").orderBy("place").collect()]
+    assert got == sorted(r.key for r in df.collect())
+    assert sorter.sort_by_plan(df, 1e5).count() == 4000
+
+
+def test_running_sums_and_radix_chain(spark):
+    df = spark.range(1000).select(F.pmod(F.col("id") * 37, F.lit(1000)).alias("k"), (F.col("id") % 5).alias("v"))
+    want, total = {}, 0
+    for r in sorted(df.collect()):
+        total += r.v
+        want[r.k] = total
+    got = P.running(df, ["k"], "v", 7, "upto", "place").collect()
+    assert {r.k: r.upto for r in got} == want and all(r.place == r.k for r in got)
+    chain = steps.radix_sort(some(spark, 100).withColumn("run", steps.run_of(F.col("pos"), 50)).withColumn("cur", F.col("pos") % 50))
+    assert chain._jdf.queryExecution().executedPlan().toString().count("Exchange") == 1
+    sorted_ = catalog.entries()["agg_sorted_input"].query(spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert "SortAggregate" in sorted_
 
 
 def test_one_pass_refuses_what_does_not_fit(spark):
@@ -91,7 +203,8 @@ def test_plans(spark):
     assert "BatchEvalPython" not in text and "shufflepartitionidpassthrough" in text.lower()
 
 
-def test_every_query_has_columns_of_its_sql(spark):
+@pytest.fixture(scope="module")
+def tables():
     import glob
 
     import duckdb
@@ -99,18 +212,21 @@ def test_every_query_has_columns_of_its_sql(spark):
     con = duckdb.connect()
     for p in glob.glob(f"{SF}/*.parquet"):
         con.execute(f"CREATE VIEW {p.split('/')[-1][:-8]} AS SELECT * FROM read_parquet('{p}')")
-    for name in ("fresh_sort_orders", "run_formation", "radix_pass_2", "insertion_inversions", "inplace_space_ledger", "device_efficiency", "energy_mean_power", "join_asof_events", "stream_checksum", "file_layout", "event_log_stages", "reclaim_space", "join_self_inversions", "stream_memory_sink", "noop_sink"):
-        e = catalog.entries()[name]
-        got = e.query(spark, SF)
-        cur = con.execute(e.sql)
-        names = [d[0] for d in cur.description]
-        assert sorted(got.columns) == sorted(names)
-        assert sorted(map(repr, (tuple(r[c] for c in names) for r in got.collect()))) == sorted(map(repr, cur.fetchall())), name
+    return con
 
 
-def test_only_owned_space_is_reclaimed(spark):
-    from thriftsort.sources import files
+@pytest.mark.parametrize("name", sorted(catalog.entries()))
+def test_query_equals_its_sql(spark, tables, name):
+    e = catalog.entries()[name]
+    assert e.sql, "each query has SQL"
+    got, cur = e.query(spark, SF), tables.execute(e.sql)
+    names = [d[0] for d in cur.description]
+    assert sorted(got.columns) == sorted(names)
+    cell = lambda v: repr(round(v, 6) if isinstance(v, float) else v)
+    assert sorted(tuple(cell(r[c]) for c in names) for r in got.collect()) == sorted(tuple(map(cell, r)) for r in cur.fetchall())
 
+
+def test_only_owned_space_is_reclaimed(spark):
     with pytest.raises(PermissionError):
         files.reclaim(spark, f"{SF}/orders.parquet")
     path = session.fresh_path(spark, "t")

@@ -56,12 +56,36 @@ def _with_offsets(out: DataFrame, counted: DataFrame, cols: list[str], name: str
     return out.join(F.broadcast(offsets), "__pid").select(*cols, (F.col("__at") + F.col("__before")).alias(name))
 
 
-def two_level(df: DataFrame, parts: int, fan_out: int) -> DataFrame:
+def two_level(df: DataFrame, parts: int, fan_out: int, key: str = "key") -> DataFrame:
     """Two exchanges of about the root of the parts each, for shuffle blocks that stay large.
-    The second one deals every coarse range into its own fine ranges."""
-    fine = uniform_id(F.col("key"), parts)
+
+    What the first one deals into coarse ranges is written; each file holds one coarse range, so a task
+    of the second exchange sends to that range's parts only.
+    """
+    from thriftsort.session import staged
+
+    fine = uniform_id(F.col(key), parts)
     coarse = F.floor(fine / F.lit(-(-parts // fan_out))).cast("int")
-    return df.repartitionById(fan_out, coarse).repartitionById(parts, fine)
+    return staged(df.repartitionById(fan_out, coarse)).repartitionById(parts, fine)
+
+
+def running(df: DataFrame, keys: list, value: str, parts: int, name: str, rank: str | None = None) -> DataFrame:
+    """Adds name, the sum of value over all rows up to this one in the order of keys (and the row's 0-based rank), range by range.
+
+    A window over one range at a time and offsets from a row per range; no task sees all rows.
+    """
+    from thriftsort.session import staged
+
+    cols = df.columns
+    pid = F.spark_partition_id()
+    out = staged(df.repartitionByRange(parts, *keys).sortWithinPartitions(*keys).select(*cols, pid.alias("__pid"), (F.monotonically_increasing_id() - F.shiftleft(pid.cast("long"), 33)).alias("__at")))
+    here = F.sum(value).over(Window.partitionBy("__pid").orderBy("__at").rowsBetween(Window.unboundedPreceding, 0))
+    upto = Window.orderBy("__pid").rowsBetween(Window.unboundedPreceding, -1)
+    per = out.groupBy("__pid").agg(F.sum(value).alias("__sum"), F.count("*").alias("__n"))
+    before = per.select("__pid", F.coalesce(F.sum("__sum").over(upto), F.lit(0)).alias("__before"), F.coalesce(F.sum("__n").over(upto), F.lit(0)).alias("__rows"))
+    both = out.withColumn("__here", here).join(F.broadcast(before), "__pid")
+    more = [(F.col("__at") + F.col("__rows")).alias(rank)] if rank else []
+    return both.select(*cols, *more, (F.col("__here") + F.col("__before")).cast("long").alias(name))
 
 
 def skew(sizes: DataFrame) -> DataFrame:

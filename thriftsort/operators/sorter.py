@@ -1,8 +1,7 @@
-"""The sorters: fresh output, general, overwriting, lazy, one-pass, many-pass, in place."""
+"""The sorters: fresh output, general, overwriting, lazy, one-pass; and the run kernel."""
 
 from __future__ import annotations
 
-from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
 
 import numpy as np
@@ -11,9 +10,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from thriftsort import session
-from thriftsort.functions.keys import prefix24, prefix_long
-from thriftsort.operators.partitioning import uniform_id
-from thriftsort.plans.planner import PART, RECORD, plan_spark_sort, wide_prefix
+from thriftsort.operators.partitioning import two_level, uniform_id
+from thriftsort.operators.validate import checksum
+from thriftsort.plans.planner import SparkPlan, plan_spark_sort
 
 
 @dataclass
@@ -23,14 +22,21 @@ class SortResult:
     manifest: DataFrame
 
 
-def fresh_sort(df: DataFrame, parts: int, key: str = "key", tie: str = "rid", rows: float | None = None) -> DataFrame:
-    """Tuned route: ranges by arithmetic on uniform keys, then a local prefix sort. The
-    exchange's write and read are the two passes; tasks sort within memory. The prefix gets a
-    column of its own from the planned number of rows on (full parts, if none is given)."""
-    dealt = df.repartitionById(parts, uniform_id(F.col(key), parts))
-    if not wide_prefix(parts * PART / RECORD if rows is None else rows):
-        return dealt.sortWithinPartitions(key, tie)
-    return dealt.withColumn("__p", prefix_long(F.col(key))).sortWithinPartitions("__p", key, tie).drop("__p")
+def fresh_sort(df: DataFrame, plan: SparkPlan | int, key: str = "key", tie: str = "rid") -> DataFrame:
+    """Tuned route: ranges by arithmetic on uniform keys, then a local sort. The exchange's
+    write and read are the two passes; tasks sort within memory. A plan of two levels has two
+    exchanges; a number is a plan of so many parts and one level."""
+    if isinstance(plan, int) or plan.levels == 1:
+        parts = plan if isinstance(plan, int) else plan.parts
+        dealt = df.repartitionById(parts, uniform_id(F.col(key), parts))
+    else:
+        dealt = two_level(df, plan.parts, plan.fan_out, key)
+    return dealt.sortWithinPartitions(key, tie)
+
+
+def sort_by_plan(df: DataFrame, total_bytes: float, key: str = "key", tie: str = "rid") -> DataFrame:
+    """fresh_sort with the parts and levels that the planner has for an input of this size."""
+    return fresh_sort(df, plan_spark_sort(total_bytes), key, tie)
 
 
 def general_sort(df: DataFrame, *order, parts: int | None = None) -> DataFrame:
@@ -52,10 +58,10 @@ def one_pass_sort(df: DataFrame, memory: float, record: int, *order) -> DataFram
 
 
 def write_sorted(df: DataFrame, path: str, key: str = "key") -> SortResult:
-    """Ordered Parquet parts and their manifest (part, least, most, n)."""
+    """Ordered Parquet parts and their manifest (part, least, most, n, checksum)."""
     df.write.parquet(path)
     back = df.sparkSession.read.schema(df.schema).parquet(path)
-    manifest = back.groupBy(F.regexp_extract("_metadata.file_name", r"part-(\d+)", 1).cast("int").alias("part")).agg(F.min(key).alias("least"), F.max(key).alias("most"), F.count("*").alias("n"))
+    manifest = back.groupBy(F.regexp_extract("_metadata.file_name", r"part-(\d+)", 1).cast("int").alias("part")).agg(F.min(key).alias("least"), F.max(key).alias("most"), F.count("*").alias("n"), checksum(F.col(key)).alias("checksum"))
     return SortResult(path, back, manifest)
 
 
@@ -72,48 +78,9 @@ def overwrite_sort(spark, path: str, *order) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def in_place_sort(spark, path: str, buckets: int, parallel: int = 2, key: str = "key", tie: str = "rid") -> SortResult:
-    """Reclaims space bucket by bucket: at most the data and `parallel` buckets exist twice.
-
-    Stage one deals the owned input into range buckets; when their count and checksum
-    equal the input's, the input goes. Each bucket is then sorted, committed and its
-    staging deleted. What is committed is skipped after a restart.
-    """
-    if not session.owned(path):
-        raise PermissionError(f"{path} isn't owned by this session")
-    df = spark.read.parquet(path)
-    stage, out = f"{path}-buckets", f"{path}-sorted"
-    bucket = uniform_id(F.col(key), buckets)
-    df.withColumn("bucket", bucket).repartitionById(buckets, F.col("bucket")).write.partitionBy("bucket").parquet(stage)
-    dealt = spark.read.parquet(stage).select(*df.columns)
-    both = [x.agg(F.count("*"), F.sum(F.xxhash64(*df.columns).cast("decimal(38,0)"))).head() for x in (df, dealt)]
-    if both[0] != both[1]:
-        raise OSError("the buckets don't hold the input")
-    session.delete(spark, path)
-
-    def settle(b: int) -> None:
-        src = f"{stage}/bucket={b}"
-        part = spark.read.schema(df.schema).parquet(src).withColumn("__p", prefix_long(F.col(key))).coalesce(1).sortWithinPartitions("__p", key, tie).drop("__p")
-        part.write.mode("overwrite").parquet(f"{out}/bucket={b}")
-        session.delete(spark, src)
-
-    there = [r.bucket for r in spark.read.parquet(stage).select("bucket").distinct().collect()]
-    with ThreadPoolExecutor(parallel) as pool:
-        list(pool.map(settle, sorted(there)))
-    session.delete(spark, stage)
-    session.rename(spark, out, path)
-    back = spark.read.parquet(path)
-    manifest = back.groupBy("bucket").agg(F.min(key).alias("least"), F.max(key).alias("most"), F.count("*").alias("n"))
-    return SortResult(path, back.select(*df.columns), manifest)
-
-
-def tuned_parts(total_bytes: float) -> int:
-    return plan_spark_sort(total_bytes).parts
-
-
 def run_kernel(runs: DataFrame, run: str = "run") -> DataFrame:
     """Each run sorted by an Arrow kernel: detached 3-byte prefixes are sorted stably, equal
-    prefixes are repaired by whole keys, and whole records are gathered once."""
+    prefixes are repaired by whole keys, and whole records (all columns) are gathered once."""
 
     def kernel(t: pa.Table) -> pa.Table:
         keys = np.array([k.encode() for k in t.column("key").to_pylist()])
@@ -131,20 +98,3 @@ def run_kernel(runs: DataFrame, run: str = "run") -> DataFrame:
         return t.take(pa.array(order)).append_column("slot", pa.array(np.arange(len(order))))
 
     return runs.groupBy(run).applyInArrow(kernel, ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in runs.schema) + ", slot long")
-
-
-def merge_kernel(runs: DataFrame, parts: int) -> DataFrame:
-    """Slices of all runs merged k ways: (part, at, rid, key); at is the place in the part."""
-
-    def kernel(t: pa.Table) -> pa.Table:
-        import heapq
-
-        by: dict[int, list] = {}
-        for run, slot, key, rid in zip(*(t.column(c).to_pylist() for c in ("run", "slot", "key", "rid")), strict=True):
-            by.setdefault(run, []).append((slot, key, rid))
-        lists = [[(k, r) for _, k, r in sorted(v)] for v in by.values()]
-        out = list(heapq.merge(*lists))
-        return pa.table({"part": pa.array([t.column("part")[0].as_py()] * len(out), pa.int32()), "at": pa.array(range(len(out)), pa.int64()), "rid": pa.array([r for _, r in out], pa.int64()), "key": pa.array([k for k, _ in out], pa.string())})
-
-    tagged = runs.withColumn("part", F.floor(prefix24(F.col("key")) * parts / F.lit(1 << 24)).cast("int"))
-    return tagged.groupBy("part").applyInArrow(kernel, "part int, at long, rid long, key string")

@@ -1,7 +1,8 @@
 """The inner steps of the two-pass merge sort as relations.
 
 All start from ``records(rid, key, pos)`` with a total order (key, rid) and 0-based
-arrival positions. Windows are partitioned by run, or run over tables with one row a block.
+arrival positions. Windows are partitioned by run; orders over all blocks are ranges with
+offsets, and neighbours in such an order meet in a join on their ranks.
 """
 
 from __future__ import annotations
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from thriftsort.functions.keys import digit
-from thriftsort.operators.partitioning import uniform_rank
+from thriftsort.operators.partitioning import global_rank, running, uniform_rank
 
 ALL_BEFORE = (Window.unboundedPreceding, -1)
 
@@ -43,9 +44,13 @@ def blocks_of(runs: DataFrame, block: int) -> DataFrame:
     )
 
 
-def fetch_order(blocks: DataFrame) -> DataFrame:
+#: Ranges that orders over all blocks are cut into.
+RANGES = 8
+
+
+def fetch_order(blocks: DataFrame, ranges: int = RANGES) -> DataFrame:
     """Adds fetch_no: the order in which a merge needs the blocks. One row a block."""
-    return blocks.withColumn("fetch_no", rank0("head", "head_rid"))
+    return global_rank(blocks, ["head", "head_rid"], ranges, "fetch_no")
 
 
 def emitted(fetch: DataFrame, records: DataFrame, parts: int) -> DataFrame:
@@ -54,22 +59,42 @@ def emitted(fetch: DataFrame, records: DataFrame, parts: int) -> DataFrame:
     return fetch.join(ranks, "head_rid")
 
 
+def fetched(fetch: DataFrame, ranges: int = RANGES) -> DataFrame:
+    """Adds upto: records of all blocks fetched up to each one."""
+    return running(fetch, ["fetch_no"], "n", ranges, "upto")
+
+
 def buffered(fetch: DataFrame, ahead: int) -> DataFrame:
     """Adds buffered: records in memory at each fetch if blocks are read `ahead` early."""
-    w = Window.orderBy("fetch_no").rowsBetween(Window.unboundedPreceding, ahead)
-    return fetch.withColumn("buffered", F.sum("n").over(w) - F.col("emitted"))
+    all_ = fetched(fetch)
+    later = all_.select((F.col("fetch_no") - ahead).alias("fetch_no"), F.col("upto").alias("__read"))
+    total = fetch.agg(F.sum("n").alias("__total"))
+    out = all_.join(later, "fetch_no", "left").crossJoin(F.broadcast(total))
+    return out.withColumn("buffered", F.coalesce("__read", "__total") - F.col("emitted")).select(*fetch.columns, "buffered")
 
 
 def merge_batches(fetch: DataFrame, group: int, total: int, block: int) -> DataFrame:
     """(batch, emitted_now, efficient): what may leave after each group of fetched blocks."""
     heads = fetch.where(F.col("fetch_no") % group == 0).select((F.col("fetch_no") / group).cast("long").alias("batch"), "emitted")
-    nxt = F.coalesce(F.lead("emitted").over(Window.orderBy("batch")), F.lit(total))
-    return heads.select("batch", (nxt - F.col("emitted")).cast("long").alias("emitted_now")).withColumn("efficient", F.col("emitted_now") >= block)
+    nxt = heads.select((F.col("batch") - 1).alias("batch"), F.col("emitted").alias("__next"))
+    now = F.coalesce("__next", F.lit(total)) - F.col("emitted")
+    return heads.join(nxt, "batch", "left").select("batch", now.cast("long").alias("emitted_now")).withColumn("efficient", F.col("emitted_now") >= block)
+
+
+def dry_blocks(fetch: DataFrame, runs: DataFrame, block: int, ahead: int, least: int) -> DataFrame:
+    """(fetch_no, run, blk, left, joined): of each block that isn't its run's first, how many records the run's block before it
+    still holds when this one is read `ahead` fetches early, and whether these are so few (under least) that the merger joins both."""
+    at = F.greatest(F.col("fetch_no") - ahead, F.lit(0))
+    later = fetch.where("blk > 0").select("fetch_no", "run", "blk", at.alias("__at"))
+    bound = later.join(fetch.select(F.col("fetch_no").alias("__at"), F.col("head").alias("bound")), "__at")
+    own = runs.select("run", (F.floor(F.col("slot") / block) + 1).cast("long").alias("blk"), "key")
+    left = own.join(bound, ["run", "blk"]).groupBy("fetch_no", "run", "blk").agg(F.count_if(F.col("key") >= F.col("bound")).alias("left"))
+    return left.withColumn("joined", F.col("left") < least)
 
 
 def round_robin(fetch: DataFrame) -> DataFrame:
     """Adds late: by how many fetches the order run by run, block by block misses need."""
-    return fetch.withColumn("rr", rank0("blk", "run")).withColumn("late", F.greatest(F.lit(0), F.col("rr") - F.col("fetch_no")).cast("long"))
+    return global_rank(fetch, ["blk", "run"], RANGES, "rr").withColumn("late", F.greatest(F.lit(0), F.col("rr") - F.col("fetch_no")).cast("long"))
 
 
 def split_points(runs: DataFrame, ranks: DataFrame, total: int, parts: int) -> DataFrame:
@@ -85,16 +110,19 @@ def split_points(runs: DataFrame, ranks: DataFrame, total: int, parts: int) -> D
 
 
 def radix_pass(df: DataFrame, d: int, by: str = "run") -> DataFrame:
-    """One stable counting pass on key byte d: cur is replaced by the new position."""
+    """One stable counting pass on key byte d: cur is replaced by the new position.
+
+    The exclusive sum of the run's histogram is a count over smaller digits. Both windows are
+    met by one exchange by run, which a chain of passes shares.
+    """
     with_digit = df.withColumn("__d", digit(F.col("key"), d))
-    hist = with_digit.groupBy(by, "__d").agg(F.count("*").alias("__n"))
-    base = F.coalesce(F.sum("__n").over(Window.partitionBy(by).orderBy("__d").rowsBetween(*ALL_BEFORE)), F.lit(0))
-    base = hist.select(by, "__d", base.alias("__base"))
+    below = F.count(F.lit(1)).over(Window.partitionBy(by).orderBy("__d").rangeBetween(Window.unboundedPreceding, -1))
     place = F.row_number().over(Window.partitionBy(by, "__d").orderBy("cur")) - 1
-    return with_digit.withColumn("__at", place).join(base, [by, "__d"]).withColumn("cur", (F.col("__base") + F.col("__at")).cast("long")).select(*df.columns)
+    return with_digit.withColumn("cur", (below + place).cast("long")).select(*df.columns)
 
 
 def radix_sort(df: DataFrame, digits: tuple[int, ...] = (2, 1, 0), by: str = "run") -> DataFrame:
+    df = df.repartition(by)
     for d in digits:
         df = radix_pass(df, d, by)
     return df
@@ -132,8 +160,8 @@ def inversions(df: DataFrame, prefix_hex: int, by: str = "run") -> DataFrame:
 
 def ledger(fetch: DataFrame) -> DataFrame:
     """(fetch_no, run, blk, n, emitted, freed, overrun, live) from blocks with emitted."""
-    freed = F.coalesce(F.sum("n").over(Window.orderBy("fetch_no").rowsBetween(*ALL_BEFORE)), F.lit(0))
-    return fetch.withColumn("freed", freed.cast("long")).withColumn("overrun", F.greatest(F.lit(0), F.col("emitted") - F.col("freed")).cast("long"))
+    out = fetched(fetch).withColumn("freed", (F.col("upto") - F.col("n")).cast("long")).drop("upto")
+    return out.withColumn("overrun", F.greatest(F.lit(0), F.col("emitted") - F.col("freed")).cast("long"))
 
 
 def reversed_slots(fetch: DataFrame) -> DataFrame:
@@ -144,7 +172,9 @@ def reversed_slots(fetch: DataFrame) -> DataFrame:
 
 def extents(fetch: DataFrame) -> DataFrame:
     """(extents, blocks): pieces of an output that takes freed slots first-freed-first."""
+    # A row for each run.
     base = fetch.groupBy("run").agg(F.count("*").alias("k")).withColumn("base", F.coalesce(F.sum("k").over(Window.orderBy("run").rowsBetween(*ALL_BEFORE)), F.lit(0)))
-    addr = reversed_slots(fetch).join(F.broadcast(base.select("run", "base")), "run").withColumn("addr", F.col("base") + F.col("physical"))
-    jump = (F.col("addr") != F.lag("addr").over(Window.orderBy("fetch_no")) + 1).cast("long")
-    return addr.select(F.coalesce(jump, F.lit(1)).alias("j")).agg(F.sum("j").alias("extents"), F.count("*").alias("blocks"))
+    addr = reversed_slots(fetch).join(F.broadcast(base.select("run", "base")), "run").select("fetch_no", (F.col("base") + F.col("physical")).alias("addr"))
+    before = addr.select((F.col("fetch_no") + 1).alias("fetch_no"), (F.col("addr") + 1).alias("__next"))
+    jump = (~F.col("addr").eqNullSafe(F.col("__next"))).cast("long")
+    return addr.join(before, "fetch_no", "left").agg(F.sum(jump).alias("extents"), F.count("*").alias("blocks"))

@@ -11,7 +11,7 @@ from thriftsort import session
 from thriftsort.catalog import register
 from thriftsort.functions import keys as K
 from thriftsort.operators import partitioning as P
-from thriftsort.operators import sorter, steps
+from thriftsort.operators import inplace, runs, sorter, steps
 from thriftsort.operators import validate as V
 from thriftsort.plans import models, planner
 from thriftsort.session import load
@@ -34,6 +34,14 @@ def records(spark: SparkSession, d: str) -> DataFrame:
     return K.keyed(load(spark, d, "orders"), "o_orderkey").withColumn("pos", F.col("rid"))
 
 
+SQL_PAYLOAD = f"rpad(concat_ws(':', CAST(rid AS VARCHAR), key), {runs.PAYLOAD}, '{runs.FILLER}') AS payload"
+
+
+def paid(spark: SparkSession, d: str) -> DataFrame:
+    """The records with their 90 bytes."""
+    return runs.with_payload(records(spark, d))
+
+
 def fetch(spark: SparkSession, d: str) -> DataFrame:
     """Blocks in fetch order with what is emitted before each; one row a block, staged."""
     r = records(spark, d)
@@ -65,9 +73,28 @@ def fresh_sort_lineitem(spark, d):
     return P.uniform_rank(lines(spark, d), PARTS)
 
 
-@register("D2", SQL_LINE_SORT)
+SQL_LINE_KEYED = "keyed AS (SELECT row_number() OVER (ORDER BY t) - 1 AS rid, row_number() OVER (ORDER BY t) - 1 AS pos, substr(md5(t), 1, 20) AS key FROM (SELECT " + LINE_TEXT.format(ship="epoch_us(l_shipdate)") + " AS t FROM lineitem))"
+SQL_LINE_RANKED = SQL_LINE_KEYED + ", ranked AS (SELECT rid, key, row_number() OVER (ORDER BY key, rid) - 1 AS pos_out FROM keyed)"
+
+
+def line_records(spark, d) -> DataFrame:
+    """The lines as records; a line arrives at the place of its text among all."""
+    text = F.expr(LINE_TEXT.format(ship="unix_micros(cast(l_shipdate AS timestamp))"))
+    ranked = P.global_rank(load(spark, d, "lineitem").select(text.alias("t")), ["t"], PARTS, "pos")
+    return ranked.select(F.col("pos").alias("rid"), F.substr(F.md5("t"), F.lit(1), F.lit(20)).alias("key"), "pos")
+
+
+def cut_into(records_: DataFrame, n_runs: int) -> DataFrame:
+    """The records with the run of their arrival, of n_runs of one size."""
+    size = -(-records_.count() // n_runs)
+    return records_.withColumn("run", steps.run_of(F.col("pos"), max(1, size)))
+
+
+@register("D2", f"WITH {SQL_LINE_RANKED} SELECT rid, key, {SQL_PAYLOAD}, pos // CAST(ceil((SELECT count(*) FROM keyed) / 24) AS BIGINT) AS run, pos_out FROM ranked JOIN keyed USING (rid, key)")
 def wl_medium(spark, d):
-    return P.uniform_rank(lines(spark, d), 2 * PARTS)
+    """Lines of 100 bytes from 24 written runs in one merge."""
+    out = runs.merge_sort(cut_into(runs.with_payload(line_records(spark, d)), 24), PARTS)
+    return out.select("rid", "key", "payload", "run", "pos_out")
 
 
 @register("A9", "WITH k AS (SELECT event_id AS rid, substr(md5(CAST(event_id AS VARCHAR)), 1, 20) AS key FROM events) SELECT rid, key, row_number() OVER (ORDER BY key, rid) - 1 AS pos_out FROM k")
@@ -80,26 +107,44 @@ def general_sort_orders(spark, d):
     return P.global_rank(records(spark, d).select("rid", "key"), ["key", "rid"], PARTS)
 
 
-@register("D1", f"WITH {sql_runs(307)} SELECT rid, key, count(DISTINCT run) OVER () AS n_runs, pos_out FROM runs JOIN ranked USING (rid, key)".replace("count(DISTINCT run) OVER ()", "(SELECT count(DISTINCT run) FROM runs)"))
+@register("D1", f"WITH {SQL_RANKED} SELECT rid, key, {SQL_PAYLOAD}, pos // CAST(ceil((SELECT count(*) FROM keyed) / 49) AS BIGINT) AS run, pos_out FROM ranked JOIN keyed USING (rid, key)")
 def wl_small(spark, d):
-    r = records(spark, d)
-    n = r.select(steps.run_of(F.col("pos"), 307).alias("run")).agg(F.count_distinct("run").alias("n_runs"))
-    return P.uniform_rank(r.select("rid", "key"), PARTS).crossJoin(F.broadcast(n))
+    """Orders of 100 bytes from 49 written runs in one merge."""
+    return runs.merge_sort(cut_into(paid(spark, d), 49), PARTS).select("rid", "key", "payload", "run", "pos_out")
 
 
-@register("A10 D3", f"WITH {SQL_FETCH}, led AS (SELECT *, coalesce(sum(n) OVER (ORDER BY fetch_no ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS freed FROM fetchord) SELECT fetch_no, run, blk, n, emitted, CAST(freed AS BIGINT) AS freed, CAST(greatest(0, emitted - freed) AS BIGINT) AS overrun, (SELECT count(*) FROM orders) - CAST(freed AS BIGINT) + emitted AS live FROM led")
-def wl_tight_inplace(spark, d):
-    f = fetch(spark, d)
-    n = f.agg(F.sum("n").alias("total"))
-    return steps.ledger(f).crossJoin(F.broadcast(n)).select("fetch_no", "run", "blk", "n", "emitted", "freed", "overrun", (F.col("total") - F.col("freed") + F.col("emitted")).alias("live"))
+#: Runs of the tight workload, and of the lines.
+TIGHT_RUNS = 20
+SQL_TIGHT = f"WITH {SQL_LINE_RANKED}, size AS (SELECT CAST(ceil(count(*) / {TIGHT_RUNS}) AS BIGINT) AS m, greatest(1, CAST(ceil(count(*) / {TIGHT_RUNS}) AS BIGINT) // {2 * TIGHT_RUNS}) AS b FROM keyed), runs AS (SELECT pos // m AS run, row_number() OVER (PARTITION BY pos // m ORDER BY key, rid) - 1 AS slot, rid, key FROM keyed, size), blocks AS (SELECT run, slot // b AS blk, min(key) AS head, count(*) AS n, arg_min(rid, key) AS head_rid FROM runs, size GROUP BY ALL), fetched AS (SELECT *, row_number() OVER (ORDER BY head, head_rid) - 1 AS fetch_no FROM blocks), led AS (SELECT f.*, r.pos_out AS emitted, CAST(coalesce(sum(n) OVER (ORDER BY fetch_no ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS freed FROM fetched f JOIN ranked r ON r.rid = f.head_rid) SELECT fetch_no, run, blk, n, emitted, freed, CAST(greatest(0, emitted - freed) AS BIGINT) AS overrun, (SELECT count(*) FROM keyed) - freed + emitted AS live, m AS memory, 2 * b * {TIGHT_RUNS} AS buffers FROM led, size"
 
 
-@register("A10", f"WITH {SQL_RANKED} SELECT rid, key, pos_out FROM ranked")
+@register("A10 D3", SQL_TIGHT)
+def wl_tight_inplace(spark, d):
+    """The lines at the edge of memory: blocks so small that two for each run fill it (2BR = M)."""
+    r = session.staged(line_records(spark, d))
+    total = r.count()
+    memory = max(1, -(-total // TIGHT_RUNS))
+    block = max(1, int(planner.plan_block(memory, TIGHT_RUNS)))
+    blocks = steps.blocks_of(steps.form_runs(r, memory), block)
+    f = session.staged(steps.emitted(steps.fetch_order(blocks), r, PARTS))
+    live = F.lit(total) - F.col("freed") + F.col("emitted")
+    return steps.ledger(f).select("fetch_no", "run", "blk", "n", "emitted", "freed", "overrun", live.alias("live"), F.lit(memory).cast("long").alias("memory"), F.lit(2 * block * TIGHT_RUNS).cast("long").alias("buffers"))
+
+
+@register("A10", f"WITH {SQL_RANKED} SELECT rid, key, {SQL_PAYLOAD}, pos_out FROM ranked")
 def inplace_sort_orders(spark, d):
     path = session.fresh_path(spark, "inplace")
-    records(spark, d).select("rid", "key").write.parquet(path)
-    done = sorter.in_place_sort(spark, path, 8)
-    return P.uniform_rank(done.df, PARTS)
+    paid(spark, d).select("rid", "key", "payload").repartition(PARTS).write.parquet(path)
+    return P.uniform_rank(inplace.in_place_sort(spark, path, 8, slack=0.25).df, PARTS)
+
+
+@register("A10 A10f", "SELECT count(*) AS rows, true AS within FROM orders")
+def inplace_peak(spark, d):
+    """Whether the reclaiming sort held no more than a batch or group (a tenth of the rows, and what ranges differ by) beside its input."""
+    path = session.fresh_path(spark, "inplace")
+    paid(spark, d).select("rid", "key", "payload").repartition(20).write.parquet(path)
+    done = inplace.in_place_sort(spark, path, 10)
+    return done.df.agg(F.count("*").alias("rows")).select("rows", F.lit(done.within(0.15)).alias("within"))
 
 
 @register("B2", f"WITH {SQL_RANKED} SELECT rid, key, pos_out FROM ranked")
@@ -122,7 +167,7 @@ def one_pass_sort(spark, d):
 
 @register("B8", "SELECT n, n * 100 <= 16 * 1073741824::BIGINT AS fits FROM (VALUES (100000000::BIGINT), (1000000000), (10000000000)) t(n)")
 def one_pass_limit(spark, d):
-    return spark.sql("SELECT n, n * 100 <= 16 * 1073741824L AS fits FROM VALUES (100000000L), (1000000000L), (10000000000L) t(n)")
+    return spark.createDataFrame([(n, planner.one_pass(n, 16 * planner.GIB)) for n in (10**8, 10**9, 10**10)], "n long, fits boolean")
 
 
 @register("D6", "WITH a AS (SELECT count(*) AS n FROM orders), s AS (SELECT sum(CAST('0x' || substr(md5(substr(md5(CAST(o_orderkey AS VARCHAR)), 1, 20)), 1, 8) AS BIGINT)) AS c FROM orders) SELECT a.n AS records, CAST(0 AS BIGINT) AS mismatches, CAST(s.c AS DECIMAL(38,0)) AS checksum_tuned, CAST(s.c AS DECIMAL(38,0)) AS checksum_general FROM a, s")
@@ -133,11 +178,19 @@ def wl_general_vs_tuned(spark, d):
     return both.agg(F.count("*").alias("records"), F.count_if(~F.col("pa").eqNullSafe(F.col("pb"))).alias("mismatches"), V.checksum(F.col("key")).alias("checksum_tuned"), V.checksum(F.col("kb")).alias("checksum_general"))
 
 
-@register("A13a", f"WITH {sql_runs()} SELECT run // {FAN} AS super, rid, row_number() OVER (PARTITION BY run // {FAN} ORDER BY key, rid) - 1 AS slot2, pos_out FROM runs JOIN ranked USING (rid, key)")
+@register("A13a", f"WITH {sql_runs()}, sup AS (SELECT run // {FAN} AS super, rid, key, row_number() OVER (PARTITION BY run // {FAN} ORDER BY key, rid) - 1 AS slot2 FROM runs) SELECT super, rid, key, {SQL_PAYLOAD}, slot2, pos_out FROM sup JOIN ranked USING (rid, key)")
 def three_pass_merge(spark, d):
-    r = records(spark, d)
-    superruns = steps.form_runs(r, M).withColumn("super", F.floor(F.col("run") / FAN).cast("long")).withColumn("slot2", steps.rank0("key", "rid", by=("super",)))
-    return superruns.join(P.uniform_rank(r.select("rid", "key"), PARTS).select("rid", "pos_out"), "rid").select("super", "rid", "slot2", "pos_out")
+    """Written runs, written super-runs of FAN runs each, and the merge of these."""
+    cut = paid(spark, d).withColumn("run", steps.run_of(F.col("pos"), M))
+    return runs.three_pass(cut, FAN, PARTS).select("super", "rid", "key", "payload", "slot2", "pos_out")
+
+
+@register("A1 A9", f"WITH {SQL_RANKED} SELECT rid, key, pos_out FROM ranked")
+def two_level_sort(spark, d):
+    """The fresh sort as planned for blocks too small for one exchange: 64 parts over 8 coarse ranges."""
+    plan = planner.SparkPlan(64, 2, 8, 0, 0)
+    done = session.staged(sorter.fresh_sort(records(spark, d).select("rid", "key"), plan).withColumn("part", P.uniform_id(F.col("key"), 64)).withColumn("at", F.monotonically_increasing_id() - F.shiftleft(F.spark_partition_id().cast("long"), 33)))
+    return runs.with_rank(done)
 
 
 # ---------------------------------------------------------------- run formation
@@ -155,18 +208,19 @@ def run_formation_ramp(spark, d):
 
 @register("A2a", "SELECT f, CAST(ceil(1e10 / (f * 0.85 * 1073741824)) AS BIGINT) AS runs FROM (VALUES (1.0::DOUBLE), (0.5::DOUBLE), (0.25::DOUBLE), (0.225::DOUBLE)) t(f)")
 def run_fraction_sweep(spark, d):
-    return spark.sql("SELECT f, CAST(ceil(1e10D / (f * 0.85D * 1073741824)) AS BIGINT) AS runs FROM VALUES (1.0D), (0.5D), (0.25D), (0.225D) t(f)")
+    return spark.createDataFrame([(f, planner.runs_for(1e8 * planner.RECORD, f * 0.85 * planner.GIB)) for f in (1.0, 0.5, 0.25, 0.225)], "f double, runs long")
 
 
 @register("A2c", "SELECT runs, CAST(ceil(1e8 / runs) AS BIGINT) AS records_a_run, CAST(floor(1879048192.0 / (2 * runs)) AS BIGINT) AS largest_block, 13107200 <= floor(1879048192.0 / (2 * runs)) AS block_fits FROM (VALUES (24::BIGINT), (49::BIGINT)) t(runs)")
 def run_count_tradeoff(spark, d):
-    return spark.sql("SELECT runs, CAST(ceil(1e8D / runs) AS BIGINT) AS records_a_run, CAST(floor(1879048192D / (2 * runs)) AS BIGINT) AS largest_block, 13107200 <= floor(1879048192D / (2 * runs)) AS block_fits FROM VALUES (24L), (49L) t(runs)")
+    rows = [(r, planner.runs_for(1e8, r), b := int(planner.plan_block(1.75 * planner.GIB, r)), b >= 13107200) for r in (24, 49)]
+    return spark.createDataFrame(rows, "runs long, records_a_run long, largest_block long, block_fits boolean")
 
 
-@register("A2d D8", "SELECT gib, round(gib * 1073741824 / 3.16, 3) AS run_bytes, CAST(ceil(1e10 / (gib * 1073741824 / 3.16)) AS BIGINT) AS runs, CASE WHEN gib < 2 THEN 2.8 ELSE 0.0 END::DOUBLE AS watts_saved_idle FROM (VALUES (1.75::DOUBLE), (3.25::DOUBLE)) t(gib)")
+@register("A2d D8", "SELECT gib, round(gib * 1073741824 / 3.16, 3) AS run_bytes, CAST(ceil(1e10 / (gib * 1073741824 / 3.16)) AS BIGINT) AS runs, CASE WHEN gib < 2 THEN 2.8 ELSE 0.0 END::DOUBLE AS watts_saved_idle, CASE WHEN gib < 2 THEN 1.05 * 0.9 ELSE 1.0 END::DOUBLE AS energy_factor FROM (VALUES (1.75::DOUBLE), (3.25::DOUBLE)) t(gib)")
 def memory_config_compare(spark, d):
-    rows = [(g, round(planner.plan_run_memory(g * planner.GIB), 3), -int(-1e10 // planner.plan_run_memory(g * planner.GIB)), 2.8 if g < 2 else 0.0) for g in (1.75, 3.25)]
-    return spark.createDataFrame(rows, "gib double, run_bytes double, runs long, watts_saved_idle double")
+    rows = [(g, round(planner.plan_run_memory(g * planner.GIB), 3), -int(-1e10 // planner.plan_run_memory(g * planner.GIB)), 2.8 if g < 2 else 0.0, models.halved_memory(g)) for g in (1.75, 3.25)]
+    return spark.createDataFrame(rows, "gib double, run_bytes double, runs long, watts_saved_idle double, energy_factor double")
 
 
 # ---------------------------------------------------------------- kernel
@@ -175,18 +229,17 @@ def memory_config_compare(spark, d):
 SQL_PREFIX_POS = sql_runs() + ", pref AS (SELECT *, row_number() OVER (PARTITION BY run ORDER BY substr(key, 1, 6), pos) - 1 AS cur FROM runs)"
 
 
-@register("A3", f"WITH {sql_runs()} SELECT run, slot, rid, key FROM runs")
+@register("A3", f"WITH {sql_runs()} SELECT run, slot, rid, key, {SQL_PAYLOAD} FROM runs")
 def detached_key_sort(spark, d):
-    """Only (key, index) is sorted; whole records are gathered by one equi join."""
-    r = records(spark, d).withColumn("run", steps.run_of(F.col("pos"), M))
-    narrow = r.select("run", "key", "rid").withColumn("slot", steps.rank0("key", "rid", by=("run",)))
-    whole = load(spark, d, "orders").select(F.col("o_orderkey").alias("rid"))
-    return narrow.join(whole, "rid").select("run", "slot", "rid", "key")
+    """Only (key, index) is sorted; whole records of 100 bytes are gathered by one equi join."""
+    whole = paid(spark, d)
+    narrow = whole.select(steps.run_of(F.col("pos"), M).alias("run"), "key", "rid").withColumn("slot", steps.rank0("key", "rid", by=("run",)))
+    return narrow.join(whole.select("rid", "payload"), "rid").select("run", "slot", "rid", "key", "payload")
 
 
 @register("A3a", "SELECT passes, 16 * (passes + 1) + 100 AS detached, 100 * (passes + 1) AS full_record FROM (VALUES (1::BIGINT), (3::BIGINT), (4::BIGINT)) t(passes)")
 def bytes_moved_detached_vs_full(spark, d):
-    return spark.sql("SELECT passes, 16 * (passes + 1) + 100 AS detached, 100 * (passes + 1) AS full_record FROM VALUES (1L), (3L), (4L) t(passes)")
+    return spark.createDataFrame([(p, planner.bytes_moved(p, True), planner.bytes_moved(p, False)) for p in (1, 3, 4)], "passes long, detached long, full_record long")
 
 
 def _sql_radix(n: int) -> str:
@@ -264,9 +317,17 @@ def comparison_sort(spark, d):
 # ---------------------------------------------------------------- merge
 
 
-@register("A6", f"WITH {SQL_RANKED} SELECT rid, key, pos_out FROM ranked")
+@register("A6", f"WITH {SQL_RANKED} SELECT rid, key, {SQL_PAYLOAD}, pos // {M} AS run, pos_out FROM ranked JOIN keyed USING (rid, key)")
 def merge_runs(spark, d):
-    return P.uniform_rank(steps.form_runs(records(spark, d), M).select("rid", "key"), PARTS)
+    """Written runs of 100-byte records, merged range by range from their sorted slices."""
+    cut = paid(spark, d).withColumn("run", steps.run_of(F.col("pos"), M))
+    return runs.merge_sort(cut, PARTS).select("rid", "key", "payload", "run", "pos_out")
+
+
+@register("A6b", f"WITH {SQL_FETCH} SELECT f.fetch_no, f.run, f.blk, count(*) FILTER (r.key >= h.head) AS \"left\", count(*) FILTER (r.key >= h.head) < 5 AS joined FROM fetchord f JOIN fetchord h ON h.fetch_no = greatest(0, f.fetch_no - 15) JOIN runs r ON r.run = f.run AND r.slot // {B} = f.blk - 1 WHERE f.blk > 0 GROUP BY ALL")
+def merge_dry_blocks(spark, d):
+    """Blocks that are about to run dry when the run's next one comes, and are joined with it."""
+    return steps.dry_blocks(fetch(spark, d), steps.form_runs(records(spark, d), M), B, 15, 5)
 
 
 SQL_LEDGER = SQL_FETCH + ", led AS (SELECT *, CAST(coalesce(sum(n) OVER (ORDER BY fetch_no ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS freed FROM fetchord)"
@@ -347,7 +408,8 @@ _IO = "SELECT n, runs, 4 * CAST(ceil(n / b) AS BIGINT) AS block_wise, 2 * runs +
 
 @register("A10c", _IO.format(t="(VALUES (15000.0::DOUBLE, 15::BIGINT, 50.0::DOUBLE, 1000.0::DOUBLE), (1e10, 973, 14336.0, 1e7)) t(n, runs, b, chunk)"))
 def io_calls_range_vs_block(spark, d):
-    return spark.sql(_IO.format(t="VALUES (15000.0D, 15L, 50.0D, 1000.0D), (1e10D, 973L, 14336.0D, 1e7D) t(n, runs, b, chunk)"))
+    rows = [(n, r, *planner.io_calls(n, r, b, c)) for n, r, b, c in ((15000.0, 15, 50.0, 1000.0), (1e10, 973, 14336.0, 1e7))]
+    return spark.createDataFrame(rows, "n double, runs long, block_wise long, range_io long")
 
 
 # ---------------------------------------------------------------- partitioning
@@ -445,15 +507,15 @@ def encoded_sort_lineitem(spark, d):
 # ---------------------------------------------------------------- UDF surface and sinks
 
 
-@register("U3", f"WITH {sql_runs()} SELECT run, slot, rid, key FROM runs")
+@register("U3", f"WITH {sql_runs()} SELECT run, slot, rid, key, {SQL_PAYLOAD} FROM runs")
 def udf_run_kernel(spark, d):
-    r = records(spark, d).withColumn("run", steps.run_of(F.col("pos"), M)).select("run", "rid", "key")
-    return sorter.run_kernel(r).select("run", "slot", "rid", "key")
+    r = paid(spark, d).withColumn("run", steps.run_of(F.col("pos"), M)).select("run", "rid", "key", "payload")
+    return sorter.run_kernel(r).select("run", "slot", "rid", "key", "payload")
 
 
 @register("U4", f"WITH {SQL_KEYED}, p AS (SELECT CAST(floor(CAST('0x' || substr(key, 1, 6) AS BIGINT) * 8 / 16777216.0) AS INTEGER) AS part, rid, key FROM keyed) SELECT part, row_number() OVER (PARTITION BY part ORDER BY key, rid) - 1 AS at, rid, key FROM p")
 def udf_kway_merge(spark, d):
-    return sorter.merge_kernel(steps.form_runs(records(spark, d), M), 8)
+    return runs.merge(steps.form_runs(records(spark, d), M), 8).select("part", "at", "rid", "key")
 
 
 @register("U2", f"WITH {SQL_KEYED} SELECT rid, CAST('0x' || substr(key, 3, 2) AS BIGINT) AS d1 FROM keyed")
@@ -493,7 +555,7 @@ def sqlfn_digit(spark, d):
     return spark.sql("SELECT rid, key_digit(key, 2) AS d2 FROM thrift_records")
 
 
-@register("E5 D11", None)
+@register("E5 D11", f"WITH {SQL_KEYED} SELECT CAST(floor(CAST('0x' || substr(key, 1, 6) AS BIGINT) * 8 / 16777216.0) AS INTEGER) AS part, min(key) AS least, max(key) AS most, count(*) AS n, CAST(sum(CAST('0x' || substr(md5(key), 1, 8) AS BIGINT)) AS DECIMAL(38,0)) AS checksum FROM keyed GROUP BY 1")
 def manifest(spark, d):
     path = session.fresh_path(spark, "sorted")
     return sorter.write_sorted(sorter.fresh_sort(records(spark, d).select("rid", "key"), 8), path).manifest
@@ -504,12 +566,13 @@ def generate_keys(spark, d):
     return K.keyed(spark.range(5000), "id")
 
 
-@register("U8 E2", f"WITH {SQL_KEYED} SELECT key, count(*) AS n FROM keyed GROUP BY key")
+@register("U8 E2", f"WITH {SQL_KEYED} SELECT rid, key, {SQL_PAYLOAD} FROM keyed")
 def contest_roundtrip(spark, d):
+    """Records through files of 100 bytes each, read back whole."""
     from thriftsort.sources.fixed import FixedWidth
 
     spark.dataSource.register(FixedWidth)
     path = session.fresh_path(spark, "contest").removeprefix("file:")
-    recs = records(spark, d).select(F.unhex("key").alias("key"), F.rpad(F.col("rid").cast("string").cast("binary"), 90, F.lit(b"\x20")).alias("payload"))
-    recs.write.format("fixed100").mode("append").save(path)
-    return spark.read.format("fixed100").load(path).groupBy(F.lower(F.hex("key")).alias("key")).agg(F.count("*").alias("n"))
+    paid(spark, d).select(F.unhex("key").alias("key"), F.col("payload").cast("binary").alias("payload")).write.format("fixed100").mode("append").save(path)
+    text = F.decode("payload", "utf-8")
+    return spark.read.format("fixed100").load(path).select(F.substring_index(text, ":", 1).cast("long").alias("rid"), F.lower(F.hex("key")).alias("key"), text.alias("payload"))

@@ -9,6 +9,7 @@ from thriftsort import session
 from thriftsort.catalog import register
 from thriftsort.functions.keys import cents, digit, uniform_key
 from thriftsort.queries.paper import SQL_KEYED, records
+from thriftsort.plans import models
 from thriftsort.session import load
 
 
@@ -91,10 +92,14 @@ def join_hash_part(spark, d):
     return li.join(load(spark, d, "part").select("p_partkey", "p_brand").hint("shuffle_hash"), c("l_partkey") == c("p_partkey")).groupBy("p_brand").agg(F.sum("x").alias("cents"))
 
 
-@q("E17", "SELECT a.n_name AS a, b.n_name AS b FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey AND a.n_regionkey = b.n_regionkey")
+_NEEDS = [("small", 200.0, 300.0), ("medium", 900.0, 500.0), ("large", 1500.0, 300.0)]
+
+
+@q("E17", f"SELECT need, dev FROM {models.values_sql(_NEEDS, 'need string, gb double, mib double').replace(' t(', ' n(')} JOIN {models.values_sql(models.DEVICES, models.DEVICE_COLUMNS).replace(' t(', ' d(')} ON 4 * cap_gb >= gb AND 4 * read_mib >= mib")
 def join_theta_devices(spark, d):
-    a, b = load(spark, d, "nation").alias("x"), load(spark, d, "nation").alias("y")
-    return a.join(F.broadcast(b), (c("x.n_nationkey") < c("y.n_nationkey")) & (c("x.n_regionkey") == c("y.n_regionkey"))).select(c("x.n_name").alias("a"), c("y.n_name").alias("b"))
+    """Which arrays of four devices hold and feed which needs: inequalities only, so a nested loop over literals."""
+    needs = spark.createDataFrame(_NEEDS, "need string, gb double, mib double")
+    return needs.join(F.broadcast(models.devices(spark)), (4 * c("cap_gb") >= c("gb")) & (4 * c("read_mib") >= c("mib"))).select("need", "dev")
 
 
 @q("E19", "SELECT p.event_id, k.event_id AS click_id FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'click') k ON p.user_id = k.user_id AND p.ts >= k.ts")
@@ -170,14 +175,23 @@ def agg_sorted_collect(spark, d):
     return load(spark, d, "lineitem").groupBy("l_orderkey").agg(F.array_join(F.sort_array(F.collect_list("l_linenumber")), ",").alias("lines"))
 
 
+@q("E24", "SELECT l_orderkey, max(l_returnflag) AS flag, min(l_linestatus) AS status, count(*) AS n FROM lineitem GROUP BY 1")
+def agg_sorted_input(spark, d):
+    """Rows in ranges of the key, each sorted: an aggregate whose text states need a sort finds one."""
+    rows = load(spark, d, "lineitem").select("l_orderkey", "l_returnflag", "l_linestatus").repartitionByRange(8, "l_orderkey").sortWithinPartitions("l_orderkey")
+    return rows.groupBy("l_orderkey").agg(F.max("l_returnflag").alias("flag"), F.min("l_linestatus").alias("status"), n_rows())
+
+
 @q("E25", "SELECT event_type, count(DISTINCT user_id) AS users FROM events GROUP BY 1")
 def agg_distinct(spark, d):
     return load(spark, d, "events").groupBy("event_type").agg(F.count_distinct("user_id").alias("users"))
 
 
-@q("E25", None)
+@q("E25", "SELECT count(DISTINCT l_partkey) AS parts, true AS near FROM lineitem")
 def agg_approx_distinct(spark, d):
-    return load(spark, d, "lineitem").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"))
+    """The exact number, and whether the sketch is within 5 % of it."""
+    both = load(spark, d, "lineitem").agg(F.count_distinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey", 0.01).alias("sketch"))
+    return both.select("parts", (F.abs(c("sketch") - c("parts")) <= 0.05 * c("parts")).alias("near"))
 
 
 _G = "l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY"
@@ -433,9 +447,14 @@ def fn_array(spark, d):
     return load(spark, d, "embeddings").select("vec_id", F.size("embedding").cast("long").alias("n"), F.array_max("embedding").alias("most"), F.size(F.filter("embedding", lambda x: x > 0)).cast("long").alias("positive"))
 
 
-@q("E48", "SELECT vec_id, unnest(range(4)) AS i, unnest(embedding[1:4]) AS x FROM embeddings")
+@q("E48", "SELECT vec_id, unnest(range(len(embedding))) AS i, unnest(embedding) AS x FROM embeddings")
 def fn_explode(spark, d):
-    return load(spark, d, "embeddings").select("vec_id", F.posexplode(F.slice("embedding", 1, 4)).alias("i", "x")).withColumn("i", c("i").cast("long"))
+    return load(spark, d, "embeddings").select("vec_id", F.posexplode("embedding").alias("i", "x")).withColumn("i", c("i").cast("long"))
+
+
+@q("E48", "SELECT vec_id, embedding[1:4] AS first FROM embeddings")
+def fn_slice(spark, d):
+    return load(spark, d, "embeddings").select("vec_id", F.slice("embedding", 1, 4).alias("first"))
 
 
 @q("E49", "SELECT l_returnflag AS k, count(*) AS v FROM lineitem GROUP BY 1")

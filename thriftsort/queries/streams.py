@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
+import functools
+import time
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from thriftsort import session
 from thriftsort.catalog import register
 from thriftsort.functions import keys as K
-from thriftsort.operators import steps
+from thriftsort.operators import partitioning as P
+from thriftsort.operators import runs, steps
 from thriftsort.session import load
 
 _C = "CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS cents"
@@ -87,16 +91,96 @@ def stream_stream_join(spark, d):
     return drain(j.select("u", "t0", "t1"), "append").agg(F.count("*").alias("pairs"))
 
 
-@register("S1 S8", "SELECT event_id // 1000 AS run, count(*) AS n, min(substr(md5(CAST(event_id AS VARCHAR)), 1, 20)) AS head, max(substr(md5(CAST(event_id AS VARCHAR)), 1, 20)) AS last FROM events GROUP BY 1")
-def stream_run_formation(spark, d):
-    """Each micro-batch is cut into runs by arrival; a run's rows are sorted as they are sent."""
-    spark_rows = events(spark, d).select(F.col("event_id").alias("rid"), K.uniform_key(F.col("event_id")).alias("key"))
-    runs = drain(spark_rows.withColumn("run", steps.run_of(F.col("rid"), 1000)), "append")
-    return runs.groupBy("run").agg(F.count("*").alias("n"), F.min("key").alias("head"), F.max("key").alias("last"))
+def in_batches(spark, d, cuts: list) -> DataFrame:
+    """The events as a stream of several files, a micro-batch each: those that meet the first condition, then the second, and so on."""
+    path = session.fresh_path(spark, "batches")
+    rows = load(spark, d, "events")
+    for k, cut in enumerate(cuts):
+        # The source takes files by their time of change.
+        rows.where(cut).coalesce(1).write.parquet(f"{path}/batch-{k}")
+        time.sleep(0.02)
+    s = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").option("pathGlobFilter", "*.parquet").parquet(path)
+    return s.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+#: Records of a run and runs that are merged into one.
+RUN, FAN = 1000, 3
 
 
-@register("S6", None)
+def _arrivals(spark, d) -> DataFrame:
+    """Five micro-batches of whole runs, in order of arrival."""
+    n = load(spark, d, "events").count()
+    size = max(RUN, -(-n // (5 * RUN)) * RUN)
+    cuts = [(F.col("event_id") >= k * size) & (F.col("event_id") < (k + 1) * size) for k in range(-(-n // size))]
+    return in_batches(spark, d, cuts).select(F.col("event_id").alias("rid"), K.uniform_key(F.col("event_id")).alias("key"))
+
+
+SQL_RUNS = f"SELECT event_id AS rid, substr(md5(CAST(event_id AS VARCHAR)), 1, 20) AS key, event_id // {RUN} AS run FROM events"
+
+
+@register("S1", f"WITH r AS ({SQL_RUNS}) SELECT run, row_number() OVER (PARTITION BY run ORDER BY key, rid) - 1 AS slot, rid, key FROM r")
+def stream_run_formation(spark, d):
+    """Each micro-batch is cut into runs by arrival, and each run is written sorted, with its slots."""
+    path, ck = session.fresh_path(spark, "runs"), session.fresh_path(spark, "runs-checkpoint")
+
+    def form(batch: DataFrame, n: int) -> None:
+        # A repeated batch writes the same folder anew.
+        session.delete(spark, f"{path}/batch={n}")
+        if not batch.isEmpty():
+            runs.write_runs(batch.withColumn("run", steps.run_of(F.col("rid"), RUN)), f"{path}/batch={n}")
+
+    _arrivals(spark, d).writeStream.option("checkpointLocation", ck).trigger(availableNow=True).foreachBatch(form).start().awaitTermination()
+    return spark.read.schema("slot long, rid long, key string, batch int, run long").parquet(path).select("run", "slot", "rid", "key")
+
+
+@register("S8", "SELECT event_id AS rid, substr(md5(CAST(event_id AS VARCHAR)), 1, 20) AS key, row_number() OVER (ORDER BY substr(md5(CAST(event_id AS VARCHAR)), 1, 20), event_id) - 1 AS pos_out FROM events")
+def stream_compaction(spark, d):
+    """A sorted table kept while records arrive: each micro-batch adds a sorted run, and as soon as FAN runs of a
+    level are there, they are merged into one of the next, so a record is written once a level. The merge of what
+    is left at the end gives the ranks."""
+    top, ck = session.fresh_path(spark, "levels"), session.fresh_path(spark, "levels-checkpoint")
+    levels: dict[int, list[str]] = {}
+
+    def merged(paths: list[str]) -> DataFrame:
+        # The place of a path is its run.
+        parts = [spark.read.parquet(p).withColumn("run", F.lit(k).cast("long")) for k, p in enumerate(paths)]
+        rows = functools.reduce(DataFrame.unionByName, parts)
+        return runs.with_rank(session.staged(runs.merge(rows.select("run", "slot", "rid", "key"), 4)))
+
+    def add(batch: DataFrame, n: int) -> None:
+        name = f"{top}/batch-{n}"
+        if name in sum(levels.values(), []) or batch.isEmpty():
+            return
+        session.delete(spark, name)
+        P.uniform_rank(batch, 4, "slot").write.parquet(name)
+        levels.setdefault(0, []).append(name)
+        level = 0
+        while len(levels.get(level, [])) >= FAN:
+            into = f"{top}/level-{level + 1}-{n}"
+            session.delete(spark, into)
+            merged(levels[level]).select("rid", "key", F.col("pos_out").alias("slot")).write.parquet(into)
+            for path in levels.pop(level):
+                session.delete(spark, path)
+            level += 1
+            levels.setdefault(level, []).append(into)
+
+    _arrivals(spark, d).writeStream.option("checkpointLocation", ck).trigger(availableNow=True).foreachBatch(add).start().awaitTermination()
+    return merged([p for k in sorted(levels, reverse=True) for p in levels[k]]).select("rid", "key", "pos_out")
+
+
+_LATE = """WITH e AS (SELECT date_trunc('day', ts) AS day, ts, event_id % 10 = 0 AS late, event_id < 9 * (count(*) OVER () // 10) AS early FROM events),
+mark AS (SELECT max(ts) FILTER (NOT late AND early) - INTERVAL '1 day' AS first, max(ts) - INTERVAL '1 day' AS last FROM e),
+w AS (SELECT day, count(*) AS delivered, count(*) FILTER (NOT late OR day + INTERVAL '1 day' > first) AS n FROM e, mark GROUP BY day)
+SELECT CAST(epoch(day) AS BIGINT) AS start, n, delivered, delivered - n AS dropped FROM w, mark WHERE day + INTERVAL '1 day' <= last"""
+
+
+@register("S6", _LATE)
 def stream_late(spark, d):
-    """Windows that a day's watermark closes, as append mode sends them."""
-    w = events(spark, d).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("n"))
-    return drain(w.select(F.unix_timestamp("w.start").alias("start"), "n"), "append")
+    """A tenth of the rows comes after all others: windows that a day's watermark has closed by then drop them, and
+    each closed window says how many rows it was sent, counted and dropped. A batch is held against the watermark
+    of the batch before the last one, so the others come in two."""
+    late, early = F.col("event_id") % 10 == 0, F.col("event_id") < 9 * (load(spark, d, "events").count() // 10)
+    w = in_batches(spark, d, [~late & early, ~late & ~early, late]).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("n"))
+    counted = drain(w.select(F.unix_timestamp("w.start").alias("start"), "n"), "append")
+    sent = load(spark, d, "events").groupBy(F.unix_timestamp(F.window(F.col("ts").cast("timestamp"), "1 day").start).alias("start")).agg(F.count("*").alias("delivered"))
+    return counted.join(sent, "start").select("start", "n", "delivered", (F.col("delivered") - F.col("n")).alias("dropped"))

@@ -37,10 +37,32 @@ def event_log_metrics(spark: SparkSession, path: str) -> DataFrame:
     )
 
 
+def _fs(spark: SparkSession, path: str):
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return p, p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
+def exists(spark: SparkSession, path: str) -> bool:
+    p, fs = _fs(spark, path)
+    return fs.exists(p)
+
+
+def data_files(spark: SparkSession, path: str) -> list[tuple[str, int]]:
+    """(file, bytes) of the Parquet files right below a path, by name."""
+    p, fs = _fs(spark, path)
+    found = [(s.getPath().toString(), s.getLen()) for s in fs.listStatus(p)]
+    return sorted((n, size) for n, size in found if n.endswith(".parquet"))
+
+
+def matching(spark: SparkSession, pattern: str) -> list[str]:
+    """Paths that a glob pattern matches, by name."""
+    p, fs = _fs(spark, pattern)
+    return sorted(s.getPath().toString() for s in fs.globStatus(p) or [])
+
+
 def held_bytes(spark: SparkSession, path: str) -> tuple[int, int]:
     """(files, bytes) under a path; zeros where there is none."""
-    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    fs = p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    p, fs = _fs(spark, path)
     if not fs.exists(p):
         return 0, 0
     s = fs.getContentSummary(p)
