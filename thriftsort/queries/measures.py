@@ -10,7 +10,7 @@ from thriftsort.functions import keys as K
 from thriftsort.operators import partitioning as P
 from thriftsort.operators import steps
 from thriftsort.operators import validate as V
-from thriftsort.plans import models, planner
+from thriftsort.plans import measured, models, planner
 from thriftsort.queries.paper import SQL_KEYED, SQL_RANKED, records, sql_runs
 from thriftsort.session import load
 
@@ -233,26 +233,37 @@ def fill_degree_series(spark, d):
     return t.select("gb", F.round(F.col("gb") / 1024.0, 6).alias("fill"), F.round(1024.0 / F.col("gb") - 1, 6).alias("slack"))
 
 
-@register("C4 C5", "SELECT o_orderkey % 5 AS rep_group, count(*) AS n, round(avg(CAST(round(o_totalprice * 100) AS BIGINT)) / 100, 4) AS mean, round(stddev_samp(CAST(round(o_totalprice * 100) AS DOUBLE)) / 100, 4) AS sd FROM orders GROUP BY 1")
+TRIALS = models.values_sql(measured.TRIALS, measured.TRIAL_COLUMNS)
+
+
+def trials(spark):
+    return spark.createDataFrame(measured.TRIALS, measured.TRIAL_COLUMNS)
+
+
+@register("C4", f"SELECT threads, phase, count(*) AS n, round(avg(seconds), 4) AS mean, round(stddev_samp(seconds), 4) AS sd FROM {TRIALS} GROUP BY ALL")
 def trial_mean_sd(spark, d):
-    c = K.cents(F.col("o_totalprice"))
-    return load(spark, d, "orders").groupBy((F.col("o_orderkey") % 5).alias("rep_group")).agg(F.count("*").alias("n"), F.round(F.avg(c) / 100, 4).alias("mean"), F.round(F.stddev_samp(c.cast("double")) / 100, 4).alias("sd"))
+    """Five measured repetitions of each phase."""
+    return trials(spark).groupBy("threads", "phase").agg(F.count("*").alias("n"), F.round(F.avg("seconds"), 4).alias("mean"), F.round(F.stddev_samp("seconds"), 4).alias("sd"))
 
 
-@register("A19 D7", "WITH t AS (SELECT o_orderkey % 5 AS rep, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) AS BIGINT) AS cents FROM orders GROUP BY 1) SELECT round(regr_slope(cents, rep), 3) AS slope, round(corr(cents, rep), 6) AS r FROM t")
-def degradation_trend(spark, d):
-    t = load(spark, d, "orders").groupBy((F.col("o_orderkey") % 5).alias("rep")).agg(F.sum(K.cents(F.col("o_totalprice"))).alias("cents"))
-    return t.agg(F.round(F.regr_slope("cents", "rep"), 3).alias("slope"), F.round(F.corr("cents", "rep"), 6).alias("r"))
+@register("C5", "WITH s AS (SELECT event_id % 5 AS rep, value FROM events) SELECT rep, count(*) AS samples, round(CAST(sum(CAST(round(value * 100) AS BIGINT)) AS DOUBLE) / 100 / count(*), 6) AS watts FROM s GROUP BY rep")
+def trial_power(spark, d):
+    """Mean power of each of five trials, from samples (the events stand for a meter's)."""
+    total = F.sum(K.cents(F.col("value"))).cast("double") / 100 / F.count("*")
+    return load(spark, d, "events").groupBy((F.col("event_id") % 5).alias("rep")).agg(F.count("*").alias("samples"), F.round(total, 6).alias("watts"))
 
 
-# Trials of the thread sweep: threads, phase, seconds (a placeholder grid for the arg-min).
-_THREADS = [(p, ph, s) for ph, row in (("formation", (9.0, 5.1, 4.2, 3.8)), ("merge", (7.0, 4.4, 3.9, 3.9))) for p, s in zip((1, 2, 3, 4), row, strict=True)]
+@register("A19 D7", f"SELECT threads, phase, round(regr_slope(seconds, rep), 6) AS slope, round(corr(seconds, rep), 6) AS r FROM {TRIALS} GROUP BY ALL")
+def degradation_trend(spark, d):
+    """Seconds by repetition, each on files written anew where those before it were reclaimed."""
+    return trials(spark).groupBy("threads", "phase").agg(F.round(F.regr_slope("seconds", "rep"), 6).alias("slope"), F.round(F.corr("seconds", "rep"), 6).alias("r"))
 
 
-@register("A21 D5", f"SELECT phase, arg_min(p, s * 10 + p) AS threads, min(s) AS seconds FROM {models.values_sql(_THREADS, 'p long, phase string, s double')} GROUP BY phase")
+@register("A21 D5", f"WITH m AS (SELECT threads, phase, avg(seconds) AS mean FROM {TRIALS} GROUP BY ALL) SELECT phase, arg_min(threads, mean) AS threads, round(min(mean), 6) AS seconds FROM m GROUP BY phase")
 def thread_sweep_argmin(spark, d):
-    t = spark.createDataFrame(_THREADS, "p long, phase string, s double")
-    return t.groupBy("phase").agg(F.min_by("p", F.col("s") * 10 + F.col("p")).alias("threads"), F.min("s").alias("seconds"))
+    """The best number of threads of each phase, of the measured trials."""
+    m = trials(spark).groupBy("threads", "phase").agg(F.avg("seconds").alias("mean"))
+    return m.groupBy("phase").agg(F.min_by("threads", "mean").alias("threads"), F.round(F.min("mean"), 6).alias("seconds"))
 
 
 @register("C8", f"WITH {sql_runs()} SELECT run, count(*) AS n, 3 * count(*) AS radix_moves, 16 * 4 * count(*) + 100 * count(*) AS bytes_moved, CAST(round(count(*) * log2(count(*))) AS BIGINT) AS compares FROM runs GROUP BY run")
