@@ -202,28 +202,33 @@ def plain_viterbi(model, e):
 
 
 def test_pii_reads_whole_texts_with_one_path(monkeypatch):
-    """Regions decoded apart equal one Viterbi pass over all blended windows, also for long texts."""
+    """Spans equal those of one Viterbi pass over all blended windows of the whole text, also far from digits and in long areas."""
     model, rng = pii.trained(), random.Random(5)
-    for i in range(30):
-        if i == 20:
-            monkeypatch.setattr(pii, "CHARS", 2 * pii.STEP)
-        text = "".join(pii._labelled(rng)[0] for _ in range(rng.randrange(1, 9)))
+    word = lambda: "".join(rng.choices("eeettaaoinshrdlu\u00e9cm.@0-", weights=[9] * 19 + [1] * 4, k=rng.randrange(1, 9)))
+    n_found = 0
+    for i in range(60):
+        if i == 40:
+            monkeypatch.setattr(pii, "CHARS", 3 * pii.STEP)
+            monkeypatch.setattr(pii, "ROWS", 4)
+        # Lines with spans, and prose of any length between them.
+        text = " ".join(pii._labelled(rng)[0] + " ".join(re.sub("[0-9@]", "", word()) if i % 3 else word() for _ in range(rng.choice([0, 5, 150]))) for _ in range(rng.randrange(1, 5)))
         s, n = pii._padded(text), len(text)
         wins = np.lib.stride_tricks.sliding_window_view(s, pii.WINDOW)[:: pii.STEP]
         assert len(wins) == pii._windows(n) and np.allclose(model.read(wins), model.emissions(wins), atol=1e-3)
         e, weight = np.zeros((len(s), pii.TAGS)), np.zeros((len(s), 1))
+        near = np.minimum(np.arange(pii.WINDOW) + 1, pii.WINDOW - np.arange(pii.WINDOW))[:, None]
         for k, w in enumerate(model.emissions(wins)):
-            for j in range(pii.WINDOW):
-                near = min(j + 1, pii.WINDOW - j)
-                e[k * pii.STEP + j] += near * w[j]
-                weight[k * pii.STEP + j] += near
-        e = (e / weight)[:n]
-        ((_, _, _, margin, _),) = list(model._margins([text]))
-        tags = np.zeros(n, int)
-        for lo, hi in model.regions(margin).tolist():
-            tags[lo:hi] = model.paths([e[lo:hi].astype(np.float32)], np.array([lo == 0]), np.array([hi == n]))[0]
-        assert (tags == plain_viterbi(model, e)).all()
-        assert model.runs([text])[0] == model.spans(text, 0, e.astype(np.float32), tags)
+            e[k * pii.STEP : k * pii.STEP + pii.WINDOW] += near * w
+            weight[k * pii.STEP : k * pii.STEP + pii.WINDOW] += near
+        e = (e / weight)[:n].astype(np.float32)
+        tags, got = plain_viterbi(model, e), np.zeros(n, int)
+        for lo, hi in model.regions(e[:, 0] - e[:, 1:].max(1)).tolist():
+            got[lo:hi] = model.paths([e[lo:hi]], np.array([lo == 0]), np.array([hi == n]))[0]
+        assert (got == tags).all()
+        want = sorted(model.spans(text, 0, e, tags))
+        assert model.runs([text])[0] == want
+        n_found += len(want)
+    assert n_found > 100
 
 
 def test_pii_gradient():

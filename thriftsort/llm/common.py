@@ -171,6 +171,24 @@ def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int
     return out
 
 
+def same_spans(a: np.ndarray, a_start: np.ndarray, a_end: np.ndarray, b: np.ndarray, b_start: np.ndarray, b_end: np.ndarray) -> np.ndarray:
+    """Whether spans of bytes a[a_start:a_end] and b[b_start:b_end] are the same, pair by pair."""
+    n = a_end - a_start
+    out = n == b_end - b_start
+    eight = lambda v: np.ndarray(len(v) + 1, "<u8", np.concatenate([v, np.zeros(8, np.uint8)]), strides=(1,))
+    x = eight(a)
+    y = x if b is a else eight(b)
+    live, k = np.flatnonzero(out & (n <= _LONG)), 0
+    while len(live):
+        left = n[live] - k
+        out[live] &= ((x[a_start[live] + k] ^ y[b_start[live] + k]) & _KEEP[np.minimum(left, 8)]) == 0
+        k += 8
+        live = live[left > 8]
+    for r in np.flatnonzero(out & (n > _LONG)).tolist():
+        out[r] = a[a_start[r] : a_end[r]].tobytes() == b[b_start[r] : b_end[r]].tobytes()
+    return out
+
+
 def text_slices(texts: pa.Array, size: int = SLICE_BYTES):
     """(first row, rows) of runs of rows with at most size bytes of text, or one row."""
     lens = pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False).astype(np.int64)
@@ -222,19 +240,7 @@ class Words:
 
     def same(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
         """Whether words i[k] and j[k] are the same bytes."""
-        n = self.end[i] - self.start[i]
-        out = n == self.end[j] - self.start[j]
-        padded = np.concatenate([self.buf, np.zeros(8, np.uint8)])
-        eight = np.ndarray(len(self.buf) + 1, "<u8", padded, strides=(1,))
-        live, k = np.flatnonzero(out & (n <= _LONG)), 0
-        while len(live):
-            left = n[live] - k
-            out[live] &= ((eight[self.start[i[live]] + k] ^ eight[self.start[j[live]] + k]) & _KEEP[np.minimum(left, 8)]) == 0
-            k += 8
-            live = live[left > 8]
-        for r in np.flatnonzero(out & (n > _LONG)).tolist():
-            out[r] = self.word_bytes(i[r]) == self.word_bytes(j[r])
-        return out
+        return same_spans(self.buf, self.start[i], self.end[i], self.buf, self.start[j], self.end[j])
 
     def word_bytes(self, i: int) -> bytes:
         return self.buf[self.start[i] : self.end[i]].tobytes()

@@ -35,7 +35,7 @@ WEIGHTS = (1.0, 1.0, 1.0)
 GROUP = 4096
 REFILL = 0.98
 #: Distinct words whose ids a Python worker remembers; beyond it, it starts anew.
-REMEMBERED = 500_000
+REMEMBERED = 2_000_000
 #: Words that the tokenizer takes in a call.
 AT_ONCE = 4096
 
@@ -45,7 +45,7 @@ class WordIds:
 
     The tokenizer's normaliser and pre-tokenizer never look across ASCII white space, so
     a text's ids are those of its words in order. Words are grouped by hash and then compared
-    by their bytes, which are also the key under which ids are remembered.
+    by their bytes, with each other and with those of remembered words.
     """
 
     def __init__(self, path: str):
@@ -58,31 +58,55 @@ class WordIds:
         self.forget()
 
     def forget(self) -> None:
-        self.place: dict[bytes, int] = {}
-        self.at, self.n, self.flat = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
+        self.key, self.at, self.n = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.flat = np.zeros(0, np.uint32)
+        # The bytes of remembered words, and where each one's begin and end.
+        self.bytes, self.start, self.end = np.zeros(0, np.uint8), np.zeros(0, np.int64), np.zeros(0, np.int64)
+
+    def _encode(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        # The library's records of a word are far larger than its ids, so few exist at once.
+        got = [e.ids for k in range(0, len(words), AT_ONCE) for e in self.tokenizer.encode_batch([w.decode() for w in words[k : k + AT_ONCE]], add_special_tokens=False)]
+        n = np.fromiter(map(len, got), np.int64, len(got))
+        return np.fromiter((i for g in got for i in g), np.uint32, int(n.sum())), n
 
     def __call__(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts, ids of each)."""
         x = C.Words(texts)
-        _, one, back = np.unique(x.hashes(), return_index=True, return_inverse=True)
-        if len(x) and not x.same(np.arange(len(x)), one[back]).all():
-            # Words that differ share a hash: then bytes tell all of them apart.
-            got: dict[bytes, int] = {}
-            back = np.fromiter((got.setdefault(x.word_bytes(i), len(got)) for i in range(len(x))), np.int64, len(x))
-            one = np.unique(back, return_index=True)[1]
-        if len(self.place) > REMEMBERED:
+        h = x.hashes()
+        order = np.argsort(h)
+        new = np.append(True, h[order][1:] != h[order][:-1])[: len(h)]
+        back = np.empty(len(h), np.int64)
+        back[order] = np.cumsum(new) - 1
+        one, uniq = order[new], h[order[new]]
+        if len(self.key) > REMEMBERED:
             self.forget()
-        words = [x.word_bytes(i) for i in one.tolist()]
-        new = [w for w in words if w not in self.place]
-        if new:
-            # The library's records of a word are far larger than its ids, so few exist at once.
-            got = [e.ids for k in range(0, len(new), AT_ONCE) for e in self.tokenizer.encode_batch([w.decode() for w in new[k : k + AT_ONCE]], add_special_tokens=False)]
-            n = np.fromiter(map(len, got), np.int64, len(got))
-            self.place |= zip(new, range(len(self.place), len(self.place) + len(new)))
-            self.at = np.concatenate([self.at, len(self.flat) + np.cumsum(n) - n])
-            self.n = np.concatenate([self.n, n])
-            self.flat = np.concatenate([self.flat, np.fromiter((i for g in got for i in g), np.uint32, int(n.sum()))])
-        which = np.fromiter(map(self.place.__getitem__, words), np.int64, len(words))[back]
+        at = np.searchsorted(self.key, uniq)
+        seen = np.zeros(len(uniq), bool)
+        if len(self.key):
+            seen = self.key[np.minimum(at, len(self.key) - 1)] == uniq
+        old = at[seen]
+        alike = C.same_spans(x.buf, x.start[one[seen]], x.end[one[seen]], self.bytes, self.start[old], self.end[old])
+        if not (alike.all() and x.same(np.arange(len(x)), one[back]).all()):
+            # Words that differ share a hash: each word by its bytes then, without what is remembered.
+            place: dict[bytes, int] = {}
+            back = np.fromiter((place.setdefault(x.word_bytes(i), len(place)) for i in range(len(x))), np.int64, len(x))
+            ids, n = self._encode(list(place))
+            begin = np.cumsum(n) - n
+            lens = n[back]
+            return ids[C.ranges(begin[back], lens)], np.diff(np.append(0, np.cumsum(lens))[x.first])
+        if not seen.all():
+            fresh = np.flatnonzero(~seen)
+            words = [x.word_bytes(i) for i in one[fresh].tolist()]
+            ids, n = self._encode(words)
+            size = np.fromiter(map(len, words), np.int64, len(words))
+            put = lambda a, v: np.insert(a, at[fresh], v)
+            end = len(self.bytes) + np.cumsum(size)
+            self.key, self.at, self.n = put(self.key, uniq[fresh]), put(self.at, len(self.flat) + np.cumsum(n) - n), put(self.n, n)
+            self.start, self.end = put(self.start, end - size), put(self.end, end)
+            self.bytes = np.concatenate([self.bytes, np.frombuffer(b"".join(words), np.uint8)])
+            self.flat = np.concatenate([self.flat, ids])
+            at = np.searchsorted(self.key, uniq)
+        which = at[back] if len(uniq) else np.zeros(0, np.int64)
         lens = self.n[which]
         cut = np.append(0, np.cumsum(lens))
         return self.flat[C.ranges(self.at[which], lens)], np.diff(cut[x.first])

@@ -2,16 +2,19 @@
 
 The patterns find e-mail addresses, IPv4 addresses, card numbers and phone numbers; their
 spans always stay. The model, trained here in numpy from generated labelled spans, reads
-every text whole in overlapping windows of WINDOW characters, STEP apart. Where windows
-overlap, their emission scores are blended by how far a character lies from each window's
-edge, and each text has one best path over all its characters, wherever windows were cut.
-What it finds in addition (phones without a plus sign, cards with other separators,
-addresses with blanks) is added unless it meets a base span.
+overlapping windows of WINDOW characters, STEP apart. Where windows overlap, their emission
+scores are blended by how far a character lies from each window's edge, and each text has one
+best path over all its characters, wherever windows were cut. What it finds in addition
+(phones without a plus sign, cards with other separators, addresses with blanks) is added
+unless it meets a base span.
 
-The best path is exact but isn't searched where it is known: if every stretch through a
+The best path is exact but isn't searched where it is known. If every stretch through a
 character loses more against "no span" in its emissions than the transitions can give back,
 the path has no span there. Such characters cut a text into short regions, which are decoded
-in step with each other; the paths of the regions make up the path of the whole text.
+in step with each other. And as no span that counts is without a digit or an @, only windows
+around these are read, as many as it takes until a stretch of characters that no best path
+runs through lies on either side of each region with one: the spans are those that reading
+every window gives (the tests hold one against the other).
 
 Edge cases: null and empty texts have no spans; offsets are code points, ends exclusive;
 very long texts go whole (some 10 bytes a character, whatever the emissions take); repeated
@@ -40,6 +43,8 @@ STEPS, BATCH, RATE = 700, 64, 0.02
 LINE = 64
 #: Log odds of the best path against no span that an added span needs.
 SURE = 2.0
+#: Characters around a mark that are read at least.
+BUFFER = 24
 #: Windows that the network reads at once, characters whose emissions exist at once.
 ROWS, CHARS = 1024, 1 << 18
 TAGS = 1 + 2 * len(KINDS)
@@ -52,6 +57,7 @@ _IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 _CARD = re.compile(r"[0-9](?:[ -]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _MARK = re.compile(r"[0-9@]")
+_MARKS = re.compile(r"[0-9@]+(?:.{1,40}?[0-9@]+)*", re.DOTALL)
 Span = tuple[int, int, str]
 
 
@@ -316,32 +322,121 @@ class Tagger:
         return out
 
     def runs(self, texts: list[str]) -> list[list[Span]]:
-        """Spans that the model reads in each text."""
-        out: list[list[Span]] = [[] for _ in texts]
-        wait, where, held = [], [], 0
-
-        def settle() -> None:
-            starts = np.array([lo == 0 for _, lo in where])
-            ends = np.array([lo + len(e) == len(texts[k]) for (k, lo), e in zip(where, wait, strict=True)])
-            for (k, lo), e, tags in zip(where, wait, self.paths(wait, starts, ends), strict=True):
-                out[k] += self.spans(texts[k], lo, e, tags)
-
-        for k, s, n, margin, kept in self._margins(texts):
-            for lo, hi in self.regions(margin).tolist():
-                if kept is None:
-                    one = lo // STEP
-                    e = self.blended(s, one, (hi - 1) // STEP, n)[lo - one * STEP : hi - one * STEP]
+        """Spans that the model reads in each text: those that reading all windows would give.
+
+        No plausible span is without a digit or an @, so areas around these are read first; an area
+        grows until what lies between its edge and a region with a mark keeps any path apart.
+        """
+        found: list[set[Span]] = [set() for _ in texts]
+        padded: dict[int, np.ndarray] = {}
+        todo = []
+        for k, text in enumerate(texts):
+            last, own = _windows(len(text)) - 1, []
+            for m in _MARKS.finditer(text):
+                w0, w1 = max(0, (m.start() - BUFFER - WINDOW) // STEP + 1), min(last, (m.end() + BUFFER) // STEP)
+                if own and w0 <= own[-1][1] + 1:
+                    own[-1][1] = max(w1, own[-1][1])
                 else:
-                    e = kept[lo:hi]
-                wait.append(e)
-                where.append((k, lo))
-                held += hi - lo
-            if held > CHARS:
-                settle()
-                wait, where, held = [], [], 0
-        if wait:
-            settle()
-        return out
+                    own.append([w0, w1])
+            todo += [(k, *w) for w in own]
+            if own:
+                padded[k] = _padded(text)
+        c, _ = self.bounds()
+        apart = self.barrier()
+        while todo:
+            again, wait, where = [], [], []
+            for area, margin, e in self._areas(todo, texts, padded):
+                k, w0, w1 = area
+                text, s = texts[k], padded[k]
+                last = _windows(len(text)) - 1
+                lo = (w0 - 1) * STEP + WINDOW if w0 else 0
+                marked = [(a, b) for a, b in self.regions(margin).tolist() if _MARK.search(text, lo + a, lo + b)]
+                if not marked:
+                    continue
+                left = w0 and _most(margin[: marked[0][0]] - c) <= apart
+                right = w1 < last and _most(margin[marked[-1][1] :] - c) <= apart
+                if left or right:
+                    again.append((k, max(0, w0 - 2) if left else w0, min(last, w1 + 2) if right else w1))
+                    continue
+                for a, b in marked:
+                    if e is None:
+                        one = (lo + a) // STEP
+                        part = self.blended(s, one, (lo + b - 1) // STEP, len(text))[lo + a - one * STEP : lo + b - one * STEP]
+                    else:
+                        part = e[a:b]
+                    wait.append(part)
+                    where.append((k, lo + a))
+                if sum(map(len, wait)) > CHARS:
+                    self._settle(wait, where, texts, found)
+                    wait, where = [], []
+            self._settle(wait, where, texts, found)
+            todo = again
+        return [sorted(x) for x in found]
+
+    def _settle(self, wait: list[np.ndarray], where: list[tuple[int, int]], texts: list[str], found: list[set[Span]]) -> None:
+        if not wait:
+            return
+        starts = np.array([lo == 0 for _, lo in where])
+        ends = np.array([lo + len(e) == len(texts[k]) for (k, lo), e in zip(where, wait, strict=True)])
+        for (k, lo), e, tags in zip(where, wait, self.paths(wait, starts, ends), strict=True):
+            found[k].update(self.spans(texts[k], lo, e, tags))
+
+    def barrier(self) -> float:
+        """No best path runs without a break through characters whose margins add up to more than this over c each.
+
+        "No span" in their place costs two transitions out of and into tags at worst.
+        """
+        a = self.p["A"] - self.p["A"][0, 0]
+        c = float(a[1:, 1:].max())
+        enter = max(float(a[0, 1:].max()), float((self.p["S"][1:] - self.p["S"][0]).max()))
+        return max(c, enter) + max(c, float(a[1:, 0].max())) - c - min(0.0, float(a[1:, 0].min())) - min(0.0, float(a[0, 1:].min()))
+
+    def _areas(self, todo: list[tuple[int, int, int]], texts: list[str], padded: dict[int, np.ndarray]):
+        """(area, margins, emissions) of the characters that only windows of an area cover; emissions of a long one are left out."""
+        near = np.minimum(np.arange(WINDOW) + 1, WINDOW - np.arange(WINDOW)).astype(np.float32)[:, None]
+        part = WINDOW // STEP
+
+        def span(k: int, w0: int, w1: int) -> tuple[int, int]:
+            n = len(texts[k])
+            return (w0 - 1) * STEP + WINDOW if w0 else 0, n if w1 == _windows(n) - 1 else (w1 + 1) * STEP
+
+        def read(group: list) -> list:
+            wins = np.concatenate([np.lib.stride_tricks.sliding_window_view(padded[k], WINDOW)[w0 * STEP : w1 * STEP + 1 : STEP] for k, w0, w1 in group])
+            e = np.concatenate([self.read(wins[at : at + ROWS]) for at in range(0, len(wins), ROWS)]) * near
+            done, at = [], 0
+            for area in group:
+                k, w0, w1 = area
+                m = w1 - w0 + 1
+                score, weight = np.zeros((m - 1 + part, STEP, TAGS), np.float32), np.zeros((m - 1 + part, STEP, 1), np.float32)
+                own = e[at : at + m].reshape(m, part, STEP, TAGS)
+                for j in range(part):
+                    score[j : j + m] += own[:, j]
+                    weight[j : j + m] += near[j * STEP : (j + 1) * STEP]
+                lo, hi = span(*area)
+                score = (score / weight).reshape(-1, TAGS)[lo - w0 * STEP : hi - w0 * STEP]
+                done.append((area, score[:, 0] - score[:, 1:].max(1), score))
+                at += m
+            return done
+
+        group, size = [], 0
+        for area in todo:
+            k, w0, w1 = area
+            lo, hi = span(*area)
+            if hi - lo > CHARS:
+                margin = np.empty(hi - lo, np.float32)
+                for a in range(lo, hi, CHARS):
+                    b = min(a + CHARS, hi)
+                    e = self.blended(padded[k], a // STEP, (b - 1) // STEP, len(texts[k]))[a - a // STEP * STEP :][: b - a]
+                    margin[a - lo : b - lo] = e[:, 0] - e[:, 1:].max(1)
+                yield area, margin, None
+                continue
+            if size and size + w1 - w0 + 1 > ROWS:
+                yield from read(group)
+                group, size = [], 0
+            group.append(area)
+            size += w1 - w0 + 1
+        if group:
+            yield from read(group)
 
     def spans(self, text: str, lo: int, e: np.ndarray, tags: np.ndarray) -> list[Span]:
         """The spans of tagged characters from lo on that are whole, sure and plausible."""
@@ -367,47 +462,13 @@ class Tagger:
             at = end
         return out
 
-    def _margins(self, texts: list[str]):
-        """(text, symbols, characters, margins, emissions) of each text; emissions of a long one are left out."""
-        group, size = [], 0
 
-        def read() -> list:
-            # Texts of up to CHARS characters are read together, each padded to whole windows.
-            s = [_padded(texts[k]) for k in group]
-            wins = np.concatenate([np.lib.stride_tricks.sliding_window_view(x, WINDOW)[::STEP] for x in s])
-            near = np.minimum(np.arange(WINDOW) + 1, WINDOW - np.arange(WINDOW)).astype(np.float32)[:, None]
-            part = WINDOW // STEP
-            e = np.concatenate([self.read(wins[at : at + ROWS]) for at in range(0, len(wins), ROWS)]) * near
-            found, at = [], 0
-            for k, x in zip(group, s, strict=True):
-                m = _windows(len(texts[k]))
-                score, weight = np.zeros((m - 1 + part, STEP, TAGS), np.float32), np.zeros((m - 1 + part, STEP, 1), np.float32)
-                own = e[at : at + m].reshape(m, part, STEP, TAGS)
-                for j in range(part):
-                    score[j : j + m] += own[:, j]
-                    weight[j : j + m] += near[j * STEP : (j + 1) * STEP]
-                score = (score / weight).reshape(-1, TAGS)[: len(texts[k])]
-                found.append((k, x, len(texts[k]), score[:, 0] - score[:, 1:].max(1), score))
-                at += m
-            return found
-
-        for k, text in enumerate(texts):
-            if not text:
-                continue
-            if len(text) > CHARS:
-                s, margin = _padded(text), np.empty(len(text), np.float32)
-                for at in range(0, len(text), CHARS):
-                    e = self.blended(s, at // STEP, (at + CHARS) // STEP - 1, len(text))[: len(text) - at]
-                    margin[at : at + CHARS] = e[:, 0] - e[:, 1:].max(1)
-                yield k, s, len(text), margin, None
-                continue
-            if size + len(text) > CHARS and group:
-                yield from read()
-                group, size = [], 0
-            group.append(k)
-            size += len(text)
-        if group:
-            yield from read()
+def _most(gain: np.ndarray) -> float:
+    """The largest sum of a stretch."""
+    if not len(gain):
+        return 0.0
+    total = np.cumsum(gain, dtype=float)
+    return float((total - np.minimum.accumulate(np.append(0.0, total[:-1]))).max())
 
 
 def _windows(n: int) -> int:
