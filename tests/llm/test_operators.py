@@ -150,6 +150,20 @@ def test_cap_filters_recall_and_edges(spark):
     assert all(got[i].n_links == 0 and got[i].component_id == i and got[i].kept for i in range(1000, 1004)) and got[1004].component_id == got[0].component_id
 
 
+def test_cap_decoding_equals_all_centres():
+    """Branch and bound lists exactly the caps above the threshold, and the fewest best ones."""
+    rng = np.random.default_rng(3)
+    for dims, words in ((64, 6), (10, 9), (64, 13)):
+        x = rng.standard_normal((60, dims))
+        x /= np.linalg.norm(x, axis=1, keepdims=True)
+        left, right = cap_filters.halves(x, words)
+        limit = cap_filters.threshold_for(dims, words)
+        for row, got in enumerate(cap_filters.decode(x, words, limit)):
+            every = (left[row][:, None] + right[row][None, :]).ravel()
+            bound = min(limit, np.sort(every)[-cap_filters.FEWEST])
+            assert set(np.flatnonzero(every >= bound + 1e-9)) <= set(got.tolist()) <= set(np.flatnonzero(every >= bound - 1e-9))
+
+
 def test_pii_spans(spark, odd):
     text = "Mail a.b@mail.example.com or 10.0.0.1, card 4111 1111 1111 1111, +1 (555) 123-4567."
     assert [k for _, _, k in pii.base_spans(text)] == ["email", "ip", "card", "phone"]

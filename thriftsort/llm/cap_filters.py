@@ -3,7 +3,7 @@
 The unit sphere's caps are centred at the words of a product code: the dimensions are cut
 into PARTS blocks, each with its own random codebook, and a centre is one word of each.
 A vector belongs to the caps whose centre has an inner product above a threshold with it;
-they are listed by branch and bound over half codes, never by trying all. Vectors of one
+they are listed by branch and bound over the books' sorted words, never by trying all pairs. Vectors of one
 cap are compared by cosine in double precision. The number of caps follows the number of
 vectors, so a cap holds about CAP_ROWS unrelated ones; the threshold gives a random vector
 LIST caps on average, and each vector has at least its FEWEST best ones. CODES codes, turned
@@ -64,25 +64,39 @@ def halves(x: np.ndarray, words: int) -> tuple[np.ndarray, np.ndarray]:
     return pair(s[0], s[1]), pair(s[2], s[3])
 
 
+def pairs_above(a: np.ndarray, b: np.ndarray, bound: float) -> tuple[np.ndarray, np.ndarray]:
+    """(which words of both books, sum) of the pairs with a sum of bound or more, from the best words on."""
+    by_a, by_b = np.argsort(-a), np.argsort(-b)
+    ranked = b[by_b]
+    first = a[by_a]
+    first = first[: np.searchsorted(-first, ranked[0] - bound, "right")]
+    n = np.searchsorted(-ranked, first - bound, "right")
+    p, q = np.repeat(by_a[: len(first)], n), by_b[C.ranges(np.zeros(len(first), np.int64), n)]
+    return p * len(b) + q, a[p] + b[q]
+
+
 def decode(x: np.ndarray, words: int, threshold: float, fewest: int = FEWEST) -> list[np.ndarray]:
-    """The caps of each unit vector, as sorted numbers."""
-    out = []
-    half = words * words
-    for at in range(0, len(x), 256):
-        left, right = halves(x[at : at + 256], words)
-        order = np.argsort(-right, axis=1)
-        ranked = np.take_along_axis(right, order, 1)
-        for a, r, o in zip(left, ranked, order, strict=True):
-            # The fewest best pairs lie among the first few of both halves' sorted lists.
-            bound = threshold
-            top = np.partition(a, len(a) - min(fewest, len(a)))[-fewest:]
-            best = np.sort((top[:, None] + r[None, :fewest]).ravel())[::-1]
-            if len(best) >= fewest:
-                bound = min(bound, best[fewest - 1])
-            open_ = np.flatnonzero(a + r[0] >= bound)
-            n = np.searchsorted(-r, a[open_] - bound, "right")
-            second = o[C.ranges(np.zeros(len(open_), np.int64), n)]
-            out.append(np.sort(np.repeat(open_, n) * half + second))
+    """The caps of each unit vector, as sorted numbers.
+
+    Branch and bound: of each half only the pairs of words are made that can still reach the bound with the
+    best of the other half, book by book in the order of their words' inner products.
+    """
+    books, cuts = code(x.shape[1], words)
+    scores = [x[:, a:b] @ w.T for w, (a, b) in zip(books, cuts, strict=True)]
+    tops = [np.sort(s, axis=1)[:, ::-1][:, :fewest] for s in scores]
+    out, half = [], words * words
+    for row in range(len(x)):
+        s, top = [v[row] for v in scores], [v[row] for v in tops]
+        # The fewest best caps lie among the fewest best pairs of both halves, and these among the best words.
+        best = [np.sort((top[k][:, None] + top[k + 1][None]).ravel())[::-1][:fewest] for k in (0, 2)]
+        most = np.sort((best[0][:, None] + best[1][None]).ravel())[::-1]
+        # A hair less, so that sums in another order still reach it.
+        bound = min(threshold, most[fewest - 1] if len(most) >= fewest else most[-1]) - 1e-12
+        left, of_left = pairs_above(s[0], s[1], bound - best[1][0])
+        right, of_right = pairs_above(s[2], s[3], bound - best[0][0])
+        order = np.argsort(-of_right)
+        n = np.searchsorted(-of_right[order], of_left - bound, "right")
+        out.append(np.sort(np.repeat(left, n) * half + right[order[C.ranges(np.zeros(len(left), np.int64), n)]]))
     return out
 
 
