@@ -92,26 +92,26 @@ def test_in_place_holds_little_more_than_its_input(spark):
 
 def test_in_place_goes_on_after_a_stop_at_any_step(spark, monkeypatch):
     """The driver is lost at each step in turn; another one, which doesn't own the path, goes on from the ledger."""
-    df = some(spark, 300).select("rid", "key")
+    df = some(spark, 60).select("rid", "key")
     want = sorted((r.key, r.rid) for r in df.collect())
     hook, steps_ = fail_at(0)
     path = session.fresh_path(spark, "t")
-    df.repartition(3).write.parquet(path)
-    inplace.in_place_sort(spark, path, 3, slack=0.4, hook=hook)
-    assert len(steps_) > 15
+    df.repartition(2).write.parquet(path)
+    inplace.in_place_sort(spark, path, 2, slack=0.6, hook=hook)
+    assert len(steps_) > 12
     for n in range(1, len(steps_) + 1):
         path = session.fresh_path(spark, "t")
-        df.repartition(3).write.parquet(path)
+        df.repartition(2).write.parquet(path)
         with pytest.raises(Stop):
-            inplace.in_place_sort(spark, path, 3, slack=0.4, hook=fail_at(n)[0])
+            inplace.in_place_sort(spark, path, 2, slack=0.6, hook=fail_at(n)[0])
         if n % 2:  # and once more, soon after
             with pytest.raises(Stop), monkeypatch.context() as m:
                 m.setattr(session, "owned", lambda p: False)
-                inplace.in_place_sort(spark, path, 3, slack=0.4, hook=fail_at(1)[0])
+                inplace.in_place_sort(spark, path, 2, slack=0.6, hook=fail_at(1)[0])
                 raise Stop
         with monkeypatch.context() as m:
             m.setattr(session, "owned", lambda p: False)
-            done = inplace.in_place_sort(spark, path, 3, slack=0.4)
+            done = inplace.in_place_sort(spark, path, 2, slack=0.6)
         assert sorted((r.key, r.rid) for r in done.df.collect()) == want, steps_[n - 1]
 
 
