@@ -197,6 +197,75 @@ def test_encoded_keys_sort_as_their_columns(spark):
         K.encode_key(spark.createDataFrame([({"a": 1},)], "m map<string,int>"), ["m"])
 
 
+def by_key_and_by_columns(df, columns, down=None, last=None):
+    """The rows' ids in groups of equal keys, and in groups of equal columns by Spark's own order."""
+    down, last = down or [False] * len(columns), last or [False] * len(columns)
+    key = K.encode_key(df, columns, down, last)
+    order = [getattr(F.col(n), f"{'desc' if d else 'asc'}_nulls_{'last' if z else 'first'}")() for n, d, z in zip(columns, down, last, strict=True)]
+    ids = F.sort_array(F.collect_list("id")).alias("ids")
+    got = df.groupBy(key.alias("k")).agg(ids).orderBy("k").select("ids").collect()
+    want = df.groupBy(*columns).agg(ids).orderBy(*order).select("ids").collect()
+    return [r.ids for r in got], [r.ids for r in want]
+
+
+_TYPED = {
+    "array<int>": "array(), array(null), array(1), array(1, null), array(1, 2), array(-5, 9), null",
+    "array<string>": "array(''), array('a'), array('a', ''), array('a\\u0000'), array('ab'), array(), array(null, 'a')",
+    "struct<a:int,b:string>": "struct(1, 'x'), struct(1, null), struct(null, 'x'), struct(-1, 'z'), struct(1, 'xy'), null",
+    "array<struct<a:double,b:array<int>>>": "array(struct(1.5D, array(1))), array(struct(1.5D, array())), array(struct(-1D, null)), array()",
+    "binary": "x'', x'00', x'0000', x'0001', x'01', x'FF', x'FF00', null",
+    "decimal(38,10)": "0, 1, -1, 0.0000000001, -0.0000000001, 9999999999999999999999999999.9999999999, -9999999999999999999999999999.9999999999, 12345678901234567890.5, null",
+    "decimal(38,0)": "0, 99999999999999999999999999999999999999, -99999999999999999999999999999999999999, 7, -7",
+    "decimal(20,20)": "0.5, -0.5, 0, 0.00000000000000000001",
+    "interval day to second": "interval '0 00:00:00' day to second, interval '-0 00:00:00.000001' day to second, interval '3 04:05:06.7' day to second, interval '-99999 23:59:59.999999' day to second, null",
+    "interval hour": "interval '5' hour, interval '-5' hour, interval '100' hour",
+    "interval year to month": "interval '1-1' year to month, interval '-1-1' year to month, interval '0-11' year to month, interval '100-0' year to month",
+    "timestamp_ntz": "timestamp_ntz'2024-03-31 02:30:00', timestamp_ntz'2024-03-31 03:30:00', timestamp_ntz'2024-10-27 02:30:00.000001', timestamp_ntz'1969-12-31 23:59:59.999999', timestamp_ntz'1970-01-01 00:00:00', timestamp_ntz'0001-01-01 00:00:00'",
+    "float": "1.5, -1.5, 0, 3.4028234663852886E38, 1.4E-45, 'NaN', '-Infinity'",
+}
+
+
+@pytest.mark.parametrize("kind", sorted(_TYPED))
+def test_encoded_keys_of_every_orderable_type(spark, kind):
+    df = spark.sql(f"SELECT posexplode(array({', '.join(f'CAST({v} AS {kind})' for v in split(_TYPED[kind]))})) AS (id, v)")
+    zone = spark.conf.get("spark.sql.session.timeZone")
+    try:
+        spark.conf.set("spark.sql.session.timeZone", "Europe/Berlin")
+        for down in (False, True):
+            got, want = by_key_and_by_columns(df, ["v"], [down], [down])
+            assert got == want
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", zone)
+
+
+def split(values):
+    """The values between commas that are outside brackets and quotes."""
+    out, depth, quoted = [""], 0, False
+    for ch in values:
+        quoted ^= ch == "'"
+        depth += (ch == "(") - (ch == ")") if not quoted else 0
+        if ch == "," and not depth and not quoted:
+            out.append("")
+        else:
+            out[-1] += ch
+    return out
+
+
+def test_order_of_doubles_is_that_of_their_bits(spark):
+    import numpy as np
+
+    rng = np.random.default_rng(5)
+    edges = [0.0, -0.0, 5e-324, 2.2250738585072014e-308, 2.225073858507201e-308, 1.7976931348623157e308, float("inf"), float("nan")]
+    powers = [float(np.ldexp(1.0, e)) for e in range(-1074, 1024)]
+    x = np.array(edges + powers + [np.nextafter(p, 0) for p in powers] + [np.nextafter(p, np.inf) for p in powers] + list(rng.integers(0, 0x7FF0 << 48, 2000).view(np.float64)))
+    rows = [(float(v),) for v in np.concatenate([x, -x])]
+    df = spark.createDataFrame(rows, "x double").select("x", K.double_order(F.col("x")).alias("o"))
+    assert "Python" not in df._jdf.queryExecution().executedPlan().toString()
+    for v, o in df.collect():
+        bits = int(np.array([abs(v)]).view(np.int64)[0])
+        assert o == (0x7FF8 << 48 if np.isnan(v) else -bits if v < 0 else bits), v
+
+
 def test_plans(spark):
     df = P.uniform_rank(some(spark, 100).select("rid", "key"), 4)
     text = df._jdf.queryExecution().toString()

@@ -3,8 +3,6 @@ turns any orderable columns into one binary key of the same order."""
 
 from __future__ import annotations
 
-import numpy as np
-import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -48,40 +46,94 @@ def cents(c: Column) -> Column:
     return F.round(c * 100).cast("long")
 
 
-@F.pandas_udf(T.LongType())
-def double_order(x: pd.Series) -> pd.Series:
-    """A BIGINT in the order of DOUBLE: -0 equals 0, NaN is last."""
-    v = x.to_numpy(np.float64, na_value=np.nan) + 0.0
-    bits = np.where(np.isnan(v), np.float64("nan"), v).view(np.int64)
-    return pd.Series(np.where(bits < 0, bits ^ np.int64(0x7FFFFFFFFFFFFFFF), bits))
+def double_order(x: Column) -> Column:
+    """A BIGINT in the order of DOUBLE: -0 equals 0, NaN is last.
+
+    The bits of a double by arithmetic that is exact (scaling by powers of two), so no Python worker is needed.
+    """
+    two = lambda e: F.pow(F.lit(2.0), e.cast("double"))
+    size = F.abs(x)
+    plain = F.when((size == 0) | F.isnan(size) | (size == float("inf")), 1.0).otherwise(size)
+    near = F.floor(F.log2(plain))  # off by one at most, next to powers of two
+    exponent = near + F.when(plain >= two(near + 1), 1).when(plain < two(near), -1).otherwise(0)
+    exponent = F.greatest(exponent, F.lit(-1022).cast("long"))  # below it all share one scale
+    bits = (exponent + 1022) * (1 << 52) + (plain / two(exponent) * float(1 << 52)).cast("long")
+    bits = F.when(F.isnan(size), 0x7FF8 << 48).when(size == float("inf"), 0x7FF0 << 48).when(size == 0, 0).otherwise(bits)
+    return F.when(x < 0, -bits).otherwise(bits)
 
 
 def _hex_long(c: Column) -> Column:
     return F.lpad(F.hex(c.cast("long").bitwiseXOR(F.lit(-(1 << 63)))), 16, "0")
 
 
+def _reversed(body: Column) -> Column:
+    return F.translate(body, "0123456789ABCDEF", "FEDCBA9876543210")
+
+
+def _clock_micros(days: Column, hours: Column, minutes: Column, seconds: Column) -> Column:
+    whole = days.cast("long") * 86400 + hours.cast("long") * 3600 + minutes.cast("long") * 60
+    return whole * 1000000 + (seconds * 1000000).cast("long")
+
+
+def _part(field: str, c: Column) -> Column:
+    return F.date_part(F.lit(field), c)
+
+
+def _wide_decimal(c: Column, scale: int) -> Column:
+    """Sign, then 40 digits of the unscaled value; those of a negative one are reversed.
+
+    The sign is cut from the text, as abs() rounds to 34 digits.
+    """
+    digits = F.lpad(F.regexp_replace(F.format_number(c, scale), "[^0-9]", ""), 40, "0")
+    return F.when(c < 0, F.concat(F.lit("00"), _reversed(digits))).otherwise(F.concat(F.lit("01"), digits))
+
+
+def _body(c: Column, kind: T.DataType, name: str) -> Column:
+    """Hex of a value that isn't null: in the order of its type, and no value's hex begins another's."""
+    if isinstance(kind, T.BooleanType):
+        return _hex_long(c.cast("int"))
+    if isinstance(kind, T.IntegralType):
+        return _hex_long(c)
+    if isinstance(kind, T.DecimalType):
+        return _hex_long((c * F.lit(10**kind.scale)).cast("long")) if kind.precision <= 18 else _wide_decimal(c, kind.scale)
+    if isinstance(kind, T.FractionalType):
+        return _hex_long(double_order(c.cast("double")))
+    if isinstance(kind, T.TimestampType):
+        return _hex_long(F.unix_micros(c))
+    if isinstance(kind, T.TimestampNTZType):  # by its own clock: a zone's would repeat or skip hours
+        return _hex_long(_clock_micros(F.unix_date(c.cast("date")), F.hour(c), F.minute(c), _part("SECOND", c)))
+    if isinstance(kind, T.DateType):
+        return _hex_long(F.unix_date(c))
+    if isinstance(kind, T.DayTimeIntervalType):
+        return _hex_long(_clock_micros(*(_part(f, c.cast("interval day to second")) for f in ("DAY", "HOUR", "MINUTE", "SECOND"))))
+    if isinstance(kind, T.YearMonthIntervalType):
+        c = c.cast("interval year to month")
+        return _hex_long(_part("YEAR", c).cast("long") * 12 + _part("MONTH", c))
+    if isinstance(kind, T.StringType) and getattr(kind, "collation", "UTF8_BINARY") == "UTF8_BINARY":
+        return F.concat(F.hex(F.encode(F.replace(c, F.lit("\0"), F.lit("\0ÿ")), "utf-8")), F.lit("0000"))
+    if isinstance(kind, T.BinaryType):
+        return F.concat(F.regexp_replace(F.hex(c), "(..)", "01$1"), F.lit("00"))
+    if isinstance(kind, T.ArrayType):  # a shorter one comes before those that it begins, null elements come first
+        one = lambda x: F.when(x.isNull(), F.lit("01")).otherwise(F.concat(F.lit("02"), _body(x, kind.elementType, name)))
+        return F.concat(F.array_join(F.transform(c, one), ""), F.lit("00"))
+    if isinstance(kind, T.StructType):
+        return F.concat(F.lit(""), *(_or_null(c.getField(f.name), _body(c.getField(f.name), f.dataType, f"{name}.{f.name}"), "00") for f in kind.fields))
+    raise TypeError(f"{name}: {kind.simpleString()} has no order that a key can hold")
+
+
+def _or_null(c: Column, body: Column, null: str) -> Column:
+    return F.when(c.isNull(), F.lit(null)).otherwise(F.concat(F.lit("01"), body))
+
+
 def encode_key(df: DataFrame, columns: list[str], descending: list[bool] | None = None, nulls_last: list[bool] | None = None) -> Column:
-    """One BINARY whose byte order is the order of these columns, nulls placed as asked."""
+    """One BINARY whose byte order is the order of these columns, nulls placed as asked.
+
+    All orderable types are taken, arrays and structs with nulls inside first, as Spark sorts them. Maps, calendar
+    intervals and strings of another collation than UTF8_BINARY raise TypeError.
+    """
     descending, nulls_last = descending or [False] * len(columns), nulls_last or [False] * len(columns)
     parts = []
     for name, down, last in zip(columns, descending, nulls_last, strict=True):
-        c, kind = F.col(name), df.schema[name].dataType
-        if isinstance(kind, T.BooleanType):
-            body = _hex_long(c.cast("int"))
-        elif isinstance(kind, T.IntegralType):
-            body = _hex_long(c)
-        elif isinstance(kind, T.FractionalType) and not isinstance(kind, T.DecimalType):
-            body = _hex_long(double_order(c.cast("double")))
-        elif isinstance(kind, T.DecimalType) and kind.precision <= 18:
-            body = _hex_long((c * F.lit(10**kind.scale)).cast("long"))
-        elif isinstance(kind, (T.TimestampType, T.TimestampNTZType)):
-            body = _hex_long(F.unix_micros(c.cast("timestamp")))
-        elif isinstance(kind, T.DateType):
-            body = _hex_long(F.unix_date(c))
-        elif isinstance(kind, T.StringType):
-            body = F.concat(F.hex(F.encode(F.replace(c, F.lit("\0"), F.lit("\0ÿ")), "utf-8")), F.lit("0000"))
-        else:
-            raise TypeError(f"{name}: {kind.simpleString()} has no order that a key can hold")
-        body = F.translate(body, "0123456789ABCDEF", "FEDCBA9876543210") if down else body
-        parts.append(F.when(c.isNull(), F.lit("02" if last else "00")).otherwise(F.concat(F.lit("01"), body)))
+        body = _body(F.col(name), df.schema[name].dataType, name)
+        parts.append(_or_null(F.col(name), _reversed(body) if down else body, "02" if last else "00"))
     return F.unhex(F.concat(*parts))
