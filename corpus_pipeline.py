@@ -48,7 +48,7 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     Null ids link with nothing and stay. Rows that share an id but no text are documents of their own, ranked by a
     hash of the text; of rows alike in id and text the first by the other columns stays.
     """
-    link = lambda d, c: staged(jaccard_join.join(d, percent=80, shingle=5, id_col=c, by="prefix").where("component_id <> doc_id").select(F.col("doc_id").alias(c)))
+    link = lambda d, c: staged(jaccard_join.join(d, percent=80, shingle=5, id_col=c).where("component_id <> doc_id").select(F.col("doc_id").alias(c)))
     known = docs.where("doc_id is not null")
     twice = staged(known.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id"))
     if twice.isEmpty():

@@ -548,6 +548,43 @@ def test_near_duplicates_at_four_fifths(spark, monkeypatch):
     assert got == sorted(set(up)) and len(got) > 5
 
 
+def test_sketch_groups_miss_no_linked_pair():
+    """At 0.8, sets that link share a key of the sketch and pass its test; few others do. Sizes from 1 up, differences up to the limit."""
+    rng = random.Random(12)
+    for n in (1, 2, 3, 9, 30, 150, 700, 3000):
+        for _ in range(12):
+            words = [f"w{rng.randrange(10**9)}" for _ in range(n + 4)]
+            # Words in place of the last ones, or more of them, as far as the limit allows.
+            k = rng.choice([n // 9, n // 9, rng.randrange(n // 9 + 1)])
+            other = words[: len(words) - k] + [f"x{rng.randrange(10**9)}" for _ in range(k)] if rng.random() < 0.5 else words + [f"y{j}" for j in range(n // 4)]
+            s = jaccard_join.Sets(pa.array([" ".join(words), " ".join(other), " ".join(reversed(words))]), 5)
+            sets = [s.h[a:b] for a, b in zip(s.cut[:-1], s.cut[1:])]
+            assert jaccard_join.linked(sets[0], sets[1], 80)
+            who, key, _, needed = s.groups(80)
+            a, b, c = (set(key[who == i].tolist()) for i in range(3))
+            assert a & b and set(needed.tolist()) == {1}
+            assert n < 30 or not a & c
+            both = np.array([7, 7, 7, 8]), np.array([2, 1, 3, 1]), s.n[[0, 1, 2, 1]]
+            marks = [jaccard_join.marked(sets[i]) for i in (0, 1, 2, 1)]
+            root, node = jaccard_join.passing(*both, marks, 80)
+            assert (1, 2) in zip(root.tolist(), node.tolist())
+            assert n < 30 or 3 not in node
+
+
+def test_near_duplicates_of_keys_that_many_share(spark, monkeypatch):
+    """Keys with more documents than a block compares go by stars; the result is the same."""
+    import corpus_pipeline
+
+    rng = random.Random(13)
+    base = [[f"w{b}_{k}" for k in range(80)] for b in range(3)]
+    texts = [b + [f"y{rng.randrange(10**6)}" for _ in range(6)] for b in base for _ in range(15)]
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)], "doc_id long, text string")
+    for block in (2, 512):
+        monkeypatch.setattr(jaccard_join, "BLOCK", block)
+        monkeypatch.setattr(jaccard_join, "GROUP", block)
+        assert sorted(r.doc_id for r in corpus_pipeline.drop_near_duplicates(spark, df, SF).collect()) == [0, 15, 30]
+
+
 def test_language_stage_without_labels(spark):
     import corpus_pipeline
 

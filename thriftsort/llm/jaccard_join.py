@@ -9,11 +9,12 @@ linked sets agree in whole parts: in at least one more than the parts to spare.
 few bits are left out where a document has no more of them than parts to spare. Documents
 that share (bands, part, bits) with others in as many parts as then remain are candidates.
 
-Below a similarity of about 0.85 a part would hold too few shingles to tell sets apart. By
-"prefix" candidates come from the shingles themselves, rarest first over all documents:
-linked sets overlap in at least percent of either, so (pigeonhole) their smallest common
-shingle is among the first n - ceil(percent n / 100) + 1 of both. What no other document
-has comes first and is never sent on, so a set that is mostly its own sends nothing.
+Below a similarity of LOOSE such a part would hold too few shingles to tell sets apart. There
+the sketch has about half as many groups of SUBS parts as linked sets may differ in: in some
+group they differ in one shingle at most, so in all parts but one. The keys are then a group's
+parts without each of them in turn. There are some groups to spare, for which each document
+leaves out its emptiest keys. Documents that share a key are compared by their folded sketches
+(several words a set, by its size), and only those that these let pass are candidates.
 
 Equal sets are one node from the start. Shared parts are found by a packed exchange; each
 joins its documents to the smallest. In a group of candidates up to GROUP documents all
@@ -48,8 +49,17 @@ BLOCK = 512
 SPARE = 2
 #: Bits that a part has at most to be left out.
 WEAK = 3
+#: Similarity in percent from which a single part is a key, and below it the parts of a group.
+LOOSE = 85
+SUBS = 4
+#: One group to spare for so many in which linked sets may differ twice.
+GROUPS_SPARE = 8
 #: 64-bit words of the sketch that a test compares first.
 SKETCH = 32
+#: Of the sketches that keys carry: shingles for each word, and the fewest and most words (powers of two).
+MARK_SHARE, MARK_LEAST, MARK_MOST = 64, 8, 256
+#: Keys with sketches in a task's group, about.
+MARK_ROWS = 100_000
 
 
 def bands(percent: int, top: int) -> np.ndarray:
@@ -123,56 +133,82 @@ class Sets:
             keys.append(C.mix(C.mix(bits + np.uint64(1)) + (low[text] + 2).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + part.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)))
         return tuple(np.concatenate(x) for x in (who, keys, which, needed))
 
+    def groups(self, percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(text, key, sketch, 1) of each group of parts without one of them."""
+        starts = bands(percent, int(self.n.max(initial=1)))
+        band = np.searchsorted(starts, self.n, "right") - 1
+        who, keys, which = [], [], []
+        for side, low in enumerate((band - 1, band)):
+            low = np.where(self.n > 0, low, -2)
+            twice = most_apart(2 * (starts[np.clip(low, -1, None) + 2] - 1), percent) // 2
+            spare = twice // GROUPS_SPARE
+            count = np.where(self.n > 0, twice + 1 + spare, 0)
+            base = np.append(0, np.cumsum(count))
+            k = count[self.who].astype(np.uint64)
+            slot = (base[self.who] + (self.h % k).astype(np.int64)) * SUBS + (C.mix(self.h ^ np.uint64(0x3C3C3C3C3C3C3C3C)) % np.uint64(SUBS)).astype(np.int64)
+            bits = np.zeros(base[-1] * SUBS, np.uint64)
+            np.bitwise_xor.at(bits, slot, np.uint64(1) << (C.mix(self.h) >> np.uint64(58)))
+            bits = bits.reshape(-1, SUBS)
+            text = np.repeat(np.arange(len(count)), count)
+            group = C.ranges(np.zeros(len(count), np.int64), count)
+            full = np.bitwise_count(bits).astype(np.int64)
+            full = full.sum(1)[:, None] - full
+            # Linked sets agree on a key in more groups than are to spare. Who leaves out what is
+            # emptier than this keeps whole groups but for those to spare; the other, if it leaves out less, has their keys too.
+            least = full.min(1) if len(full) else np.zeros(0, np.int64)
+            some = np.flatnonzero(count)
+            limit = np.zeros(len(count), np.int64)
+            limit[some] = least[np.lexsort((least, text))][base[:-1][some] + spare[some]]
+            mixed = C.mix(C.mix(bits + np.uint64(1)) + np.arange(SUBS, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+            mixed = mixed.sum(1, dtype=np.uint64)[:, None] - mixed
+            place = (low[text] + 2).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + group.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)
+            i, without = np.nonzero(full >= limit[text][:, None])
+            who.append(text[i])
+            which.append(2 * text[i] + side)
+            keys.append(C.mix(C.mix(mixed[i, without] + without.astype(np.uint64)) + place[i]))
+        who, keys, which = (np.concatenate(x) for x in (who, keys, which))
+        return who, keys, which, np.ones(len(who), np.int64)
+
+
+def marked(h: np.ndarray) -> np.ndarray:
+    """A sketch with as many words as the set's size asks for."""
+    words = 1 << int(np.clip(len(h) // MARK_SHARE, MARK_LEAST, MARK_MOST) - 1).bit_length()
+    out = np.zeros(words, np.uint64)
+    m = C.mix(h + np.uint64(77))
+    np.bitwise_xor.at(out, (m % np.uint64(words)).astype(np.int64), np.uint64(1) << (m >> np.uint64(58)))
+    return out
 
-def prefixes(s: Sets, level: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
-    """(text, key) of the shared shingles in each set's prefix; level: 0 for what no other set has, larger for more frequent."""
-    length = s.n - -(-percent * s.n // 100) + 1
-    own = np.bincount(s.who[level == 0], minlength=len(s.n))
-    i = np.flatnonzero((own < length)[s.who] & (level > 0))
-    i = i[np.lexsort((s.h[i], level[i], s.who[i]))]
-    who = s.who[i]
-    place = np.arange(len(i)) - np.searchsorted(who, who) + own[who]
-    i = i[place < length[who]]
-    who = s.who[i]
-    band = np.searchsorted(bands(percent, int(s.n.max(initial=1))), s.n[who], "right") - 1
-    key = lambda low: C.mix(s.h[i] + (low + 2).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-    return np.append(who, who), np.append(key(band - 1), key(band))
-
-
-def frequencies(chunks: DataFrame, sets_of, n_buckets: int, told: DataFrame) -> DataFrame:
-    """(chunk, blob, levels): the hashes of each chunk that more than one set has, and how many have them as a power of two.
-
-    The exchange is that of common.shared_hashes, with a byte more for each hash. A chunk adds
-    255 at most; the sum is the same for all that ask.
-    """
 
-    def send(t: pa.Table, more: pa.Table) -> pa.Table:
-        C.release()
-        h, n = np.unique(sets_of(t, more)[1].h, return_counts=True)
-        order, cut = C.by_bucket(h, n_buckets)
-        h, n = h[order], np.minimum(n[order], 255).astype(np.uint8)
-        some = np.flatnonzero(np.diff(cut))
-        chunk = (t if t.num_rows else more).column("chunk")[0].as_py()
-        parts = lambda v: pa.array([v[cut[b] : cut[b + 1]].tobytes() for b in some], pa.binary())
-        return pa.table({"bucket": pa.array(some.astype(np.int32)), "chunk": pa.array(np.full(len(some), chunk, np.int32)), "blob": parts(h), "counts": parts(n)})
-
-    def answer(t: pa.Table) -> pa.Table:
-        C.release()
-        h, lens = C.packed(t.column("blob")), np.array([len(x) // 8 for x in t.column("blob").to_pylist()])
-        n = np.frombuffer(b"".join(t.column("counts").to_pylist()), np.uint8)
-        order = np.argsort(h)
-        begin = np.flatnonzero(np.append(True, h[order][1:] != h[order][:-1]))
-        total = np.add.reduceat(n[order].astype(np.int64), begin)
-        level = np.empty(len(h), np.uint8)
-        level[order] = np.repeat(np.where(total > 1, np.log2(total).astype(np.uint8), 0), np.diff(np.append(begin, len(h))))
-        cut = np.append(0, np.cumsum(lens))
-        some = level > 0
-        blobs, levels = ([v[a:b][some[a:b]].tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)] for v in (h, level))
-        out = pa.table({"chunk": t.column("chunk"), "blob": pa.array(blobs, pa.binary()), "levels": pa.array(levels, pa.binary())})
-        return out.filter(pa.array([bool(x) for x in blobs], pa.bool_()))
-
-    sent = chunks.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(send, "bucket int, chunk int, blob binary, counts binary")
-    return sent.groupBy("bucket").applyInArrow(answer, "chunk int, blob binary, levels binary")
+def folded(mark: np.ndarray, words: int) -> np.ndarray:
+    """The sketch of fewer words of the same set."""
+    return np.bitwise_xor.reduce(mark.reshape(-1, words), 0)
+
+
+def passing(key: np.ndarray, ids: np.ndarray, n: np.ndarray, marks: list[np.ndarray], percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """(root, id): pairs that join the ids that share a key, directly or by others, and that sizes and sketches allow to be linked."""
+    order = np.lexsort((ids, key))
+    key, ids, n, marks = key[order], ids[order], n[order], [marks[i] for i in order.tolist()]
+    small = np.array([folded(m, MARK_LEAST) for m in marks]).reshape(-1, MARK_LEAST)
+    nodes, at = np.unique(ids, return_inverse=True)
+    up = np.arange(len(nodes))
+    i = np.arange(len(key))
+    step = 1
+    while len(i):
+        i = i[i + step < len(key)]
+        i = i[key[i] == key[i + step]]
+        a, b = i, i + step
+        near = (up[at[a]] != up[at[b]]) & (100 * np.minimum(n[a], n[b]) >= percent * np.maximum(n[a], n[b]))
+        a, b = a[near], b[near]
+        most = most_apart(n[a] + n[b], percent)
+        near = np.bitwise_count(small[a] ^ small[b]).sum(1) <= most
+        for x, y, most_xy in zip(a[near].tolist(), b[near].tolist(), most[near].tolist(), strict=True):
+            r, t = up[at[x]], up[at[y]]
+            w = min(len(marks[x]), len(marks[y]))
+            if r != t and int(np.bitwise_count(folded(marks[x], w) ^ folded(marks[y], w)).sum()) <= most_xy:
+                up[up == max(r, t)] = min(r, t)
+        step += 1
+    far = up != np.arange(len(nodes))
+    return nodes[up[far]], nodes[far]
 
 
 def sketch(h: np.ndarray) -> np.ndarray:
@@ -213,10 +249,10 @@ def forest(ids: np.ndarray, label: np.ndarray, sets: list[np.ndarray], side: np.
     return out
 
 
-def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text", by: str = "parts") -> DataFrame:
-    """doc_id, n_shingles, component_id; by: whether candidates share "parts" or a "prefix"."""
-    if by not in ("parts", "prefix"):
-        raise ValueError(f"unknown candidates {by}")
+def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, n_shingles, component_id."""
+    loose = percent < LOOSE
+    keys_of = Sets.groups if loose else Sets.parts
     C.ship(docs.sparkSession)
     id_type = dict(docs.dtypes)[id_col]
     docs = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
@@ -239,13 +275,10 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         t = t.filter(pc.is_in(t.column("id"), told.column("id").combine_chunks()))
         return t, Sets(t.column("text"), shingle)
 
-    if by == "parts":
-        shared = C.staged(C.shared_hashes(chunks, lambda t, told: sets_of(t, told)[1].parts(percent)[1], C.buckets_for(size / 24), own))
-    else:
-        shared = C.staged(frequencies(chunks, sets_of, C.buckets_for(size / 6), own))
+    shared = C.staged(C.shared_hashes(chunks, lambda t, told: keys_of(sets_of(t, told)[1], percent)[1], C.buckets_for(size / (5 if loose else 24)), own))
 
     def in_parts(s: Sets, blobs: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-        who, k, which, needed = s.parts(percent)
+        who, k, which, needed = keys_of(s, percent)
         uniq, back, n = np.unique(k, return_inverse=True, return_counts=True)
         some = ((n > 1) | np.isin(uniq, C.packed(blobs.column("blob"))))[back]
         # Linked sets share more parts than are to spare.
@@ -258,32 +291,38 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         left = order[last - np.arange(len(which)) >= needed[order]]
         return who[left], k[left]
 
-    def in_prefixes(s: Sets, blobs: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-        known, level = C.packed(blobs.column("blob")), np.zeros(len(s.h), np.uint8)
-        if len(known) and len(s.h):
-            order = np.argsort(known)
-            known, told_level = known[order], np.frombuffer(b"".join(blobs.column("levels").to_pylist()), np.uint8)[order]
-            at = np.minimum(np.searchsorted(known, s.h), len(known) - 1)
-            level = np.where(known[at] == s.h, told_level[at], level)
-        return prefixes(s, level, percent)
-
-    pick = in_parts if by == "parts" else in_prefixes
-
     def rows(key, t: pa.Table, told: pa.Table) -> pa.Table:
-        """(key, id) of shared parts or shingles, and once (id, set) for each document with one."""
+        """(key, id) of shared keys, with size and sketch where these choose candidates, and once (id, set) for each document with one."""
         C.release()
         t, s = sets_of(t, told.filter(pc.is_valid(told.column("id"))))
-        who, k = pick(s, told.filter(pc.is_valid(told.column("blob"))))
+        who, k = in_parts(s, told.filter(pc.is_valid(told.column("blob"))))
         with_set = np.unique(who)
         ids = t.column("id").take(pa.array(np.append(who, with_set)))
         sets = [s.h[s.cut[i] : s.cut[i + 1]].tobytes() for i in with_set]
-        return pa.table({"key": pa.array(k.view(np.int64).tolist() + [None] * len(sets), pa.int64()), "id": ids, "set": pa.array([None] * len(k) + sets, pa.binary())})
+        out = {"key": pa.array(k.view(np.int64).tolist() + [None] * len(sets), pa.int64()), "id": ids, "set": pa.array([None] * len(k) + sets, pa.binary())}
+        if loose:
+            marks = {i: marked(s.h[s.cut[i] : s.cut[i + 1]]).tobytes() for i in with_set.tolist()}
+            out |= {"n": pa.array(np.append(s.n[who], s.n[with_set])), "mark": pa.array([marks[i] for i in who.tolist()] + [None] * len(sets), pa.binary())}
+        return pa.table(out)
 
     told = shared.select("*", F.lit(None).cast("long").alias("id")).unionByName(own, allowMissingColumns=True)
-    found = C.staged(chunks.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(rows, "key long, id long, set binary"))
+    found = C.staged(chunks.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(rows, "key long, id long, set binary" + ", n long, mark binary" * loose))
     parts, sets = found.where("key is not null").select("key", "id"), found.where("set is not null").select("id", "set")
-    first = C.staged(parts.groupBy("key").agg(F.min("id").alias("center")))
-    stars = C.staged(parts.join(first, "key").where("id <> center").select(F.col("center").alias("u"), F.col("id").alias("v")).distinct())
+    first = C.staged(parts.groupBy("key").agg(F.min("id").alias("center"), F.count("*").alias("m")))
+    stars = parts.join(first.where(F.col("m") > BLOCK) if loose else first, "key").where("id <> center").select(F.col("center").alias("u"), F.col("id").alias("v"))
+    if loose:
+        # What few share is compared by sketches; of what many share all are candidates.
+        marks = found.where("mark is not null").join(first.where(F.col("m") > BLOCK), "key", "left_anti")
+        cells = marks.withColumn("cell", F.pmod(F.xxhash64("key"), F.lit(int(first.agg(F.sum("m")).head()[0] or 0) // MARK_ROWS + 1)))
+
+        def alike(t: pa.Table) -> pa.Table:
+            C.release()
+            key, ids, n = (t.column(c).to_numpy() for c in ("key", "id", "n"))
+            u, v = passing(key, ids, n, [C.u64(x) for x in t.column("mark").to_pylist()], percent)
+            return pa.table({"u": u, "v": v})
+
+        stars = stars.unionByName(cells.select("cell", "key", "id", "n", "mark").groupBy("cell").applyInArrow(alike, "u long, v long"))
+    stars = C.staged(stars.distinct())
     groups = C.components(stars)
     sizes = C.staged(groups.groupBy("root").agg(F.count("*").alias("m")))
     large = C.staged(sizes.where(F.col("m") > GROUP))
