@@ -252,7 +252,7 @@ def forest(ids: np.ndarray, label: np.ndarray, sets: list[np.ndarray], side: np.
 def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id."""
     loose = percent < LOOSE
-    keys_of = Sets.groups if loose else Sets.parts
+    keys_of, kind = (Sets.groups, np.uint32) if loose else (Sets.parts, np.uint64)
     C.ship(docs.sparkSession)
     id_type = dict(docs.dtypes)[id_col]
     docs = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
@@ -275,12 +275,12 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         t = t.filter(pc.is_in(t.column("id"), told.column("id").combine_chunks()))
         return t, Sets(t.column("text"), shingle)
 
-    shared = C.staged(C.shared_hashes(chunks, lambda t, told: keys_of(sets_of(t, told)[1], percent)[1], C.buckets_for(size / (5 if loose else 24)), own))
+    shared = C.staged(C.shared_hashes(chunks, lambda t, told: keys_of(sets_of(t, told)[1], percent)[1], C.buckets_for(size / (5 if loose else 24)), own, kind))
 
     def in_parts(s: Sets, blobs: pa.Table) -> tuple[np.ndarray, np.ndarray]:
         who, k, which, needed = keys_of(s, percent)
         uniq, back, n = np.unique(k, return_inverse=True, return_counts=True)
-        some = ((n > 1) | np.isin(uniq, C.packed(blobs.column("blob"))))[back]
+        some = ((n > 1) | np.isin(uniq.astype(kind), np.frombuffer(b"".join(blobs.column("blob").to_pylist()), kind)))[back]
         # Linked sets share more parts than are to spare.
         some &= np.bincount(which, some)[which] >= needed if len(which) else some
         who, k, which, needed = who[some], k[some], which[some], needed[some]
@@ -292,28 +292,34 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         return who[left], k[left]
 
     def rows(key, t: pa.Table, told: pa.Table) -> pa.Table:
-        """(key, id) of shared keys, with size and sketch where these choose candidates, and once (id, set) for each document with one."""
+        """(key, id) of shared keys, with size and sketch where these choose candidates, else once (id, set) for each document with one."""
         C.release()
         t, s = sets_of(t, told.filter(pc.is_valid(told.column("id"))))
         who, k = in_parts(s, told.filter(pc.is_valid(told.column("blob"))))
         with_set = np.unique(who)
-        ids = t.column("id").take(pa.array(np.append(who, with_set)))
-        sets = [s.h[s.cut[i] : s.cut[i + 1]].tobytes() for i in with_set]
-        out = {"key": pa.array(k.view(np.int64).tolist() + [None] * len(sets), pa.int64()), "id": ids, "set": pa.array([None] * len(k) + sets, pa.binary())}
         if loose:
             marks = {i: marked(s.h[s.cut[i] : s.cut[i + 1]]).tobytes() for i in with_set.tolist()}
-            out |= {"n": pa.array(np.append(s.n[who], s.n[with_set])), "mark": pa.array([marks[i] for i in who.tolist()] + [None] * len(sets), pa.binary())}
-        return pa.table(out)
+            return pa.table({"key": k.view(np.int64), "id": t.column("id").take(pa.array(who)), "n": s.n[who], "mark": pa.array([marks[i] for i in who.tolist()], pa.binary())})
+        ids = t.column("id").take(pa.array(np.append(who, with_set)))
+        sets = [s.h[s.cut[i] : s.cut[i + 1]].tobytes() for i in with_set]
+        return pa.table({"key": pa.array(k.view(np.int64).tolist() + [None] * len(sets), pa.int64()), "id": ids, "set": pa.array([None] * len(k) + sets, pa.binary())})
+
+    def only_sets(key, t: pa.Table, told: pa.Table) -> pa.Table:
+        """(id, set) of the documents told."""
+        C.release()
+        t, s = sets_of(t, told)
+        some = np.flatnonzero(s.n)
+        return pa.table({"id": t.column("id").take(pa.array(some)), "set": pa.array([s.h[s.cut[i] : s.cut[i + 1]].tobytes() for i in some], pa.binary())})
 
     told = shared.select("*", F.lit(None).cast("long").alias("id")).unionByName(own, allowMissingColumns=True)
-    found = C.staged(chunks.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(rows, "key long, id long, set binary" + ", n long, mark binary" * loose))
-    parts, sets = found.where("key is not null").select("key", "id"), found.where("set is not null").select("id", "set")
+    found = C.staged(chunks.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(rows, "key long, id long, " + ("n long, mark binary" if loose else "set binary")))
+    parts = found.where("key is not null").select("key", "id")
     first = C.staged(parts.groupBy("key").agg(F.min("id").alias("center"), F.count("*").alias("m")))
-    stars = parts.join(first.where(F.col("m") > BLOCK) if loose else first, "key").where("id <> center").select(F.col("center").alias("u"), F.col("id").alias("v"))
+    first = C.staged(first.where(F.col("m") > BLOCK) if loose else first)
+    stars = parts.join(first, "key").where("id <> center").select(F.col("center").alias("u"), F.col("id").alias("v"))
     if loose:
         # What few share is compared by sketches; of what many share all are candidates.
-        marks = found.where("mark is not null").join(first.where(F.col("m") > BLOCK), "key", "left_anti")
-        cells = marks.withColumn("cell", F.pmod(F.xxhash64("key"), F.lit(int(first.agg(F.sum("m")).head()[0] or 0) // MARK_ROWS + 1)))
+        cells = found.join(first, "key", "left_anti").withColumn("cell", F.pmod(F.xxhash64("key"), F.lit(found.count() // MARK_ROWS + 1)))
 
         def alike(t: pa.Table) -> pa.Table:
             C.release()
@@ -324,6 +330,12 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         stars = stars.unionByName(cells.select("cell", "key", "id", "n", "mark").groupBy("cell").applyInArrow(alike, "u long, v long"))
     stars = C.staged(stars.distinct())
     groups = C.components(stars)
+    if loose:
+        # Sets of candidates only: most documents share some key, and few are left.
+        asked = own.join(groups.select(F.col("node").alias("id")), "id", "left_semi")
+        sets = C.staged(chunks.groupBy("chunk").cogroup(asked.groupBy("chunk")).applyInArrow(only_sets, "id long, set binary"))
+    else:
+        sets = found.where("set is not null").select("id", "set")
     sizes = C.staged(groups.groupBy("root").agg(F.count("*").alias("m")))
     large = C.staged(sizes.where(F.col("m") > GROUP))
     links, label = None, None
