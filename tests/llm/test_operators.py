@@ -585,6 +585,58 @@ def test_near_duplicates_of_keys_that_many_share(spark, monkeypatch):
         assert sorted(r.doc_id for r in corpus_pipeline.drop_near_duplicates(spark, df, SF).collect()) == [0, 15, 30]
 
 
+def test_sets_of_their_own_cannot_link():
+    """A set gets no sketch only if no set can be alike enough: 100 shingles, of which so many are in another text."""
+    words = [f"w{k}" for k in range(104)]
+    for k in (78, 79, 80, 81):
+        s = jaccard_join.Sets(pa.array([" ".join(words), " ".join(words[: k + 4])]), 5)
+        again = jaccard_join.Sets.of(s.blobs(np.arange(2)))
+        assert again.n.tolist() == [100, k] and again.h.tolist() == s.h.tolist() and again.cut.tolist() == s.cut.tolist()
+        alone = jaccard_join.Sets(pa.array([" ".join(words)]), 5)
+        for shared, kind in ((s.h[s.who == 1], np.uint32), (s.h[s.who == 1], np.uint64)):
+            assert alone.may_link(shared.astype(kind), 80).tolist() == s.may_link(shared[:0].astype(kind), 80)[:1].tolist() == [k >= 80]
+    assert jaccard_join.Sets(pa.array(["", None]), 5).may_link(np.zeros(0, np.uint32), 80).tolist() == [False, False]
+
+
+def test_near_duplicates_left_apart_in_a_large_group(spark, monkeypatch):
+    """A large group of linked copies with some that only share keys: what is sent follows those, and keys of the same documents are one."""
+    import corpus_pipeline
+
+    rng = random.Random(17)
+    base = [f"w{k}" for k in range(120)]
+    texts = [base]
+    for i in range(1, 90):
+        words = list(base)
+        for k in rng.sample(range(5, 110, 6), 1 if i % 9 else 5):
+            words[k] = f"e{i}_{k}"
+        texts.append(words)
+    texts += [[f"v{k}" for k in range(800)] + [f"end{i}"] for i in range(2)]
+    sets = [{tuple(w[k : k + 5]) for k in range(len(w) - 4)} for w in texts]
+    up = list(range(len(sets)))
+    for a in range(len(sets)):
+        for b in range(a):
+            if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                x, y = sorted((up[a], up[b]))
+                up = [x if u == y else u for u in up]
+    sent, keys, staged = [], [], common.staged
+
+    def watched(df):
+        out = staged(df)
+        if {"nb", "block"} <= set(out.columns):
+            sent.append(sum(r.nb - (r.least if "least" in out.columns else 0) for r in out.collect()))
+        if out.columns == ["key", "center", "m"]:
+            keys.append(out.where("center = 90").count())
+        return out
+
+    monkeypatch.setattr(common, "staged", watched)
+    monkeypatch.setattr(jaccard_join, "BLOCK", 8)
+    monkeypatch.setattr(jaccard_join, "GROUP", 8)
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)], "doc_id long, text string")
+    got = sorted(r.doc_id for r in corpus_pipeline.drop_near_duplicates(spark, df, SF).collect())
+    assert got == sorted(set(up)) and len(got) > 5
+    assert keys == [1] and len(sent) == 1 and sent[0] < 1500
+
+
 def test_language_stage_without_labels(spark):
     import corpus_pipeline
 

@@ -14,14 +14,18 @@ the sketch has about half as many groups of SUBS parts as linked sets may differ
 group they differ in one shingle at most, so in all parts but one. The keys are then a group's
 parts without each of them in turn. There are some groups to spare, for which each document
 leaves out its emptiest keys. Documents that share a key are compared by their folded sketches
-(several words a set, by its size), and only those that these let pass are candidates.
+(several words a set, by its size), and only those that these let pass are candidates. Keys of the
+same documents are one, and keys of the same smallest document are dealt together.
+There too, sets with so many shingles of their own that they can't link get no sketch: of a set of
+n or more in a union, those that no other set has are never common. A packed exchange tells them.
 
 Equal sets are one node from the start. Shared parts are found by a packed exchange; each
 joins its documents to the smallest. In a group of candidates up to GROUP documents all
 pairs are tested in one task. In larger ones each document is first tested against the
-smallest of a shared part. Where a part's documents are then still in several components,
-these are tested part by part, so the work follows the parts and not the square of the
-group; a part with more than BLOCK documents is tested block against block. A test compares
+smallest of a shared part. Where the documents of a smallest one's parts are then still in several
+components, these are tested, all of its parts at once or part by part, whichever sends fewer sets.
+Of more than BLOCK documents those outside the largest component are tested block against block
+with all, so the work follows what is left apart and not the square of the group. A test compares
 sketches in numpy and, where these allow a link, whole sets of 64-bit hashes (of lower-cased
 words, hashed byte by byte). Tasks emit a spanning forest of links, never all pairs.
 
@@ -58,8 +62,8 @@ GROUPS_SPARE = 8
 SKETCH = 32
 #: Of the sketches that keys carry: shingles for each word, and the fewest and most words (powers of two).
 MARK_SHARE, MARK_LEAST, MARK_MOST = 64, 8, 256
-#: Keys with sketches in a task's group, about.
-MARK_ROWS = 100_000
+#: Keys in a task's group, about, and from how many on those of one smallest document are dealt to several.
+MARK_ROWS, CENTER_ROWS = 100_000, 10_000
 
 
 def bands(percent: int, top: int) -> np.ndarray:
@@ -99,6 +103,25 @@ class Sets:
         self.cut = np.searchsorted(self.who, np.arange(len(n) + 1))
         self.n = np.diff(self.cut)
 
+    @classmethod
+    def of(cls, blobs) -> Sets:
+        """The sets of a column of hashes, sorted and distinct in each row."""
+        s = cls.__new__(cls)
+        s.h = C.packed(blobs)
+        s.n = np.array([len(x) // 8 for x in blobs.to_pylist()], np.int64)
+        s.who = np.repeat(np.arange(len(s.n)), s.n)
+        s.cut = np.append(0, np.cumsum(s.n))
+        return s
+
+    def blobs(self, texts: np.ndarray) -> pa.Array:
+        return pa.array([self.h[self.cut[i] : self.cut[i + 1]].tobytes() for i in texts.tolist()], pa.binary())
+
+    def may_link(self, shared: np.ndarray, percent: int) -> np.ndarray:
+        """Which texts don't have too many shingles that neither shared nor another text here has."""
+        uniq, back, n = np.unique(self.h, return_inverse=True, return_counts=True)
+        common = ((n > 1) | np.isin(uniq.astype(shared.dtype), shared))[back]
+        return (self.n > 0) & (100 * np.bincount(self.who, common, len(self.n)).astype(np.int64) >= percent * self.n)
+
     def sums(self, v: np.ndarray) -> np.ndarray:
         total = np.append(np.uint64(0), np.cumsum(v, dtype=np.uint64))
         return total[self.cut[1:]] - total[self.cut[:-1]]
@@ -249,6 +272,32 @@ def forest(ids: np.ndarray, label: np.ndarray, sets: list[np.ndarray], side: np.
     return out
 
 
+def _apart(parts: DataFrame, first: DataFrame, labelled: DataFrame) -> DataFrame:
+    """What is to be compared of the labelled documents: kind, g (a part, or the smallest document of several), id,
+    label, main (the label that most have), and the numbers of blocks of those and of the others.
+
+    Parts with one label have nothing to compare.
+    """
+    cost = lambda m: m * F.ceil(m / BLOCK)
+    mixed = lambda by, c: C.staged(by.join(by.groupBy(c).agg(F.min("label").alias("l"), F.max("label").alias("h")).where("l < h").select(c), c, "left_semi"))
+    by_center = mixed(parts.select("center", "id").distinct().join(labelled, "id"), "center")
+    # The parts of a document hold much the same documents, or quite different ones.
+    each = first.groupBy("center").agg(F.sum(cost(F.col("m"))).alias("each"))
+    at_once = by_center.groupBy("center").agg(F.count("*").alias("m")).join(each, "center")
+    at_once = C.staged(at_once.select("center", (cost(F.col("m")) <= F.col("each")).alias("at_once")))
+    by_key = mixed(parts.join(at_once.where("not at_once"), "center", "left_semi").select("key", "id").distinct().join(labelled, "id"), "key")
+    both = by_center.join(at_once.where("at_once"), "center", "left_semi").select(F.lit(2).alias("kind"), F.col("center").alias("g"), "id", "label")
+    both = both.unionByName(by_key.select(F.lit(1).alias("kind"), F.col("key").alias("g"), "id", "label"))
+    counts = both.groupBy("kind", "g", "label").agg(F.count("*").alias("n"))
+    m, most = F.sum("n"), F.max("n")
+    blocks = counts.groupBy("kind", "g").agg(
+        F.max_by("label", F.struct("n", "label")).alias("main"),
+        F.when(m > BLOCK, F.ceil(most / BLOCK)).otherwise(0).cast("int").alias("mains"),
+        F.when(m > BLOCK, F.ceil((m - most) / BLOCK)).otherwise(1).cast("int").alias("others"),
+    )
+    return both.join(blocks, ["kind", "g"])
+
+
 def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id."""
     loose = percent < LOOSE
@@ -275,12 +324,35 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         t = t.filter(pc.is_in(t.column("id"), told.column("id").combine_chunks()))
         return t, Sets(t.column("text"), shingle)
 
-    shared = C.staged(C.shared_hashes(chunks, lambda t, told: keys_of(sets_of(t, told)[1], percent)[1], C.buckets_for(size / (5 if loose else 24)), own, kind))
+    def with_own(blobs: DataFrame) -> DataFrame:
+        return blobs.select("*", F.lit(None).cast("long").alias("id")).unionByName(own, allowMissingColumns=True)
+
+    def told_here(told: pa.Table) -> np.ndarray:
+        return np.frombuffer(b"".join(told.column("blob").drop_null().to_pylist()), kind)
 
-    def in_parts(s: Sets, blobs: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    if loose:
+        # Most documents have too many shingles of their own to link with any.
+        shared = C.staged(C.shared_hashes(chunks, lambda t, told: sets_of(t, told)[1].h, C.buckets_for(size / 7), own, kind))
+
+        def not_alone(key, t: pa.Table, told: pa.Table) -> pa.Table:
+            C.release()
+            t, s = sets_of(t, told.filter(pc.is_valid(told.column("id"))))
+            some = np.flatnonzero(s.may_link(told_here(told), percent))
+            sets = s.blobs(some)
+            marks = pa.array([marked(C.u64(x)).tobytes() for x in sets.to_pylist()], pa.binary())
+            return pa.table({"chunk": pa.array(np.full(len(some), key[0].as_py(), np.int32)), "id": t.column("id").take(pa.array(some)), "n": s.n[some], "set": sets, "mark": marks})
+
+        kept = chunks.groupBy("chunk").cogroup(with_own(shared).groupBy("chunk")).applyInArrow(not_alone, "chunk int, id long, n long, set binary, mark binary")
+        kept = C.staged(kept.withColumn("d", F.xxhash64("set")))
+        n_keys = 1.2 * (kept.agg(F.sum("n")).head()[0] or 0)
+        shared = C.staged(C.shared_hashes(kept.select("chunk", "set"), lambda t: Sets.of(t.column("set")).groups(percent)[1], C.buckets_for(n_keys), kind=kind))
+    else:
+        shared = C.staged(C.shared_hashes(chunks, lambda t, told: sets_of(t, told)[1].parts(percent)[1], C.buckets_for(size / 24), own))
+
+    def in_parts(s: Sets, known: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         who, k, which, needed = keys_of(s, percent)
         uniq, back, n = np.unique(k, return_inverse=True, return_counts=True)
-        some = ((n > 1) | np.isin(uniq.astype(kind), np.frombuffer(b"".join(blobs.column("blob").to_pylist()), kind)))[back]
+        some = ((n > 1) | np.isin(uniq.astype(kind), known))[back]
         # Linked sets share more parts than are to spare.
         some &= np.bincount(which, some)[which] >= needed if len(which) else some
         who, k, which, needed = who[some], k[some], which[some], needed[some]
@@ -292,50 +364,54 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
         return who[left], k[left]
 
     def rows(key, t: pa.Table, told: pa.Table) -> pa.Table:
-        """(key, id) of shared keys, with size and sketch where these choose candidates, else once (id, set) for each document with one."""
+        """(key, id) of shared keys, and once (id, set) for each document with one."""
         C.release()
         t, s = sets_of(t, told.filter(pc.is_valid(told.column("id"))))
-        who, k = in_parts(s, told.filter(pc.is_valid(told.column("blob"))))
+        who, k = in_parts(s, told_here(told))
         with_set = np.unique(who)
-        if loose:
-            marks = {i: marked(s.h[s.cut[i] : s.cut[i + 1]]).tobytes() for i in with_set.tolist()}
-            return pa.table({"key": k.view(np.int64), "id": t.column("id").take(pa.array(who)), "n": s.n[who], "mark": pa.array([marks[i] for i in who.tolist()], pa.binary())})
         ids = t.column("id").take(pa.array(np.append(who, with_set)))
-        sets = [s.h[s.cut[i] : s.cut[i + 1]].tobytes() for i in with_set]
-        return pa.table({"key": pa.array(k.view(np.int64).tolist() + [None] * len(sets), pa.int64()), "id": ids, "set": pa.array([None] * len(k) + sets, pa.binary())})
+        return pa.table({"key": pa.array(k.view(np.int64).tolist() + [None] * len(with_set), pa.int64()), "id": ids, "set": pa.concat_arrays([pa.nulls(len(k), pa.binary()), s.blobs(with_set)])})
 
-    def only_sets(key, t: pa.Table, told: pa.Table) -> pa.Table:
-        """(id, set) of the documents told."""
+    def keyed(key, t: pa.Table, told: pa.Table) -> pa.Table:
+        """(key, id, d) of shared keys."""
         C.release()
-        t, s = sets_of(t, told)
-        some = np.flatnonzero(s.n)
-        return pa.table({"id": t.column("id").take(pa.array(some)), "set": pa.array([s.h[s.cut[i] : s.cut[i + 1]].tobytes() for i in some], pa.binary())})
-
-    told = shared.select("*", F.lit(None).cast("long").alias("id")).unionByName(own, allowMissingColumns=True)
-    found = C.staged(chunks.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(rows, "key long, id long, " + ("n long, mark binary" if loose else "set binary")))
-    parts = found.where("key is not null").select("key", "id")
-    first = C.staged(parts.groupBy("key").agg(F.min("id").alias("center"), F.count("*").alias("m")))
-    first = C.staged(first.where(F.col("m") > BLOCK) if loose else first)
-    stars = parts.join(first, "key").where("id <> center").select(F.col("center").alias("u"), F.col("id").alias("v"))
+        who, k = in_parts(Sets.of(t.column("set")), told_here(told))
+        return t.select(["id", "d"]).take(pa.array(who)).add_column(0, "key", pa.array(k.view(np.int64)))
+
+    if loose:
+        parts = C.staged(kept.select("chunk", "id", "d", "set").groupBy("chunk").cogroup(shared.groupBy("chunk")).applyInArrow(keyed, "key long, id long, d long"))
+        sets = kept.select("id", "set")
+        # Keys that the same documents share say the same: one of them is left.
+        h = F.xxhash64("id", "d")
+        every = parts.groupBy("key").agg(F.min("id").alias("center"), F.count("*").alias("m"), F.sum(F.shiftrightunsigned(h, 32)).alias("a"), F.sum(h.bitwiseAND(F.lit(0xFFFFFFFF))).alias("b"))
+        first = C.staged(every.where("m > 1").groupBy("center", "m", "a", "b").agg(F.min("key").alias("key")).select("key", "center", "m"))
+    else:
+        found = C.staged(chunks.groupBy("chunk").cogroup(with_own(shared).groupBy("chunk")).applyInArrow(rows, "key long, id long, set binary"))
+        parts, sets = found.where("key is not null").select("key", "id"), found.where("set is not null").select("id", "set")
+        first = C.staged(parts.groupBy("key").agg(F.min("id").alias("center"), F.count("*").alias("m")))
+    parts = parts.join(first, "key")
+    stars = parts.where((F.col("id") != F.col("center")) & (F.col("m") > (BLOCK if loose else 1))).select(F.col("center").alias("u"), F.col("id").alias("v"))
     if loose:
         # What few share is compared by sketches; of what many share all are candidates.
-        cells = found.join(first, "key", "left_anti").withColumn("cell", F.pmod(F.xxhash64("key"), F.lit(found.count() // MARK_ROWS + 1)))
-
-        def alike(t: pa.Table) -> pa.Table:
+        few = first.where(F.col("m") <= BLOCK)
+        n_cells = int(few.agg(F.sum("m")).head()[0] or 0) // MARK_ROWS + 1
+        ways = few.groupBy("center").agg(F.ceil(F.sum("m") / CENTER_ROWS).alias("ways")).where("ways > 1")
+        way = F.pmod(F.xxhash64("key"), F.coalesce("ways", F.lit(1)))
+        few = few.join(ways, "center", "left").select("key", F.pmod(F.xxhash64("center", way), F.lit(n_cells)).alias("cell"))
+        cells = C.staged(parts.select("key", "id", "d").join(few, "key"))
+        marks = kept.select("id", "d", "n", "mark").distinct().join(cells.select(F.col("cell").alias("at"), "id", "d").distinct(), ["id", "d"])
+
+        def alike(key, t: pa.Table, known: pa.Table) -> pa.Table:
             C.release()
-            key, ids, n = (t.column(c).to_numpy() for c in ("key", "id", "n"))
-            u, v = passing(key, ids, n, [C.u64(x) for x in t.column("mark").to_pylist()], percent)
+            at = {x: i for i, x in enumerate(zip(known.column("id").to_pylist(), known.column("d").to_pylist(), strict=True))}
+            row = np.array([at[x] for x in zip(t.column("id").to_pylist(), t.column("d").to_pylist(), strict=True)], np.int64)
+            sketches = [C.u64(x) for x in known.column("mark").to_pylist()]
+            u, v = passing(t.column("key").to_numpy(), t.column("id").to_numpy(), known.column("n").to_numpy()[row], [sketches[i] for i in row.tolist()], percent)
             return pa.table({"u": u, "v": v})
 
-        stars = stars.unionByName(cells.select("cell", "key", "id", "n", "mark").groupBy("cell").applyInArrow(alike, "u long, v long"))
+        stars = stars.unionByName(cells.groupBy("cell").cogroup(marks.groupBy("at")).applyInArrow(alike, "u long, v long"))
     stars = C.staged(stars.distinct())
     groups = C.components(stars)
-    if loose:
-        # Sets of candidates only: most documents share some key, and few are left.
-        asked = own.join(groups.select(F.col("node").alias("id")), "id", "left_semi")
-        sets = C.staged(chunks.groupBy("chunk").cogroup(asked.groupBy("chunk")).applyInArrow(only_sets, "id long, set binary"))
-    else:
-        sets = found.where("set is not null").select("id", "set")
     sizes = C.staged(groups.groupBy("root").agg(F.count("*").alias("m")))
     large = C.staged(sizes.where(F.col("m") > GROUP))
     links, label = None, None
@@ -355,18 +431,18 @@ def join(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, id_col
 
         links = C.staged(both.mapInArrow(test, "u long, v long"))
         label = C.components(links).select(F.col("node"), F.col("root").alias("label"))
-    small = groups.join(sizes.where(F.col("m") <= GROUP), "root").select(F.lit(0).alias("kind"), F.col("root").alias("g"), F.col("node").alias("id"), F.col("node").alias("label"), F.lit(1).alias("nb"))
+    small = groups.join(sizes.where(F.col("m") <= GROUP), "root").select(F.lit(0).alias("kind"), F.col("root").alias("g"), F.col("node").alias("id"), F.col("node").alias("label"), F.lit(None).cast("long").alias("main"), F.lit(0).alias("mains"), F.lit(1).alias("others"))
     nodes = small
     if links is not None:
-        nodes = inside.join(label, "node", "left").select(F.col("node").alias("id"), F.coalesce("label", "node").alias("label"))
-        by_key = C.staged(parts.distinct().join(nodes, "id"))
-        mixed = C.staged(by_key.groupBy("key").agg(F.count("*").alias("m"), F.min("label").alias("l"), F.max("label").alias("h")).where("l < h").select("key", F.ceil(F.col("m") / BLOCK).cast("int").alias("nb")))
-        nodes = small.unionByName(by_key.join(mixed, "key").select(F.lit(1).alias("kind"), F.col("key").alias("g"), "id", "label", "nb"))
-    nodes = C.staged(nodes.withColumn("block", F.pmod(F.xxhash64("id"), F.col("nb")).cast("int")))
-    # Small groups share tasks; of a large part each pair of blocks is a task.
+        labelled = inside.join(label, "node", "left").select(F.col("node").alias("id"), F.coalesce("label", "node").alias("label"))
+        nodes = small.unionByName(_apart(parts.select("key", "center", "id"), first, labelled))
+    is_main = (F.col("mains") > 0) & (F.col("label") == F.col("main"))
+    block = F.when(is_main, F.pmod(F.xxhash64("id"), F.col("mains"))).otherwise(F.col("mains") + F.pmod(F.xxhash64("id"), F.col("others")))
+    nodes = C.staged(nodes.select("kind", "g", "id", "label", (F.col("mains") + F.col("others")).alias("nb"), block.cast("int").alias("block"), F.when(is_main, F.col("mains")).otherwise(0).alias("least")))
+    # Small groups share tasks; of a large one each pair of blocks that isn't of the main component is a task.
     n_cells = int(nodes.where("nb = 1").count() // 1000) + 1
     cell = F.when(F.col("nb") > 1, F.col("g")).otherwise(F.pmod(F.xxhash64("g"), F.lit(n_cells)))
-    tested = nodes.join(sets, "id").withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+    tested = nodes.join(sets, "id").withColumn("o", F.explode(F.sequence(F.col("least"), F.col("nb") - 1)))
     tested = tested.select("kind", "nb", cell.alias("cell"), F.least("block", "o").alias("i"), F.greatest("block", "o").alias("j"), "g", "id", "label", "block", "set")
 
     def compare(t: pa.Table) -> pa.Table:
